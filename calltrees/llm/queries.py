@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from calltrees.functions.shipping import ship
 
-from . import decontam, simhash, tokencount, urlfilter, vptree, warc
+from . import decontam, pii, simhash, tokencount, toxicity, urlfilter, vptree, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -29,6 +29,10 @@ def op5_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     return vptree.nearest(rows, rows.where(F.col("vec_id") % 100 == 0))
 
 
+def op6_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return toxicity.score(_table(spark, sf_dir, "documents"), _table(spark, sf_dir, "labels"))
+
+
 def op7_url_filter(spark: SparkSession, sf_dir: str) -> DataFrame:
     return urlfilter.judge(_table(spark, sf_dir, "pages"))
 
@@ -37,6 +41,10 @@ def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(_table(spark, sf_dir, "documents"))
 
 
+def op9_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.detect(_table(spark, sf_dir, "documents"))
+
+
 def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from calltrees import _tokenizer_assets
 
@@ -44,7 +52,7 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokencount.token_counts(_table(spark, sf_dir, "documents"), vocabulary, ranks)
 
 
-_QUERIES = [op1_decontamination, op2_warc, op5_nearest_neighbours, op7_url_filter, op8_simhash, op10_token_counts]
+_QUERIES = [op1_decontamination, op2_warc, op5_nearest_neighbours, op6_toxicity, op7_url_filter, op8_simhash, op9_personal_data, op10_token_counts]
 
 
 def _shipped(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
