@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from calltrees.functions.shipping import ship
 
-from . import decontam, pii, simhash, tokencount, toxicity, urlfilter, vptree, warc
+from . import decontam, pieces, pii, simhash, suffix, tokencount, toxicity, urlfilter, vptree, warc
 
 
 def _table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -24,6 +24,16 @@ def op2_warc(spark: SparkSession, sf_dir: str) -> DataFrame:
     return warc.round_trip(_table(spark, sf_dir, "pages"))
 
 
+def op3_sampled_pieces(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from calltrees import _tokenizer_assets
+
+    return pieces.sample(_table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
+def op4_repeated_bytes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffix.remove_repeats(_table(spark, sf_dir, "documents"))
+
+
 def op5_nearest_neighbours(spark: SparkSession, sf_dir: str) -> DataFrame:
     rows = _table(spark, sf_dir, "embeddings")
     return vptree.nearest(rows, rows.where(F.col("vec_id") % 100 == 0))
@@ -52,7 +62,7 @@ def op10_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokencount.token_counts(_table(spark, sf_dir, "documents"), vocabulary, ranks)
 
 
-_QUERIES = [op1_decontamination, op2_warc, op5_nearest_neighbours, op6_toxicity, op7_url_filter, op8_simhash, op9_personal_data, op10_token_counts]
+_QUERIES = [op1_decontamination, op2_warc, op3_sampled_pieces, op4_repeated_bytes, op5_nearest_neighbours, op6_toxicity, op7_url_filter, op8_simhash, op9_personal_data, op10_token_counts]
 
 
 def _shipped(query: Callable[[SparkSession, str], DataFrame]) -> Callable[[SparkSession, str], DataFrame]:
