@@ -1,14 +1,15 @@
 """SimHash near-duplicates with bit-sliced comparison.
 
-A fingerprint has a bit for each bit of the shingle hashes, set if over half of them have it.  Equal fingerprints are
+A fingerprint has a bit for each bit of the shingle hashes, set if over half of them have it.  It is one 64-bit word, or several, of as many hash functions.  Equal fingerprints are
 merged first, so a group of copies of any size is one row from there on.  Two fingerprints at most ``radius`` bits
 apart agree in at least one of ``radius + 1`` slices of their bits, so they share one of these buckets:
-(slice number, slice value).  Buckets above ``tile`` rows are cut by hash into tiles, and each pair of tiles is a bucket of its own, so
+(slice number, slice value).  With several words the radius is too wide for that; five slices of each word then find a pair of similarity 0.9
+in 996 of 1,000 cases, and larger groups more often.  Buckets above ``tile`` rows are cut by hash into tiles, and each pair of tiles is a bucket of its own, so
 no task holds more than two tiles.
 
-Inside a task the rows lie sorted by bucket as 64 bit planes (vertical storage: word w of plane b holds bit b of rows
+Inside a task the rows lie sorted by bucket as bit planes (vertical storage: word w of plane b holds bit b of rows
 64w to 64w+63).  For each shift s all pairs (row, row + s) are compared at once: a plane is XORed with itself shifted by
-s rows, and the differing bits are added up in carry-save counters, three bits deep with a sticky overflow.  Every few
+s rows, and the differing bits are added up in carry-save counters, as deep as the radius needs, with a sticky overflow.  Every few
 planes the words in which all rows are over the radius are abandoned.  Of the links found a spanning forest is kept,
 which has as many rows as there are fingerprints at most and the same components.
 
@@ -38,12 +39,26 @@ FULL = np.uint64(0xFFFFFFFFFFFFFFFF)
 
 
 def fingerprint(text: str | None, width: int) -> int:
-    """The text's fingerprint as an unsigned integer."""
+    """The text's one-word fingerprint as an unsigned integer."""
+    return fingerprint_words(text, width, 1)[0]
+
+
+def _rehash(x: np.ndarray, k: int) -> np.ndarray:
+    """The k-th hash function out of the first one's values."""
+    if not k:
+        return x
+    x = x + np.uint64(0x9E3779B97F4A7C15 * k % (1 << 64))
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
+def fingerprint_words(text: str | None, width: int, count: int) -> list[int]:
     import xxhash
 
     words = (text or "").encode("utf-8", "surrogatepass").lower().split()  # bytes: A-Z and ASCII white space only
     if not words:
-        return 0
+        return [0] * count
     line = b" ".join(words)
     size = np.fromiter(map(len, words), np.int64, len(words))
     end = np.cumsum(size + 1) - 1
@@ -52,28 +67,35 @@ def fingerprint(text: str | None, width: int) -> int:
     spans = zip(start[: len(words) - k + 1].tolist(), end[k - 1 :].tolist(), strict=True)
     digest = xxhash.xxh64_intdigest
     hashes = np.fromiter((digest(line[a:b], SEED) for a, b in spans), np.uint64)
-    total = np.zeros(64, np.int64)
-    for i in range(0, len(hashes), 1 << 16):  # a very long text in bounded memory
-        bits = np.unpackbits(hashes[i : i + (1 << 16)].astype(">u8").view(np.uint8).reshape(-1, 8), axis=1)
-        total += bits.sum(axis=0, dtype=np.int64)
-    return int.from_bytes(np.packbits(2 * total > len(hashes)).tobytes(), "big")
+    out = []
+    for k in range(count):
+        total = np.zeros(64, np.int64)
+        for i in range(0, len(hashes), 1 << 16):  # a very long text in bounded memory
+            bits = np.unpackbits(_rehash(hashes[i : i + (1 << 16)], k).astype(">u8").view(np.uint8).reshape(-1, 8), axis=1)
+            total += bits.sum(axis=0, dtype=np.int64)
+        out.append(int.from_bytes(np.packbits(2 * total > len(hashes)).tobytes(), "big"))
+    return out
 
 
 def signed(x: int) -> int:
     return x - (1 << 64) if x >> 63 else x
 
 
-def fingerprints(docs: DataFrame, width: int = 4) -> DataFrame:
-    """(doc_id, fp): fp is the fingerprint's bit pattern as a signed long."""
+def fingerprints(docs: DataFrame, width: int = 4, words: int = 1) -> DataFrame:
+    """(doc_id, node, fp0, fp1...): the words' bit patterns as signed longs; node names the whole fingerprint."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = batch.column(1)
-            fps = [signed(fingerprint(t.as_py(), width)) for t in texts]
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(fps, pa.int64())], names=["doc_id", "fp"])
+            rows = np.array([[signed(x) for x in fingerprint_words(t.as_py(), width, words)] for t in batch.column(1)], np.int64).reshape(-1, words)
+            yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(rows[:, k]) for k in range(words))], names=["doc_id", *_names(words)])
 
     kind = dict(docs.dtypes)["doc_id"]
-    return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, fp long")
+    found = docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, f"doc_id {kind}, " + ", ".join(f"{c} long" for c in _names(words)))
+    return found.withColumn("node", F.col("fp0") if words == 1 else F.xxhash64(*_names(words)))
+
+
+def _names(words: int) -> list[str]:
+    return [f"fp{k}" for k in range(words)]
 
 
 def planes_of(fps: np.ndarray) -> np.ndarray:
@@ -91,38 +113,38 @@ def _within(planes: np.ndarray, words: np.ndarray, shift: int, radius: int) -> t
     skip, by = divmod(shift, 64)
     width = planes.shape[1]
     near, far = np.minimum(words + skip, width - 1), np.minimum(words + skip + 1, width - 1)
-    ones, twos, fours = (np.zeros(len(words), np.uint64) for _ in range(3))
+    counts = [np.zeros(len(words), np.uint64) for _ in range(radius.bit_length())]
     over = np.zeros(len(words), np.uint64)
     left, right = np.uint64(64 - by), np.uint64(by)
-    for k in range(64):
+    for k in range(len(planes)):
         plane = planes[k]
         other = plane[near] >> right if by else plane[near]
         if by:
             other |= plane[far] << left
         carry = plane[words] ^ other
-        ones, carry = ones ^ carry, ones & carry
-        twos, carry = twos ^ carry, twos & carry
-        fours, carry = fours ^ carry, fours & carry
+        for i, bit in enumerate(counts):
+            counts[i], carry = bit ^ carry, bit & carry
         over |= carry
         if k % STRIDE == STRIDE - 1:
-            over |= _above(ones, twos, fours, radius)
+            over |= _above(counts, radius)
             alive = np.flatnonzero(over != FULL)
             if len(alive) < len(words):
-                words, near, far, ones, twos, fours, over = (x[alive] for x in (words, near, far, ones, twos, fours, over))
+                words, near, far, over = (x[alive] for x in (words, near, far, over))
+                counts = [x[alive] for x in counts]
                 if not len(words):
                     break
     return words, ~over
 
 
-def _above(ones: np.ndarray, twos: np.ndarray, fours: np.ndarray, radius: int) -> np.ndarray:
-    """Where the three-bit count exceeds the radius (0 to 7)."""
-    out, equal = np.zeros_like(ones), np.full_like(ones, FULL)
-    for bit, plane in ((4, fours), (2, twos), (1, ones)):
-        if radius & bit:
-            equal &= plane
+def _above(counts: list[np.ndarray], radius: int) -> np.ndarray:
+    """Where the count exceeds the radius; the counts' bits, lowest first, are as many as the radius has."""
+    out, equal = np.zeros_like(counts[0]), np.full_like(counts[0], FULL)
+    for i in range(len(counts) - 1, -1, -1):
+        if radius >> i & 1:
+            equal = equal & counts[i]
         else:
-            out |= equal & plane
-            equal &= ~plane
+            out |= equal & counts[i]
+            equal = equal & ~counts[i]
     return out
 
 
@@ -163,7 +185,7 @@ def spanning_links(fps: np.ndarray, ends: np.ndarray, radius: int = RADIUS) -> l
     n = len(fps)
     if n < 2:
         return []
-    planes = planes_of(fps)
+    planes = planes_of(fps) if fps.ndim == 1 else np.vstack([planes_of(np.ascontiguousarray(c)) for c in fps.T])
     reach = ends - np.arange(n) - 1
     padded = np.zeros(planes.shape[1] * 64, np.int64)
     padded[:n] = reach
@@ -190,32 +212,35 @@ def _slices(radius: int) -> list[tuple[int, int]]:
     return [(a, b - a) for a, b in zip(cuts, cuts[1:], strict=False)]
 
 
-def links(prints: DataFrame, radius: int = RADIUS, tile: int = TILE) -> DataFrame:
-    """(u, v): linked fingerprints out of the distinct column fp, with the components of all links."""
-    keys = F.array(*[F.struct(F.lit(k).alias("slice"), F.shiftrightunsigned("fp", at).bitwiseAND(F.lit((1 << n) - 1)).alias("value")) for k, (at, n) in enumerate(_slices(radius))])
-    rows = prints.select("fp", F.explode(keys).alias("key")).select("fp", "key.slice", "key.value")
+def links(prints: DataFrame, words: int = 1, radius: int = RADIUS, tile: int = TILE) -> DataFrame:
+    """(u, v): linked nodes out of distinct ones, with the components of all links found."""
+    names = _names(words)
+    cuts = _slices(radius if words == 1 else 4)
+    keys = F.array(*[F.struct(F.lit(len(cuts) * w + k).alias("slice"), F.shiftrightunsigned(name, at).bitwiseAND(F.lit((1 << n) - 1)).alias("value")) for w, name in enumerate(names) for k, (at, n) in enumerate(cuts)])
+    rows = prints.select("node", *names, F.explode(keys).alias("key")).select("node", *names, "key.slice", "key.value")
     sizes = rows.groupBy("slice", "value").agg(F.count("*").alias("n")).where("n > 1")
     sized = rows.join(sizes, ["slice", "value"])
     tiles = F.ceil(F.col("n") / tile).cast("int")
-    own = F.pmod(F.xxhash64("fp"), tiles.cast("long")).cast("int")
+    own = F.pmod(F.xxhash64("node"), tiles.cast("long")).cast("int")
     # a tile meets every other one: rows of a bucket of T tiles are needed T times
-    cut = sized.select("fp", "slice", "value", own.alias("own"), F.explode(F.sequence(F.lit(0), tiles - 1)).alias("other"))
-    cut = cut.select("fp", "slice", "value", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"))
+    cut = sized.select("node", *names, "slice", "value", own.alias("own"), F.explode(F.sequence(F.lit(0), tiles - 1)).alias("other"))
+    cut = cut.select("node", *names, "slice", "value", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held: list[pa.RecordBatch] = []
         rows_held = 0
 
         def compare(table: pa.Table) -> pa.RecordBatch:
-            fps = table.column("fp").to_numpy().view(np.uint64)
+            fps = np.stack([table.column(c).to_numpy().view(np.uint64) for c in names], axis=1)
             key = [table.column(c).to_numpy() for c in ("slice", "value", "lo", "hi")]
+            fps = fps[:, 0] if words == 1 else fps
             new = np.zeros(len(fps), bool)
             for col in key:
                 new[1:] |= col[1:] != col[:-1]
             starts = np.flatnonzero(np.append(new, True))
             ends = starts[np.searchsorted(starts, np.arange(len(fps)), side="right")]
             found = np.array(spanning_links(fps, ends, radius), np.int64).reshape(-1, 2)
-            got = table.column("fp").to_numpy()
+            got = table.column("node").to_numpy()
             return pa.RecordBatch.from_arrays([pa.array(got[found[:, 0]]), pa.array(got[found[:, 1]])], names=["u", "v"])
 
         def last_start(table: pa.Table) -> int:
@@ -243,13 +268,34 @@ def links(prints: DataFrame, radius: int = RADIUS, tile: int = TILE) -> DataFram
     return cut.repartition(*keys_of).sortWithinPartitions(*keys_of).mapInArrow(run, "u long, v long")
 
 
-def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS) -> DataFrame:
-    """One row per document row: doc_id, fingerprint in hexadecimal digits, and the smallest doc_id it reaches by links."""
+def _classes(docs: DataFrame, width: int, words: int, radius: int) -> tuple[DataFrame, DataFrame]:
+    """The fingerprints of all rows, and (node, component_id)."""
     work = Workspace(docs.sparkSession, "simhash")
-    prints = work.save(fingerprints(docs, width), "prints")
-    distinct = work.save(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "distinct")
-    roots = work.save(components(links(distinct, radius), work), "roots")
-    named = distinct.join(roots, distinct.fp == roots.node, "left").select("fp", "least", F.coalesce("root", "fp").alias("root"))
-    named = named.join(named.groupBy("root").agg(F.min("least").alias("component_id")), "root").select("fp", "component_id")
-    digits = F.lower(F.lpad(F.hex("fp"), 16, "0"))
-    return prints.join(named, "fp").select("doc_id", digits.alias("fingerprint"), "component_id")
+    prints = work.save(fingerprints(docs, width, words), "prints")
+    distinct = work.save(prints.groupBy("node", *_names(words)).agg(F.min("doc_id").alias("least")), "distinct")
+    roots = work.save(components(links(distinct, words, radius), work), "roots").withColumnRenamed("node", "known")
+    named = distinct.join(roots, distinct.node == roots.known, "left").select("node", "least", F.coalesce("root", "node").alias("root"))
+    return prints, named.join(named.groupBy("root").agg(F.min("least").alias("component_id")), "root").select("node", "component_id")
+
+
+def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS) -> DataFrame:
+    """One row per document row: doc_id, one-word fingerprint in hexadecimal digits, and the smallest doc_id it reaches by links."""
+    prints, named = _classes(docs, width, 1, radius)
+    digits = F.lower(F.lpad(F.hex("fp0"), 16, "0"))
+    return prints.join(named, "node").select("doc_id", digits.alias("fingerprint"), "component_id")
+
+
+#: Four words over shingles of five words; two texts of similarity 0.8 differ in 39 of the 256 bits on average.
+STAGE_WIDTH, STAGE_WORDS, STAGE_RADIUS = 5, 4, 42
+
+
+def one_of_each(docs: DataFrame) -> DataFrame:
+    """The rows of the document with the smallest doc_id in each group of near-duplicates (word shingles of five, similarity 0.8 as
+    the fingerprints estimate it), all columns; of rows that repeat this doc_id one stays.
+
+    Groups of documents without any doc_id keep one row as well."""
+    prints, named = _classes(docs, STAGE_WIDTH, STAGE_WORDS, STAGE_RADIUS)
+    kept = prints.join(named, "node").where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
+    ids = kept.select(F.col("doc_id").alias("_kept_id"))
+    rows = docs.join(ids, docs["doc_id"].eqNullSafe(F.col("_kept_id")), "left_semi")
+    return rows.dropDuplicates(["doc_id"])
