@@ -77,7 +77,9 @@ def combine(left: CallProfile, right: CallProfile, op: str, absent: str | None =
     nodes = union_nodes(left.nodes, right.nodes)
     if op in ("add", "sub") and absent == "0":
         sign = -1 if op == "sub" else 1
-        both = left.measures.select(*_BY, *metrics).unionByName(right.measures.select(*_BY, *[(F.col(m) * sign).alias(m) for m in metrics]))
+        # a computed id hides how the sides are dealt: this version of Spark takes a union of equally dealt sides for grouped already
+        nid = (F.col("nid") + F.lit(0)).alias("nid")
+        both = left.measures.select(nid, "rank", "thread", *metrics).unionByName(right.measures.select(nid, "rank", "thread", *[(F.col(m) * sign).alias(m) for m in metrics]))
         rows = both.groupBy(*_BY).agg(*[F.sum(m).alias(m) for m in metrics])
     else:
         other = right.measures.select(*_BY, *[F.col(m).alias(f"_{m}") for m in metrics])

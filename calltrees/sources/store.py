@@ -56,9 +56,8 @@ def save_tables(p: CallProfile, name: str, buckets: int = 8) -> None:
 
 
 def load_tables(spark: SparkSession, name: str, meta: ProfileMeta) -> CallProfile:
-    """Unions of bucketed scans group wrongly in this version of Spark, so arithmetic re-deals the rows unless it joins."""
-    measures = spark.table(f"{name}_measures")
-    return CallProfile(spark.table(f"{name}_nodes"), measures.repartition("nid"), meta)
+    """Joins of profiles of equal bucket counts need no shuffle if spark.sql.requireAllClusterKeysForCoPartition is false."""
+    return CallProfile(spark.table(f"{name}_nodes"), spark.table(f"{name}_measures"), meta)
 
 
 def to_jdbc(p: CallProfile, url: str, prefix: str, properties: dict | None = None) -> None:
