@@ -18,6 +18,7 @@ labels with null fields are ignored, repeated labels count once (the largest); r
 
 from __future__ import annotations
 
+import heapq
 from collections import Counter
 from collections.abc import Iterator
 
@@ -30,7 +31,7 @@ SPAN = 5
 DECAY = 0.7
 LANDMARKS = 96
 #: Labelled documents of either kind that a fit reads at most, those with the smallest hashes.
-SAMPLE = 3000
+SAMPLE = 1500
 THRESHOLD = 0.3
 FOLDS, HELD = 4, 2
 _BEGIN, _END, _SYMBOLS = 61, 62, 64
@@ -88,8 +89,10 @@ def encode(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return out, at, word_text
 
 
-def word_values(sym: np.ndarray, starts: np.ndarray, weights: np.ndarray) -> np.ndarray:
-    """For each word the sum of the weights of its subsequences over the word's norm, for one or more columns of weights."""
+def word_values(sym: np.ndarray, starts: np.ndarray, weights: np.ndarray, row: np.ndarray | None = None) -> np.ndarray:
+    """For each word the sum of the weights of its subsequences over the word's norm, for one or more columns of weights.
+
+    row: where the weights of a subsequence are, if they aren't given for all."""
     n = len(sym)
     word = np.zeros(n, np.int32)
     word[starts[1:]] = 1
@@ -102,7 +105,7 @@ def word_values(sym: np.ndarray, starts: np.ndarray, weights: np.ndarray) -> np.
             continue
         code = (wide[:m] << 12) | (wide[a : a + m] << 6) | wide[b : b + m]
         inside = word[:m] == word[b:]
-        part = weights[code] * np.float32(DECAY ** (b - 2))
+        part = weights[code if row is None else row[code]] * np.float32(DECAY ** (b - 2))
         part[~inside] = 0
         total[:m] += part
     size = np.diff(np.append(starts, n))
@@ -119,16 +122,27 @@ def _mass(size: np.ndarray) -> np.ndarray:
     return np.maximum(out, np.float32(1))
 
 
-def _counts(word: str) -> np.ndarray:
-    """The word's weighted subsequences, normed, as a dense row."""
+def _counts(word: str) -> dict[int, float]:
+    """The word's weighted subsequences, normed."""
     sym, starts, _ = encode([word])
-    row = np.zeros(_SYMBOLS**3, np.float32)
+    found: dict[int, float] = {}
     wide = sym.astype(np.int64)
     for a, b in _PAIRS:
         m = len(wide) - b
         if m > 0:
-            np.add.at(row, (wide[:m] << 12) | (wide[a : a + m] << 6) | wide[b : b + m], DECAY ** (b - 2))
-    return row / np.sqrt(_mass(np.array([len(sym)])))[0] if len(starts) else row
+            for code in ((wide[:m] << 12) | (wide[a : a + m] << 6) | wide[b : b + m]).tolist():
+                found[code] = found.get(code, 0.0) + DECAY ** (b - 2)
+    norm = float(np.sqrt(_mass(np.array([len(sym)])))[0])
+    return {c: v / norm for c, v in found.items()}
+
+
+def _values(words: list[str], weights: np.ndarray, row: np.ndarray | None = None) -> np.ndarray:
+    """word_values of many words, some thousands at a time."""
+    out = []
+    for at in range(0, len(words), 20_000):
+        sym, starts, _ = encode(words[at : at + 20_000])
+        out.append(word_values(sym, starts, weights, row))
+    return np.concatenate(out)
 
 
 class Model:
@@ -207,7 +221,13 @@ def fit(toxic: list[str], clean: list[str], rounds: int = 3, seed: int = 11) ->
         top = [w for w, _ in sorted(positive.items(), key=lambda kv: (-kv[1], kv[0]))[: LANDMARKS * 2 // 3]]
         others = [negatives[i] for i in rng.choice(len(negatives), min(LANDMARKS - len(top), len(negatives)), replace=False)]
         marks = list(dict.fromkeys(top + others))
-        basis = np.stack([_counts(w) for w in marks], axis=1)
+        columns = [_counts(w) for w in marks]
+        used = np.array(sorted({c for x in columns for c in x}))
+        row = np.full(_SYMBOLS**3, len(used), np.int32)  # the last row of the basis is empty
+        row[used] = np.arange(len(used))
+        basis = np.zeros((len(used) + 1, len(marks)), np.float32)
+        for k, x in enumerate(columns):
+            basis[row[list(x)], k] = list(x.values())
         gram = basis.T @ basis
         value, vector = np.linalg.eigh(gram + 1e-6 * np.eye(len(marks)))
         whiten = vector @ np.diag(1 / np.sqrt(np.maximum(value, 1e-6))) @ vector.T
@@ -217,19 +237,17 @@ def fit(toxic: list[str], clean: list[str], rounds: int = 3, seed: int = 11) ->
         y = np.array([1.0] * len(positive) + [-1.0] * (len(words) - len(positive)))
         cost = np.array([min(20, positive[w]) for w in positive] + [1.0] * (len(words) - len(positive)))
         cost[: len(positive)] *= max(1.0, (len(words) - len(positive)) / max(1.0, cost[: len(positive)].sum()))
-        sym, starts, _ = encode(words)
-        w = _machine(word_values(sym, starts, basis) @ whiten, y, cost, 1.0)
-        weights, bias = (basis @ (whiten @ w[:-1])).astype(np.float32), float(w[-1])
+        w = _machine(_values(words, basis, row) @ whiten, y, cost, 1.0)
+        weights, bias = np.zeros(_SYMBOLS**3, np.float32), float(w[-1])
+        weights[used] = basis[:-1] @ (whiten @ w[:-1])
         if step + 1 < rounds:
             known = sorted(set(seen_toxic) | set(seen_clean))
-            sym, starts, _ = encode(known)
-            found = dict(zip(known, (word_values(sym, starts, weights) + bias).tolist(), strict=False)) if len(starts) == len(known) else {}
-            if found:
-                witness = [max(b, key=lambda v: (found.get(v, -9) + 0.2 * np.tanh(held[v] / 10), v)) for b in bags]
-                hard = sorted((v for v in seen_clean if v in found), key=lambda v: (-found[v], v))[:2000]
-                negatives = list(dict.fromkeys(negatives + hard))
+            found = dict(zip(known, (_values(known, weights) + bias).tolist(), strict=True))
+            witness = [max(b, key=lambda v: (found[v] + 0.2 * np.tanh(held[v] / 10), v)) for b in bags]
+            hard = heapq.nsmallest(2000, seen_clean, key=lambda v: (-found[v], v))
+            negatives = list(dict.fromkeys(negatives + hard))
     model = Model(weights, bias, 1.0, 0.0, -2.0)
-    x = np.concatenate([model.highest(toxic), model.highest(clean)])
+    x = np.concatenate([model.highest([t]) for t in (*toxic, *clean)])
     y = np.array([1.0] * len(toxic) + [0.0] * len(clean))
     model.slope, model.offset = _logistic(x, y)
     return model
