@@ -113,7 +113,7 @@ def _within(planes: np.ndarray, words: np.ndarray, shift: int, radius: int) -> t
     skip, by = divmod(shift, 64)
     width = planes.shape[1]
     near, far = np.minimum(words + skip, width - 1), np.minimum(words + skip + 1, width - 1)
-    counts = [np.zeros(len(words), np.uint64) for _ in range(radius.bit_length())]
+    counts = [np.zeros(len(words), np.uint64) for _ in range(max(1, radius.bit_length()))]
     over = np.zeros(len(words), np.uint64)
     left, right = np.uint64(64 - by), np.uint64(by)
     for k in range(len(planes)):
@@ -137,7 +137,7 @@ def _within(planes: np.ndarray, words: np.ndarray, shift: int, radius: int) -> t
 
 
 def _above(counts: list[np.ndarray], radius: int) -> np.ndarray:
-    """Where the count exceeds the radius; the counts' bits, lowest first, are as many as the radius has."""
+    """Where the count exceeds the radius; the counts are given bit by bit, the lowest first."""
     out, equal = np.zeros_like(counts[0]), np.full_like(counts[0], FULL)
     for i in range(len(counts) - 1, -1, -1):
         if radius >> i & 1:

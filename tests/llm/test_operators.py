@@ -1,0 +1,439 @@
+"""Small tables with nulls, empty and long texts, ties, repeated rows, no rows and extra columns, against brute force."""
+
+import hashlib
+import itertools
+import math
+import random
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+from calltrees.llm import components, decontam, pieces, pii, simhash, suffix, tokencount, toxicity, urlfilter, vptree, warc
+from calltrees.llm.common import Workspace
+
+P = pytest.importorskip("calltrees._tokenizer_assets")
+SCHEMA = "doc_id long, text string, node string, fp long, digest string"  # the last three clash with inner names
+
+
+def frame(spark, rows):
+    return spark.createDataFrame([(*r, "x", 1, "y") for r in rows], SCHEMA)
+
+
+# --- 1
+
+
+def windows(text):
+    low = "".join(chr(ord(c) + 32) if "A" <= c <= "Z" else c for c in text or "")
+    words = "".join(c if ord(c) > 127 or c.isdigit() or "a" <= c <= "z" else " " for c in low).split(" ")
+    return [w for w in words if w]
+
+
+def contaminated(text, items):
+    w, hit, found = windows(text), set(), set()
+    for item, t in items:
+        v = windows(t)
+        n = min(10, len(v))
+        for a in range(len(v) - n + 1) if n else ():
+            for b in range(len(w) - n + 1):
+                if v[a : a + n] == w[b : b + n]:
+                    hit |= set(range(b, b + n))
+                    found.add(item)
+    return len(w), len(hit), sorted(map(str, found))
+
+
+def test_decontamination_equals_brute_force(spark):
+    r = random.Random(1)
+    word = lambda: r.choice(["ab", "Cd", "é", "x1", "İz", "Σσ", "q"])
+    text = lambda n: r.choice([" ", ", ", "-"]).join(word() for _ in range(n))
+    items = [(i, text(r.choice([0, 1, 3, 9, 10, 11, 25]))) for i in range(12)] + [(100, None), (3, text(4))]
+    docs = [(i, text(r.randint(0, 60)) + " " + (r.choice(items)[1] or "").upper() + " " + text(3)) for i in range(40)] + [(50, None), (51, ""), (7, "twice"), (7, "twice")]
+    out = decontam.contamination(frame(spark, docs), spark.createDataFrame(items, "item_id long, text string")).collect()
+    assert len(out) == len(docs)
+    got = sorted((r.doc_id, r.n_words, r.n_hit, r.n_items, r.items_sha256, r.contaminated) for r in out)
+    want = []
+    for i, t in docs:
+        n, hit, found = contaminated(t, items)
+        want.append((i, n, hit, len(found), hashlib.sha256(",".join(found).encode()).hexdigest(), hit > 0))
+    assert got == sorted(want)
+    none = spark.createDataFrame([], "item_id long, text string")
+    assert decontam.contamination(frame(spark, docs), none).where("contaminated").isEmpty()
+    assert decontam.contamination(frame(spark, []), none).isEmpty()
+    kept = decontam.decontaminate(frame(spark, docs), spark.createDataFrame(items, "item_id long, text string"))
+    assert kept.count() == sum(not w[5] for w in want) and kept.columns == ["doc_id", "text", "node", "fp", "digest"]
+
+
+def test_decontamination_runs_no_python(spark):
+    df = decontam.contamination(frame(spark, [(1, "a b")]), spark.createDataFrame([(1, "a b")], "item_id long, text string"))
+    assert "Python" not in df._jdf.queryExecution().executedPlan().toString() and "Arrow" not in df._jdf.queryExecution().executedPlan().toString()
+
+
+# --- 2
+
+
+def test_archives_round_trip(spark):
+    long = "é" * 200
+    rows = [(5, "http://a\n/", long), (2, None, long), (9, "u", long), (2, None, long), (3, "u", "short"), (4, "u", "short"), (6, "u", None), (None, "u", long)]
+    out = warc.round_trip(spark.createDataFrame(rows, "page_id long, url string, html string"))
+    got = sorted(((r.page_id is None, r.page_id or 0), r.payload_bytes, r.payload_digest, r.record_type, r.refers_to or 0) for r in out.collect())
+    sha = lambda s: hashlib.sha256((s or "").encode()).hexdigest()
+    want = []
+    for i, _, h in rows:
+        revisit = h == long and i != 2
+        want.append(((i is None, i or 0), len((h or "").encode()), sha(h), "revisit" if revisit else "response", 2 if revisit else 0))
+    assert got == sorted(want)
+    work = Workspace(spark, "test-warc")
+    index = work.save(warc.write_archives(spark.createDataFrame(rows, "page_id long, url string, html string"), f"{work.path}/a"), "index")
+    body = warc.read_records(index.where("page_id = 3"), with_payload=True).collect()
+    assert [bytes(r.payload) for r in body] == [b"short"]
+    assert warc.round_trip(spark.createDataFrame([], "page_id long, url string, html string")).isEmpty()
+
+
+def test_near_ranges_are_read_at_once():
+    spans = [(0, 10), (10, 10), (200_000, 5), (200_005, 9_000_000), (9_300_000, 10)]
+    assert [(a, b) for a, b, _ in warc._ranges(spans)] == [(0, 20), (200_000, 200_005), (200_005, 9_200_005), (9_300_000, 9_300_010)]
+
+
+# --- 3
+
+
+def all_ways(lattices, text):
+    ways = [((), 0.0)]
+    for w in pieces.words_of(text):
+
+        def rest(i, w=w):
+            if i == len(w):
+                return [((), 0.0)]
+            steps = [(j, *lattices.pieces[w[i:j]]) for j in range(i + 1, len(w) + 1) if w[i:j] in lattices.pieces]
+            if w[i] not in lattices.pieces:
+                steps.append((i + 1, -1 - ord(w[i]), lattices.fallback * len(w[i].encode())))
+            return [((p, *r), lw + x) for j, p, lw in steps for r, x in rest(j)]
+
+        ways = [(a + b, x + y) for a, x in ways for b, y in rest(0)]
+    z = np.logaddexp.reduce([x for _, x in ways])
+    return {a: x - z for a, x in ways}
+
+
+def test_samples_are_distinct_and_follow_the_lattice():
+    path = P.path("piece_bpe_32k.model")
+    lattices, text, n = pieces.Lattices(pieces.model_of(path), 0.15), "ab c\nd", 3000
+    ways = all_ways(lattices, text)
+    seeds = np.array([pieces._seed(i) for i in range(n)], np.uint64)
+    every = pieces.sample_batch([text] * 50, seeds[:50], lattices, len(ways) + 3)
+    for found in every:
+        assert {tuple(x[0].tolist()) for x in found} == set(ways) and len(found) == len(ways)
+        assert all(abs(x[1] - ways[tuple(x[0].tolist())]) < 1e-9 and x[3] == 1.0 for x in found)
+        assert [x[2] for x in found] == sorted((x[2] for x in found), reverse=True)
+    two = pieces.sample_batch([text] * n, seeds, lattices, 2)
+    for way, lp in ways.items():
+        p = math.exp(lp)
+        share = sum(tuple(f[0][0].tolist()) == way for f in two) / n
+        assert abs(share - p) < 4 * math.sqrt(p * (1 - p) / n) + 1e-3
+    # weights of one over the inclusion score make unbiased sums
+    mean = np.mean([sum(math.exp(x[1]) / x[3] * len(x[0]) for x in f) for f in two])
+    assert abs(mean - sum(math.exp(lp) * len(w) for w, lp in ways.items())) < 0.05
+
+
+def test_samples_do_not_depend_on_partitions_and_decode(spark):
+    path = P.path("piece_bpe_32k.model")
+    docs = [(1, "Hello  world\n\nfoo é 梦🙂"), (2, None), (3, ""), (3, ""), (4, "▁odd <0x0A>"), (5, "a" * 3000), (None, "x y")]
+    a = pieces.sample(frame(spark, docs).repartition(3), path, with_ids=True).collect()
+    b = pieces.sample(frame(spark, docs).coalesce(1), path, with_ids=True).collect()
+    key = lambda r: (r.doc_id or 0, r.ids_sha256, str(r.samples))
+    assert sorted(map(key, a)) == sorted(map(key, b)) and len(a) == len(docs)
+    model = pieces.model_of(path)
+    by = dict(docs)
+    for r in a:
+        text = by[r.doc_id] or ""
+        assert r.ids_sha256 == pieces._digest(model.encode(text)) and len({s.ids_sha256 for s in r.samples}) == len(r.samples)
+        if "▁" not in text:
+            assert r.round_trip and all(model.decode(s.ids) == text for s in r.samples)
+    back = {r.doc_id: r.text for r in pieces.decode(pieces.encode(frame(spark, docs), path), path).collect()}
+    assert back[1] == docs[0][1] and back[2] == ""
+    assert pieces.sample(frame(spark, []), path).isEmpty()
+
+
+# --- 4
+
+
+def cut(texts):
+    seen = {}
+    for t in texts:
+        for i in range(len(t) - 199):
+            seen[t[i : i + 200]] = seen.get(t[i : i + 200], 0) + 1
+    out = []
+    for t in texts:
+        gone = np.zeros(len(t) + 1, int)
+        for i in range(len(t) - 199):
+            if seen[t[i : i + 200]] > 1:
+                gone[i] += 1
+                gone[i + 200] -= 1
+        gone = np.cumsum(gone)[: len(t)] > 0
+        runs = int((np.diff(np.concatenate([[0], gone.astype(int)])) == 1).sum())
+        out.append((len(t), int(gone.sum()), runs, hashlib.sha256(bytes(x for x, g in zip(t, gone, strict=True) if not g)).hexdigest()))
+    return out
+
+
+def test_repeats_equal_brute_force(spark):
+    r = random.Random(2)
+    some = lambda n: "".join(r.choice("abcdé ") for _ in range(n))
+    shared = [some(n) for n in (150, 199, 200, 201, 330, 900)]
+    docs = [(i, some(r.randint(0, 300)) + r.choice(shared)[r.randint(0, 60) :] + some(r.randint(0, 200)) + r.choice(shared)) for i in range(60)]
+    docs += [(100, None), (101, ""), (102, "z" * 1000), (103, "xy" * 400), (104, docs[0][1]), (104, docs[0][1]), (105, some(199))]
+    want = sorted((i, *x) for (i, _), x in zip(docs, cut([(t or "").encode() for _, t in docs]), strict=True))
+    for parts in (1, 7):
+        got = suffix.remove_repeats(frame(spark, docs).repartition(parts)).collect()
+        assert sorted(map(tuple, got)) == want
+    assert suffix.remove_repeats(frame(spark, [])).isEmpty()
+
+
+def test_deep_shallow_sort():
+    r = random.Random(3)
+    for _ in range(200):
+        strings = [bytes(r.choice(b"ab") for _ in range(r.randint(0, 40))) for _ in range(r.randint(1, 30))]
+        order = suffix.sort_suffixes(strings, r.choice([0, 3, 16]))
+        assert [(strings[i], i) for i in order] == sorted((s, i) for i, s in enumerate(strings))
+
+
+def test_offsets_of_large_and_small_groups_agree():
+    r = random.Random(5)
+    reach = 12
+    for n in (3, 30):
+        lefts = [bytes(r.choice(b"ab") for _ in range(r.randint(0, reach))) for _ in range(n)]
+        rights = [bytes(r.choice(b"ab") for _ in range(r.randint(0, reach))) for _ in range(n)]
+        want = [{o for j in range(n) if j != i for o in range(reach + 1) if len(lefts[i]) >= o and len(rights[i]) >= reach - o and lefts[i][:o] == lefts[j][:o] and rights[i][: reach - o] == rights[j][: reach - o] and len(lefts[j]) >= o and len(rights[j]) >= reach - o} for i in range(n)]
+        got = [{o for a, b in x for o in range(a, b + 1)} for x in suffix.repeated_offsets(lefts, rights, reach)]
+        assert got == want
+
+
+# --- 5
+
+
+def test_neighbours_equal_brute_force(spark):
+    r = np.random.default_rng(6)
+    rows = [(int(i), r.normal(size=5).round(2).tolist()) for i in range(700)] + [(i, [1.0] * 5) for i in range(700, 1000)]
+    rows += [(2000, None), (2100, [0.0] * 5), (2200, [1.0, None, 1.0, 1.0, 1.0]), (2300, [math.inf] * 5), (2400, [1.0, 2.0]), (None, [1.0] * 5), (900, [1.0] * 5)]
+    df = spark.createDataFrame(rows, "vec_id long, embedding array<float>")
+    good = {i: np.array(v, np.float32).astype(float) for i, v in rows if i is not None and i < 1000}
+    good[900] = np.ones(5)
+    got = {}
+    for x in vptree.nearest(df, df.where("vec_id % 100 = 0"), shard_rows=300).collect():
+        got.setdefault(x.query_id, []).append((x["rank"], x.vec_id, round(x.score, 9)))
+    assert set(got) == {i for i in good if i % 100 == 0}
+    for q, found in got.items():
+        d = sorted((float(np.sqrt(((v - good[q]) ** 2).sum())), i) for i, v in good.items() if i != q)[:10]
+        assert sorted(found) == [(k, i, round(x, 9)) for k, (x, i) in enumerate(d, 1)]
+    few = vptree.nearest(df.where("vec_id < 3"), df.where("vec_id = 0")).collect()
+    assert len(few) == 2
+    assert vptree.nearest(df.where("vec_id < 0"), df.where("vec_id = 0")).isEmpty()
+
+
+def test_smaller_factor_keeps_recall():
+    r = np.random.default_rng(7)
+    v = r.normal(size=(4000, 16))
+    tree = vptree.Tree(np.arange(4000), v)
+    exact, _ = tree.search(np.arange(100), v[:100], 10, 1.0)
+    loose, _ = vptree.Tree.load(tree.dump()).search(np.arange(100), v[:100], 10, 0.7)
+    assert np.mean([len(set(a) & set(b)) / 10 for a, b in zip(exact, loose, strict=True)]) >= 0.9
+
+
+# --- 6
+
+
+def labelled(spark, n=400):
+    r = random.Random(8)
+    word = lambda: "".join(r.choice("abcdefghijklmnoprstu") for _ in range(r.randint(2, 8)))
+    bad = ["gromblax", "vizzerk", "snorfel"]
+    docs, labels = [], []
+    for i in range(n):
+        words = [word() for _ in range(r.randint(5, 40))]
+        toxic = i % 4 == 0
+        if toxic:
+            words.insert(r.randrange(len(words)), r.choice(bad))
+        docs.append((i, " ".join(words)))
+        labels.append((i, int(toxic)))
+    return docs, labels
+
+
+def test_toxicity_generalises_and_tolerates_gaps(spark):
+    docs, labels = labelled(spark)
+    extra = [(1000, "what a g r o m b l a x"), (1001, "you g.r.o.m.b.l.a.x"), (1002, "such a gromxblax"), (1003, None), (1004, ""), (1005, "a fine day"), (1005, "a fine day"), (None, "fine")]
+    table = spark.createDataFrame([*labels, (5, None), (None, 1)], "doc_id long, toxic int")
+    out = toxicity.score(frame(spark, docs + extra), table).collect()
+    assert len(out) == len(docs) + len(extra)
+    by = {r.doc_id: r for r in out}
+    held = [(by[i].predicted, y) for i, y in labels if by[i].held_out]
+    assert len(held) > 60 and np.mean([p == y for p, y in held]) >= 0.97
+    assert by[1000].predicted == by[1001].predicted == by[1002].predicted == 1
+    assert by[1003].predicted == by[1004].predicted == by[1005].predicted == 0 and 0 <= by[1003].score <= 1
+    kept = toxicity.clean_only(frame(spark, docs + extra), table)
+    assert kept.columns == ["doc_id", "text", "node", "fp", "digest"] and kept.count() == sum(r.predicted == 0 for r in out)
+    none = spark.createDataFrame([], "doc_id long, toxic int")
+    assert toxicity.score(frame(spark, extra), none).where("predicted = 1").isEmpty()
+    assert toxicity.score(frame(spark, []), table).isEmpty()
+
+
+# --- 7
+
+
+def test_url_rules_and_segments(spark):
+    rows = [(1, "http://A.Example.org/es/x"), (2, "https://example.org/en/17"), (3, "http://x.org/"), (4, "http://x.org"), (5, "ftp://b.com/fr/"), (6, "http://com/de/1?q#f"), (7, None), (8, "no scheme"), (9, "http://notorg/"), (10, "http://cheap-pills.net/a"), (10, "http://cheap-pills.net/a")]
+    pages = spark.createDataFrame([(i, u, "<p>cheap pills are here</p>") for i, u in rows], "page_id long, url string, html string")
+    got = urlfilter.judge(pages).collect()
+    by = {r.page_id: (r.host, r.path, r.rule, r.verdict) for r in got}
+    assert len(got) == len(rows)
+    assert by[1] == ("a.example.org", "/es/x", "example.org/es/", "block")
+    assert by[2][2:] == ("example.org/en/1", "block") and by[3][2:] == ("org/", "allow") and by[4][:3] == ("x.org", "", None)
+    assert by[5][2:] == ("com/fr/", "allow") and by[6] == ("com", "/de/1", "com/de/", "block")
+    assert by[7][:3] == by[8][:3] == ("", "", None) and by[9][2] is None and by[10][3] == "block"
+    assert all(v[3] in ("allow", "block") for v in by.values())
+    assert urlfilter.viterbi("cheappills", {"cheap": 5, "pills": 5, "a": 9}, 19) == ["cheap", "pills"]
+    assert urlfilter.judge(pages.limit(0)).isEmpty()
+
+
+# --- 8
+
+
+def test_near_duplicates_equal_brute_force(spark):
+    r = random.Random(9)
+    words = [f"w{i}" for i in range(300)]
+    base = [[r.choice(words) for _ in range(r.randint(0, 120))] for _ in range(40)]
+    docs = []
+    for i in range(160):
+        w = list(base[i % 40])
+        for _ in range(r.choice([0, 0, 1, 2, 4])):
+            if w:
+                w[r.randrange(len(w))] = r.choice(words)
+        docs.append((i, r.choice([" ", "\t", "\x0b"]).join(w)))
+    docs += [(500, None), (501, ""), (502, "One"), (3, docs[3][1]), (None, docs[5][1])]
+    fps = [simhash.fingerprint(t, 4) for _, t in docs]
+    up = list(range(len(docs)))
+
+    def root(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for i, j in itertools.combinations(range(len(docs)), 2):
+        if (fps[i] ^ fps[j]).bit_count() <= 4:
+            up[root(i)] = root(j)
+    least = {}
+    for i, (d, _) in enumerate(docs):
+        if d is not None:
+            least[root(i)] = min(d, least.get(root(i), d))
+    want = sorted((d is None, d or 0, f"{fps[i]:016x}", least[root(i)]) for i, (d, _) in enumerate(docs))
+    got = sorted((x.doc_id is None, x.doc_id or 0, x.fingerprint, x.component_id) for x in simhash.near_duplicates(frame(spark, docs)).collect())
+    assert got == want
+    assert simhash.near_duplicates(frame(spark, [])).isEmpty()
+    kept = simhash.one_of_each(frame(spark, docs))
+    assert kept.columns == ["doc_id", "text", "node", "fp", "digest"] and 0 < kept.count() <= len(set(fps))
+
+
+def test_fingerprint_is_the_majority_of_the_shingles():
+    import xxhash
+
+    text = "The  quick\nbrown fox Jumps over é"
+    w = text.lower().encode().split()
+    h = [xxhash.xxh64_intdigest(b" ".join(w[i : i + 4]), 42) for i in range(len(w) - 3)]
+    want = sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h))
+    assert simhash.fingerprint(text, 4) == want
+
+
+def test_tiles_and_counters():
+    r = np.random.default_rng(10)
+    center = r.integers(0, 1 << 62, 1, dtype=np.int64).astype(np.uint64)[0]
+    fps = np.unique(np.array([center ^ np.uint64(sum(1 << int(b) for b in r.choice(64, r.integers(0, 9), replace=False))) for _ in range(400)], np.uint64))
+    n = len(fps)
+    for radius in (0, 1, 4, 7):
+        up = list(range(n))
+
+        def root(i, up=up):
+            while up[i] != i:
+                i = up[i]
+            return i
+
+        for a, b in simhash.spanning_links(fps, np.full(n, n), radius):
+            assert int(fps[a] ^ fps[b]).bit_count() <= radius
+            up[root(a)] = root(b)
+        for a, b in itertools.combinations(range(n), 2):
+            if int(fps[a] ^ fps[b]).bit_count() <= radius:
+                assert root(a) == root(b)
+
+
+def test_small_tiles_lose_no_link(spark):
+    rows = spark.createDataFrame([(i, i) for i in range(64)], "node long, fp0 long")
+    work = Workspace(spark, "test-tiles")
+    found = components.components(simhash.links(rows, tile=8), work).collect()
+    assert len(found) == 64 and {r.root for r in found} == {0}
+
+
+def test_components_of_a_long_chain_and_a_star(spark):
+    edges = [(i, i + 1) for i in range(60)] + [(1000, 1000 + i) for i in range(1, 50)] + [(7, 7)]
+    out = components.components(spark.createDataFrame(edges, "u long, v long"), Workspace(spark, "test-cc"))
+    got = {r.node: r.root for r in out.collect()}
+    assert got == {i: 0 for i in range(61)} | {1000 + i: 1000 for i in range(50)}
+
+
+# --- 9
+
+
+def test_base_spans_and_added_ones(spark):
+    text = "mail a.b@c-d.co.uk, 1.2.3.4.5 and 300.1.1.1 or 4111 1111 1111 1111 or +1 (319) 555-5132 call (319) 555-5133 now"
+    base = pii.base_spans(text)
+    assert [(k, text[a:b]) for k, a, b in base] == [("email", "a.b@c-d.co.uk"), ("ip", "1.2.3.4"), ("card", "4111 1111 1111 1111"), ("phone", "+1 (319) 555-5132")]
+    docs = [(1, text), (2, None), (3, ""), (3, ""), (4, "x" * 50_000 + " 1.1.1.1"), (5, "token = \"0641917ea4e9feb9cda83477b57ac2654884f485\"")]
+    out = {r.doc_id: r for r in pii.detect(frame(spark, docs)).collect()}
+    assert (out[1].n_email, out[1].n_ip, out[1].n_card, out[1].n_phone) == (1, 1, 1, 1)
+    assert out[1].base_sha256 == hashlib.sha256(pii.written(base).encode()).hexdigest() and out[1].spans.startswith(pii.written(base))
+    assert "number:" in out[1].spans and out[2].spans == "" and out[4].n_ip == 1 and "secret:" in out[5].spans
+    clean = {r.doc_id: r.text for r in pii.redact(frame(spark, docs)).collect()}
+    assert "@" not in clean[1] and "<email>" in clean[1] and clean[2] is None and clean[3] == ""
+    assert pii.detect(frame(spark, [])).isEmpty()
+
+
+def test_trees_hold_on_unseen_examples():
+    trees, limits = pii.model()
+    made = pii.examples(800, seed=99)
+    x = np.array([pii.features(t, c) for t, c, _ in made])
+    y = np.array([label for *_, label in made])
+    p = trees.probability(x) >= np.array([limits[c[0]] for _, c, _ in made])
+    assert np.mean(p == y) >= 0.93 and y[p].mean() >= 0.93
+
+
+# --- 10
+
+
+def test_counts_and_cache(spark):
+    from tokenizers import Tokenizer
+
+    path, ranks = P.path("byte_bpe_50k.json"), P.path("byte_bpe_50k.tiktoken")
+    docs = [(1, "Hello  world\n\n don't <|endoftext|> x"), (2, None), (3, ""), (4, "梦🙂 ﬁ ½ é"), (5, "a" * 5000), (5, "a" * 5000), (6, " " * 30 + "\t\n")]
+    library = Tokenizer.from_file(path)
+    cache = f"{Workspace(spark, 'test-cache').path}/cache"
+    for _ in range(2):
+        got = tokencount.token_counts(frame(spark, docs), path, ranks, cache).collect()
+        assert sorted((r.doc_id, r.n_bytes, r.n_tokens, r.over_limit) for r in got) == sorted(
+            (i, len((t or "").encode()), n := len(library.encode(t or "", add_special_tokens=False).ids), n > 1024) for i, t in docs
+        )
+    assert spark.read.parquet(cache).count() == 5  # distinct texts, encoded once
+    assert tokencount.token_counts(frame(spark, []), path, ranks).isEmpty()
+    piece = tokencount.token_counts(frame(spark, docs[:1]), P.path("piece_bpe_32k.model")).first()
+    assert piece.n_tokens == len(pieces.model_of(P.path("piece_bpe_32k.model")).encode(docs[0][1]))
+
+
+# --- all
+
+
+def test_pipeline_keeps_clean_documents(spark):
+    import corpus_pipeline
+
+    assert 4 <= len(corpus_pipeline.STAGES) <= 5
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    work = Workspace(spark, "test-pipeline")
+    for name, stage in corpus_pipeline.STAGES:
+        out = work.save(stage(spark, docs, "/root/testdata/sf0.001"), name)
+        assert 0.5 * docs.count() < out.count() <= docs.count()
+        if name != corpus_pipeline.STAGES[-1][0]:
+            assert out.columns == docs.columns
+        docs = out
+    assert docs.where("not round_trip").isEmpty()
