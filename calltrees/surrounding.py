@@ -11,19 +11,19 @@ from calltrees.model import number_preorder
 from calltrees.operators import metrics
 from calltrees.plans import given
 from calltrees.plans.given import FACT, SESSION, UP
-from calltrees.workloads import PATH, query
+from calltrees.workloads import path, query
 
 _LEAVES = f"WITH {FACT}, x AS (SELECT p, array_to_string(p, '/') AS path, CAST(sum(cents) AS BIGINT) AS cents, count(*) AS samples FROM fact GROUP BY p)"
 
 
 def _leaves(spark: SparkSession, d: str) -> DataFrame:
     p = metrics.reduced(given.trade(spark, d).select("cents", "samples"))
-    return p.rows().select("nid", "trail", PATH, "name", "cents", "samples")
+    return p.rows().select("nid", "trail", path(), "name", "cents", "samples")
 
 
 def _totals(spark: SparkSession, d: str, depth: int) -> DataFrame:
     p = metrics.inclusive_from_exclusive(metrics.reduced(given.trade(spark, d).select("cents")))
-    return p.rows().where(F.col("depth") <= depth).select("nid", "parent", "depth", "trail", "lineage", "ordinal", PATH, "name", "cents")
+    return p.rows().where(F.col("depth") <= depth).select("nid", "parent", "depth", "trail", "lineage", "ordinal", path(), "name", "cents")
 
 
 _TOTALS = f"WITH {UP}, t AS (SELECT p, path, depth, name, CAST(sum(cents) AS BIGINT) AS cents FROM up GROUP BY ALL)"
@@ -60,7 +60,7 @@ def semi_labelled_docs(spark: SparkSession, d: str) -> DataFrame:
 @query(f"WITH {UP} SELECT DISTINCT path FROM up a WHERE flag = 'A' AND path NOT IN (SELECT path FROM up WHERE flag = 'R')")
 def anti_absent_nodes(spark: SparkSession, d: str) -> DataFrame:
     a, r = (given.trade(spark, d, f"l_returnflag = '{x}'").nodes for x in "AR")
-    return a.join(r.select("nid"), "nid", "left_anti").select(PATH)
+    return a.join(r.select("nid"), "nid", "left_anti").select(path())
 
 
 @query(f"{_TOTALS} SELECT b.path AS root, count(*) AS below FROM t a JOIN t b ON a.p[1:len(b.p)] = b.p WHERE b.depth = 2 GROUP BY b.path")
@@ -68,7 +68,7 @@ def range_join_subtree(spark: SparkSession, d: str) -> DataFrame:
     """Nodes between the first and last number of a subtree; numbers are binned so that the join has an equal key."""
     nodes = number_preorder(given.trade(spark, d).nodes)
     width = 256
-    roots = nodes.where("depth = 2").select(PATH.alias("root"), F.col("pre").alias("lo"), F.col("last").alias("hi"))
+    roots = nodes.where("depth = 2").select(path().alias("root"), F.col("pre").alias("lo"), F.col("last").alias("hi"))
     bins = roots.withColumn("bin", F.explode(F.sequence(F.floor(F.col("lo") / width), F.floor(F.col("hi") / width))))
     inner = nodes.select("pre", F.floor(F.col("pre") / width).alias("bin"))
     return inner.join(bins, "bin").where("pre between lo and hi").groupBy("root").agg(F.count("*").alias("below"))
@@ -107,7 +107,7 @@ def agg_node_stats(spark: SparkSession, d: str) -> DataFrame:
 
 @query(f"WITH {FACT} SELECT array_to_string(p, '/') AS path, count(DISTINCT rank) AS ranks, count(DISTINCT thread) AS threads FROM fact GROUP BY p")
 def agg_distinct_ranks(spark: SparkSession, d: str) -> DataFrame:
-    return given.trade(spark, d).rows().groupBy(PATH).agg(F.countDistinct("rank").alias("ranks"), F.countDistinct("thread").alias("threads"))
+    return given.trade(spark, d).rows().groupBy(path()).agg(F.countDistinct("rank").alias("ranks"), F.countDistinct("thread").alias("threads"))
 
 
 @query(f"WITH {FACT} SELECT p[3] AS nation, CAST(sum(cents) AS BIGINT) AS cents FROM fact GROUP BY p[3] HAVING sum(cents) * 25 > (SELECT sum(cents) FROM fact)")
@@ -156,7 +156,7 @@ def rank_siblings(spark: SparkSession, d: str) -> DataFrame:
 
 @query(f"{_TOTALS} SELECT path, CAST(row_number() OVER (ORDER BY p) - 1 AS BIGINT) AS pre, CAST(row_number() OVER (ORDER BY p) - 1 + (SELECT count(*) FROM t b WHERE b.p[1:len(t.p)] = t.p) - 1 AS BIGINT) AS last FROM t")
 def running_preorder(spark: SparkSession, d: str) -> DataFrame:
-    return number_preorder(given.trade(spark, d).nodes).select(PATH, "pre", "last")
+    return number_preorder(given.trade(spark, d).nodes).select(path(), "pre", "last")
 
 
 @query(f"{_EVENTS} SELECT event_id, lag(event_type) OVER w AS before, lead(event_type, 2) OVER w AS after2, first_value(event_type) OVER w AS opening, sum(cents) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 2 PRECEDING AND CURRENT ROW)::BIGINT AS last3 FROM e WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
@@ -188,7 +188,7 @@ _SETS = f"WITH {UP}, a AS (SELECT DISTINCT path FROM up WHERE flag = 'A'), r AS
 
 
 def _two(spark: SparkSession, d: str) -> tuple[DataFrame, DataFrame]:
-    return tuple(given.trade(spark, d, f"l_returnflag = '{x}'").nodes.select(PATH) for x in "AR")
+    return tuple(given.trade(spark, d, f"l_returnflag = '{x}'").nodes.select(path()) for x in "AR")
 
 
 for _name, _op, _sql in (("nodes_union", lambda a, r: a.union(r).distinct(), "UNION"), ("nodes_intersect", lambda a, r: a.intersect(r), "INTERSECT"), ("nodes_except", lambda a, r: a.subtract(r), "EXCEPT")):
@@ -204,7 +204,7 @@ def nodes_exceptall(spark: SparkSession, d: str) -> DataFrame:
 
 @query(f"{_TOTALS} SELECT path, upper(name) AS up, length(path) AS n, md5(path) AS digest, lpad(CAST(depth AS VARCHAR), 3, '0') AS padded, string_split(path, '/')[-1] AS tail, regexp_extract(path, '([0-9]+)$', 1) AS number FROM t")
 def string_path_functions(spark: SparkSession, d: str) -> DataFrame:
-    n = given.trade(spark, d).nodes.select(PATH, "name", "depth")
+    n = given.trade(spark, d).nodes.select(path(), "name", "depth")
     return n.select("path", F.upper("name").alias("up"), F.length("path").cast("long").alias("n"), F.md5("path").alias("digest"), F.lpad(F.col("depth").cast("string"), 3, "0").alias("padded"), F.substring_index("path", "/", -1).alias("tail"), F.regexp_extract("path", "([0-9]+)$", 1).alias("number"))
 
 
@@ -236,13 +236,13 @@ def map_frame_keys(spark: SparkSession, d: str) -> DataFrame:
     from calltrees.functions.frames import frame_of
 
     n = given.trade(spark, d).nodes.withColumn("frame", frame_of(["kind", "name", "module"]))
-    return n.where(F.size(F.map_keys("frame")) == 2).select(PATH, "depth", F.col("frame")["kind"].alias("kind"), F.col("frame")["name"].alias("name"))
+    return n.where(F.size(F.map_keys("frame")) == 2).select(path(), "depth", F.col("frame")["kind"].alias("kind"), F.col("frame")["name"].alias("name"))
 
 
 @query(f"WITH {SESSION} SELECT up.path AS parent, count(*) AS children FROM tn JOIN tn up ON tn.up = up.p GROUP BY up.path")
 def session_fanout(spark: SparkSession, d: str) -> DataFrame:
     n = given.session_tree(spark, d).nodes
-    up = n.select(F.col("nid").alias("parent"), PATH.alias("up"))
+    up = n.select(F.col("nid").alias("parent"), path().alias("up"))
     return n.join(up, "parent").groupBy(F.col("up").alias("parent")).agg(F.count("*").alias("children"))
 
 

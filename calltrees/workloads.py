@@ -19,11 +19,14 @@ from calltrees.plans.pattern import PathPattern, parse_pattern
 
 Query = Callable[[SparkSession, str], DataFrame]
 REGISTRY: dict[str, tuple[Query, str | None]] = {}
-PATH = path_text(F.col("trail")).alias("path")
 A, R = "l_returnflag = 'A'", "l_returnflag = 'R'"
 BOUND = 2_500_000_000
 
 
+def path() -> Column:
+    return path_text(F.col("trail")).alias("path")
+
+
 def query(sql: str | None, name: str | None = None) -> Callable[[Query], Query]:
     def add(f: Query) -> Query:
         REGISTRY[name or f.__name__] = (f, sql)
@@ -33,7 +36,7 @@ def query(sql: str | None, name: str | None = None) -> Callable[[Query], Query]:
 
 
 def _paths(p: CallProfile, ids: DataFrame, *cols: Column | str) -> DataFrame:
-    return p.nodes.join(ids.select("nid"), "nid", "left_semi").select(PATH, *cols)
+    return p.nodes.join(ids.select("nid"), "nid", "left_semi").select(path(), *cols)
 
 
 # --- construction
@@ -41,12 +44,12 @@ def _paths(p: CallProfile, ids: DataFrame, *cols: Column | str) -> DataFrame:
 
 @query(f"WITH {UP} SELECT path, depth, name, ['trade','region','nation','priority','type','brand'][depth + 1] AS kind, CAST(sum(CASE WHEN leaf THEN 1 ELSE 0 END) AS BIGINT) AS samples FROM up GROUP BY ALL")
 def trade_nodes(spark: SparkSession, d: str) -> DataFrame:
-    return given.trade(spark, d).per_node("samples").select(PATH, "depth", "name", "kind", "samples")
+    return given.trade(spark, d).per_node("samples").select(path(), "depth", "name", "kind", "samples")
 
 
 @query(f"WITH {UP} SELECT path, CAST(sum(CASE WHEN leaf THEN cents ELSE 0 END) AS BIGINT) AS cents FROM up GROUP BY path")
 def trade_exclusive(spark: SparkSession, d: str) -> DataFrame:
-    return given.trade(spark, d).per_node("cents").select(PATH, "cents")
+    return given.trade(spark, d).per_node("cents").select(path(), "cents")
 
 
 _INCLUSIVE = f"WITH {UP} SELECT path, CAST(sum(cents) AS BIGINT) AS cents FROM up GROUP BY path"
@@ -57,18 +60,18 @@ def _inclusive(spark: SparkSession, d: str, strategy: str = "ancestors") -> Call
 
 
 for _name, _strategy in (("trade_inclusive", "ancestors"), ("inclusive_prefix", "prefix"), ("inclusive_levels", "levels")):
-    query(_INCLUSIVE, _name)(lambda spark, d, s=_strategy: _inclusive(spark, d, s).per_node("cents").select(PATH, "cents"))
+    query(_INCLUSIVE, _name)(lambda spark, d, s=_strategy: _inclusive(spark, d, s).per_node("cents").select(path(), "cents"))
 
 
 @query(f"WITH {SESSION} SELECT path, CAST(n - 1 AS INTEGER) AS depth, cents, samples FROM tn")
 def session_nodes(spark: SparkSession, d: str) -> DataFrame:
-    return given.session_tree(spark, d).per_node().select(PATH, "depth", "cents", "samples")
+    return given.session_tree(spark, d).per_node().select(path(), "depth", "cents", "samples")
 
 
 @query(f"WITH {UP} SELECT DISTINCT path, CASE WHEN depth > 0 THEN array_to_string(p[1:depth], '/') END AS parent_path FROM up")
 def call_path_of(spark: SparkSession, d: str) -> DataFrame:
     up = F.when(F.col("depth") > 0, F.concat_ws("/", F.slice("trail", 1, F.col("depth"))))
-    return given.trade(spark, d).nodes.select(PATH, up.alias("parent_path"))
+    return given.trade(spark, d).nodes.select(path(), up.alias("parent_path"))
 
 
 _GRAPH = f"WITH {UP}, nd AS (SELECT path, name, CAST(sum(CASE WHEN leaf THEN cents ELSE 0 END) AS BIGINT) AS cents FROM up GROUP BY path, name) SELECT name, CAST(sum(cents) AS BIGINT) AS cents_sum, count(*) AS occurrences"
@@ -102,7 +105,7 @@ def event_graph_edges(spark: SparkSession, d: str) -> DataFrame:
 
 @query(f"WITH {UP} SELECT DISTINCT path, concat_ws(';', CASE WHEN depth >= 4 THEN 'brand_or_type=' || name END, 'level=' || depth) AS attributes FROM up")
 def frame_tokens(spark: SparkSession, d: str) -> DataFrame:
-    nodes = given.trade(spark, d).nodes.select(PATH, F.when(F.col("depth") >= 4, F.col("name")).alias("brand_or_type"), F.col("depth").alias("level"))
+    nodes = given.trade(spark, d).nodes.select(path(), F.when(F.col("depth") >= 4, F.col("name")).alias("brand_or_type"), F.col("depth").alias("level"))
     from calltrees.functions.frames import frame_of
 
     frame = frame_of(["brand_or_type", "level"])
@@ -114,7 +117,7 @@ def inherited_attributes(spark: SparkSession, d: str) -> DataFrame:
     p = given.trade(spark, d)
     own = F.create_map(F.col("kind"), F.col("name"))
     got = regroup.inherited_attributes(p, own)
-    return p.nodes.join(got, "nid").select(PATH, F.col("attributes")["region"].alias("region"), F.col("attributes")["priority"].alias("priority"))
+    return p.nodes.join(got, "nid").select(path(), F.col("attributes")["region"].alias("region"), F.col("attributes")["priority"].alias("priority"))
 
 
 @query("SELECT 0::BIGINT AS violations, 0::BIGINT AS collisions")
@@ -134,7 +137,7 @@ def _exclusive(strategy: str) -> Query:
     def run(spark: SparkSession, d: str) -> DataFrame:
         p = metrics.densify(_inclusive(spark, d))
         out = metrics.exclusive_from_inclusive(p, strategy)
-        return out.rows().select(PATH, "rank", "thread", "cents")
+        return out.rows().select(path(), "rank", "thread", "cents")
 
     return run
 
@@ -157,14 +160,14 @@ _THREADS = f"WITH {UP}, t AS (SELECT path, rank, thread, sum(cents) AS c FROM up
 def reduce_threads(spark: SparkSession, d: str) -> DataFrame:
     p = _inclusive(spark, d)
     out = metrics.reduce_threads(p, ("sum", "max", "min")).join(p.nodes, "nid")
-    return out.select(PATH, "n_rows", F.col("cents_sum").alias("total"), F.col("cents_max").alias("max_thread"), F.col("cents_min").alias("min_thread"))
+    return out.select(path(), "n_rows", F.col("cents_sum").alias("total"), F.col("cents_max").alias("max_thread"), F.col("cents_min").alias("min_thread"))
 
 
 @query(f"{_THREADS} SELECT path, CAST(max(c) * count(*) * 10000 // sum(c) AS BIGINT) AS imbalance_bp FROM t GROUP BY path")
 def thread_imbalance(spark: SparkSession, d: str) -> DataFrame:
     p = _inclusive(spark, d)
     out = metrics.reduce_threads(p, ("sum", "max")).join(p.nodes, "nid")
-    return out.select(PATH, F.expr("cast(cast(cents_max as decimal(30,0)) * n_rows * 10000 div cents_sum as bigint)").alias("imbalance_bp"))
+    return out.select(path(), F.expr("cast(cast(cents_max as decimal(30,0)) * n_rows * 10000 div cents_sum as bigint)").alias("imbalance_bp"))
 
 
 # --- patterns on sessions
@@ -204,7 +207,7 @@ session_match("match_range_quantifier", PathPattern.from_list([_named("signup"),
 @query(f"WITH {SESSION}, hit AS (SELECT p FROM tn WHERE name = 'purchase'), m AS (SELECT DISTINCT d.p FROM tn d JOIN hit b ON {_UNDER}) SELECT path, tn.p IN (SELECT p FROM m) AS flag FROM tn")
 def flag_nodes(spark: SparkSession, d: str) -> DataFrame:
     p = given.session_tree(spark, d)
-    return prune.flag(p, PathPattern.from_list([_named("purchase"), "*"])).select(PATH, "flag")
+    return prune.flag(p, PathPattern.from_list([_named("purchase"), "*"])).select(path(), "flag")
 
 
 # --- patterns on trade
@@ -238,13 +241,13 @@ def match_cyclic(spark: SparkSession, d: str) -> DataFrame:
 @query(f"WITH {FACT}, x AS (SELECT array_to_string(p, '/') AS path, rank, thread, CAST(sum(cents) AS BIGINT) AS cents FROM fact GROUP BY ALL) SELECT * FROM x WHERE cents > 10000000")
 def prune_rows(spark: SparkSession, d: str) -> DataFrame:
     p = prune.prune_rows(given.trade(spark, d).select("cents"), lambda c: c("cents") > 10_000_000)
-    return p.rows().select(PATH, "rank", "thread", "cents")
+    return p.rows().select(path(), "rank", "thread", "cents")
 
 
 @query(f"WITH {UP} SELECT path, CAST(sum(CASE WHEN leaf AND p[5] = 'PROMO' THEN cents ELSE 0 END) AS BIGINT) AS cents FROM up GROUP BY path")
 def prune_noncontract(spark: SparkSession, d: str) -> DataFrame:
     p = given.trade(spark, d).select("cents")
-    return prune.prune(p, F.get(F.col("trail"), 4) == "PROMO", contract=False).per_node("cents").select(PATH, "cents")
+    return prune.prune(p, F.get(F.col("trail"), 4) == "PROMO", contract=False).per_node("cents").select(path(), "cents")
 
 
 _CUT = f"WITH {UP}, nd AS (SELECT p, path, depth, CAST(sum(CASE WHEN leaf THEN cents ELSE 0 END) AS BIGINT) AS cents, CAST(sum(cents) AS BIGINT) AS total FROM up GROUP BY ALL), kept AS (SELECT *, CASE WHEN depth > 2 THEN list_concat(p[1:2], p[4:]) ELSE p END AS q FROM nd WHERE depth <> 2), pl AS (SELECT *, row_number() OVER (PARTITION BY q ORDER BY p) - 1 AS ordinal FROM kept)"
@@ -258,21 +261,21 @@ def prune_contract(spark: SparkSession, d: str) -> DataFrame:
     old = p.nodes.select(F.col("nid").alias("parent_old"), F.concat_ws("/", "trail").alias("up"))
     own = p.measures.groupBy(F.col("nid").alias("old_nid")).agg(F.sum("cents").alias("cents"))
     out = rows.join(old, "parent_old", "left").join(own, "old_nid", "left")
-    return out.select(F.concat_ws("/", "old_trail").alias("path_old"), F.col("up").alias("parent_old"), PATH.alias("path_new"), "ordinal", F.coalesce("cents", F.lit(0)).alias("cents"))
+    return out.select(F.concat_ws("/", "old_trail").alias("path_old"), F.col("up").alias("parent_old"), path().alias("path_new"), "ordinal", F.coalesce("cents", F.lit(0)).alias("cents"))
 
 
 @query(f"{_CUT} SELECT array_to_string(q, '/') AS path, CAST(sum(total) AS BIGINT) AS cents FROM pl GROUP BY q")
 def prune_refresh_inclusive(spark: SparkSession, d: str) -> DataFrame:
     p = given.trade(spark, d).select("cents")
     out = prune.prune(p, p.nodes.where("depth <> 2").select("nid"), refresh_inclusive=True)
-    return out.per_node("cents").groupBy(PATH).agg(F.sum("cents").alias("cents"))
+    return out.per_node("cents").groupBy(path()).agg(F.sum("cents").alias("cents"))
 
 
 @query(f"WITH {UP} SELECT path, CAST(sum(cents) AS BIGINT) AS cents FROM up WHERE path LIKE 'trade/ASIA%' GROUP BY path")
 def subtree_of(spark: SparkSession, d: str) -> DataFrame:
     p = _inclusive(spark, d)
     sub = prune.subtree(p, p.nodes.where("name = 'ASIA'").select("nid"))
-    return sub.per_node("cents").select(F.concat(F.lit("trade/"), PATH).alias("path"), "cents")
+    return sub.per_node("cents").select(F.concat(F.lit("trade/"), path()).alias("path"), "cents")
 
 
 _BY = f"WITH {UP}, g AS (SELECT name, CAST(sum(CASE WHEN leaf THEN cents ELSE 0 END) AS BIGINT) AS cents, CAST(sum(CASE WHEN leaf THEN 1 ELSE 0 END) AS BIGINT) AS samples FROM up GROUP BY name)"
@@ -320,7 +323,7 @@ def _pair(spark: SparkSession, d: str, *names: str) -> tuple[CallProfile, CallPr
 
 @query(f"{_SIDES} SELECT path, origin FROM j")
 def align_nodes(spark: SparkSession, d: str) -> DataFrame:
-    return combine.align(*_pair(spark, d, "cents")).nodes.select(PATH, "origin")
+    return combine.align(*_pair(spark, d, "cents")).nodes.select(path(), "origin")
 
 
 @query(f"{_SIDES} SELECT coalesce(origin, 'both') AS origin, count(*) AS n FROM j GROUP BY ALL")
@@ -331,14 +334,14 @@ def align_origin_counts(spark: SparkSession, d: str) -> DataFrame:
 @query(f"{_SIDES} SELECT 'L' AS side, path, origin, coalesce(a, 0) AS cents FROM j WHERE len(string_split(path, '/')) = 6 OR origin = 'R' UNION ALL SELECT 'R', path, origin, coalesce(b, 0) FROM j WHERE len(string_split(path, '/')) = 6 OR origin = 'L'")
 def align_insert_rows(spark: SparkSession, d: str) -> DataFrame:
     both = combine.align(*_pair(spark, d, "cents"), insert_rows=True)
-    parts = [p.rows().select(F.lit(s).alias("side"), PATH, "origin", "cents") for s, p in (("L", both.left), ("R", both.right))]
+    parts = [p.rows().select(F.lit(s).alias("side"), path(), "origin", "cents") for s, p in (("L", both.left), ("R", both.right))]
     return parts[0].unionByName(parts[1])
 
 
 def _arithmetic(op: str, metric: str) -> Callable[[SparkSession, str], DataFrame]:
     def run(spark: SparkSession, d: str) -> DataFrame:
         out = combine.combine(*_pair(spark, d, metric), op)
-        return out.rows().select(PATH, "origin", F.col(metric).alias("value"))
+        return out.rows().select(path(), "origin", F.col(metric).alias("value"))
 
     return run
 
@@ -472,7 +475,7 @@ def render_diff_rows(spark: SparkSession, d: str) -> DataFrame:
 @query(f"WITH {UP}, v AS (SELECT path, CAST(sum(cents) AS BIGINT) AS c FROM up WHERE depth BETWEEN 1 AND 2 GROUP BY path), e AS (SELECT min(c) AS lo, max(c) AS hi FROM v) SELECT path, CAST(least(5, floor((c - lo) * 5 / (hi - lo)) + 1) AS INTEGER) AS band FROM v, e")
 def color_bands(spark: SparkSession, d: str) -> DataFrame:
     values = _inclusive(spark, d).per_node("cents").where("depth between 1 and 2")
-    return views.band(values, "cents").select(PATH, "band")
+    return views.band(values, "cents").select(path(), "band")
 
 
 @query(f"WITH {UP}, c AS (SELECT (SELECT count(*) FROM (SELECT DISTINCT p, rank, thread FROM fact)) AS n_rows, (SELECT count(DISTINCT path) FROM up) AS n_nodes, (SELECT count(*) FROM (SELECT DISTINCT rank, thread FROM fact)) AS n_threads) SELECT * FROM c")
@@ -496,12 +499,12 @@ def save_load_identity(spark: SparkSession, d: str) -> DataFrame:
 
 @query("WITH f AS (SELECT ['corpus', source, lang, CAST(doc_id AS VARCHAR)] AS p, n_chars FROM documents) SELECT array_to_string(p[1:d], '/') AS path, CAST(sum(n_chars) AS BIGINT) AS chars, count(*) AS n FROM f, (SELECT unnest([1, 2, 3, 4]) AS d) GROUP BY ALL")
 def corpus_tree(spark: SparkSession, d: str) -> DataFrame:
-    return metrics.inclusive_from_exclusive(given.corpus_tree(spark, d)).per_node().select(PATH, "chars", "n")
+    return metrics.inclusive_from_exclusive(given.corpus_tree(spark, d)).per_node().select(path(), "chars", "n")
 
 
 @query("WITH s AS (SELECT list_concat(['dialogue'], list(role) OVER (PARTITION BY conv_id ORDER BY turn ROWS UNBOUNDED PRECEDING)) AS p, length(text) AS c FROM conversations) SELECT array_to_string(p, '/') AS path, CAST(sum(c) AS BIGINT) AS chars, count(*) AS n FROM s GROUP BY p UNION ALL SELECT 'dialogue', 0, 0")
 def dialogue_tree(spark: SparkSession, d: str) -> DataFrame:
-    return given.dialogue_tree(spark, d).per_node().select(PATH, "chars", "n")
+    return given.dialogue_tree(spark, d).per_node().select(path(), "chars", "n")
 
 
 @query("WITH e AS (SELECT label, vec_id % 2 AS half, unnest(embedding) AS x, unnest(generate_series(0, len(embedding) - 1)) AS slot FROM embeddings), s AS (SELECT label, slot, CAST(sum(CASE WHEN half = 0 THEN CAST(round(CAST(x AS DOUBLE) * 1000000) AS BIGINT) ELSE 0 END) AS BIGINT) AS a, CAST(sum(CASE WHEN half = 1 THEN CAST(round(CAST(x AS DOUBLE) * 1000000) AS BIGINT) ELSE 0 END) AS BIGINT) AS b FROM e GROUP BY ALL) SELECT label, CAST(slot AS INTEGER) AS slot, a * b AS value FROM s")
@@ -517,7 +520,7 @@ def markup_nodes(spark: SparkSession, d: str) -> DataFrame:
     from calltrees.sources.markup import read_markup
 
     p = read_markup(given.table(spark, d, "pages"), "page_id", "html")
-    return p.per_node("n").select(PATH, "n")
+    return p.per_node("n").select(path(), "n")
 
 
 @query(None)
@@ -528,7 +531,7 @@ def udf_predicate(spark: SparkSession, d: str) -> DataFrame:
 
     p = given.trade(spark, d)
     ids = match_nodes(p, PathPattern.from_list([lambda c: short(c("name")), "*"]))
-    return _paths(p, ids).join(p.nodes.select(PATH, "depth"), "path").groupBy("depth").agg(F.count("*").alias("n"))
+    return _paths(p, ids).join(p.nodes.select(path(), "depth"), "path").groupBy("depth").agg(F.count("*").alias("n"))
 
 
 @query(f"WITH {UP}, nd AS (SELECT p, path, depth, CAST(sum(cents) AS BIGINT) AS total FROM up GROUP BY ALL), kept AS (SELECT *, list_concat(p[1:1], p[3:]) AS q FROM nd WHERE depth <> 1 AND p[3] = 'NATION_3') SELECT array_to_string(p[3:], '/') AS path, total AS cents FROM kept WHERE len(p) >= 3")
@@ -536,7 +539,7 @@ def flagship(spark: SparkSession, d: str) -> DataFrame:
     """The nodes on paths through one nation, contracted to a tree of their own, with subtree sums."""
     p = given.trade(spark, d).select("cents")
     out = prune.prune(p, PathPattern.from_list([{"name": "NATION_3"}, "*"]), refresh_inclusive=True)
-    return out.per_node("cents").select(PATH, "cents")
+    return out.per_node("cents").select(path(), "cents")
 
 
 @query(f"{_SIDES} SELECT path, coalesce(a, 0) - coalesce(b, 0) AS cents FROM j {_LEAF}")
@@ -547,7 +550,7 @@ def diff_workflow(spark: SparkSession, d: str) -> DataFrame:
     sides = []
     for p in _pair(spark, d, "cents"):
         sides.append(store.load(spark, store.save(p, store.scratch(spark, "workflow"))))
-    return (sides[0] - sides[1]).rows().select(PATH, "cents")
+    return (sides[0] - sides[1]).rows().select(path(), "cents")
 
 
 @query(f"WITH {FACT}, x AS (SELECT array_to_string(p, '/') AS path, rank, thread, CAST(sum(cents) AS BIGINT) AS cents FROM fact GROUP BY ALL) SELECT path, CAST(sum(cents) * 2 AS BIGINT) AS doubled, CAST(sum(cents) AS BIGINT) AS same FROM x GROUP BY path")
@@ -555,4 +558,4 @@ def scaled_columns(spark: SparkSession, d: str) -> DataFrame:
     p = given.trade(spark, d).select("cents")
     p = p.with_metric("same", F.col("cents"))
     p = replace(combine.scale(p.drop("same"), 2), measures=p.measures.withColumn("cents", F.col("cents") * 2))
-    return p.rows().groupBy(PATH).agg(F.sum("cents").alias("doubled"), F.sum("same").alias("same"))
+    return p.rows().groupBy(path()).agg(F.sum("cents").alias("doubled"), F.sum("same").alias("same"))
