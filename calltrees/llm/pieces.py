@@ -22,6 +22,7 @@ from __future__ import annotations
 
 import hashlib
 import math
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,8 +33,8 @@ from pyspark.sql import functions as F
 ALPHA = 1.0
 SAMPLES = 2
 SPACE = "▁"
-#: Nodes of kept word lattices in a worker, about 150 bytes each.
-KEPT_NODES = 3_000_000
+#: Nodes of kept word lattices in a worker, about 110 bytes each.
+KEPT_NODES = 4_000_000
 BATCH_CHARS = 1 << 20
 
 _MODELS: dict[str, object] = {}
@@ -55,10 +56,11 @@ def lattices_of(path: str, alpha: float) -> Lattices:
 
 
 class Lattices:
-    """Word lattices in flat arrays.  Node v's edges are first[v] to first[v + 1]; an edge's key is v plus the cumulative
-    probability up to it, so one binary search draws an edge for any number of nodes."""
+    """Word lattices in flat arrays.  Node v's edges are first[v] to first[v + 1], by falling probability; ``upto``
+    is the probability up to and with an edge, so an edge is drawn for any number of nodes in a few passes."""
 
     def __init__(self, model, alpha: float):
+        self.model = model
         self.pieces: dict[str, tuple[int, float]] = {}
         self.bytes = [0] * 256
         for i in range(model.get_piece_size()):
@@ -66,6 +68,7 @@ class Lattices:
                 self.bytes[int(model.id_to_piece(i)[3:5], 16)] = i
             elif not (model.is_control(i) or model.is_unknown(i) or model.is_unused(i)):
                 self.pieces[model.id_to_piece(i)] = (i, -alpha * math.log1p(max(0.0, -model.get_score(i))))
+        self.byte_ids = np.array(self.bytes)
         # a trie over the pieces' characters: edges sorted by (node, character), and each node's piece
         node = {p[:n] for p in self.pieces for n in range(1, len(p) + 1)}
         number = {p: i for i, p in enumerate(sorted(node), 1)} | {"": 0}
@@ -80,8 +83,9 @@ class Lattices:
     def clear(self) -> None:
         self.word: dict[str, int] = {}
         self.nodes = self.edges = 0
-        self.first = np.zeros(1 << 16, np.int64)
-        self.key, self.to, self.logp, self.others, self.piece = (np.zeros(1 << 17, t) for t in (np.float64, np.int32, np.float64, np.float64, np.int32))
+        self.first = np.zeros(1 << 16, np.int32)
+        self.upto, self.to, self.logp, self.others, self.piece = (np.zeros(1 << 17, t) for t in (np.float32, np.int32, np.float64, np.float32, np.int32))
+        self.own: dict[str, bytes] = {}
 
     def starts(self, words: list[str]) -> np.ndarray:
         """The nodes at which the words' lattices begin; new words get theirs."""
@@ -117,6 +121,16 @@ class Lattices:
         order = np.lexsort((size, pos))
         return pos[order], size[order], piece[order], weight[order]
 
+    def encoded(self, words: list[str]) -> list[bytes]:
+        """The library's ids of each word.  No merge crosses the start of a word, so a text's ids are those of its words, one after the other."""
+        known = self.own
+        new = [w for w in dict.fromkeys(words) if w not in known]
+        if new:
+            # the library puts one space before what it encodes
+            for w, ids in zip(new, self.model.encode([w[1:].replace(SPACE, " ") for w in new], num_threads=1), strict=True):
+                known[w] = array("I", ids).tobytes()
+        return list(map(known.__getitem__, words))
+
     def _add(self, words: list[str]) -> None:
         """Appends the words' lattices; the sums over all ways onward go from the ends back, one character of all words at a time."""
         base = self.nodes
@@ -144,33 +158,35 @@ class Lattices:
             onward[nodes] = top + np.log(np.add.reduceat(np.exp(value - np.repeat(top, many[nodes])), lead))
         own = np.repeat(np.arange(at - base), many)
         logp = weight + onward[goal] - onward[own]
+        # a node's edges in falling order, so that a draw mostly stops at the first one
+        order = np.lexsort((-logp, own))
+        to, piece, logp = to[order], piece[order], logp[order]
         share = np.exp(logp)
-        # what a node's other edges have together, as sums: one minus the edge's own share would lose small ones
-        others = np.zeros(len(share))
-        for step, within in ((1, np.arange(len(own)) - first[own]), (-1, first[own + 1] - 1 - np.arange(len(own)))):
-            run = np.zeros(len(share))
-            for k in range(1, int(within.max()) + 1):
-                e = np.flatnonzero(within == k)
-                run[e] = run[e - step] + share[e - step]
-            others += run
+        # what a node's other edges have together: for the largest the sum of the others, as one minus its own share would lose them
+        others = 1 - share
+        rest = share.copy()
+        rest[first[:-1]] = 0
+        others[first[:-1]] = np.add.reduceat(rest, first[:-1])
         passed = np.cumsum(share)
         passed -= np.repeat(np.append(0, passed[first[1:-1] - 1]), many)
         passed = np.minimum(passed, 1.0)
         passed[first[1:] - 1] = 1.0
         n, m = at - base, len(to)
-        for name, values, begin in (("first", first[1:] + self.edges, base + 1), ("key", own + base + passed, self.edges), ("to", to, self.edges), ("logp", logp, self.edges), ("others", others, self.edges), ("piece", piece, self.edges)):
+        for name, values, begin in (("first", first[1:] + self.edges, base + 1), ("upto", passed, self.edges), ("to", to, self.edges), ("logp", logp, self.edges), ("others", others, self.edges), ("piece", piece, self.edges)):
             held = getattr(self, name)
             if len(held) < begin + len(values):
-                grown = np.zeros(2 * (begin + len(values)), held.dtype)
+                grown = np.zeros((begin + len(values)) * 3 // 2, held.dtype)
                 grown[:begin] = held[:begin]
                 setattr(self, name, held := grown)
             held[begin : begin + len(values)] = values
         self.nodes, self.edges = self.nodes + n, self.edges + m
 
     def views(self) -> tuple[np.ndarray, ...]:
-        return self.first[: self.nodes + 1], self.key[: self.edges], self.to[: self.edges], self.logp[: self.edges], self.others[: self.edges], self.piece[: self.edges]
+        return self.first[: self.nodes + 1], self.upto[: self.edges], self.to[: self.edges], self.logp[: self.edges], self.others[: self.edges], self.piece[: self.edges]
 
-    def ids(self, pieces: np.ndarray) -> list[int]:
+    def ids(self, pieces: np.ndarray) -> np.ndarray | list[int]:
+        if not len(pieces) or pieces.min() >= -128:  # one byte for each character without a piece
+            return np.where(pieces >= 0, pieces, self.byte_ids[np.clip(-1 - pieces, 0, 127)])
         out: list[int] = []
         for p in pieces.tolist():
             out += [p] if p >= 0 else [self.bytes[b] for b in chr(-1 - p).encode("utf-8", "surrogatepass")]
@@ -196,38 +212,45 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-def uniform(seed: np.ndarray, *place: np.ndarray | int) -> np.ndarray:
+def uniform(seed: np.ndarray, place: np.ndarray | int) -> np.ndarray:
     """Uniforms strictly between 0 and 1 out of seeds and places."""
-    x = seed.astype(np.uint64)
-    for k, p in enumerate(place):
-        x = _mix(x + np.asarray(p).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(k + 1))
+    x = _mix(seed.astype(np.uint64) + np.asarray(place).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
     return ((x >> np.uint64(11)).astype(np.float64) + 0.5) / (1 << 53)
 
 
+def _reseeded(seeds: np.ndarray, purpose: int) -> np.ndarray:
+    return _mix(seeds + np.uint64((purpose + 1) * 0xD1B54A32D192ED03 % (1 << 64)))
+
+
 class _Walk:
     """Draws paths through chains of words, for many texts at once."""
 
     def __init__(self, lattices: Lattices, starts: np.ndarray, text_of: np.ndarray, seeds: np.ndarray):
-        self.first, self.key, self.to, self.logp, self.others, self.piece = lattices.views()
+        self.first, self.upto, self.to, self.logp, self.others, self.piece = lattices.views()
         self.starts, self.text_of, self.seeds = starts, text_of, seeds
 
     def onward(self, words: np.ndarray, nodes: np.ndarray, draw: int, skip: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """(words, edges) in order of the texts: from each given node to the end of its word; skip counts the edges before."""
         got_w, got_s, got_e = [], [], []
-        seed, step = self.seeds[self.text_of[words]], skip.copy()
+        step = skip.astype(np.int64)
+        seed, place = _reseeded(self.seeds, draw)[self.text_of[words]], (words - self._lead(words)) << 20
         while len(words):
-            e = np.searchsorted(self.key, nodes + uniform(seed, words - self._lead(words), step, draw), side="left")
-            e = np.minimum(e, self.first[nodes + 1] - 1)
+            e = self.first[nodes].astype(np.int64)
+            u = uniform(seed, place + step).astype(np.float32)
+            past = np.flatnonzero(u > self.upto[e])
+            while len(past):
+                e[past] += 1
+                past = past[u[past] > self.upto[e[past]]]
             got_w.append(words)
             got_s.append(step)
             got_e.append(e)
             nodes = self.to[e]
-            on = nodes >= 0
-            words, nodes, seed, step = words[on], nodes[on], seed[on], step[on] + 1
+            on = np.flatnonzero(nodes >= 0)
+            words, nodes, seed, place, step = words[on], nodes[on], seed[on], place[on], step[on] + 1
         if not got_w:
             return np.zeros(0, np.int64), np.zeros(0, np.int64)
         w, s, e = (np.concatenate(x) for x in (got_w, got_s, got_e))
-        order = np.lexsort((s, w))
+        order = np.argsort((w << 21) + np.minimum(s, (1 << 21) - 1), kind="stable")
         return w[order], e[order]
 
     def _lead(self, words: np.ndarray) -> np.ndarray:
@@ -238,100 +261,126 @@ class _Walk:
         return self.lead[words]
 
 
-def sample_batch(texts: list[str], seeds: np.ndarray, lattices: Lattices, k: int) -> list[list[tuple[np.ndarray, float, float, float]]]:
+def sample_batch(texts: list[str], seeds: np.ndarray, lattices: Lattices, k: int, words: list[list[str]] | None = None) -> list[list[tuple[np.ndarray, float, float, float]]]:
     """For each text up to k samples in falling order: (pieces, logp, perturbed logp, inclusion score)."""
     if lattices.nodes > KEPT_NODES:
         lattices.clear()
-    words = [words_of(t) for t in texts]
+    words = words or [words_of(t) for t in texts]
     starts = lattices.starts([w for ws in words for w in ws])
     count = np.array([len(ws) for ws in words], np.int64)
     text_of = np.repeat(np.arange(len(texts)), count)
     walk = _Walk(lattices, starts, text_of, seeds)
-    begin = np.cumsum(count) - count
+    end = np.cumsum(count)
     w0, e0 = walk.onward(np.arange(len(starts)), starts, 0, np.zeros(len(starts), np.int64))
-    edge_from = np.searchsorted(text_of[w0], np.arange(len(texts) + 1)) if len(w0) else np.zeros(len(texts) + 1, np.int64)
-    out = []
-    for t in range(len(texts)):
-        a, b = edge_from[t], edge_from[t + 1]
-        out.append(_search(walk, t, w0[a:b], e0[a:b], int(begin[t]), int(count[t]), k))
-    return out
-
-
-def _gumbel(u: float) -> float:
-    return -math.log(-math.log(u))
-
-
-def _options(walk: _Walk, edge: int, gone: list[int]) -> list[int]:
-    """The edges of the edge's node that are not gone."""
-    node = int(np.searchsorted(walk.first, edge, side="right")) - 1
-    return [x for x in range(int(walk.first[node]), int(walk.first[node + 1])) if x not in gone]
-
-
-def _split(walk: _Walk, t: int, path: dict, draw: int) -> np.ndarray:
-    """Priorities of the sets that leave the path at each edge from number ``fixed`` on, all below the path's own value."""
-    edges, fixed = path["e"], path["fixed"]
-    lp = walk.logp[edges]
-    before = np.cumsum(lp) - lp
-    rest = walk.others[edges[fixed:]].copy()
-    if path["gone"]:
-        rest[0] = np.exp(walk.logp[_options(walk, edges[fixed], [*path["gone"], edges[fixed]])]).sum()
-    with np.errstate(divide="ignore", invalid="ignore"):
-        mass = before[fixed:] + np.log(rest)
-        hit = -np.log(uniform(np.repeat(walk.seeds[t : t + 1], len(rest)), np.arange(fixed, len(edges)), draw, 1 << 20))
-        return -np.logaddexp(-path["g"], np.log(hit) - mass)
-
-
-def _search(walk: _Walk, t: int, w: np.ndarray, edges: np.ndarray, begin: int, count: int, k: int) -> list[tuple[np.ndarray, float, float, float]]:
-    top = _gumbel(float(uniform(walk.seeds[t : t + 1], 1 << 30)[0]))
-    queue: list[dict] = []
-    found = []
-    path = {"w": w, "e": edges, "fixed": 0, "gone": [], "g": top}
+    cut = np.searchsorted(w0, np.append(0, end))
+    tops = -np.log(-np.log(uniform(_reseeded(seeds, 1 << 30), 0)))
+    searches = [_Search(walk, t, {"w": w0[cut[t] : cut[t + 1]], "e": e0[cut[t] : cut[t + 1]], "fixed": 0, "gone": [], "g": float(tops[t])}, k) for t in range(len(texts))]
     for draw in range(1, k + 1):
-        found.append((path["e"], float(walk.logp[path["e"]].sum()), path["g"]))
+        asked = [(t, x) for t, x in enumerate(s.take(draw) for s in searches) if x is not None]
+        if not asked:
+            continue
+        ws, ns, ss = [], [], []
+        for t, (word, to, inside) in asked:
+            rest = np.arange(word + 1, end[t])
+            if to >= 0:
+                ws.append([word])
+                ns.append([to])
+                ss.append([inside + 1])
+            ws.append(rest)
+            ns.append(starts[rest])
+            ss.append(np.zeros(len(rest), np.int64))
+        more_w, more_e = walk.onward(*(np.concatenate(x) for x in (ws, ns)), draw, np.concatenate(ss)) if ws else (w0[:0], e0[:0])
+        at = text_of[more_w]
+        for t, _ in asked:
+            a, b = np.searchsorted(at, [t, t + 1])
+            searches[t].give(more_w[a:b], more_e[a:b])
+    return [s.samples() for s in searches]
+
+
+#: The logarithm of an exponential variate made of such a uniform lies between these.
+_LEAST_HIT, _MOST_HIT = -37.0, 3.7
+
+
+class _Search:
+    """The queue of one text."""
+
+    def __init__(self, walk: _Walk, t: int, path: dict, k: int):
+        self.walk, self.t, self.path, self.k = walk, t, path, k
+        self.queue: list[dict] = []
+        self.found: list[tuple[np.ndarray, float, float]] = []
+        self.threshold, self.done = -np.inf, False
+
+    def _options(self, edge: int, gone: list[int]) -> list[int]:
+        """The edges of the edge's node that are not gone."""
+        first = self.walk.first
+        node = int(np.searchsorted(first, first.dtype.type(edge), side="right")) - 1
+        return [x for x in range(int(first[node]), int(first[node + 1])) if x not in gone]
+
+    def _split(self, path: dict, draw: int) -> np.ndarray:
+        """Priorities of the sets that leave the path at each edge from number ``fixed`` on, all below the path's own value.
+
+        The mass of a set is at most that of the path before it, so the ones far along the path can't come up among the
+        next k, whatever their variates; they are left out."""
+        walk, fixed = self.walk, path["fixed"]
+        edges = path["e"]
+        lp = walk.logp[edges]
+        before = (np.cumsum(lp) - lp)[fixed:]
+        rest = walk.others[edges[fixed:]].astype(np.float64)
+        if path["gone"]:
+            rest[0] = np.exp(walk.logp[self._options(int(edges[fixed]), [*path["gone"], int(edges[fixed])])]).sum()
+        with np.errstate(divide="ignore", invalid="ignore"):
+            mass = before + np.log(rest)
+            if len(mass) > self.k + 1:
+                bound = np.partition(mass, -self.k - 1)[-self.k - 1]
+                if np.isfinite(bound):
+                    mass = mass[: int(np.searchsorted(-before, -(bound + _LEAST_HIT - _MOST_HIT), side="right"))]
+            seed = _reseeded(walk.seeds[self.t : self.t + 1], (1 << 20) + draw)
+            hit = -np.log(uniform(np.repeat(seed, len(mass)), np.arange(fixed, fixed + len(mass))))
+            return -np.logaddexp(-path["g"], np.log(hit) - mass)
+
+    def take(self, draw: int) -> tuple[int, int, int] | None:
+        """Books the path at hand, picks the best set, and tells where its member goes on: (word, node or -1 for the word's end, edges of the word before)."""
+        if self.done:
+            return None
+        walk, path = self.walk, self.path
+        self.found.append((path["e"], float(walk.logp[path["e"]].sum()), path["g"]))
         if len(path["e"]):
-            path["open"] = _split(walk, t, path, draw)
-            queue.append(path)
-        best = max(queue, key=lambda p: p["open"].max(initial=-np.inf), default=None)
-        if best is None or not np.isfinite(best["open"].max(initial=-np.inf)):
-            threshold = -np.inf
-            break
-        threshold = float(best["open"].max())
-        if draw == k:
-            break
+            path["open"] = self._split(path, draw)
+            self.queue.append(path)
+        best = max(self.queue, key=lambda p: p["open"].max(initial=-np.inf), default=None)
+        top = -np.inf if best is None else float(best["open"].max(initial=-np.inf))
+        self.threshold = top
+        if draw == self.k or not np.isfinite(top):
+            self.done = True
+            return None
         i = int(best["open"].argmax())
         best["open"][i] = -np.inf
         at = best["fixed"] + i
-        gone = [int(best["e"][at])] + (best["gone"] if i == 0 else [])
-        path = _follow(walk, t, best, at, gone, begin, count, draw) | {"g": threshold}
-    return [(walk.piece[e], lp, g, 1.0 if threshold == -np.inf else float(-np.expm1(-np.exp(min(lp - threshold, 700.0))))) for e, lp, g in found]
-
-
-def _follow(walk: _Walk, t: int, path: dict, at: int, gone: list[int], begin: int, count: int, draw: int) -> dict:
-    """The best member of the set that shares the path before edge ``at`` and takes none of the edges ``gone`` there."""
-    w, e = path["w"], path["e"]
-    options = _options(walk, e[at], gone)
-    mass = np.cumsum(np.exp(walk.logp[options]))
-    u = float(uniform(walk.seeds[t : t + 1], at, draw, 1 << 21)[0]) * mass[-1]
-    edge = options[min(int(np.searchsorted(mass, u)), len(options) - 1)]
-    word = int(w[at])
-    inside = at - int(np.searchsorted(w, word))
-    to = int(walk.to[edge])
-    rest = np.arange(word + 1, begin + count)
-    words = np.append([word], rest) if to >= 0 else rest
-    nodes = np.append([to], walk.starts[rest]) if to >= 0 else walk.starts[rest]
-    skip = np.zeros(len(words), np.int64)
-    if to >= 0:
-        skip[0] = inside + 1
-    more_w, more_e = walk.onward(words, nodes, draw, skip)
-    return {"w": np.concatenate([w[:at], [word], more_w]), "e": np.concatenate([e[:at], [edge], more_e]), "fixed": at, "gone": gone}
+        w, e = best["w"], best["e"]
+        gone = [int(e[at])] + (best["gone"] if i == 0 else [])
+        options = self._options(int(e[at]), gone)
+        mass = np.cumsum(np.exp(walk.logp[options]))
+        u = float(uniform(_reseeded(walk.seeds[self.t : self.t + 1], (1 << 21) + draw), at)[0]) * mass[-1]
+        edge = options[min(int(np.searchsorted(mass, u)), len(options) - 1)]
+        word = int(w[at])
+        self.path = {"w": np.append(w[:at], word), "e": np.append(e[:at], edge), "fixed": at, "gone": gone, "g": top}
+        return word, int(walk.to[edge]), at - int(np.searchsorted(w, word))
+
+    def give(self, w: np.ndarray, e: np.ndarray) -> None:
+        """The rest of the member."""
+        self.path["w"], self.path["e"] = np.concatenate([self.path["w"], w]), np.concatenate([self.path["e"], e])
+
+    def samples(self) -> list[tuple[np.ndarray, float, float, float]]:
+        score = lambda lp: 1.0 if self.threshold == -np.inf else float(-np.expm1(-np.exp(min(lp - self.threshold, 700.0))))
+        return [(self.walk.piece[e], lp, g, score(lp)) for e, lp, g in self.found]
 
 
 def _seed(key: object) -> int:
     return int.from_bytes(hashlib.blake2b(repr(key).encode(), digest_size=8).digest(), "big")
 
 
-def _digest(ids: list[int]) -> str:
-    return hashlib.sha256(np.asarray(ids, "<u4").tobytes()).hexdigest()
+def _digest(ids: np.ndarray | list[int] | bytes) -> str:
+    return hashlib.sha256(ids if isinstance(ids, bytes) else np.asarray(ids).astype("<u4").tobytes()).hexdigest()
 
 
 def encode(docs: DataFrame, model_path: str) -> DataFrame:
@@ -378,14 +427,17 @@ def sample(docs: DataFrame, model_path: str, k: int = SAMPLES, alpha: float = AL
         def pack(keys: list, texts: list[str], column: pa.Array) -> pa.RecordBatch:
             seeds = np.array([_seed(x) for x in keys], np.uint64)
             rows: list[list] = [[], [], [], []]
-            for text, samples in zip(texts, sample_batch(texts, seeds, lattices, k), strict=True):
-                ids = model.encode(text)
+            words = [words_of(t) for t in texts]
+            for text, ws, samples in zip(texts, words, sample_batch(texts, seeds, lattices, k, words), strict=True):
+                # a text that holds the space mark itself is not what its words say
+                packed = b"".join(lattices.encoded(ws)) if SPACE not in text else np.asarray(model.encode(text), "<u4").tobytes()
+                ids = np.frombuffer(packed, "<u4").tolist()
                 cells = []
                 for rank, (pieces, logp, perturbed, inclusion) in enumerate(samples, 1):
                     own = lattices.ids(pieces)
                     cell = {"rank": rank, "n_pieces": len(own), "logp": logp, "perturbed": perturbed, "inclusion": inclusion, "ids_sha256": _digest(own)}
-                    cells.append(cell | ({"ids": own} if with_ids else {}))
-                for c, v in zip(rows, (len(ids), _digest(ids), model.decode(ids) == text, cells), strict=True):
+                    cells.append(cell | ({"ids": list(map(int, own))} if with_ids else {}))
+                for c, v in zip(rows, (len(ids), _digest(packed), model.decode(ids) == text, cells), strict=True):
                     c.append(v)
             cols = [column, pa.array(rows[0], pa.int64()), pa.array(rows[1], pa.string()), pa.array(rows[2], pa.bool_()), pa.array(rows[3], kinds)]
             return pa.RecordBatch.from_arrays(cols, names=["doc_id", "n_pieces", "ids_sha256", "round_trip", "samples"])
