@@ -22,8 +22,8 @@ from __future__ import annotations
 
 import hashlib
 import math
-from array import array
 from collections.abc import Iterator
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
@@ -55,9 +55,22 @@ def lattices_of(path: str, alpha: float) -> Lattices:
     return _LATTICES[path, alpha]
 
 
+class _Numbers(dict):
+    """Words by number; a word that is asked for the first time gets the next one."""
+
+    def __init__(self):
+        self.new: list[str] = []
+
+    def __missing__(self, word: str) -> int:
+        number = self[word] = len(self)
+        self.new.append(word)
+        return number
+
+
 class Lattices:
-    """Word lattices in flat arrays.  Node v's edges are first[v] to first[v + 1], by falling probability; ``upto``
-    is the probability up to and with an edge, so an edge is drawn for any number of nodes in a few passes."""
+    """Word lattices in flat arrays.  Node v's edges are first[v] to first[v + 1], longest first; ``upto`` is the probability up to and
+    with an edge, so an edge is drawn for any number of nodes in a few passes.  Nodes added together are numbered by their distance from
+    the ends of their words, so that what is summed together lies together."""
 
     def __init__(self, model, alpha: float):
         self.model = model
@@ -81,23 +94,51 @@ class Lattices:
         self.clear()
 
     def clear(self) -> None:
-        self.word: dict[str, int] = {}
+        self.number = _Numbers()
         self.nodes = self.edges = 0
         self.first = np.zeros(1 << 16, np.int32)
         self.upto, self.to, self.logp, self.others, self.piece = (np.zeros(1 << 17, t) for t in (np.float32, np.int32, np.float64, np.float32, np.int32))
-        self.own: dict[str, bytes] = {}
-
-    def starts(self, words: list[str]) -> np.ndarray:
-        """The nodes at which the words' lattices begin; new words get theirs."""
-        known = self.word
-        new = [w for w in dict.fromkeys(words) if w not in known]
-        if new:
-            self._add(new)
-        return np.fromiter(map(known.__getitem__, words), np.int64, len(words))
-
-    def _edges(self, chars: np.ndarray, ends: np.ndarray) -> tuple[np.ndarray, ...]:
-        """(position, length, piece, log weight) of all edges, by position and length; a character without a piece has one
-        edge of its bytes, with piece -1 - code point.  ends: where each position's word ends."""
+        self.start = np.zeros(1 << 14, np.int32)
+        self.ids_end, self.own = np.zeros((1 << 14) + 1, np.int64), np.zeros(1 << 16, np.uint32)
+
+    def _put(self, name: str, begin: int, values: np.ndarray) -> None:
+        held = getattr(self, name)
+        end = begin + len(values)
+        if len(held) < end:
+            grown = np.zeros(end * 3 // 2, held.dtype)
+            grown[:begin] = held[:begin]
+            setattr(self, name, held := grown)
+        held[begin:end] = values
+
+    def numbers(self, words: list[str]) -> np.ndarray:
+        """The words' numbers; new words get their lattices and their encoding."""
+        known = self.number
+        begin = len(known)
+        out = np.fromiter(map(known.__getitem__, words), np.int64, len(words))
+        if known.new:
+            new, known.new = known.new, []
+            self._encode(begin, new)
+            self._add(begin, new)
+        return out
+
+    def _encode(self, begin: int, words: list[str]) -> None:
+        """The library's ids of each word.  It puts one space before what it encodes."""
+        own = self.model.encode([w[1:].replace(SPACE, " ") for w in words], num_threads=1)
+        ends = int(self.ids_end[begin]) + np.cumsum(np.fromiter(map(len, own), np.int64, len(own)))
+        self._put("own", int(self.ids_end[begin]), np.fromiter(chain.from_iterable(own), np.uint32))
+        self._put("ids_end", begin + 1, ends)
+
+    def encoded(self, numbers: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of the words one after the other, and where each word's end.  No merge crosses the start of a word, so a text's ids are those of its words."""
+        first = self.ids_end[numbers]
+        many = self.ids_end[numbers + 1] - first
+        ends = np.cumsum(many)
+        at = np.arange(int(ends[-1]) if len(ends) else 0)
+        return self.own[at + np.repeat(first - ends + many, many)], ends
+
+    def _edges(self, chars: np.ndarray, ends: np.ndarray, node: np.ndarray) -> tuple[np.ndarray, ...]:
+        """(first edge of each node, goal, piece, log weight) of all edges, by node, longest first; a character without a piece has one edge
+        of its bytes, with piece -1 - code point.  ends: where each position's word ends; node: each position's node, and one for the ends."""
         n = len(chars)
         at, state = np.arange(n), np.zeros(n, np.int64)
         found = []
@@ -110,76 +151,74 @@ class Lattices:
             i = np.minimum(np.searchsorted(self.moves, want), len(self.moves) - 1)
             on = self.moves[i] == want
             at, state = at[on], self.target[i[on]]
-            whole = self.piece_at[state] >= 0
+            own = self.piece_at[state]
+            whole = own >= 0
             p = at[whole]
-            found.append((p, np.full(len(p), length), self.piece_at[state[whole]], self.weight_at[state[whole]]))
+            found.append((p, length, own[whole], self.weight_at[state[whole]]))
             if length == 1:
-                bare = np.setdiff1d(np.arange(n), p, assume_unique=True)
+                bare = np.ones(n, bool)
+                bare[p] = False
+                bare = np.flatnonzero(bare)
                 units = 1 + (chars[bare] > 0x7F).astype(np.int64) + (chars[bare] > 0x7FF) + (chars[bare] > 0xFFFF)
-                found.append((bare, np.ones(len(bare), np.int64), -1 - chars[bare], self.fallback * units))
-        pos, size, piece, weight = (np.concatenate(x) for x in zip(*found, strict=True))
-        order = np.lexsort((size, pos))
-        return pos[order], size[order], piece[order], weight[order]
-
-    def encoded(self, words: list[str]) -> list[bytes]:
-        """The library's ids of each word.  No merge crosses the start of a word, so a text's ids are those of its words, one after the other."""
-        known = self.own
-        new = [w for w in dict.fromkeys(words) if w not in known]
-        if new:
-            # the library puts one space before what it encodes
-            for w, ids in zip(new, self.model.encode([w[1:].replace(SPACE, " ") for w in new], num_threads=1), strict=True):
-                known[w] = array("I", ids).tobytes()
-        return list(map(known.__getitem__, words))
-
-    def _add(self, words: list[str]) -> None:
+                found.append((bare, 1, -1 - chars[bare], self.fallback * units))
+        many = np.zeros(n, np.int64)
+        for p, *_ in found:
+            many[node[p]] += 1
+        first = np.append(0, np.cumsum(many))
+        # every node has at most one edge of a length, so each length fills one place of its nodes, from their last places on
+        place = first[1:].copy()
+        goal, piece, weight = (np.empty(int(first[-1]), t) for t in (np.int64, np.int64, np.float64))
+        for p, length, own, w in found:
+            v = node[p]
+            place[v] -= 1
+            e = place[v]
+            goal[e] = np.where(p + length < ends[p], node[p + length], n)
+            piece[e], weight[e] = own, w
+        return first, goal, piece, weight
+
+    def _add(self, begin: int, words: list[str]) -> None:
         """Appends the words' lattices; the sums over all ways onward go from the ends back, one character of all words at a time."""
         base = self.nodes
-        left = list(map(len, words))
+        size = np.fromiter(map(len, words), np.int64, len(words))
         chars = np.frombuffer("".join(words).encode("utf-32-le", "surrogatepass"), "<u4").astype(np.int64)
-        at = base + len(chars)
-        ends = np.repeat(np.cumsum(left), left)
-        self.word.update(zip(words, (base + np.cumsum(left) - left).tolist(), strict=True))
-        pos, length, piece, weight = self._edges(chars, ends)
-        many = np.bincount(pos, minlength=len(chars))
-        first = np.append(0, np.cumsum(many))
-        to = np.where(pos + length < ends[pos], base + pos + length, -1)
-        size = np.array(left)
-        level = np.repeat(size, size) - (np.arange(at - base) - np.repeat(np.cumsum(size) - size, size))
-        order = np.argsort(level, kind="stable")
-        bounds = np.searchsorted(level[order], np.arange(1, int(size.max()) + 2))
-        onward = np.zeros(at - base + 1)  # the last one is the end of every word
-        goal = np.where(to >= 0, to - base, at - base)
-        for a, b in zip(bounds.tolist(), bounds[1:].tolist(), strict=False):
-            nodes = order[a:b]
-            lead = np.cumsum(many[nodes]) - many[nodes]
-            e = np.repeat(first[nodes] - lead, many[nodes]) + np.arange(int(many[nodes].sum()))
+        n, stop, longest = len(chars), np.cumsum(size), int(size.max())
+        ends = np.repeat(stop, size)
+        level = ends - np.arange(n)
+        order = np.argsort(level.astype(np.int16) if longest < 1 << 15 else level, kind="stable")
+        node = np.empty(n + 1, np.int64)
+        node[order], node[n] = np.arange(n), n
+        first, goal, piece, weight = self._edges(chars, ends, node)
+        bounds = np.append(0, np.cumsum(np.bincount(level, minlength=longest + 1)[1:])).tolist()
+        onward = np.zeros(n + 1)  # the last one is the end of every word
+        logp, share, others, upto = (np.empty(len(goal)) for _ in range(4))
+        for a, b in zip(bounds, bounds[1:], strict=False):
+            lead = first[a:b] - first[a]
+            many = first[a + 1 : b + 1] - first[a:b]
+            e = slice(int(first[a]), int(first[b]))
             value = weight[e] + onward[goal[e]]
             top = np.maximum.reduceat(value, lead)
-            onward[nodes] = top + np.log(np.add.reduceat(np.exp(value - np.repeat(top, many[nodes])), lead))
-        own = np.repeat(np.arange(at - base), many)
-        logp = weight + onward[goal] - onward[own]
-        # a node's edges in falling order, so that a draw mostly stops at the first one
-        order = np.lexsort((-logp, own))
-        to, piece, logp = to[order], piece[order], logp[order]
-        share = np.exp(logp)
-        # what a node's other edges have together: for the largest the sum of the others, as one minus its own share would lose them
-        others = 1 - share
-        rest = share.copy()
-        rest[first[:-1]] = 0
-        others[first[:-1]] = np.add.reduceat(rest, first[:-1])
-        passed = np.cumsum(share)
-        passed -= np.repeat(np.append(0, passed[first[1:-1] - 1]), many)
-        passed = np.minimum(passed, 1.0)
-        passed[first[1:] - 1] = 1.0
-        n, m = at - base, len(to)
-        for name, values, begin in (("first", first[1:] + self.edges, base + 1), ("upto", passed, self.edges), ("to", to, self.edges), ("logp", logp, self.edges), ("others", others, self.edges), ("piece", piece, self.edges)):
-            held = getattr(self, name)
-            if len(held) < begin + len(values):
-                grown = np.zeros((begin + len(values)) * 3 // 2, held.dtype)
-                grown[:begin] = held[:begin]
-                setattr(self, name, held := grown)
-            held[begin : begin + len(values)] = values
-        self.nodes, self.edges = self.nodes + n, self.edges + m
+            part = np.exp(value - np.repeat(top, many))
+            whole = np.add.reduceat(part, lead)
+            onward[a:b] = top + np.log(whole)
+            logp[e] = value - np.repeat(onward[a:b], many)
+            part /= np.repeat(whole, many)
+            share[e] = part
+            # what a node's other edges have together: for an edge of more than half the sum of the others, as one minus its own share would lose them
+            large = part > 0.5
+            others[e] = np.where(large, np.repeat(np.add.reduceat(np.where(large, 0.0, part), lead), many), 1 - part)
+        many = np.diff(first)
+        nodes, passed = np.arange(n), np.zeros(n)
+        for k in range(int(many.max())):
+            nodes = nodes[many[nodes] > k]
+            e = first[nodes] + k
+            passed[nodes] += share[e]
+            upto[e] = passed[nodes]
+        upto[first[1:] - 1] = 1.0
+        self._put("first", base + 1, first[1:] + self.edges)
+        for name, values in (("upto", np.minimum(upto, 1.0)), ("to", np.where(goal < n, goal + base, -1)), ("logp", logp), ("others", others), ("piece", piece)):
+            self._put(name, self.edges, values)
+        self._put("start", begin, base + node[stop - size])
+        self.nodes, self.edges = base + n, self.edges + len(goal)
 
     def views(self) -> tuple[np.ndarray, ...]:
         return self.first[: self.nodes + 1], self.upto[: self.edges], self.to[: self.edges], self.logp[: self.edges], self.others[: self.edges], self.piece[: self.edges]
@@ -197,6 +236,8 @@ def words_of(text: str) -> list[str]:
     """The text as the library normalises it, cut before each run of spaces."""
     if not text:
         return []
+    if "  " not in text and text[0] != " " != text[-1]:
+        return (SPACE + text.replace(" ", " " + SPACE)).split(" ")
     out, held = [], ""
     for part in (" " + text).split(" ")[1:]:
         held += SPACE
@@ -261,13 +302,22 @@ class _Walk:
         return self.lead[words]
 
 
-def sample_batch(texts: list[str], seeds: np.ndarray, lattices: Lattices, k: int, words: list[list[str]] | None = None) -> list[list[tuple[np.ndarray, float, float, float]]]:
-    """For each text up to k samples in falling order: (pieces, logp, perturbed logp, inclusion score)."""
+def numbered(texts: list[str], lattices: Lattices) -> tuple[np.ndarray, np.ndarray]:
+    """(numbers of all words of the texts, how many words each text has)."""
     if lattices.nodes > KEPT_NODES:
         lattices.clear()
-    words = words or [words_of(t) for t in texts]
-    starts = lattices.starts([w for ws in words for w in ws])
-    count = np.array([len(ws) for ws in words], np.int64)
+    words = [words_of(t) for t in texts]
+    return lattices.numbers(list(chain.from_iterable(words))), np.fromiter(map(len, words), np.int64, len(words))
+
+
+def sample_batch(texts: list[str], seeds: np.ndarray, lattices: Lattices, k: int) -> list[list[tuple[np.ndarray, float, float, float]]]:
+    """For each text up to k samples in falling order: (pieces, logp, perturbed logp, inclusion score)."""
+    return sample_words(*numbered(texts, lattices), seeds, lattices, k)
+
+
+def sample_words(numbers: np.ndarray, count: np.ndarray, seeds: np.ndarray, lattices: Lattices, k: int) -> list[list[tuple[np.ndarray, float, float, float]]]:
+    """The same for texts given by the numbers of their words."""
+    texts, starts = range(len(count)), lattices.start[numbers].astype(np.int64)
     text_of = np.repeat(np.arange(len(texts)), count)
     walk = _Walk(lattices, starts, text_of, seeds)
     end = np.cumsum(count)
@@ -427,10 +477,12 @@ def sample(docs: DataFrame, model_path: str, k: int = SAMPLES, alpha: float = AL
         def pack(keys: list, texts: list[str], column: pa.Array) -> pa.RecordBatch:
             seeds = np.array([_seed(x) for x in keys], np.uint64)
             rows: list[list] = [[], [], [], []]
-            words = [words_of(t) for t in texts]
-            for text, ws, samples in zip(texts, words, sample_batch(texts, seeds, lattices, k, words), strict=True):
+            numbers, count = numbered(texts, lattices)
+            every, ends = lattices.encoded(numbers)
+            cuts = np.append(0, ends)[np.append(0, np.cumsum(count))].tolist()
+            for text, a, b, samples in zip(texts, cuts, cuts[1:], sample_words(numbers, count, seeds, lattices, k), strict=False):
                 # a text that holds the space mark itself is not what its words say
-                packed = b"".join(lattices.encoded(ws)) if SPACE not in text else np.asarray(model.encode(text), "<u4").tobytes()
+                packed = (every[a:b] if SPACE not in text else np.asarray(model.encode(text))).astype("<u4").tobytes()
                 ids = np.frombuffer(packed, "<u4").tolist()
                 cells = []
                 for rank, (pieces, logp, perturbed, inclusion) in enumerate(samples, 1):
