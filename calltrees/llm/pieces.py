@@ -34,8 +34,10 @@ ALPHA = 1.0
 SAMPLES = 2
 SPACE = "▁"
 #: Nodes of kept word lattices in a worker, about 110 bytes each.
-KEPT_NODES = 4_000_000
-BATCH_CHARS = 1 << 20
+KEPT_NODES = 3_000_000
+#: New words whose lattices are built at once; each takes about 5 kB meanwhile.
+ADDED_WORDS = 4096
+BATCH_CHARS = 1 << 19
 
 _MODELS: dict[str, object] = {}
 _LATTICES: dict[tuple[str, float], Lattices] = {}
@@ -117,8 +119,9 @@ class Lattices:
         out = np.fromiter(map(known.__getitem__, words), np.int64, len(words))
         if known.new:
             new, known.new = known.new, []
-            self._encode(begin, new)
-            self._add(begin, new)
+            for at in range(0, len(new), ADDED_WORDS):
+                self._encode(begin + at, new[at : at + ADDED_WORDS])
+                self._add(begin + at, new[at : at + ADDED_WORDS])
         return out
 
     def _encode(self, begin: int, words: list[str]) -> None:
