@@ -27,6 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import neardup
 from .common import Workspace
 from .components import components
 
@@ -285,16 +286,16 @@ def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS) -> Da
     return prints.join(named, "node").select("doc_id", digits.alias("fingerprint"), "component_id")
 
 
-#: Four words over shingles of five words; two texts of similarity 0.8 differ in 39 of the 256 bits on average.
-STAGE_WIDTH, STAGE_WORDS, STAGE_RADIUS = 5, 4, 42
+#: The pipeline's stage: shingles of five words, Jaccard similarity in hundredths.
+STAGE_WIDTH, STAGE_PERCENT = 5, 80
 
 
 def one_of_each(docs: DataFrame) -> DataFrame:
-    """The rows of the document with the smallest doc_id in each group of near-duplicates (word shingles of five, similarity 0.8 as
-    the fingerprints estimate it), all columns; of rows that repeat this doc_id one stays.
+    """The rows of the document with the smallest doc_id in each group of near-duplicates (word shingles of five, Jaccard similarity 0.8 or
+    more, see ``neardup``), all columns; of rows that repeat this doc_id one stays.
 
     Groups of documents without any doc_id keep one row as well."""
-    prints, named = _classes(docs, STAGE_WIDTH, STAGE_WORDS, STAGE_RADIUS)
+    prints, named = neardup.groups(docs, STAGE_WIDTH, STAGE_PERCENT)
     kept = prints.join(named, "node").where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
     ids = kept.select(F.col("doc_id").alias("_kept_id"))
     rows = docs.join(ids, docs["doc_id"].eqNullSafe(F.col("_kept_id")), "left_semi")

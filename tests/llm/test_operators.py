@@ -9,7 +9,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from calltrees.llm import components, decontam, pieces, pii, simhash, suffix, tokencount, toxicity, urlfilter, vptree, warc
+from calltrees.llm import components, decontam, neardup, pieces, pii, simhash, suffix, tokencount, toxicity, urlfilter, vptree, warc
 from calltrees.llm.common import Workspace
 
 P = pytest.importorskip("calltrees._tokenizer_assets")
@@ -329,6 +329,47 @@ def test_near_duplicates_equal_brute_force(spark):
     assert kept.columns == ["doc_id", "text", "node", "fp", "digest"] and 0 < kept.count() <= len(set(fps))
 
 
+def test_near_duplicate_groups_are_those_of_exact_similarity(spark):
+    r = random.Random(12)
+    docs = []
+    for i, target in enumerate([0.70, 0.72, 0.75, 0.78, 0.80, 0.80, 0.81, 0.82, 0.85, 0.90] * 12):
+        w = [f"t{i}w{j}" for j in range(204)]  # 200 shingles; a block of changed words at the end takes as many shingles
+        lost = math.floor(200 * (1 - target) / (1 + target))
+        docs += [(2 * i, " ".join(w)), (2 * i + 1, " ".join(w[: 204 - lost] + [f"x{i}y{r.random()}" for _ in range(lost)]))]
+    docs += [(1000, None), (1001, ""), (1002, "One"), (1003, "one"), (3, docs[2][1]), (None, docs[4][1])]
+    grams = lambda t: {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if (w := (t or "").lower().split()) else set()
+    sets, up = [grams(t) for _, t in docs], list(range(len(docs)))
+
+    def root(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for i, j in itertools.combinations(range(len(docs)), 2):
+        both = len(sets[i] & sets[j])
+        if sets[i] == sets[j] or 5 * both >= 4 * (len(sets[i] | sets[j])):
+            up[root(i)] = root(j)
+    least = {}
+    for i, (d, _) in enumerate(docs):
+        if d is not None:
+            least[root(i)] = min(d, least.get(root(i), d))
+    want = sorted({d for i, (d, _) in enumerate(docs) if d is not None and d == least[root(i)]})
+    assert sorted(x.doc_id for x in simhash.one_of_each(frame(spark, docs)).collect()) == want
+
+
+def test_bands_find_pairs_at_the_threshold_and_large_groups_chain(spark):
+    r = np.random.default_rng(13)
+    missed = 0
+    for _ in range(300):
+        x = r.integers(0, 1 << 63, 220, dtype=np.uint64)
+        missed += not (neardup.bands(x[:198]) == neardup.bands(x[22:])).any()  # 176 of 220
+    assert missed == 0
+    # each is like the next, the ends are not alike
+    words = [f"c{j}" for j in range(400)]
+    chain = [(i, " ".join(words[8 * i : 8 * i + 200])) for i in range(20)]
+    assert [x.doc_id for x in simhash.one_of_each(frame(spark, chain)).collect()] == [0]
+
+
 def test_fingerprint_is_the_majority_of_the_shingles():
     import xxhash
 
