@@ -37,7 +37,7 @@ _DIGIT = re.compile("[0-9]")
 _GENERATORS = {
     "address": re.compile(r"(?i)[a-z0-9._+-]{2,64}\s?(?:\(at\)|\[at\]|\sat\s)\s?[a-z0-9-]{2,64}(?:\s?(?:\(dot\)|\[dot\]|\sdot\s|\.)\s?[a-z0-9-]{2,24})+"),
     "number": re.compile(r"(?<![\w.+])[(]?[0-9](?:[ ().\-/]{0,2}[0-9]){5,24}"),
-    "secret": re.compile(r"(?<![A-Za-z0-9_+/=-])(?=[A-Za-z_+/=-]*[0-9])[A-Za-z0-9_+/-]{14,512}"),
+    "secret": re.compile(r"(?<![A-Za-z0-9_+/-])(?=[A-Za-z_+/-]*[0-9])[A-Za-z0-9_+/-]{14,512}"),
     "account": re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"),
     "ipv6": re.compile(r"(?<![\w:])(?:[0-9A-Fa-f]{1,4}:){4,7}[0-9A-Fa-f]{1,4}(?![\w:])"),
 }
@@ -168,8 +168,8 @@ class Boosted:
         return 1 / (1 + np.exp(-np.clip(self.slope * self.raw(x) + self.offset, -40, 40)))
 
 
-def examples(n: int = 2400, seed: int = 5) -> list[tuple[str, tuple[str, int, int], int]]:
-    """(text, candidate, label) made by rule: written-out addresses, national phone numbers, account and identity numbers and secrets, against
+def made_texts(seed: int) -> Iterator[tuple[str, int, int, int]]:
+    """(text, start, end, label) of values made by rule, without end: written-out addresses, national phone numbers, account and identity numbers and secrets, against
     dates, versions, amounts, order numbers and plain tokens, among words that hint at either or at nothing."""
     r = random.Random(seed)
     num = lambda k: "".join(r.choice("0123456789") for _ in range(k))
@@ -201,14 +201,21 @@ def examples(n: int = 2400, seed: int = 5) -> list[tuple[str, tuple[str, int, in
         (["http path/", ""], lambda: f"{word(6, 9)}_{word(6, 9)}{num(2)}"),
         (["", "id "], lambda: num(r.randint(6, 9))),
     ]
-    out: list = []
-    while len(out) < n:
+    while True:
         label = r.randint(0, 1)
         hints, make = r.choice(private if label else plain)
         lead = " ".join(word(2, 8) for _ in range(r.randint(1, 5))) + " " + r.choice(hints)
         value = make()
         text = lead + value + r.choice([" ", ". ", ", ", '" ']) + " ".join(word(2, 8) for _ in range(3))
-        a, b = len(lead), len(lead) + len(value)
+        yield text, len(lead), len(lead) + len(value), label
+
+
+def examples(n: int = 2400, seed: int = 5) -> list[tuple[str, tuple[str, int, int], int]]:
+    """(text, candidate, label) of what the generators propose for such values."""
+    out: list = []
+    for text, a, b, label in made_texts(seed):
+        if len(out) >= n:
+            break
         taken = base_spans(text)
         for c in candidates(text):
             if c[1] < b and a < c[2] and not any(s < c[2] and c[1] < e for _, s, e in taken):
