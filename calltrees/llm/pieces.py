@@ -125,8 +125,9 @@ class Lattices:
         return out
 
     def _encode(self, begin: int, words: list[str]) -> None:
-        """The library's ids of each word.  It puts one space before what it encodes."""
+        """The library's ids of each word.  It puts one space before what it encodes, but nothing before an empty text, so a single space at a text's end is looked up."""
         own = self.model.encode([w[1:].replace(SPACE, " ") for w in words], num_threads=1)
+        own = [ids or [self.model.piece_to_id(SPACE)] for ids in own]
         ends = int(self.ids_end[begin]) + np.cumsum(np.fromiter(map(len, own), np.int64, len(own)))
         self._put("own", int(self.ids_end[begin]), np.fromiter(chain.from_iterable(own), np.uint32))
         self._put("ids_end", begin + 1, ends)
@@ -467,35 +468,49 @@ def decode(encoded: DataFrame, model_path: str) -> DataFrame:
 _SAMPLE = "struct<rank:int,n_pieces:int,logp:double,perturbed:double,inclusion:double,ids_sha256:string"
 
 
-def sample(docs: DataFrame, model_path: str, k: int = SAMPLES, alpha: float = ALPHA, with_ids: bool = False) -> DataFrame:
-    """For every row its encoding (pieces, digest of the ids, whether decoding gives the text back) and up to k distinct samples."""
+def _lists(parts: list[np.ndarray]) -> pa.ListArray:
+    """A list column out of the rows' arrays."""
+    offsets = np.append(0, np.cumsum(np.fromiter(map(len, parts), np.int64, len(parts)))).astype(np.int32)
+    flat = np.concatenate(parts) if parts else np.zeros(0)
+    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat.astype(np.int32)))
+
+
+def sample(docs: DataFrame, model_path: str, k: int = SAMPLES, alpha: float = ALPHA, with_ids: bool = True) -> DataFrame:
+    """For every row its encoding (pieces, ids and their digest, whether decoding gives the text back) and up to k distinct samples with
+    their ids; without ``with_ids`` the digests stand alone."""
     one = _SAMPLE + (",ids:array<int>>" if with_ids else ">")
     kind = dict(docs.dtypes)["doc_id"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         model, lattices = model_of(model_path), lattices_of(model_path, alpha)
         fields = [("rank", pa.int32()), ("n_pieces", pa.int32()), ("logp", pa.float64()), ("perturbed", pa.float64()), ("inclusion", pa.float64()), ("ids_sha256", pa.string())]
-        kinds = pa.list_(pa.struct(fields + ([("ids", pa.list_(pa.int32()))] if with_ids else [])))
 
         def pack(keys: list, texts: list[str], column: pa.Array) -> pa.RecordBatch:
             seeds = np.array([_seed(x) for x in keys], np.uint64)
-            rows: list[list] = [[], [], [], []]
+            rows: list[list] = [[], [], []]
+            cells: list[list] = [[] for _ in fields]
+            mains, owns, held = [], [], [0]
             numbers, count = numbered(texts, lattices)
             every, ends = lattices.encoded(numbers)
             cuts = np.append(0, ends)[np.append(0, np.cumsum(count))].tolist()
             for text, a, b, samples in zip(texts, cuts, cuts[1:], sample_words(numbers, count, seeds, lattices, k), strict=False):
                 # a text that holds the space mark itself is not what its words say
-                packed = (every[a:b] if SPACE not in text else np.asarray(model.encode(text))).astype("<u4").tobytes()
-                ids = np.frombuffer(packed, "<u4").tolist()
-                cells = []
+                main = (every[a:b] if SPACE not in text else np.asarray(model.encode(text))).astype("<u4")
                 for rank, (pieces, logp, perturbed, inclusion) in enumerate(samples, 1):
-                    own = lattices.ids(pieces)
-                    cell = {"rank": rank, "n_pieces": len(own), "logp": logp, "perturbed": perturbed, "inclusion": inclusion, "ids_sha256": _digest(own)}
-                    cells.append(cell | ({"ids": list(map(int, own))} if with_ids else {}))
-                for c, v in zip(rows, (len(ids), _digest(packed), model.decode(ids) == text, cells), strict=True):
+                    own = np.asarray(lattices.ids(pieces)).astype("<u4")
+                    owns.append(own)
+                    for c, v in zip(cells, (rank, len(own), logp, perturbed, inclusion, _digest(own.tobytes())), strict=True):
+                        c.append(v)
+                mains.append(main)
+                held.append(len(owns))
+                for c, v in zip(rows, (len(main), _digest(main.tobytes()), model.decode(main.tolist()) == text), strict=True):
                     c.append(v)
-            cols = [column, pa.array(rows[0], pa.int64()), pa.array(rows[1], pa.string()), pa.array(rows[2], pa.bool_()), pa.array(rows[3], kinds)]
-            return pa.RecordBatch.from_arrays(cols, names=["doc_id", "n_pieces", "ids_sha256", "round_trip", "samples"])
+            columns = {name: pa.array(c, t) for (name, t), c in zip(fields, cells, strict=True)}
+            ids = {"ids": _lists(mains)} if with_ids else {}
+            columns |= {"ids": _lists(owns)} if with_ids else {}
+            drawn = pa.ListArray.from_arrays(pa.array(held, pa.int32()), pa.StructArray.from_arrays(list(columns.values()), names=list(columns)))
+            named = {"doc_id": column, "n_pieces": pa.array(rows[0], pa.int64()), "ids_sha256": pa.array(rows[1], pa.string()), "round_trip": pa.array(rows[2], pa.bool_())} | ids | {"samples": drawn}
+            return pa.RecordBatch.from_arrays(list(named.values()), names=list(named))
 
         for batch in batches:
             at = 0
@@ -509,5 +524,5 @@ def sample(docs: DataFrame, model_path: str, k: int = SAMPLES, alpha: float = AL
                 yield pack(part.to_pylist(), texts, part)
                 at = end
 
-    schema = f"doc_id {kind}, n_pieces long, ids_sha256 string, round_trip boolean, samples array<{one}>"
+    schema = f"doc_id {kind}, n_pieces long, ids_sha256 string, round_trip boolean, {'ids array<int>, ' if with_ids else ''}samples array<{one}>"
     return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, schema)

@@ -153,6 +153,21 @@ def test_samples_do_not_depend_on_partitions_and_decode(spark):
     assert pieces.sample(frame(spark, []), path).isEmpty()
 
 
+def test_the_ids_of_encodings_and_samples_are_returned(spark):
+    import corpus_pipeline
+
+    docs = [(1, "Hello  world\n\nfoo é 梦🙂"), (2, None), (3, ""), (4, "▁odd <0x0A>"), (5, "a b " * 500)]
+    by, model = dict(docs), pieces.model_of(P.path("piece_bpe_32k.model"))
+    out = corpus_pipeline.segmentation(spark, frame(spark, docs), "")
+    for r in out.collect():
+        text = by[r.doc_id] or ""
+        assert r.ids == model.encode(text) and r.n_pieces == len(r.ids) and r.ids_sha256 == pieces._digest(r.ids)
+        assert [(len(s.ids), pieces._digest(s.ids)) for s in r.samples] == [(s.n_pieces, s.ids_sha256) for s in r.samples]
+    assert {r.doc_id: r.text for r in pieces.decode(out, P.path("piece_bpe_32k.model")).collect()}[1] == docs[0][1]
+    bare = pieces.sample(frame(spark, docs), P.path("piece_bpe_32k.model"), with_ids=False)
+    assert "ids" not in bare.columns and bare.count() == 5
+
+
 # --- 4
 
 
