@@ -11,7 +11,8 @@ best set draws its best member from its distribution, and splits the rest of it
 k-th set taken yields the k-th of all segmentations by perturbed log probability, and none twice.  The next priority in the queue is the threshold
 that gives each sample its inclusion score, 1 - exp(-exp(logp - threshold)).
 
-No piece crosses the start of a word, so the lattice is a chain of small lattices, one for each distinct word, which are kept; all words of a
+Where two neighbouring characters stand side by side in no piece, no piece crosses from one to the other, so texts are cut there (the start of
+a word is such a place) and the lattice is a chain of small lattices, one for each distinct word of this kind, which are kept; all words of a
 batch of texts are walked at once in NumPy.  Every uniform is a hash of the row key and its place, so samples don't depend on partitions.
 
 Rows: a null or empty text has the empty segmentation alone; fewer segmentations than k give fewer samples; repeated rows come back as often as given, with equal samples;
@@ -34,7 +35,7 @@ ALPHA = 1.0
 SAMPLES = 2
 SPACE = "▁"
 #: Nodes of kept word lattices in a worker, about 110 bytes each.
-KEPT_NODES = 3_000_000
+KEPT_NODES = 1_500_000
 #: New words whose lattices are built at once; each takes about 5 kB meanwhile.
 ADDED_WORDS = 4096
 BATCH_CHARS = 1 << 19
@@ -93,15 +94,45 @@ class Lattices:
         for p, (i, w) in self.pieces.items():
             self.piece_at[number[p]], self.weight_at[number[p]] = i, w
         self.fallback = -alpha * math.log(2 * model.get_piece_size())
+        # which characters stand side by side in a piece, by small numbers of the characters that do at all
+        inner = sorted({c for p in self.pieces if len(p) > 1 for c in p})
+        self.class_of = np.zeros(0x110000, np.int32)
+        self.class_of[[ord(c) for c in inner]] = np.arange(1, len(inner) + 1)
+        self.beside = np.zeros((len(inner) + 1, len(inner) + 1), bool)
+        pairs = np.array([(ord(a), ord(b)) for p in self.pieces for a, b in zip(p, p[1:], strict=False)], np.int64).reshape(-1, 2)
+        self.beside[self.class_of[pairs[:, 0]], self.class_of[pairs[:, 1]]] = True
+        # a character that joins nothing, and has one id behind the space that the library puts before what it encodes
+        self.lead = next((c for c in "\n\t\x01\x02" if c not in inner and len(model.encode(c)) == 2 and model.decode(model.encode(c)) == c), None)
+        if self.lead:
+            self.lead_id = model.encode(self.lead)[1]
+        else:  # then only the starts of words are places to cut
+            self.beside[:] = True
+            self.beside[:, self.class_of[ord(SPACE)]] = False
+            self.beside[self.class_of[ord(SPACE)], self.class_of[ord(SPACE)]] = True
+        self.first = np.zeros(1 << 16, np.int32)
+        self.upto, self.to, self.logp, self.others, self.piece = (np.zeros(1 << 17, t) for t in (np.float64, np.int32, np.float64, np.float32, np.int32))
+        self.start = np.zeros(1 << 14, np.int32)
+        self.ids_end, self.own = np.zeros((1 << 14) + 1, np.int64), np.zeros(1 << 16, np.uint32)
         self.clear()
 
     def clear(self) -> None:
         self.number = _Numbers()
         self.nodes = self.edges = 0
-        self.first = np.zeros(1 << 16, np.int32)
-        self.upto, self.to, self.logp, self.others, self.piece = (np.zeros(1 << 17, t) for t in (np.float32, np.int32, np.float64, np.float32, np.int32))
-        self.start = np.zeros(1 << 14, np.int32)
-        self.ids_end, self.own = np.zeros((1 << 14) + 1, np.int64), np.zeros(1 << 16, np.uint32)
+
+    def words_of(self, texts: list[str]) -> tuple[pa.DictionaryArray, np.ndarray]:
+        """(words of all texts as the library normalises them, how many each text has)."""
+        whole = "".join([SPACE + t.replace(" ", SPACE) if t else "" for t in texts])
+        size = np.fromiter((len(t) + 1 if t else 0 for t in texts), np.int64, len(texts))
+        end = np.cumsum(size)
+        chars = np.frombuffer(whole.encode("utf-32-le", "surrogatepass"), "<u4")
+        kind = self.class_of[chars]
+        apart = np.append(True, ~self.beside[kind[:-1], kind[1:]])[: len(kind)]
+        apart[(end - size)[size > 0]] = True
+        units = 1 + (chars > 0x7F).astype(np.int32) + (chars > 0x7FF) + (chars > 0xFFFF)
+        at = np.append(np.flatnonzero(apart), len(whole))
+        starts = np.append(0, np.cumsum(units))[at].astype(np.int64)
+        words = pa.LargeStringArray.from_buffers(len(at) - 1, pa.py_buffer(starts), pa.py_buffer(whole.encode("utf-8", "surrogatepass")))
+        return words.dictionary_encode(), np.diff(np.searchsorted(at, np.append(0, end)))
 
     def _put(self, name: str, begin: int, values: np.ndarray) -> None:
         held = getattr(self, name)
@@ -112,25 +143,35 @@ class Lattices:
             setattr(self, name, held := grown)
         held[begin:end] = values
 
-    def numbers(self, words: list[str]) -> np.ndarray:
+    def numbers(self, words: pa.DictionaryArray) -> np.ndarray:
         """The words' numbers; new words get their lattices and their encoding."""
         known = self.number
         begin = len(known)
-        out = np.fromiter(map(known.__getitem__, words), np.int64, len(words))
+        distinct = words.dictionary.to_pylist()
+        out = np.fromiter(map(known.__getitem__, distinct), np.int64, len(distinct))
         if known.new:
             new, known.new = known.new, []
             for at in range(0, len(new), ADDED_WORDS):
                 self._encode(begin + at, new[at : at + ADDED_WORDS])
                 self._add(begin + at, new[at : at + ADDED_WORDS])
-        return out
+        return out[words.indices.to_numpy()]
 
     def _encode(self, begin: int, words: list[str]) -> None:
-        """The library's ids of each word.  It puts one space before what it encodes, but nothing before an empty text, so a single space at a text's end is looked up."""
-        own = self.model.encode([w[1:].replace(SPACE, " ") for w in words], num_threads=1)
-        own = [ids or [self.model.piece_to_id(SPACE)] for ids in own]
-        ends = int(self.ids_end[begin]) + np.cumsum(np.fromiter(map(len, own), np.int64, len(own)))
-        self._put("own", int(self.ids_end[begin]), np.fromiter(chain.from_iterable(own), np.uint32))
-        self._put("ids_end", begin + 1, ends)
+        """The library's ids of each word: of all words at once, kept apart by the character that joins nothing, or one by one without such a character."""
+        if self.lead:
+            line = self.lead + self.lead.join([w if w != self.lead else "" for w in words])
+            ids = np.array(self.model.encode(line.replace(SPACE, " "))[1:], np.uint32)
+            marks = np.flatnonzero(ids == self.lead_id)
+            size = np.diff(np.append(marks, len(ids))) - 1
+            ids = np.delete(ids, marks)
+            bare = np.flatnonzero(size == 0)  # this character itself
+            ids, size[bare] = np.insert(ids, (np.cumsum(size) - size)[bare], self.lead_id), 1
+        else:  # the library puts a space before what it encodes, but nothing before an empty text
+            own = [i or [self.model.piece_to_id(SPACE)] for i in self.model.encode([w[1:].replace(SPACE, " ") for w in words], num_threads=1)]
+            ids, size = np.fromiter(chain.from_iterable(own), np.uint32), np.fromiter(map(len, own), np.int64, len(own))
+        done = int(self.ids_end[begin]) if begin else 0
+        self._put("own", done, ids)
+        self._put("ids_end", begin + 1, done + np.cumsum(size))
 
     def encoded(self, numbers: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """The ids of the words one after the other, and where each word's end.  No merge crosses the start of a word, so a text's ids are those of its words."""
@@ -227,28 +268,14 @@ class Lattices:
     def views(self) -> tuple[np.ndarray, ...]:
         return self.first[: self.nodes + 1], self.upto[: self.edges], self.to[: self.edges], self.logp[: self.edges], self.others[: self.edges], self.piece[: self.edges]
 
-    def ids(self, pieces: np.ndarray) -> np.ndarray | list[int]:
-        if not len(pieces) or pieces.min() >= -128:  # one byte for each character without a piece
-            return np.where(pieces >= 0, pieces, self.byte_ids[np.clip(-1 - pieces, 0, 127)])
+    def ids(self, pieces: np.ndarray) -> np.ndarray:
+        """The ids of pieces; a character without a piece has those of its bytes."""
+        if not len(pieces) or pieces.min() >= -128:  # one byte for each such character
+            return np.where(pieces >= 0, pieces, self.byte_ids[np.clip(-1 - pieces, 0, 127)]).astype("<u4")
         out: list[int] = []
         for p in pieces.tolist():
             out += [p] if p >= 0 else [self.bytes[b] for b in chr(-1 - p).encode("utf-8", "surrogatepass")]
-        return out
-
-
-def words_of(text: str) -> list[str]:
-    """The text as the library normalises it, cut before each run of spaces."""
-    if not text:
-        return []
-    if "  " not in text and text[0] != " " != text[-1]:
-        return (SPACE + text.replace(" ", " " + SPACE)).split(" ")
-    out, held = [], ""
-    for part in (" " + text).split(" ")[1:]:
-        held += SPACE
-        if part:
-            out.append(held + part)
-            held = ""
-    return [*out, held] if held else out
+        return np.array(out, "<u4")
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -260,7 +287,7 @@ def _mix(x: np.ndarray) -> np.ndarray:
 def uniform(seed: np.ndarray, place: np.ndarray | int) -> np.ndarray:
     """Uniforms strictly between 0 and 1 out of seeds and places."""
     x = _mix(seed.astype(np.uint64) + np.asarray(place).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-    return ((x >> np.uint64(11)).astype(np.float64) + 0.5) / (1 << 53)
+    return ((x >> np.uint64(12)).astype(np.float64) + 0.5) / (1 << 52)
 
 
 def _reseeded(seeds: np.ndarray, purpose: int) -> np.ndarray:
@@ -281,7 +308,7 @@ class _Walk:
         seed, place = _reseeded(self.seeds, draw)[self.text_of[words]], (words - self._lead(words)) << 20
         while len(words):
             e = self.first[nodes].astype(np.int64)
-            u = uniform(seed, place + step).astype(np.float32)
+            u = uniform(seed, place + step)
             past = np.flatnonzero(u > self.upto[e])
             while len(past):
                 e[past] += 1
@@ -310,8 +337,8 @@ def numbered(texts: list[str], lattices: Lattices) -> tuple[np.ndarray, np.ndarr
     """(numbers of all words of the texts, how many words each text has)."""
     if lattices.nodes > KEPT_NODES:
         lattices.clear()
-    words = [words_of(t) for t in texts]
-    return lattices.numbers(list(chain.from_iterable(words))), np.fromiter(map(len, words), np.int64, len(words))
+    words, count = lattices.words_of(texts)
+    return lattices.numbers(words), count
 
 
 def sample_batch(texts: list[str], seeds: np.ndarray, lattices: Lattices, k: int) -> list[list[tuple[np.ndarray, float, float, float]]]:
@@ -321,108 +348,175 @@ def sample_batch(texts: list[str], seeds: np.ndarray, lattices: Lattices, k: int
 
 def sample_words(numbers: np.ndarray, count: np.ndarray, seeds: np.ndarray, lattices: Lattices, k: int) -> list[list[tuple[np.ndarray, float, float, float]]]:
     """The same for texts given by the numbers of their words."""
-    texts, starts = range(len(count)), lattices.start[numbers].astype(np.int64)
-    text_of = np.repeat(np.arange(len(texts)), count)
+    starts = lattices.start[numbers].astype(np.int64)
+    text_of = np.repeat(np.arange(len(count)), count)
     walk = _Walk(lattices, starts, text_of, seeds)
     end = np.cumsum(count)
     w0, e0 = walk.onward(np.arange(len(starts)), starts, 0, np.zeros(len(starts), np.int64))
-    cut = np.searchsorted(w0, np.append(0, end))
+    cut = np.searchsorted(w0, np.append(0, end)).tolist()
     tops = -np.log(-np.log(uniform(_reseeded(seeds, 1 << 30), 0)))
-    searches = [_Search(walk, t, {"w": w0[cut[t] : cut[t + 1]], "e": e0[cut[t] : cut[t + 1]], "fixed": 0, "gone": [], "g": float(tops[t])}, k) for t in range(len(texts))]
+    searches = [_Search(walk, t, _Path(w0[a:b], e0[a:b], 0, [], g), k) for t, (a, b, g) in enumerate(zip(cut, cut[1:], tops.tolist(), strict=False))]
+    live = searches
     for draw in range(1, k + 1):
-        asked = [(t, x) for t, x in enumerate(s.take(draw) for s in searches) if x is not None]
-        if not asked:
-            continue
-        ws, ns, ss = [], [], []
-        for t, (word, to, inside) in asked:
-            rest = np.arange(word + 1, end[t])
+        some = [s for s in live if len(s.path.e)]
+        _split([s.path for s in some], [s.t for s in some], walk, draw, k)
+        live = [s for s in live if s.take(draw)]
+        if not live:
+            break
+        gone, kept = _choose(live, walk, draw)
+        asked: list[tuple[list, list, list]] = []
+        for s, edge, to in zip(live, gone, kept, strict=True):
+            word, inside = s.follow(edge)
+            rest = np.arange(word + 1, end[s.t])
             if to >= 0:
-                ws.append([word])
-                ns.append([to])
-                ss.append([inside + 1])
-            ws.append(rest)
-            ns.append(starts[rest])
-            ss.append(np.zeros(len(rest), np.int64))
-        more_w, more_e = walk.onward(*(np.concatenate(x) for x in (ws, ns)), draw, np.concatenate(ss)) if ws else (w0[:0], e0[:0])
-        at = text_of[more_w]
-        for t, _ in asked:
-            a, b = np.searchsorted(at, [t, t + 1])
-            searches[t].give(more_w[a:b], more_e[a:b])
+                asked.append(([word], [to], [inside + 1]))
+            asked.append((rest, starts[rest], np.zeros(len(rest), np.int64)))
+        more_w, more_e = walk.onward(*(np.concatenate(x).astype(np.int64) for x in list(zip(*asked, strict=True))[:2]), draw, np.concatenate([x for *_, x in asked]))
+        bounds = np.searchsorted(text_of[more_w], [[s.t, s.t + 1] for s in live]).tolist()
+        for s, (a, b) in zip(live, bounds, strict=True):
+            s.give(more_w[a:b], more_e[a:b])
     return [s.samples() for s in searches]
 
 
 #: The logarithm of an exponential variate made of such a uniform lies between these.
 _LEAST_HIT, _MOST_HIT = -37.0, 3.7
+#: Places of a path that are looked at first for sets to leave it at.
+_AHEAD = 512
+#: Such places of all paths that are held at once.
+_CELLS = 1 << 19
+
+
+class _Path:
+    """A drawn segmentation: words, edges, how many of them are given, the edges that its set lacks at the first free one, its value; ``open``
+    are the priorities of the sets that leave it at each edge from number ``fixed`` on."""
+
+    __slots__ = ("best", "e", "fixed", "g", "gone", "open", "top", "w")
+
+    def __init__(self, w: np.ndarray, e: np.ndarray, fixed: int, gone: list[int], g: float):
+        self.w, self.e, self.fixed, self.gone, self.g = w, e, fixed, gone, g
+        self.open, self.top, self.best = np.zeros(0), -np.inf, 0
+
+    def node(self, walk: _Walk, at: int) -> int:
+        """The node that edge number ``at`` leaves."""
+        return int(walk.to[self.e[at - 1]]) if at and self.w[at - 1] == self.w[at] else int(walk.starts[self.w[at]])
+
+    def close(self) -> None:
+        """Takes the best set away."""
+        self.open[self.best] = -np.inf
+        self.best = int(self.open.argmax())
+        self.top = float(self.open[self.best])
+
+
+def _left(walk: _Walk, nodes: list[int], gone: list[list[int]]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(edge, its probability, number of the node) of all edges of the nodes but those that are gone."""
+    nodes = np.array(nodes, np.int64)
+    first = walk.first[nodes].astype(np.int64)
+    many = walk.first[nodes + 1] - first
+    owner = np.repeat(np.arange(len(nodes)), many)
+    edge = np.arange(len(owner)) - np.repeat(np.cumsum(many) - many, many) + np.repeat(first, many)
+    lost = np.array([i << 40 | x for i, g in enumerate(gone) for x in g], np.int64)
+    keep = ~np.isin(owner << 40 | edge, lost)
+    edge, owner = edge[keep], owner[keep]
+    return edge, np.exp(walk.logp[edge]), owner
+
+
+def _split(paths: list[_Path], texts: list[int], walk: _Walk, draw: int, k: int, width: int = _AHEAD) -> None:
+    """Priorities of the sets that leave each path, all below the path's own value.
+
+    The mass of a set is at most that of the path before it, so the ones far along a path can't come up among the
+    next k, whatever their variates; a path is looked at so far, all paths side by side."""
+    if not paths:
+        return
+    size = np.array([len(p.e) - p.fixed for p in paths])
+    width = min(width, int(size.max()))
+    if len(paths) * width > _CELLS and len(paths) > 1:  # short paths apart from long ones
+        order, half = np.argsort(size, kind="stable").tolist(), len(paths) // 2
+        for part in (order[:half], order[half:]):
+            _split([paths[i] for i in part], [texts[i] for i in part], walk, draw, k, width)
+        return
+    inside = np.arange(width) < size[:, None]
+    edges = np.zeros((len(paths), width), np.int64)
+    for row, p in zip(edges, paths, strict=True):
+        x = p.e[p.fixed : p.fixed + width]
+        row[: len(x)] = x
+    lp = np.where(inside, walk.logp[edges], 0.0)
+    given = np.array([float(walk.logp[p.e[: p.fixed]].sum()) for p in paths])
+    passed = np.cumsum(lp, axis=1)
+    rest = np.where(inside, walk.others[edges].astype(np.float64), 0.0)
+    marked = [i for i, p in enumerate(paths) if p.gone]
+    if marked:
+        _, share, owner = _left(walk, [paths[i].node(walk, paths[i].fixed) for i in marked], [[*paths[i].gone, int(paths[i].e[paths[i].fixed])] for i in marked])
+        rest[marked, 0] = np.bincount(owner, share, len(marked))
+    with np.errstate(divide="ignore", invalid="ignore"):
+        mass = (given[:, None] + passed - lp) + np.log(rest)
+    if width > k + 1:
+        bound = np.partition(mass, width - k - 1, axis=1)[:, width - k - 1] + (_LEAST_HIT - _MOST_HIT)
+    else:
+        bound = np.full(len(paths), -np.inf)
+    short = (size > width) & (given + passed[:, -1] >= bound)
+    seeds = _reseeded(walk.seeds[texts], (1 << 20) + draw)
+    mass[mass < bound[:, None]] = -np.inf
+    row, col = np.nonzero(mass > -np.inf)
+    fixed, value = np.array([p.fixed for p in paths]), np.array([p.g for p in paths])
+    hit = -np.log(uniform(seeds[row], fixed[row] + col))
+    found = np.full(mass.shape, -np.inf)
+    found[row, col] = -np.logaddexp(-value[row], np.log(hit) - mass[row, col])
+    best = found.argmax(axis=1)
+    for i in np.flatnonzero(~short).tolist():
+        p = paths[i]
+        p.open, p.best, p.top = found[i, : size[i]], int(best[i]), float(found[i, best[i]])
+    again = np.flatnonzero(short).tolist()
+    _split([paths[i] for i in again], [texts[i] for i in again], walk, draw, k, 2 * width)
+
+
+def _choose(live: list[_Search], walk: _Walk, draw: int) -> tuple[list[int], list[int]]:
+    """The edge by which each search's best set leaves its path, drawn from those that it may take, and the node it goes to."""
+    at = np.array([s.at for s in live])
+    edge, share, owner = _left(walk, [s.origin.node(walk, s.at) for s in live], [s.lacks for s in live])
+    u = uniform(_reseeded(walk.seeds[[s.t for s in live]], (1 << 21) + draw), at)
+    out = []
+    bounds = np.searchsorted(owner, np.arange(len(live) + 1)).tolist()
+    for a, b, x in zip(bounds, bounds[1:], u.tolist(), strict=False):
+        mass = np.cumsum(share[a:b])
+        out.append(int(edge[a + min(int(np.searchsorted(mass, x * mass[-1])), b - a - 1)]))
+    return out, walk.to[out].tolist()
 
 
 class _Search:
     """The queue of one text."""
 
-    def __init__(self, walk: _Walk, t: int, path: dict, k: int):
+    def __init__(self, walk: _Walk, t: int, path: _Path, k: int):
         self.walk, self.t, self.path, self.k = walk, t, path, k
-        self.queue: list[dict] = []
+        self.queue: list[_Path] = []
         self.found: list[tuple[np.ndarray, float, float]] = []
-        self.threshold, self.done = -np.inf, False
-
-    def _options(self, edge: int, gone: list[int]) -> list[int]:
-        """The edges of the edge's node that are not gone."""
-        first = self.walk.first
-        node = int(np.searchsorted(first, first.dtype.type(edge), side="right")) - 1
-        return [x for x in range(int(first[node]), int(first[node + 1])) if x not in gone]
-
-    def _split(self, path: dict, draw: int) -> np.ndarray:
-        """Priorities of the sets that leave the path at each edge from number ``fixed`` on, all below the path's own value.
-
-        The mass of a set is at most that of the path before it, so the ones far along the path can't come up among the
-        next k, whatever their variates; they are left out."""
-        walk, fixed = self.walk, path["fixed"]
-        edges = path["e"]
-        lp = walk.logp[edges]
-        before = (np.cumsum(lp) - lp)[fixed:]
-        rest = walk.others[edges[fixed:]].astype(np.float64)
-        if path["gone"]:
-            rest[0] = np.exp(walk.logp[self._options(int(edges[fixed]), [*path["gone"], int(edges[fixed])])]).sum()
-        with np.errstate(divide="ignore", invalid="ignore"):
-            mass = before + np.log(rest)
-            if len(mass) > self.k + 1:
-                bound = np.partition(mass, -self.k - 1)[-self.k - 1]
-                if np.isfinite(bound):
-                    mass = mass[: int(np.searchsorted(-before, -(bound + _LEAST_HIT - _MOST_HIT), side="right"))]
-            seed = _reseeded(walk.seeds[self.t : self.t + 1], (1 << 20) + draw)
-            hit = -np.log(uniform(np.repeat(seed, len(mass)), np.arange(fixed, fixed + len(mass))))
-            return -np.logaddexp(-path["g"], np.log(hit) - mass)
-
-    def take(self, draw: int) -> tuple[int, int, int] | None:
-        """Books the path at hand, picks the best set, and tells where its member goes on: (word, node or -1 for the word's end, edges of the word before)."""
-        if self.done:
-            return None
-        walk, path = self.walk, self.path
-        self.found.append((path["e"], float(walk.logp[path["e"]].sum()), path["g"]))
-        if len(path["e"]):
-            path["open"] = self._split(path, draw)
+        self.threshold = -np.inf
+
+    def take(self, draw: int) -> bool:
+        """Books the path at hand and picks the best set: the path that it leaves, where, and the edges that it lacks there; false if the search ends."""
+        path = self.path
+        self.found.append((path.e, float(self.walk.logp[path.e].sum()), path.g))
+        if len(path.e):
             self.queue.append(path)
-        best = max(self.queue, key=lambda p: p["open"].max(initial=-np.inf), default=None)
-        top = -np.inf if best is None else float(best["open"].max(initial=-np.inf))
-        self.threshold = top
-        if draw == self.k or not np.isfinite(top):
-            self.done = True
-            return None
-        i = int(best["open"].argmax())
-        best["open"][i] = -np.inf
-        at = best["fixed"] + i
-        w, e = best["w"], best["e"]
-        gone = [int(e[at])] + (best["gone"] if i == 0 else [])
-        options = self._options(int(e[at]), gone)
-        mass = np.cumsum(np.exp(walk.logp[options]))
-        u = float(uniform(_reseeded(walk.seeds[self.t : self.t + 1], (1 << 21) + draw), at)[0]) * mass[-1]
-        edge = options[min(int(np.searchsorted(mass, u)), len(options) - 1)]
+        best = max(self.queue, key=lambda p: p.top, default=None)
+        self.threshold = -np.inf if best is None else best.top
+        if draw == self.k or self.threshold == -np.inf:
+            return False
+        i = best.best
+        self.origin, self.at, self.value = best, best.fixed + i, best.top
+        self.lacks = [int(best.e[self.at])] + (best.gone if i == 0 else [])
+        best.close()
+        return True
+
+    def follow(self, edge: int) -> tuple[int, int]:
+        """Starts the member that leaves by ``edge``: (word, edges of the word before)."""
+        w, at = self.origin.w, self.at
         word = int(w[at])
-        self.path = {"w": np.append(w[:at], word), "e": np.append(e[:at], edge), "fixed": at, "gone": gone, "g": top}
-        return word, int(walk.to[edge]), at - int(np.searchsorted(w, word))
+        self.path = _Path(np.append(w[:at], word), np.append(self.origin.e[:at], edge), at, self.lacks, self.value)
+        return word, at - int(np.searchsorted(w, word))
 
     def give(self, w: np.ndarray, e: np.ndarray) -> None:
         """The rest of the member."""
-        self.path["w"], self.path["e"] = np.concatenate([self.path["w"], w]), np.concatenate([self.path["e"], e])
+        self.path.w, self.path.e = np.concatenate([self.path.w, w]), np.concatenate([self.path.e, e])
 
     def samples(self) -> list[tuple[np.ndarray, float, float, float]]:
         score = lambda lp: 1.0 if self.threshold == -np.inf else float(-np.expm1(-np.exp(min(lp - self.threshold, 700.0))))
@@ -497,7 +591,7 @@ def sample(docs: DataFrame, model_path: str, k: int = SAMPLES, alpha: float = AL
                 # a text that holds the space mark itself is not what its words say
                 main = (every[a:b] if SPACE not in text else np.asarray(model.encode(text))).astype("<u4")
                 for rank, (pieces, logp, perturbed, inclusion) in enumerate(samples, 1):
-                    own = np.asarray(lattices.ids(pieces)).astype("<u4")
+                    own = lattices.ids(pieces)
                     owns.append(own)
                     for c, v in zip(cells, (rank, len(own), logp, perturbed, inclusion, _digest(own.tobytes())), strict=True):
                         c.append(v)

@@ -99,7 +99,7 @@ def test_near_ranges_are_read_at_once():
 
 def all_ways(lattices, text):
     ways = [((), 0.0)]
-    for w in pieces.words_of(text):
+    for w in [pieces.SPACE + text.replace(" ", pieces.SPACE)]:
 
         def rest(i, w=w):
             if i == len(w):
@@ -134,6 +134,40 @@ def test_samples_are_distinct_and_follow_the_lattice():
     assert abs(mean - sum(math.exp(lp) * len(w) for w, lp in ways.items())) < 0.05
 
 
+def test_encodings_of_random_texts_are_the_librarys(spark):
+    r = random.Random(7)
+    units = [" ", "  ", "\t", "\n", "\r", "\u00a0", "\u2028", "\u200b", "\x00", "\x01", "\x7f", "▁", "a", "ab", "Hello", "é", "梦", "🙂", "1", ".", "<s>", "<0x41>", "\u0301"]
+    texts = ["a ", " ", "a  ", "a\n ", " a", "\n", "\n\n", "\n \n", "x\n"] + ["".join(r.choice(units) for _ in range(r.randint(0, 14))) for _ in range(3000)]
+    model = pieces.model_of(P.path("piece_bpe_32k.model"))
+    rows = pieces.sample(frame(spark, list(enumerate(texts))), P.path("piece_bpe_32k.model")).collect()
+    assert len(rows) == len(texts)
+    for x in rows:
+        want = model.encode(texts[x.doc_id])
+        assert x.ids == want and x.n_pieces == len(want) and x.ids_sha256 == pieces._digest(want)
+        assert x.round_trip == (model.decode(want) == texts[x.doc_id]) and all(model.decode(y.ids) == model.decode(want) for y in x.samples)
+
+
+def test_uniforms_stay_below_one(monkeypatch):
+    monkeypatch.setattr(pieces, "_mix", lambda x: np.full_like(x, ~np.uint64(0)))
+    top = float(pieces.uniform(np.zeros(1, np.uint64), 0)[0])
+    assert top < 1 and math.log(-math.log(top)) > pieces._LEAST_HIT
+    monkeypatch.setattr(pieces, "_mix", np.zeros_like)
+    low = float(pieces.uniform(np.zeros(1, np.uint64), 0)[0])
+    assert low > 0 and math.log(-math.log(low)) < pieces._MOST_HIT
+
+
+def test_batches_and_very_long_texts_do_not_change_samples():
+    path = P.path("piece_bpe_32k.model")
+    r = random.Random(8)
+    texts = [" ".join("".join(r.choice("abdeno") for _ in range(r.randint(1, 9))) for _ in range(n)) for n in (30000, 1, 900, 40, 6000)] + ["\n" * 5000, "é" * 4000]
+    seeds = np.array([pieces._seed(i) for i in range(len(texts))], np.uint64)
+    lattices = pieces.Lattices(pieces.model_of(path), 1.0)
+    together = pieces.sample_batch(texts, seeds, lattices, 4)
+    for i, text in enumerate(texts):
+        alone = pieces.sample_batch([text], seeds[i : i + 1], pieces.Lattices(pieces.model_of(path), 1.0), 4)[0]
+        assert [(x[0].tolist(), *x[1:]) for x in alone] == [(x[0].tolist(), *x[1:]) for x in together[i]]
+
+
 def test_samples_do_not_depend_on_partitions_and_decode(spark):
     path = P.path("piece_bpe_32k.model")
     docs = [(1, "Hello  world\n\nfoo é 梦🙂"), (2, None), (3, ""), (3, ""), (4, "▁odd <0x0A>"), (5, "a" * 3000), (None, "x y")]
