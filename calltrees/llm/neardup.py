@@ -1,11 +1,14 @@
-"""Near-duplicates by the exact Jaccard similarity of word shingles.
+"""Near-duplicates by the exact Jaccard similarity of word shingles, found by bit-sliced SimHash comparison.
 
-Texts with equal shingle sets are merged first, so a group of copies of any size is one row from there on.  MinHash bands propose pairs: a band is the
+Texts with equal shingle sets are merged first, so a group of copies of any size is one row from there on.  Bands of minima decide which texts meet: a band is the
 hash of ``ROWS`` minima, and two texts of similarity J share one of the ``BANDS`` bands with probability 1 - (1 - J^ROWS)^BANDS, which misses 3 pairs in a
-million at 0.8.  Every proposed pair is then decided by its two shingle sets, so no link is below the threshold.
+million at 0.8.  (Slices of SimHash bits would do for copies; at 0.8 some 39 of 256 bits differ, and slices that seldom miss such a pair are too short to part large tables.)
+Texts that meet are compared by their SimHash fingerprints of ``WORDS`` words in bit planes (see ``simhash``), and pairs within ``RADIUS`` bits by their two shingle sets, so no
+link is below the threshold.  Of pairs at 0.8 the radius misses fewer than one in 100,000 (4.4 standard deviations of a binomial); a pair with fewer than
+``FEW`` shingles on either side is compared by its sets whatever its bits say.
 
 Links are found in two steps, so that a large group costs no pair for each two of its members.  First every text of a bucket is compared with the bucket's smallest one,
-and the links found are joined to components; then in buckets that still hold several components all pairs across components are compared.
+and the links found are joined to components; then in buckets that still hold several components all rows are compared across components in bit planes, tile by tile.
 
 Words are runs of bytes other than ASCII white space, A-Z in lower case; a text shorter than ``width`` words is one shingle.  Shingles are
 compared by 64-bit hashes.  Rows: a null text is empty; texts without words form one group.
@@ -17,9 +20,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from . import simhash
 from .common import Workspace
 from .components import components
 
@@ -27,6 +31,10 @@ SEED = 42
 BANDS, ROWS = 32, 5
 #: Shingles hashed at once, for very long texts in bounded memory.
 CHUNK = 2048
+WORDS, RADIUS = 4, 64
+#: Fingerprints of fewer shingles than this are too coarse to keep two texts apart.
+FEW = 32
+_PRINTS = [f"fp{k}" for k in range(WORDS)]
 
 _RNG = np.random.default_rng(SEED)
 _FACTOR = _RNG.integers(0, 1 << 63, (BANDS * ROWS, 1), dtype=np.uint64) << np.uint64(1) | np.uint64(1)
@@ -88,15 +96,56 @@ def _prints(docs: DataFrame, width: int) -> DataFrame:
 
 
 def _sets(docs: DataFrame, width: int) -> DataFrame:
-    """(node, shingles) of each row, the hashes as bytes."""
+    """(node, shingles, n, fingerprint) of each row, the hashes as bytes."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             found = [shingles(t.as_py(), width) for t in batch.column(0)]
             packed = pa.array([x.astype("<u8").tobytes() for x in found], pa.binary())
-            yield pa.RecordBatch.from_arrays([pa.array(_nodes(found)), packed], names=["node", "shingles"])
+            fps = np.array([simhash.majority(x, WORDS) for x in found], np.uint64).reshape(-1, WORDS).view(np.int64)
+            size = pa.array([len(x) for x in found], pa.int32())
+            yield pa.RecordBatch.from_arrays([pa.array(_nodes(found)), packed, size, *(pa.array(np.ascontiguousarray(c)) for c in fps.T)], names=["node", "shingles", "n", *_PRINTS])
 
-    return docs.select(F.col("text").cast("string")).mapInArrow(run, "node long, shingles binary")
+    return docs.select(F.col("text").cast("string")).mapInArrow(run, "node long, shingles binary, n int, " + ", ".join(f"{c} long" for c in _PRINTS))
+
+
+def _near(pairs: DataFrame, prints: DataFrame) -> DataFrame:
+    """The pairs (u, v) whose fingerprints are within the radius, or too coarse to tell."""
+    names = [[f"{side}{c}" for c in _PRINTS] for side in "ab"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            on = simhash.alike(*(simhash.stacked(batch, n) for n in names), RADIUS) | batch.column("few").to_numpy(zero_copy_only=False)
+            yield batch.select(["u", "v"]).filter(pa.array(on))
+
+    one, other = (prints.toDF(key, few, *n) for key, few, n in zip("uv", ("_fu", "_fv"), names, strict=True))
+    joined = pairs.join(one, "u").join(other, "v")
+    return joined.select("u", "v", (F.col("_fu") | F.col("_fv")).alias("few"), *names[0], *names[1]).mapInArrow(run, "u long, v long")
+
+
+def _across(rows: DataFrame, tile: int) -> DataFrame:
+    """Pairs (u, v) of rows (key, node, root, few, fingerprint) that share a key but no root and are within the radius; u < v."""
+    order = ["key", "lo", "hi"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for table, ends in simhash.whole_buckets(batches, order, 4 * tile):
+            node, root = (table.column(c).to_numpy() for c in ("node", "root"))
+            few = np.flatnonzero(table.column("few").to_numpy(zero_copy_only=False))
+
+            def found(a: np.ndarray, b: np.ndarray, node=node, root=root) -> Iterator[pa.RecordBatch]:
+                on = root[a] != root[b]
+                if on.any():
+                    u, v = node[a[on]], node[b[on]]
+                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(u, v)), pa.array(np.maximum(u, v))], names=["u", "v"])
+
+            for at, shift in simhash.pairs_within(simhash.stacked(table, _PRINTS), ends, RADIUS):
+                yield from found(at, at + shift)
+            starts = np.append(0, np.flatnonzero(np.diff(ends)) + 1)
+            for i in few.tolist():  # with all of its bucket
+                others = np.arange(starts[np.searchsorted(starts, i, side="right") - 1], ends[i])
+                yield from found(np.full(len(others), i), others)
+
+    return simhash.tiled(rows, ["key"], tile).repartition(*order).sortWithinPartitions(*order).mapInArrow(run, "u long, v long").distinct()
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -108,38 +157,37 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
             on = pa.array([alike(x, y, percent) for x, y in zip(a, b, strict=True)], pa.bool_())
             yield batch.select(["u", "v"]).filter(on)
 
-    one, other = sets.toDF("u", "a"), sets.toDF("v", "b")
+    one, other = sets.select(F.col("node").alias("u"), F.col("shingles").alias("a")), sets.select(F.col("node").alias("v"), F.col("shingles").alias("b"))
     return pairs.join(one, "u").join(other, "v").select("u", "v", "a", "b").mapInArrow(run, "u long, v long")
 
 
-def groups(docs: DataFrame, width: int, percent: int) -> tuple[DataFrame, DataFrame]:
+def groups(docs: DataFrame, width: int, percent: int, tile: int = simhash.TILE) -> tuple[DataFrame, DataFrame]:
     """(doc_id, node) of all rows, and (node, component_id): the smallest doc_id that a node reaches by links."""
     work = Workspace(docs.sparkSession, "neardup")
     prints = work.save(_prints(docs, width), "prints")
     distinct = prints.groupBy("node").agg(F.min("doc_id").alias("least"), F.first("bands").alias("bands"))
     rows = distinct.select("node", F.explode("bands").alias("key"))
-    bucket = Window.partitionBy("key")
-    rows = rows.select("key", "node", F.min("node").over(bucket).alias("hub"), F.count("*").over(bucket).alias("n"))
-    shared = work.save(rows.where("n > 1").drop("n"), "shared")
+    # minima and counts are combined before they are shuffled; the join with a crowded bucket is one that adaptive execution splits
+    hubs = rows.groupBy("key").agg(F.min("node").alias("hub"), F.count("*").alias("n")).where("n > 1").drop("n")
+    shared = work.save(rows.join(hubs, "key"), "shared")
 
     # texts are found again by their ids; an id may stand for several texts, so the nodes decide once more
     near = work.save(shared.select("node").distinct(), "near")
     ids = prints.join(near, "node").groupBy("node").agg(F.min("doc_id").alias("_near_id")).select("_near_id").distinct()
     texts = docs.join(ids, docs["doc_id"].eqNullSafe(F.col("_near_id")), "left_semi")
     sets = work.save(_sets(texts, width).join(near, "node", "left_semi").dropDuplicates(["node"]), "sets")
+    bits = sets.select("node", (F.col("n") < FEW).alias("few"), *_PRINTS)
 
     pairs = shared.where("node <> hub").select(F.col("hub").alias("u"), F.col("node").alias("v")).distinct()
-    links = work.save(_verified(pairs, sets, percent), "links")
-    roots = work.save(components(links, work), "near_roots").withColumnRenamed("node", "known")
-    placed = shared.select("key", "node").join(roots, F.col("node") == F.col("known"), "left").select("key", "node", F.coalesce("root", "node").alias("root"))
+    links = work.save(_verified(_near(pairs, bits), sets, percent), "links")
+    roots = work.save(components(links, work), "near_roots")
+    known = roots.withColumnRenamed("node", "known")
+    placed = shared.select("key", "node").join(known, F.col("node") == F.col("known"), "left").select("key", "node", F.coalesce("root", "node").alias("root"))
     mixed = placed.groupBy("key").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).where("lo < hi").select("key")
-    open_rows = work.save(placed.join(mixed, "key"), "open")
-    other = open_rows.select("key", F.col("node").alias("v"), F.col("root").alias("other"))
+    open_rows = placed.join(mixed, "key").join(bits, "node").select("key", "node", "root", "few", *_PRINTS)
     # a pair of the first step that was found apart needs no second look
-    across = open_rows.withColumnRenamed("node", "u").join(other, "key").where("root <> other and u < v").select("u", "v").distinct().join(pairs, ["u", "v"], "left_anti")
+    across = work.save(_across(open_rows, tile), "across").join(pairs, ["u", "v"], "left_anti")
     more = work.save(_verified(across, sets, percent), "more")
-    final = roots if more.isEmpty() else work.save(components(links.unionByName(more), work), "roots").withColumnRenamed("node", "known")
+    final = roots if more.isEmpty() else work.save(components(links.unionByName(more), work), "roots")
     leasts = prints.groupBy("node").agg(F.min("doc_id").alias("least"))
-    named = leasts.join(final, F.col("node") == F.col("known"), "left").select("node", "least", F.coalesce("root", "node").alias("root"))
-    ids = named.groupBy("root").agg(F.min("least").alias("component_id"))
-    return prints.select("doc_id", "node"), named.join(ids, "root").select("node", "component_id")
+    return prints.select("doc_id", "node"), simhash.components_of(leasts, final, work)

@@ -1,10 +1,9 @@
 """SimHash near-duplicates with bit-sliced comparison.
 
 A fingerprint has a bit for each bit of the shingle hashes, set if over half of them have it.  It is one 64-bit word, or several, of as many hash functions.  Equal fingerprints are
-merged first, so a group of copies of any size is one row from there on.  Two fingerprints at most ``radius`` bits
-apart agree in at least one of ``radius + 1`` slices of their bits, so they share one of these buckets:
-(slice number, slice value).  With several words the radius is too wide for that; five slices of each word then find a pair of similarity 0.9
-in 996 of 1,000 cases, and larger groups more often.  Buckets above ``tile`` rows are cut by hash into tiles, and each pair of tiles is a bucket of its own, so
+merged first, so a group of copies of any size is one row from there on.  The bits are cut into ``radius + 2`` blocks; two fingerprints at most
+``radius`` bits apart agree in two of them at least, so they share one of these buckets: (two blocks, their bits), about 21 bits wide at radius
+four.  Buckets above ``tile`` rows are cut by hash into tiles, and each pair of tiles is a bucket of its own, so
 no task holds more than two tiles.
 
 Inside a task the rows lie sorted by bucket as bit planes (vertical storage: word w of plane b holds bit b of rows
@@ -20,6 +19,7 @@ extra columns are ignored.
 
 from __future__ import annotations
 
+import itertools
 from collections.abc import Iterator
 
 import numpy as np
@@ -27,7 +27,6 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import neardup
 from .common import Workspace
 from .components import components
 
@@ -67,7 +66,11 @@ def fingerprint_words(text: str | None, width: int, count: int) -> list[int]:
     k = min(width, len(words))
     spans = zip(start[: len(words) - k + 1].tolist(), end[k - 1 :].tolist(), strict=True)
     digest = xxhash.xxh64_intdigest
-    hashes = np.fromiter((digest(line[a:b], SEED) for a, b in spans), np.uint64)
+    return majority(np.fromiter((digest(line[a:b], SEED) for a, b in spans), np.uint64), count)
+
+
+def majority(hashes: np.ndarray, count: int) -> list[int]:
+    """The fingerprint's words: a bit is set if over half of the hashes have it."""
     out = []
     for k in range(count):
         total = np.zeros(64, np.int64)
@@ -109,8 +112,14 @@ def planes_of(fps: np.ndarray) -> np.ndarray:
     return np.ascontiguousarray(cols).view("<u8").astype(np.uint64)
 
 
-def _within(planes: np.ndarray, words: np.ndarray, shift: int, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """(words, mask): in the mask of a word, the rows that differ from the row ``shift`` further in ``radius`` bits at most."""
+def all_planes(fps: np.ndarray) -> np.ndarray:
+    """The planes of fingerprints of one word, or of several as columns."""
+    return planes_of(fps) if fps.ndim == 1 else np.vstack([planes_of(np.ascontiguousarray(c)) for c in fps.T])
+
+
+def _within(planes: np.ndarray, words: np.ndarray, shift: int, radius: int, others: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+    """(words, mask): in the mask of a word, the rows that differ from the row ``shift`` further (of the other planes, if given) in ``radius`` bits at most."""
+    others = planes if others is None else others
     skip, by = divmod(shift, 64)
     width = planes.shape[1]
     near, far = np.minimum(words + skip, width - 1), np.minimum(words + skip + 1, width - 1)
@@ -118,11 +127,10 @@ def _within(planes: np.ndarray, words: np.ndarray, shift: int, radius: int) -> t
     over = np.zeros(len(words), np.uint64)
     left, right = np.uint64(64 - by), np.uint64(by)
     for k in range(len(planes)):
-        plane = planes[k]
-        other = plane[near] >> right if by else plane[near]
+        other = others[k][near] >> right if by else others[k][near]
         if by:
-            other |= plane[far] << left
-        carry = plane[words] ^ other
+            other |= others[k][far] << left
+        carry = planes[k][words] ^ other
         for i, bit in enumerate(counts):
             counts[i], carry = bit ^ carry, bit & carry
         over |= carry
@@ -181,107 +189,147 @@ class _Forest:
         return out
 
 
-def spanning_links(fps: np.ndarray, ends: np.ndarray, radius: int = RADIUS) -> list[tuple[int, int]]:
-    """Positions of linked rows, a spanning forest for each bucket; the bucket of row r ends before row ends[r]."""
+def _rows(words: np.ndarray, mask: np.ndarray) -> np.ndarray:
+    """The rows that a mask names."""
+    bits = np.unpackbits(mask.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+    w, lane = np.nonzero(bits)
+    return words[w] * 64 + lane
+
+
+def pairs_within(fps: np.ndarray, ends: np.ndarray, radius: int) -> Iterator[tuple[np.ndarray, int]]:
+    """(rows, shift): the rows that are within the radius of the row ``shift`` further, for every shift; the bucket of row r ends before row ends[r]."""
     n = len(fps)
     if n < 2:
-        return []
-    planes = planes_of(fps) if fps.ndim == 1 else np.vstack([planes_of(np.ascontiguousarray(c)) for c in fps.T])
+        return
+    planes = all_planes(fps)
     reach = ends - np.arange(n) - 1
     padded = np.zeros(planes.shape[1] * 64, np.int64)
     padded[:n] = reach
     most = padded.reshape(-1, 64).max(axis=1)
-    forest, links = _Forest(n), []
     words = np.flatnonzero(most > 0)
     for shift in range(1, int(most.max()) + 1):
         words = words[most[words] >= shift]
         kept, mask = _within(planes, words, shift, radius)
-        if not len(kept):
-            continue
-        bits = np.unpackbits(mask.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
-        w, lane = np.nonzero(bits)
-        a = kept[w] * 64 + lane
-        a = a[a < n]
-        a = a[reach[a] >= shift]
-        if len(a):
-            links += forest.join(a, a + shift)
-    return links
+        if len(kept):
+            rows = _rows(kept, mask)
+            rows = rows[rows < n]
+            rows = rows[reach[rows] >= shift]
+            if len(rows):
+                yield rows, shift
 
 
-def _slices(radius: int) -> list[tuple[int, int]]:
-    cuts = [64 * k // (radius + 1) for k in range(radius + 2)]
-    return [(a, b - a) for a, b in zip(cuts, cuts[1:], strict=False)]
+def spanning_links(fps: np.ndarray, ends: np.ndarray, radius: int = RADIUS) -> list[tuple[int, int]]:
+    """Positions of linked rows, a spanning forest for each bucket."""
+    forest, links = _Forest(len(fps)), []
+    for rows, shift in pairs_within(fps, ends, radius):
+        links += forest.join(rows, rows + shift)
+    return links
 
 
-def links(prints: DataFrame, words: int = 1, radius: int = RADIUS, tile: int = TILE) -> DataFrame:
-    """(u, v): linked nodes out of distinct ones, with the components of all links found."""
-    names = _names(words)
-    cuts = _slices(radius if words == 1 else 4)
-    keys = F.array(*[F.struct(F.lit(len(cuts) * w + k).alias("slice"), F.shiftrightunsigned(name, at).bitwiseAND(F.lit((1 << n) - 1)).alias("value")) for w, name in enumerate(names) for k, (at, n) in enumerate(cuts)])
-    rows = prints.select("node", *names, F.explode(keys).alias("key")).select("node", *names, "key.slice", "key.value")
-    sizes = rows.groupBy("slice", "value").agg(F.count("*").alias("n")).where("n > 1")
-    sized = rows.join(sizes, ["slice", "value"])
-    tiles = F.ceil(F.col("n") / tile).cast("int")
-    own = F.pmod(F.xxhash64("node"), tiles.cast("long")).cast("int")
-    # a tile meets every other one: rows of a bucket of T tiles are needed T times
-    cut = sized.select("node", *names, "slice", "value", own.alias("own"), F.explode(F.sequence(F.lit(0), tiles - 1)).alias("other"))
-    cut = cut.select("node", *names, "slice", "value", F.least("own", "other").alias("lo"), F.greatest("own", "other").alias("hi"))
+def alike(a: np.ndarray, b: np.ndarray, radius: int) -> np.ndarray:
+    """For fingerprints side by side, whether each pair is within the radius."""
+    if not len(a):
+        return np.zeros(0, bool)
+    mine, others = all_planes(a), all_planes(b)
+    out = np.zeros(mine.shape[1] * 64, bool)
+    out[_rows(*_within(mine, np.arange(mine.shape[1]), 0, radius, others))] = True
+    return out[: len(a)]
+
+
+def _masks(radius: int) -> list[int]:
+    """The bits of every two of the ``radius + 2`` blocks, as signed longs."""
+    cuts = [64 * k // (radius + 2) for k in range(radius + 3)]
+    blocks = [(1 << b) - (1 << a) for a, b in zip(cuts, cuts[1:], strict=False)]
+    return [signed(x | y) for x, y in itertools.combinations(blocks, 2)]
+
+
+def tiled(rows: DataFrame, keys: list[str], tile: int) -> DataFrame:
+    """The rows of buckets with several, with columns lo and hi: a bucket of T tiles is a bucket for each two of them, so its rows are needed T times."""
+    kept = [c for c in rows.columns if c not in keys]
+    sizes = rows.groupBy(*keys).agg(F.count("*").alias("_n")).where("_n > 1")
+    sized = rows.join(sizes, keys).withColumn("_tiles", F.ceil(F.col("_n") / tile).cast("int"))
+    own = F.pmod(F.xxhash64("node"), F.col("_tiles").cast("long")).cast("int")
+    cut = sized.select(*kept, *keys, own.alias("_own"), F.explode(F.sequence(F.lit(0), F.col("_tiles") - 1)).alias("_other"))
+    return cut.select(*kept, *keys, F.least("_own", "_other").alias("lo"), F.greatest("_own", "_other").alias("hi"))
+
+
+def whole_buckets(batches: Iterator[pa.RecordBatch], keys: list[str], rows: int = 50_000) -> Iterator[tuple[pa.Table, np.ndarray]]:
+    """(table of whole buckets, where each row's bucket ends) of a stream sorted by the keys."""
+    held: list[pa.RecordBatch] = []
+    n = 0
+
+    def changes(table: pa.Table) -> np.ndarray:
+        new = np.zeros(table.num_rows, bool)
+        for c in keys:
+            col = table.column(c).to_numpy()
+            new[1:] |= col[1:] != col[:-1]
+        return np.flatnonzero(new)
+
+    def bounded(table: pa.Table) -> tuple[pa.Table, np.ndarray]:
+        starts = np.append(changes(table), table.num_rows)
+        return table, starts[np.searchsorted(starts, np.arange(table.num_rows), side="right")]
+
+    for batch in batches:
+        held.append(batch)
+        n += batch.num_rows
+        if n >= rows:  # the last bucket may go on
+            table = pa.Table.from_batches(held).combine_chunks()
+            new = changes(table)
+            if len(new):
+                yield bounded(table.slice(0, int(new[-1])).combine_chunks())
+                table = table.slice(int(new[-1])).combine_chunks()
+            held, n = table.to_batches(), table.num_rows
+    if n:
+        yield bounded(pa.Table.from_batches(held).combine_chunks())
+
+
+def stacked(table: pa.Table | pa.RecordBatch, names: list[str]) -> np.ndarray:
+    return np.stack([table.column(c).to_numpy().view(np.uint64) for c in names], axis=1)
+
+
+def links(prints: DataFrame, radius: int = RADIUS, tile: int = TILE) -> DataFrame:
+    """(u, v): linked nodes out of distinct one-word ones, with the components of all links found."""
+    keys = F.array(*[F.struct(F.lit(k).alias("slice"), F.col("fp0").bitwiseAND(F.lit(m)).alias("value")) for k, m in enumerate(_masks(radius))])
+    rows = prints.select("node", "fp0", F.explode(keys).alias("key")).select("node", "fp0", "key.slice", "key.value")
+    order = ["slice", "value", "lo", "hi"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held: list[pa.RecordBatch] = []
-        rows_held = 0
-
-        def compare(table: pa.Table) -> pa.RecordBatch:
-            fps = np.stack([table.column(c).to_numpy().view(np.uint64) for c in names], axis=1)
-            key = [table.column(c).to_numpy() for c in ("slice", "value", "lo", "hi")]
-            fps = fps[:, 0] if words == 1 else fps
-            new = np.zeros(len(fps), bool)
-            for col in key:
-                new[1:] |= col[1:] != col[:-1]
-            starts = np.flatnonzero(np.append(new, True))
-            ends = starts[np.searchsorted(starts, np.arange(len(fps)), side="right")]
-            found = np.array(spanning_links(fps, ends, radius), np.int64).reshape(-1, 2)
+        for table, ends in whole_buckets(batches, order):
+            found = np.array(spanning_links(stacked(table, ["fp0"])[:, 0], ends, radius), np.int64).reshape(-1, 2)
             got = table.column("node").to_numpy()
-            return pa.RecordBatch.from_arrays([pa.array(got[found[:, 0]]), pa.array(got[found[:, 1]])], names=["u", "v"])
+            yield pa.RecordBatch.from_arrays([pa.array(got[found[:, 0]]), pa.array(got[found[:, 1]])], names=["u", "v"])
 
-        def last_start(table: pa.Table) -> int:
-            at = table.num_rows - 1
-            key = [table.column(c).to_numpy() for c in ("slice", "value", "lo", "hi")]
-            same = np.ones(table.num_rows, bool)
-            for col in key:
-                same &= col == col[at]
-            return int(np.flatnonzero(same)[0])
+    return tiled(rows, ["slice", "value"], tile).repartition(*order).sortWithinPartitions(*order).mapInArrow(run, "u long, v long")
 
-        for batch in batches:
-            held.append(batch)
-            rows_held += batch.num_rows
-            if rows_held >= 50_000:  # whole buckets only; the last one may go on
-                table = pa.Table.from_batches(held).combine_chunks()
-                cut_at = last_start(table)
-                if cut_at:
-                    yield compare(table.slice(0, cut_at).combine_chunks())
-                    table = table.slice(cut_at).combine_chunks()
-                held, rows_held = table.to_batches(), table.num_rows
-        if rows_held:
-            yield compare(pa.Table.from_batches(held).combine_chunks())
-
-    keys_of = ["slice", "value", "lo", "hi"]
-    return cut.repartition(*keys_of).sortWithinPartitions(*keys_of).mapInArrow(run, "u long, v long")
-
-
-def _classes(docs: DataFrame, width: int, words: int, radius: int) -> tuple[DataFrame, DataFrame]:
+
+#: Parts that the rows of one component are dealt to when they learn its id.
+SALTS = 32
+
+
+def components_of(nodes: DataFrame, roots: DataFrame, work: Workspace) -> DataFrame:
+    """(node, component_id): the smallest doc_id of a node's component, from (node, least) of all nodes and the roots of the linked ones.
+
+    Nodes without a link are not joined by root, and those of one root are dealt to ``SALTS`` parts, so a large component is no task of its own."""
+    known = roots.withColumnRenamed("node", "_known")
+    named = work.save(nodes.join(known, F.col("node") == F.col("_known"), "left").select("node", "least", "root"), "named")
+    linked = named.where(F.col("root").isNotNull())
+    ids = linked.groupBy("root").agg(F.min("least").alias("component_id")).select("root", "component_id", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    found = linked.withColumn("salt", F.pmod(F.xxhash64("node"), F.lit(SALTS)).cast("int")).join(ids, ["root", "salt"]).select("node", "component_id")
+    return found.unionByName(named.where(F.col("root").isNull()).select("node", F.col("least").alias("component_id")))
+
+
+def _classes(docs: DataFrame, width: int, radius: int) -> tuple[DataFrame, DataFrame]:
     """The fingerprints of all rows, and (node, component_id)."""
     work = Workspace(docs.sparkSession, "simhash")
-    prints = work.save(fingerprints(docs, width, words), "prints")
-    distinct = work.save(prints.groupBy("node", *_names(words)).agg(F.min("doc_id").alias("least")), "distinct")
-    roots = work.save(components(links(distinct, words, radius), work), "roots").withColumnRenamed("node", "known")
-    named = distinct.join(roots, distinct.node == roots.known, "left").select("node", "least", F.coalesce("root", "node").alias("root"))
-    return prints, named.join(named.groupBy("root").agg(F.min("least").alias("component_id")), "root").select("node", "component_id")
+    prints = work.save(fingerprints(docs, width), "prints")
+    distinct = work.save(prints.groupBy("node", "fp0").agg(F.min("doc_id").alias("least")), "distinct")
+    roots = work.save(components(links(distinct, radius), work), "roots")
+    return prints, components_of(distinct, roots, work)
 
 
 def near_duplicates(docs: DataFrame, width: int = 4, radius: int = RADIUS) -> DataFrame:
     """One row per document row: doc_id, one-word fingerprint in hexadecimal digits, and the smallest doc_id it reaches by links."""
-    prints, named = _classes(docs, width, 1, radius)
+    prints, named = _classes(docs, width, radius)
     digits = F.lower(F.lpad(F.hex("fp0"), 16, "0"))
     return prints.join(named, "node").select("doc_id", digits.alias("fingerprint"), "component_id")
 
@@ -292,9 +340,11 @@ STAGE_WIDTH, STAGE_PERCENT = 5, 80
 
 def one_of_each(docs: DataFrame) -> DataFrame:
     """The rows of the document with the smallest doc_id in each group of near-duplicates (word shingles of five, Jaccard similarity 0.8 or
-    more, see ``neardup``), all columns; of rows that repeat this doc_id one stays.
+    more; fingerprints of several words are compared in bit planes, see ``neardup``), all columns; of rows that repeat this doc_id one stays.
 
     Groups of documents without any doc_id keep one row as well."""
+    from . import neardup
+
     prints, named = neardup.groups(docs, STAGE_WIDTH, STAGE_PERCENT)
     kept = prints.join(named, "node").where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
     ids = kept.select(F.col("doc_id").alias("_kept_id"))

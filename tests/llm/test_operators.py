@@ -406,17 +406,50 @@ def test_near_duplicate_groups_are_those_of_exact_similarity(spark):
     assert sorted(x.doc_id for x in simhash.one_of_each(frame(spark, docs)).collect()) == want
 
 
-def test_bands_find_pairs_at_the_threshold_and_large_groups_chain(spark):
+def test_bands_and_bits_find_pairs_at_the_threshold_and_large_groups_chain(spark):
     r = np.random.default_rng(13)
     missed = 0
-    for _ in range(300):
-        x = r.integers(0, 1 << 63, 220, dtype=np.uint64)
-        missed += not (neardup.bands(x[:198]) == neardup.bands(x[22:])).any()  # 176 of 220
+    for k in range(600):
+        n = (35, 60, 220)[k % 3]
+        x, lost = r.integers(0, 1 << 63, n, dtype=np.uint64), n // 10
+        a, b = x[: n - lost], x[lost:]  # n - 2 lost of n
+        assert neardup.alike(np.sort(a), np.sort(b), 80)
+        fps = [np.array([simhash.majority(y, neardup.WORDS)], np.uint64) for y in (a, b)]
+        missed += not ((neardup.bands(a) == neardup.bands(b)).any() and simhash.alike(*fps, neardup.RADIUS)[0])
     assert missed == 0
     # each is like the next, the ends are not alike
     words = [f"c{j}" for j in range(400)]
     chain = [(i, " ".join(words[8 * i : 8 * i + 200])) for i in range(20)]
     assert [x.doc_id for x in simhash.one_of_each(frame(spark, chain)).collect()] == [0]
+    # the same among tiles of eight rows, and texts of a few words
+    short = [(100 + i, " ".join(f"s{(i + j) // 9}" if i % 2 else "one two three four five" for j in range(3 + i % 40))) for i in range(60)]
+    grams = lambda t: {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if (w := t.split()) else set()
+    docs = [*chain, *short]
+    up = list(range(len(docs)))
+
+    def root(i):
+        while up[i] != i:
+            i = up[i]
+        return i
+
+    for i, j in itertools.combinations(range(len(docs)), 2):
+        x, y = grams(docs[i][1]), grams(docs[j][1])
+        if 5 * len(x & y) >= 4 * len(x | y):
+            up[max(root(i), root(j))] = min(root(i), root(j))
+    prints, named = neardup.groups(frame(spark, docs), 5, 80, tile=8)
+    got = {x.doc_id: x.component_id for x in prints.join(named, "node").collect()}
+    assert got == {d: docs[root(i)][0] for i, (d, _) in enumerate(docs)}
+
+
+def test_pairs_side_by_side():
+    r = np.random.default_rng(21)
+    a = r.integers(0, 1 << 62, (130, 4), dtype=np.int64).astype(np.uint64)
+    b = a.copy()
+    for i in range(130):
+        for bit in r.choice(256, i, replace=False):
+            b[i, bit // 64] ^= np.uint64(1 << int(bit % 64))
+    assert simhash.alike(a, b, 64).tolist() == [i <= 64 for i in range(130)]
+    assert simhash.alike(a[:0], b[:0], 64).tolist() == []
 
 
 def test_fingerprint_is_the_majority_of_the_shingles():
