@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from calltrees.functions.frames import node_id, path_text
@@ -54,11 +54,41 @@ def resolve_tree(nodes: DataFrame, rounds: int = 40) -> DataFrame:
     raise ValueError("the parents form a cycle")
 
 
-def from_pointers(nodes: DataFrame, rows: DataFrame, metrics: list[str]) -> CallProfile:
-    """nodes: id, parent, name; rows: id, rank, thread and metrics.  Equal paths are one node."""
-    trails = resolve_tree(nodes)
-    facts = rows.join(trails, "id").groupBy(node_id(F.col("trail")).alias("nid"), "rank", "thread").agg(*[F.sum(m).alias(m) for m in metrics])
-    return CallProfile(tree_nodes(trails.select("trail").distinct()), facts, ProfileMeta(metrics=tuple(metrics)))
+#: What tells siblings of one name apart, beside the name.
+FRAME = ("kind", "module", "file", "line")
+
+
+def sibling_token(columns: list[str]) -> Column:
+    """The name alone for a plain function, else the name and the rest of the frame."""
+    parts = [F.concat(F.lit(f"{k}="), F.col(k).cast("string")) for k in FRAME if k in columns and k != "kind"]
+    kind = [F.when(F.col("kind") != "function", F.concat(F.lit("kind="), F.col("kind")))] if "kind" in columns else []
+    return F.concat_ws("|", "name", *kind, *parts)
+
+
+def from_pointers(nodes: DataFrame, rows: DataFrame, metrics: list[str], siblings: str = "merge") -> CallProfile:
+    """nodes: id, parent, name, any of FRAME, and further columns, which become attributes; rows: id, rank, thread and metrics.
+
+    A path is made of frames, so functions of one name in different files, modules or lines are nodes of their own.  Equal frames below one parent are
+    one node with summed rows, or are told apart by the order of their ids ('keep').  A null name is the empty name."""
+    given = nodes.withColumn("name", F.coalesce(F.col("name"), F.lit("")))
+    if "kind" in nodes.columns:
+        given = given.withColumn("kind", F.coalesce(F.col("kind"), F.lit("function")))
+    given = given.withColumn("_token", sibling_token(nodes.columns))
+    if siblings == "keep":
+        order = Window.partitionBy("parent", "_token").orderBy("id")
+        given = given.withColumn("_nth", F.row_number().over(order) - 1)
+        given = given.withColumn("_token", F.when(F.col("_nth") == 0, F.col("_token")).otherwise(F.concat_ws("#", "_token", "_nth"))).drop("_nth")
+    trails = resolve_tree(given.select("id", "parent", F.col("_token").alias("name")))
+    sums = rows.join(trails, "id").groupBy(node_id(F.col("trail")).alias("nid"), "rank", "thread").agg(*[F.sum(m).alias(m) for m in metrics])
+    more = [c for c in given.columns if c not in ("id", "parent", "name", "kind", "module", "_token")]
+    # equal frames of one path are equal in name, kind and module; of other attributes the first by id stays
+    first = lambda c: F.min_by(c, "id").alias(c)
+    frames = given.join(trails, "id").groupBy(node_id(F.col("trail")).alias("nid")).agg(*[first(c) for c in ("name", "kind", "module", *more) if c in given.columns])
+    plain = tree_nodes(trails.select("trail").distinct())
+    whole = plain.drop(*[c for c in frames.columns if c != "nid"]).join(frames, "nid")
+    order = ["nid", "parent", "depth", "ordinal", "name", "kind", "module", "trail", "lineage"]
+    missing = {c: plain_value for c, plain_value in (("kind", F.lit("function")), ("module", F.lit(None).cast("string"))) if c not in whole.columns}
+    return CallProfile(whole.withColumns(missing).select(*order, *more), sums, ProfileMeta(metrics=tuple(metrics)))
 
 
 def to_literal_rows(p: CallProfile) -> DataFrame:

@@ -55,8 +55,8 @@ def trade_exclusive(spark: SparkSession, d: str) -> DataFrame:
 _INCLUSIVE = f"WITH {UP} SELECT path, CAST(sum(cents) AS BIGINT) AS cents FROM up GROUP BY path"
 
 
-def _inclusive(spark: SparkSession, d: str, strategy: str = "ancestors") -> CallProfile:
-    return metrics.inclusive_from_exclusive(given.trade(spark, d).select("cents"), strategy)
+def _inclusive(spark: SparkSession, d: str, strategy: str = "ancestors", depth: int = 6) -> CallProfile:
+    return metrics.inclusive_from_exclusive(given.trade(spark, d, depth=depth).select("cents"), strategy)
 
 
 for _name, _strategy in (("trade_inclusive", "ancestors"), ("inclusive_prefix", "prefix"), ("inclusive_levels", "levels")):
@@ -128,6 +128,61 @@ def validate_profile(spark: SparkSession, d: str) -> DataFrame:
     return bad.crossJoin(ids)
 
 
+# --- readers, over databases written from the trade tree
+
+
+def _framed(spark: SparkSession, d: str) -> CallProfile:
+    """The upper four levels with frames: nations are functions of one name in files of their own, regions have modules, priorities are loops."""
+    p = _inclusive(spark, d, depth=4)
+    at = lambda k, value: F.when(F.col("depth") == k, value)
+    nodes = p.nodes.withColumns({
+        "kind": F.when(F.col("depth") == 3, "loop").otherwise("function"), "module": at(1, F.concat(F.lit("lib"), "name")),
+        "file": at(2, F.concat("name", F.lit(".c"))), "line": at(2, F.length("name")), "name": F.when(F.col("depth") == 2, "solve").otherwise(F.col("name")),
+    })
+    return replace(p, nodes=nodes)
+
+
+_FRAMED = f"""WITH {FACT}, fr AS (SELECT ['trade', p[2] || '|module=lib' || p[2], 'solve|file=' || p[3] || '.c|line=' || length(p[3]), p[4] || '|kind=loop'] AS t, p, cents FROM fact),
+ n4 AS (SELECT t[1:d] AS t, p[1:d] AS p, d, sum(CASE WHEN d = 4 THEN cents ELSE 0 END) AS own, sum(cents) AS total FROM fr, (SELECT unnest([1, 2, 3, 4]) AS d) GROUP BY ALL)
+ SELECT array_to_string(t, '/') AS path, CASE WHEN d = 3 THEN 'solve' ELSE p[d] END AS name, CASE WHEN d = 4 THEN 'loop' ELSE 'function' END AS kind, CASE WHEN d = 2 THEN 'lib' || p[2] END AS module,
+ CASE WHEN d = 3 THEN p[3] || '.c' END AS file, CASE WHEN d = 3 THEN CAST(length(p[3]) AS INTEGER) END AS line, CAST(COL AS BIGINT) AS cents FROM n4"""
+
+
+def _nodes_read(p: CallProfile) -> DataFrame:
+    return p.per_node("cents").select(path(), "name", "kind", "module", "file", "line", F.round("cents").cast("long").alias("cents"))
+
+
+@query(_FRAMED.replace("COL", "own"))
+def read_profile_db_nodes(spark: SparkSession, d: str) -> DataFrame:
+    """Written with subtree sums, read with the nodes' own shares derived."""
+    from calltrees.sources import files, store
+
+    where = store.scratch(spark, "database")
+    files.write_profile_db(_framed(spark, d), where)
+    return _nodes_read(files.read_profile_db(spark, where, ["cents"], derive_exclusive=True))
+
+
+@query(_FRAMED.replace("COL", "total"))
+def read_split_json_nodes(spark: SparkSession, d: str) -> DataFrame:
+    from calltrees.sources import files, store
+
+    where = store.scratch(spark, "split")
+    files.write_split_json(metrics.reduced(_framed(spark, d)), where)
+    return _nodes_read(files.read_split_json(spark, where, ["cents"]))
+
+
+@query(f"WITH {UP}, nd AS (SELECT DISTINCT p, path, depth FROM up WHERE depth < 4) SELECT p[depth] AS src, p[depth + 1] AS dst, count(*) AS links FROM nd WHERE depth > 0 GROUP BY ALL")
+def read_dot_edges(spark: SparkSession, d: str) -> DataFrame:
+    from calltrees.sources import files, store
+
+    where = store.scratch(spark, "dot")
+    views.to_dot(given.trade(spark, d, depth=4)).coalesce(1).write.text(where)
+    g = files.read_dot(spark, where)
+    ends = g.nodes.select("nid", "name")
+    named = g.edges.join(ends.toDF("src", "a"), "src").join(ends.toDF("dst", "b"), "dst")
+    return named.groupBy(F.col("a").alias("src"), F.col("b").alias("dst")).agg(F.sum("weight").alias("links"))
+
+
 # --- exclusive and inclusive
 
 _DENSE = f"WITH {UP}, th AS (SELECT DISTINCT rank, thread FROM fact), nd AS (SELECT path, depth FROM up GROUP BY ALL), ex AS (SELECT path, rank, thread, sum(cents) AS cents FROM up WHERE leaf GROUP BY ALL)"

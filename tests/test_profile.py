@@ -264,8 +264,56 @@ def test_files_round_trip(spark, f3, tmp_path):
         for thread in range(2):
             (db / f"metrics-{rank}-{thread}.json").write_text(json.dumps({"time": [10 + rank, 6, 2, 1 + thread]}))
     p = files.read_profile_db(spark, str(db), ["time"], derive_exclusive=True)
-    got = {(r.path, r.rank, r.thread): r.time for r in p.rows().select(F.concat_ws("/", "trail").alias("path"), "rank", "thread", "time").collect()}
-    assert got["main", 1, 0] == 5.0 and got["main/solve", 0, 1] == 2.0 and got["main/solve/a.c:7", 0, 0] == 2.0 and got["main/solve/<unknown file>:0", 0, 1] == 2.0
+    got = {(r.name, r.rank, r.thread): r.time for r in p.rows().select("name", "rank", "thread", "time").collect()}
+    assert got["main", 1, 0] == 5.0 and got["solve", 0, 1] == 2.0 and got["a.c:7", 0, 0] == 2.0 and got["<unknown file>:0", 0, 1] == 2.0
+    assert {(r.name, r.kind, r.file, r.line) for r in p.nodes.collect()} == {("main", "function", None, None), ("solve", "function", None, None), ("a.c:7", "loop", "a.c", 7), ("<unknown file>:0", "statement", None, 0)}
+
+
+def test_dot_statements(spark, tmp_path):
+    (tmp_path / "g.dot").write_text(
+        'strict digraph "G" { rankdir=LR; node [shape=box, label="a -> z"]; // x -> nowhere\n'
+        '"a" -> "b" -> "c"; x -> y\ny -> z; /* p -> q */ "odd -> \\"name\\"" [label="l; m -> n" time=2.5]\n'
+        'subgraph cluster0 { s:port:n -> {u v; w} [weight=2] }\nlone;\nx -> y\n}\n'
+    )
+    g = files.read_dot(spark, str(tmp_path / "g.dot"))
+    key = {r.nid: r.trail[0] for r in g.nodes.collect()}
+    assert sorted((key[r.src], key[r.dst], r.weight) for r in g.edges.collect()) == [("a", "b", 1), ("b", "c", 1), ("s", "u", 1), ("s", "v", 1), ("s", "w", 1), ("x", "y", 2), ("y", "z", 1)]
+    assert set(key.values()) == {"a", "b", "c", "x", "y", "z", "s", "u", "v", "w", "lone", 'odd -> "name"'}
+    assert {r.name for r in g.nodes.collect()} >= {"l; m -> n", "lone"}
+    assert [r.time for r in g.measures.collect()] == [2.5]
+
+
+def test_frames_keep_siblings_apart(spark, tmp_path):
+    xml = "<T><ProcedureTable><Procedure i='4' n='f'/></ProcedureTable><FileTable><File i='1' n='a.c'/><File i='2' n='b.c'/></FileTable><LoadModuleTable><LoadModule i='9' n='libm'/></LoadModuleTable>"
+    xml += "<PF i='0' n='main'><PF i='1' n='4' f='1' lm='9'/><PF i='2' n='4' f='2' lm='9'/><PF i='3' n='4' f='2' lm='9'/></PF></T>"
+    (tmp_path / "experiment.xml").write_text(xml)
+    (tmp_path / "metrics-0-0.json").write_text(json.dumps({"time": [1, 2, 4, 8]}))
+    for siblings, want in (("merge", [("f", "a.c", 2.0), ("f", "b.c", 12.0)]), ("keep", [("f", "a.c", 2.0), ("f", "b.c", 4.0), ("f", "b.c", 8.0)])):
+        p = files.read_profile_db(spark, str(tmp_path), ["time"], siblings=siblings)
+        assert sorted((r.name, r.file, r.time) for r in p.rows().where("module = 'libm'").collect()) == want
+    merged = files.read_profile_db(spark, str(tmp_path), ["time"])
+    files.write_profile_db(merged, f"{tmp_path}/again")
+    again = files.read_profile_db(spark, f"{tmp_path}/again", ["time"])
+    rows = lambda p: sorted((r.nid, r.name, r.module or "", r.file or "", r.time) for r in p.rows().collect())
+    assert rows(again) == rows(merged)
+    files.write_split_json(merged, f"{tmp_path}/split")
+    assert rows(files.read_split_json(spark, f"{tmp_path}/split", ["time"])) == rows(merged)
+    (tmp_path / "two").mkdir()
+    for k, extra in ((1, {"color": "red"}), (2, {})):
+        (tmp_path / "two" / f"{k}.json").write_text(json.dumps({"columns": ["path", "time"], "data": [[0, k], [1, None]], "nodes": [{"label": f"r{k}", **extra}, {"label": "k", "parent": 0}]}))
+    p = files.read_split_json(spark, f"{tmp_path}/two", ["time"])
+    assert {(r.name, r.attributes.get("color")) for r in p.nodes.where("depth = 0").collect()} == {("r1", "red"), ("r2", None)}
+    assert p.nodes.count() == 4 and p.validate().isEmpty()
+
+
+def test_grouping_from_a_read_database(spark, tmp_path):
+    """The six-node example, from files to supernodes."""
+    tree = [("PF", 0, "foo", "libmpi", [("PF", 1, "bar", "libpsm", [("PF", 2, "baz", "libpthread", []), ("PF", 3, "grault", "libpthread", [])]), ("PF", 4, "qux", "libstdc++", [("PF", 5, "quux", "libpsm", [])])])]
+    text = lambda kids: "".join(f"<{t} i='{i}' n='{n}' lm='{m}'>{text(k)}</{t}>" for t, i, n, m, k in kids)
+    (tmp_path / "experiment.xml").write_text(f"<T>{text(tree)}</T>")
+    (tmp_path / "metrics-0-0.json").write_text(json.dumps({"time": [0, 5, 5, 1, 10, 1]}))
+    p = files.read_profile_db(spark, str(tmp_path), ["time"])
+    assert {r["name"]: r.time for r in regroup.supernodes(p, "module").collect()} == {"libmpi": 0.0, "libpsm": 6.0, "libpthread": 6.0, "libstdc++": 10.0}
 
 
 def test_pointers_must_end(spark):
