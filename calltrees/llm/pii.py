@@ -13,6 +13,7 @@ Rows: a null text is empty; repeated rows come back as often as given; extra col
 from __future__ import annotations
 
 import functools
+import ipaddress
 import math
 import random
 import re
@@ -34,14 +35,15 @@ CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 
 _DIGIT = re.compile("[0-9]")
+# no upper bounds: what is cut off would stay in the text; every pattern starts where its run of characters does, so none is tried inside a run
 _GENERATORS = {
-    "address": re.compile(r"(?i)[a-z0-9._+-]{2,64}\s?(?:\(at\)|\[at\]|\sat\s)\s?[a-z0-9-]{2,64}(?:\s?(?:\(dot\)|\[dot\]|\sdot\s|\.)\s?[a-z0-9-]{2,24})+"),
-    "number": re.compile(r"(?<![\w.+])[(]?[0-9](?:[ ().\-/]{0,2}[0-9]){5,24}"),
-    "secret": re.compile(r"(?<![A-Za-z0-9_+/-])(?=[A-Za-z_+/-]*[0-9])[A-Za-z0-9_+/-]{14,512}"),
+    "address": re.compile(r"(?i)(?<![a-z0-9._+-])[a-z0-9._+-]{2,}+\s?(?:\(at\)|\[at\]|\sat\s)\s?[a-z0-9-]{2,}+(?:\s?(?:\(dot\)|\[dot\]|\sdot\s|\.)\s?[a-z0-9-]{2,}+)+"),
+    "number": re.compile(r"(?<![\w.+])[(]?[0-9](?:[ ().\-/]{0,2}[0-9]){5,}"),
+    "secret": re.compile(r"(?<![A-Za-z0-9_+/-])(?=[A-Za-z_+/-]*[0-9])[A-Za-z0-9_+/-]{14,}"),
     "account": re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"),
-    "ipv6": re.compile(r"(?<![\w:])(?:[0-9A-Fa-f]{1,4}:){4,7}[0-9A-Fa-f]{1,4}(?![\w:])"),
+    "ipv6": re.compile(r"(?<![\w:.])(?=[0-9A-Fa-f:]*::|(?:[0-9A-Fa-f]{1,4}:){4})[0-9A-Fa-f:]{2,}+(?:(?<=:)[0-9]{1,3}(?:\.[0-9]{1,3}){3}|(?<=:[0-9])(?:\.[0-9]{1,3}){3}|(?<=:[0-9]{2})(?:\.[0-9]{1,3}){3}|(?<=:[0-9]{3})(?:\.[0-9]{1,3}){3})?(?![\w:])"),
 }
-_WRITTEN = re.compile(r"(?i)\(at\)|\[at\]|\sat\s[a-z0-9-]+\s?(?:\(dot\)|\[dot\]|\sdot\s)")
+_WRITTEN = re.compile(r"(?i)\(at\)|\[at\]|\sat\s")
 _HINTS = (
     re.compile(r"(?i)call|phone|tel|mobile|fax|whatsapp|number is"),
     re.compile(r"(?i)ssn|social|passport|national|tax id|birth"),
@@ -87,15 +89,22 @@ def base_spans(text: str) -> list[tuple[str, int, int]]:
 def candidates(text: str) -> list[tuple[str, int, int]]:
     """What the generators propose, overlaps included."""
     kinds = []
-    if ("at" in text or "AT" in text) and _WRITTEN.search(text):
+    if _WRITTEN.search(text):
         kinds.append("address")
     if _DIGIT.search(text):
         kinds += ["number", "secret", "account"]
-    if text.count(":") > 3:
+    if "::" in text or text.count(":") > 3:
         kinds.append("ipv6")
     return [(k, m.start(), m.end()) for k in kinds for m in _GENERATORS[k].finditer(text)]
 
 
+def _is_ipv6(s: str) -> bool:
+    try:
+        return ":" in s and isinstance(ipaddress.ip_address(s), ipaddress.IPv6Address)
+    except ValueError:
+        return False
+
+
 def features(text: str, span: tuple[str, int, int]) -> list[float]:
     """Format and context of a candidate."""
     kind, a, b = span
@@ -108,6 +117,7 @@ def features(text: str, span: tuple[str, int, int]) -> list[float]:
     row += [len(s), len(digits), letters, sum(c.isupper() for c in s), len(groups), max(sizes), min(sizes), sizes[0], sizes[-1]]
     row += [s.count("-"), s.count(" "), s.count("."), s.count("/"), s.count("("), float(luhn(digits)) if digits else 0.0, entropy, len(set(re.findall("[a-z]", s)) - set("abcdef"))]
     row += [float(bool(h.search(before))) for h in _HINTS]
+    row += [float(_is_ipv6(s)), float("(" in s or "[" in s)]
     row += [float(before[-1:] in ("=", '"', "'", ":")), float(before[-1:].isalnum()), float(after[:1].isalnum()), float(bool(re.match(r"(?:19|20)[0-9]{2}[-/.]?[01][0-9]", s)))]
     return [float(x) for x in row]
 
@@ -188,6 +198,9 @@ def made_texts(seed: int) -> Iterator[tuple[str, int, int, int]]:
         (['token = "', "secret ", "key: "], lambda: some(r.choice([32, 40]), hexa)),
         (["", "key ", "at "], lambda: "AKIA" + some(15, upper) + r.choice("234567")),
         (["", "host "], lambda: ":".join(some(4, hexa) for _ in range(8))),
+        (["", "host ", "address ", "from "], lambda: f"{r.choice(['2001', 'fe80', 'fd' + num(2), '2a0' + num(1)])}:{some(r.randint(1, 4), hexa)}::{some(r.randint(1, 4), hexa)}"),
+        (["", "from ", "peer "], lambda: f"fe80::{some(r.randint(1, 4), hexa)}:{some(4, hexa)}"),
+        (["mail ", "write to ", "reach me: "], lambda: f"{word()}.{word()} at {word()}.{r.choice(['com', 'org', 'net', 'de'])}"),
     ]
     plain = [
         (["on ", "since ", ""], lambda: f"{r.randint(1900, 2099)}-{r.randint(1, 12):02d}-{r.randint(1, 28):02d}"),
@@ -200,6 +213,9 @@ def made_texts(seed: int) -> Iterator[tuple[str, int, int, int]]:
         (["commit ", "sha "], lambda: some(40, hexa)),
         (["http path/", ""], lambda: f"{word(6, 9)}_{word(6, 9)}{num(2)}"),
         (["", "id "], lambda: num(r.randint(6, 9))),
+        (["look ", "shop ", "", "the sale "], lambda: f"{word()} at {word()}.{r.choice(['com', 'org', 'net', 'de'])}"),
+        (["at ", "from ", ""], lambda: f"{num(2)}:{num(2)}:{num(2)}:{num(2)}:{num(2)}"),
+        (["", "call "], lambda: f"{r.choice(['a', 'b', 'fa', 'dec'])}::{r.choice(['add', 'be', 'c'])}"),
     ]
     while True:
         label = r.randint(0, 1)
