@@ -37,7 +37,7 @@ PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 _DIGIT = re.compile("[0-9]")
 # no upper bounds: what is cut off would stay in the text; every pattern starts where its run of characters does, so none is tried inside a run
 _GENERATORS = {
-    "address": re.compile(r"(?i)(?<![a-z0-9._+-])[a-z0-9._+-]{2,}+\s?(?:\(at\)|\[at\]|\sat\s)\s?[a-z0-9-]{2,}+(?:\s?(?:\(dot\)|\[dot\]|\sdot\s|\.)\s?[a-z0-9-]{2,}+)+"),
+    "address": re.compile(r"(?i)(?<![a-z0-9._+-])[a-z0-9._+-]{2,}+\s?(?:\(at\)|\[at\]|\sat\s)\s?[a-z0-9-]{2,}+(?:\s?(?:\(dot\)|\[dot\]|\sdot\s)\s?[a-z0-9-]{2,}+|\.[a-z0-9-]{2,}+)+"),
     "number": re.compile(r"(?<![\w.+])[(]?[0-9](?:[ ().\-/]{0,2}[0-9]){5,}"),
     "secret": re.compile(r"(?<![A-Za-z0-9_+/-])(?=[A-Za-z_+/-]*[0-9])[A-Za-z0-9_+/-]{14,}"),
     "account": re.compile(r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]{4}){3,7}(?: ?[A-Z0-9]{1,3})?(?![A-Za-z0-9])"),

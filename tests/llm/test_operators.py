@@ -652,7 +652,7 @@ def test_trees_on_sentences_written_by_hand():
     ]
     clean = [
         "The festival ran from 2019-07-04 to 2019-07-14 in the old town.", "Version 10.15.7 of the system fixed it, release 2021.03.02.", "ISBN 978-3-16-148410-0 is out of print.", "It sold 1 250 000 copies in 2004/2005.",
-        "See figure 12/13 on page 1045 for the well-established state-of-the-art-2 method.", "We met at noon at the station, and looked at example pages.", "The train leaves at 10:15:30 and returns 22:45:10.", "git commit 9fceb02d0ae598e95dc970b74767f19372d61af8 broke it",
+        "See figure 12/13 on page 1045 for the well-established state-of-the-art-2 method.", "We met at noon at the station, and looked at example pages. They stayed at home.\nNobody was at work. Then it rained.", "The train leaves at 10:15:30 and returns 22:45:10.", "git commit 9fceb02d0ae598e95dc970b74767f19372d61af8 broke it",
     ]
     fitted = pii.model()
     spans = lambda t: (base := pii.base_spans(t)) + pii.extra_spans(t, base, fitted)
