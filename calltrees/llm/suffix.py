@@ -3,17 +3,19 @@
 A byte goes if a string of ``LENGTH`` bytes that covers it also starts anywhere else in the corpus.  Sorting every suffix
 of 100 TB is out of reach, so suffixes are sorted only where two places may agree:
 
-1. Each task keeps its documents' texts as one part file in the shared folder and works through them in chunks.  Inside a
-   chunk, repeated strings are found by the hashes of all windows of LENGTH bytes, and only the first occurrence of each goes on.  Of every such window the
-   ``ANCHOR``-byte gram with the smallest hash is its anchor: equal windows choose equal anchors at equal offsets.
-   A chunk emits a small row for each distinct anchor place: hashes of the anchor and of the bytes around it.
-2. Rows meet by anchor.  Places whose surroundings are equal as well repeat each other as a whole.  Where an anchor has several
-   surroundings, one place of each is looked up in its part file, and the suffixes that start at the anchors are sorted, and so are
-   the reversed prefixes that end there.  Common prefixes of neighbours in both orders tell which windows across the anchor
-   occur twice.  A group of copies is one place by then.
+1. Each task keeps its documents' texts as one part file in the shared folder and works through them in chunks.  Of every window of LENGTH bytes the
+   ``ANCHOR``-byte gram with the smallest hash is its anchor: equal windows choose equal anchors at equal offsets.  So places are the
+   suffixes that start at anchors, about one for each 70 bytes, and hashes only tell which of them may agree.
+   Inside a chunk, places of one anchor are sorted by the suffixes that start there, and by the reversed prefixes that end there.  Common prefixes
+   of neighbours in both orders tell which windows across the anchor occur twice.  Of places with equal surroundings one goes on: a small row of the
+   anchor's hash and a BLAKE2 digest of 128 bits of the surroundings.
+2. These rows are written, then meet by anchor.  Places whose digests are equal repeat each other as a whole.  Where an anchor has several
+   surroundings, one place of each is looked up in its part file, and they are sorted and compared in the same way.  A window across an anchor has half of the rest on one
+   side of it at least, so places are compared in two smaller groups, of those that agree in the half before and in the half behind.
 3. Spans return to their parts, and each part is read once more to cut and to digest.
 
-Texts are never shuffled, only anchors, spans, and the surroundings of some anchors.
+Texts are never shuffled, only anchors, spans, and the surroundings of some anchors.  A part file belongs to one attempt of a task and is named by the rows that this
+attempt returns, so what lost attempts wrote is never read.  Rows of one anchor pass through a task without being held; the places that are compared in one group are.
 
 Sorting is deep-shallow: a multikey quicksort to ``SHALLOW`` bytes, then a blind trie for each group that still agrees, which stores
 only branching positions and compares one whole suffix for each insertion.
@@ -25,7 +27,6 @@ empty one; extra columns are ignored.
 from __future__ import annotations
 
 import hashlib
-import uuid
 from collections.abc import Iterator
 
 import numpy as np
@@ -129,6 +130,20 @@ def _blind_sort(strings: list[bytes], group: list[int]) -> list[int]:
 def repeated_offsets(lefts: list[bytes], rights: list[bytes], reach: int = REACH) -> list[list[tuple[int, int]]]:
     """For places with one anchor, given the reversed bytes before and the bytes after it: ranges (first, last) of the number of
     bytes before the anchor at which a window across it occurs at another of the places too."""
+    group: dict[tuple[bytes, bytes], list[int]] = {}
+    for i, pair in enumerate(zip(lefts, rights, strict=True)):
+        group.setdefault(pair, []).append(i)
+    # equal places repeat each other wherever a window fits; the sorts see one of each
+    found = _of_distinct([x for x, _ in group], [x for _, x in group], reach) if len(group) > 1 else [[]]
+    out: list[list[tuple[int, int]]] = [[] for _ in lefts]
+    for ((left, right), members), ranges in zip(group.items(), found, strict=False):
+        first, last = max(0, reach - len(right)), min(reach, len(left))
+        for i in members:
+            out[i] = ranges if len(members) == 1 else [(first, last)] if first <= last else []
+    return out
+
+
+def _of_distinct(lefts: list[bytes], rights: list[bytes], reach: int) -> list[list[tuple[int, int]]]:
     n = len(lefts)
     rank, lcp = [], []
     for strings in (lefts, rights):
@@ -203,54 +218,74 @@ def _sliding_least(x: np.ndarray, width: int) -> np.ndarray:
     return np.minimum(behind[:n], ahead[width - 1 : width - 1 + n])
 
 
+def merged(spans: list[tuple[int, int, int]]) -> list[tuple[int, int, int]]:
+    """(text, start, end) in order, overlapping or touching ones as one."""
+    out: list[tuple[int, int, int]] = []
+    for t, a, b in sorted(spans):
+        if out and out[-1][0] == t and a <= out[-1][2]:
+            out[-1] = (t, out[-1][1], max(out[-1][2], b))
+        else:
+            out.append((t, a, b))
+    return out
+
+
 def scan_chunk(texts: list[bytes]) -> tuple[list[tuple[int, int, int]], dict[str, np.ndarray]]:
-    """(repeats inside the chunk as (text, start, end), anchor places that go on: text, pos and three hashes)."""
-    none = {k: np.zeros(0, np.int64) for k in ("text", "pos", "anchor", "left", "right")}
+    """(repeats inside the chunk as (text, start, end), places that go on: text, pos, the anchor's hash and the digest of the surroundings)."""
     size = np.fromiter(map(len, texts), np.int64, len(texts))
     if not len(size) or size.max() < LENGTH:
-        return [], none
-    data = np.frombuffer(b"".join(texts), np.uint8)
+        return [], {k: np.zeros(0, np.int64) for k in ("text", "pos", "anchor", "high", "low")}
+    joined = b"".join(texts)
+    data = np.frombuffer(joined, np.uint8)
     n = len(data)
     begin = np.cumsum(size) - size
     text_of = np.repeat(np.arange(len(texts), dtype=np.int32), size)
     power, inverse = _powers(n + 1)
     total = np.zeros(n + 1, np.uint64)
     np.cumsum(_VALUES[data] * power[:n], out=total[1:])
-    starts = np.flatnonzero(begin[text_of] + size[text_of] - np.arange(n) >= LENGTH)
-    window = (total[starts + LENGTH] - total[starts]) * inverse[starts]
-    order = np.argsort(window, kind="stable")
-    same = window[order[1:]] == window[order[:-1]]
-    later = np.append(False, same)
-    dup = np.zeros(len(starts), bool)
-    dup[order] = later | np.append(same, False)
-    alive = np.ones(len(starts), bool)
-    alive[order[later]] = False
-    del window, order, same, later
-    repeats = []
-    hit = starts[dup]
-    if len(hit):
-        cut = np.flatnonzero((np.diff(hit) > LENGTH) | (np.diff(text_of[hit]) > 0))
-        for a, b in zip(hit[np.append(0, cut + 1)].tolist(), hit[np.append(cut, len(hit) - 1)].tolist(), strict=True):
-            t = int(text_of[a])
-            repeats.append((t, a - int(begin[t]), b + LENGTH - int(begin[t])))
+    starts = np.flatnonzero(np.repeat(begin + size, size) - np.arange(n) >= LENGTH)
     gram = _mix((total[ANCHOR:] - total[:-ANCHOR]) * inverse[: n - ANCHOR + 1])
+    del total
     packed = (gram & np.uint64(0xFFFFFFFF00000000)) | np.arange(len(gram), dtype=np.uint64)
-    chosen = _sliding_least(packed, REACH + 1)[starts[alive]] & np.uint64(0xFFFFFFFF)
+    chosen = _sliding_least(packed, REACH + 1)[starts] & np.uint64(0xFFFFFFFF)
     pos = np.unique(chosen.astype(np.int64))
+    anchor = gram[pos]
+    del gram, packed, chosen, starts
     t = text_of[pos]
     low = np.maximum(begin[t], pos - REACH)
     high = np.minimum(begin[t] + size[t], pos + LENGTH)
-
-    def digest(a: np.ndarray, b: np.ndarray) -> np.ndarray:
-        return (_mix((total[b] - total[a]) * inverse[a] + (b - a).astype(np.uint64) * np.uint64(_MULTIPLIER)) >> np.uint64(16)).astype(np.int64)
-
-    return repeats, {"text": t.astype(np.int64), "pos": pos - begin[t], "anchor": gram[pos].view(np.int64), "left": digest(low, pos), "right": digest(pos + ANCHOR, high)}
+    # places whose anchors hash alike, in order of their positions
+    order = np.argsort(anchor, kind="stable")
+    edges = np.flatnonzero(np.append(np.append(True, anchor[order[1:]] != anchor[order[:-1]]), True))
+    alone = np.diff(edges) == 1
+    repeats: list[tuple[int, int, int]] = []
+    keep = np.ones(len(pos), bool)
+    p, lo, hi, of, offset = (x.tolist() for x in (pos, low, high, t, begin[t]))
+    for a, b in zip(edges[:-1][~alone].tolist(), edges[1:][~alone].tolist(), strict=True):
+        by: dict[bytes, list[int]] = {}
+        for i in order[a:b].tolist():
+            by.setdefault(joined[p[i] : p[i] + ANCHOR], []).append(i)
+        for members in by.values():
+            if len(members) < 2:
+                continue
+            lefts, rights = [joined[lo[i] : p[i]][::-1] for i in members], [joined[p[i] + ANCHOR : hi[i]] for i in members]
+            seen = set()
+            for i, around, ranges in zip(members, zip(lefts, rights, strict=True), repeated_offsets(lefts, rights), strict=True):
+                # windows that start ``last`` to ``first`` bytes before the anchor
+                repeats += [(of[i], p[i] - offset[i] - last, p[i] - offset[i] - first + LENGTH) for first, last in ranges]
+                keep[i] = around not in seen
+                seen.add(around)
+    on = np.flatnonzero(keep)
+    digests = b"".join([hashlib.blake2b(joined[lo[i] : hi[i]] + bytes((p[i] - lo[i],)), digest_size=16).digest() for i in on.tolist()])
+    two = np.frombuffer(digests, "<i8").reshape(-1, 2)
+    return merged(repeats), {"text": t[on].astype(np.int64), "pos": (pos - begin[t])[on], "anchor": anchor[on].view(np.int64), "high": two[:, 0], "low": two[:, 1]}
 
 
 # --- stages ------------------------------------------------------------------------------------------------------
 
-_PLACES = "anchor long, left long, right long, part int, text int, pos int"
-_JUDGED = "ask boolean, anchor long, part int, text int, first int, last int"
+_PLACES = "anchor long, high long, low long, part long, text int, pos int"
+_JUDGED = "ask boolean, anchor long, part long, text int, first int, last int"
+#: Of what a window has beside its anchor, half lies on one side at least.
+HALF = REACH // 2
 
 
 def _files(folder: str, part: int) -> tuple[str, str]:
@@ -258,28 +293,24 @@ def _files(folder: str, part: int) -> tuple[str, str]:
 
 
 class _Writer:
-    """A Parquet file that appears under its name only when it is whole; another attempt replaces it by equal content."""
-
     def __init__(self, path: str, schema: pa.Schema):
-        self.store, self.path = open_store(path)
-        self.store.create_dir(self.path.rpartition("/")[0], recursive=True)
-        self.half = f"{self.path}.{uuid.uuid4().hex}"
-        self.stream = self.store.open_output_stream(self.half)
+        store, inner = open_store(path)
+        store.create_dir(inner.rpartition("/")[0], recursive=True)
+        self.stream = store.open_output_stream(inner)
         self.file = pq.ParquetWriter(self.stream, schema, compression="zstd")
 
     def close(self) -> None:
         self.file.close()
         self.stream.close()
-        self.store.move(self.half, self.path)
 
 
 def _scan(docs: DataFrame, folder: str) -> DataFrame:
-    """Writes the part files and returns the anchor places, and for each part a row without an anchor."""
+    """Writes the part files and returns the places, and for each part a row without an anchor; to be saved, so that one attempt of each task counts."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        part = TaskContext.get().partitionId()
+        part = TaskContext.get().taskAttemptId()
         schema = pa.schema([("text", pa.int32()), ("start", pa.int32()), ("end", pa.int32())])
         texts = spans = None
         held: list[bytes] = []
@@ -292,9 +323,9 @@ def _scan(docs: DataFrame, folder: str) -> DataFrame:
                 a = np.array(repeats, np.int32)
                 spans.file.write_table(pa.table([a[:, 0] + base, a[:, 1], a[:, 2]], schema=schema))
             m = len(places["pos"])
-            cols = [places["anchor"], places["left"], places["right"], np.full(m, part, np.int32), (places["text"] + base).astype(np.int32), places["pos"].astype(np.int32)]
+            cols = [places["anchor"], places["high"], places["low"], np.full(m, part, np.int64), (places["text"] + base).astype(np.int32), places["pos"].astype(np.int32)]
             base, held, weight = base + len(held), [], 0
-            return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["anchor", "left", "right", "part", "text", "pos"])
+            return pa.RecordBatch.from_arrays([pa.array(c) for c in cols], names=["anchor", "high", "low", "part", "text", "pos"])
 
         for batch in batches:
             if texts is None:
@@ -312,8 +343,8 @@ def _scan(docs: DataFrame, folder: str) -> DataFrame:
                 yield flush()
             texts.close()
             spans.close()
-            one = [pa.array([None], pa.int64())] * 3 + [pa.array([x], pa.int32()) for x in (part, -1, 0)]
-            yield pa.RecordBatch.from_arrays(one, names=["anchor", "left", "right", "part", "text", "pos"])
+            one = [pa.array([None], pa.int64())] * 3 + [pa.array([part], pa.int64()), pa.array([-1], pa.int32()), pa.array([0], pa.int32())]
+            yield pa.RecordBatch.from_arrays(one, names=["anchor", "high", "low", "part", "text", "pos"])
 
     text = F.coalesce(F.col("text").cast("string"), F.lit("")).cast("binary")
     return docs.select("doc_id", text.alias("text")).mapInArrow(run, _PLACES)
@@ -339,38 +370,72 @@ def _grouped(batches: Iterator[pa.RecordBatch], key: str, rows: int) -> Iterator
 
 
 def _judge(places: DataFrame) -> DataFrame:
-    """Spans that are repeated as a whole, and the places to look up: one for each surrounding of an anchor with several."""
+    """Spans that are repeated as a whole, and the places to look up: one for each surrounding of an anchor with several.
+
+    Rows come sorted by anchor and digest; what the rows ahead decide is held back: the last row, and the first place of its anchor."""
+    names = ["ask", "anchor", "part", "text", "first", "last"]
+
+    def rows(flag: bool, c: dict[str, np.ndarray], whole: np.ndarray) -> pa.RecordBatch:
+        pos = c["pos"]
+        first, last = (pos, whole) if flag else (np.maximum(0, pos - REACH), pos + LENGTH)
+        cols = [np.full(len(pos), flag), c["anchor"], c["part"], c["text"].astype(np.int32), first.astype(np.int32), last.astype(np.int32)]
+        return pa.RecordBatch.from_arrays([pa.array(x) for x in cols], names=names)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names = ["ask", "anchor", "part", "text", "first", "last"]
-        for table in _grouped(batches, "anchor", 100_000):
-            bare = table.filter(pa.compute.is_null(table.column("anchor")))
+        keys = ("anchor", "high", "low", "part", "text", "pos")
+        held = {k: np.zeros(0, np.int64) for k in keys}  # the last row
+        held_later = False  # whether it repeats the row before
+        lead = {k: np.zeros(0, np.int64) for k in keys}  # the first place of the anchor before it, while that has one surrounding; then without a position
+        lead_whole = False
+
+        def judge(c: dict[str, np.ndarray], last: bool) -> Iterator[pa.RecordBatch]:
+            nonlocal held, held_later, lead, lead_whole
+            n = len(c["pos"])
+            if not n:
+                return
+            same_anchor = c["anchor"][1:] == c["anchor"][:-1]
+            same = same_anchor & (c["high"][1:] == c["high"][:-1]) & (c["low"][1:] == c["low"][:-1])
+            later = np.append(held_later, same)
+            whole = later | np.append(same, False)
+            m = n if last else n - 1  # rows that are decided now
+            take = lambda mask: {k: v[mask] for k, v in c.items()}
+            if whole[:m].any():
+                yield rows(False, take(np.flatnonzero(whole[:m])), whole[:0])
+            # the first of each surrounding; it is asked about if its anchor has another
+            firsts = np.flatnonzero(~later[:m])
+            if len(firsts):
+                anchors = c["anchor"][firsts]
+                new = np.append(not (len(lead["pos"]) and lead["anchor"][0] == anchors[0]), anchors[1:] != anchors[:-1])
+                if not new[0] and lead["pos"][0] >= 0:
+                    yield rows(True, lead, np.array([lead_whole]))
+                    lead = lead | {"pos": np.array([-1])}
+                edges = np.append(np.flatnonzero(np.append(True, anchors[1:] != anchors[:-1])), len(anchors))
+                many = np.repeat(np.diff(edges), np.diff(edges)) > 1
+                ask = many.copy()
+                if not new[0]:
+                    ask[: edges[1]] = True
+                # the last anchor may go on: alone so far, its place waits; asked about already, only the anchor is remembered
+                tail = int(edges[-2])
+                if len(anchors) - tail == 1 and not ask[tail]:
+                    lead, lead_whole = take(firsts[tail:]), bool(whole[firsts[tail]])
+                else:
+                    lead = take(firsts[tail : tail + 1]) | {"pos": np.array([-1])}
+                if ask.any():
+                    yield rows(True, take(firsts[ask]), whole[firsts[ask]])
+            held_later = bool(later[-1])
+            held = {k: v[m:] for k, v in c.items()}
+
+        for batch in batches:
+            bare = batch.filter(pa.compute.is_null(batch.column("anchor")))
             if bare.num_rows:
-                m, zero = bare.num_rows, pa.array(np.zeros(bare.num_rows, np.int32))
-                yield pa.RecordBatch.from_arrays([pa.array([False] * m), pa.array([None] * m, pa.int64()), bare.column("part").combine_chunks(), bare.column("text").combine_chunks(), zero, zero], names=names)
-            table = table.filter(pa.compute.is_valid(table.column("anchor")))
-            if not table.num_rows:
-                continue
-            c = {k: table.column(k).to_numpy() for k in ("anchor", "left", "right", "part", "text", "pos")}
-            n = table.num_rows
-            new_anchor = np.append(True, c["anchor"][1:] != c["anchor"][:-1])
-            new_class = new_anchor | np.append(True, (c["left"][1:] != c["left"][:-1]) | (c["right"][1:] != c["right"][:-1]))
-            cls = np.cumsum(new_class) - 1
-            members = np.bincount(cls)[cls]
-            group = np.cumsum(new_anchor) - 1
-            classes = np.bincount(group[new_class])[group]
-            whole = members > 1
-            ask = new_class & (classes > 1)
-            # a place that is asked about and repeated as a whole teaches others but needs no answer
-            for mask, flag in ((whole, False), (ask, True)):
-                k = int(mask.sum())
-                if k:
-                    pos = c["pos"][mask]
-                    first = pos if flag else np.maximum(0, pos - REACH)
-                    last = whole[mask].astype(np.int32) if flag else pos + LENGTH
-                    yield pa.RecordBatch.from_arrays([pa.array(np.full(k, flag)), pa.array(c["anchor"][mask]), pa.array(c["part"][mask]), pa.array(c["text"][mask]), pa.array(first.astype(np.int32)), pa.array(last.astype(np.int32))], names=names)
-
-    order = ["anchor", "left", "right"]
+                zero = pa.array(np.zeros(bare.num_rows, np.int32))
+                yield pa.RecordBatch.from_arrays([pa.array([False] * bare.num_rows), pa.array([None] * bare.num_rows, pa.int64()), bare.column("part"), bare.column("text"), zero, zero], names=names)
+            batch = batch.filter(pa.compute.is_valid(batch.column("anchor")))
+            if batch.num_rows:
+                yield from judge({k: np.concatenate([held[k], batch.column(k).to_numpy()]) for k in keys}, False)
+        yield from judge(held, True)
+
+    order = ["anchor", "high", "low"]
     return places.repartition("anchor").sortWithinPartitions(*order).mapInArrow(run, _JUDGED)
 
 
@@ -386,10 +451,14 @@ def _read_part(folder: str, part: int) -> Iterator[tuple[int, pa.RecordBatch]]:
 
 
 def _surroundings(asked: DataFrame, folder: str) -> DataFrame:
-    """The bytes around the asked places, out of their part files."""
-    schema = "anchor long, part int, text int, pos int, whole boolean, before binary, after binary"
+    """The bytes around the asked places, out of their part files: the reversed ones before the anchor, the anchor and those behind it.
+
+    A row for each side of the anchor that has ``HALF`` bytes, with the hash of these."""
+    schema = "anchor long, side int, half long, part long, text int, pos int, whole boolean, before binary, after binary"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        import xxhash
+
         for table in _grouped(batches, "part", 20_000):
             c = {k: table.column(k).to_numpy() for k in ("anchor", "part", "text", "first", "last")}
             for part in np.unique(c["part"]).tolist():
@@ -400,16 +469,23 @@ def _surroundings(asked: DataFrame, folder: str) -> DataFrame:
                     a, b = np.searchsorted(texts, [base, base + rows.num_rows])
                     if a == b:
                         continue
-                    at, before, after, now, text = mine[a:b], [], [], -1, b""
-                    for i in at.tolist():
+                    at, side, half, before, after, now, text = [], [], [], [], [], -1, b""
+                    for i in mine[a:b].tolist():
                         if c["text"][i] != now:
                             now = c["text"][i]
                             text = rows.column(1)[int(now) - base].as_py()
                         p = int(c["first"][i])
-                        before.append(text[max(0, p - REACH) : p][::-1])
-                        after.append(text[p + ANCHOR : p + LENGTH])
-                    cols = [pa.array(c["anchor"][at]), pa.array(c["part"][at]), pa.array(c["text"][at]), pa.array(c["first"][at]), pa.array(c["last"][at] > 0), pa.array(before, pa.binary()), pa.array(after, pa.binary())]
-                    yield pa.RecordBatch.from_arrays(cols, names=["anchor", "part", "text", "pos", "whole", "before", "after"])
+                        left, right = text[max(0, p - REACH) : p][::-1], text[p : p + LENGTH]
+                        for k, near in enumerate((left[:HALF], right[ANCHOR : ANCHOR + HALF])):
+                            if len(near) == HALF:
+                                at.append(i)
+                                side.append(k)
+                                half.append(xxhash.xxh64_intdigest(near) - (1 << 63))
+                                before.append(left)
+                                after.append(right)
+                    if at:
+                        cols = [c["anchor"][at], np.array(side, np.int32), np.array(half, np.int64), c["part"][at], c["text"][at], c["first"][at], c["last"][at] > 0]
+                        yield pa.RecordBatch.from_arrays([*map(pa.array, cols), pa.array(before, pa.binary()), pa.array(after, pa.binary())], names=["anchor", "side", "half", "part", "text", "pos", "whole", "before", "after"])
 
     order = ["part", "text"]
     return asked.drop("ask").repartition("part").sortWithinPartitions(*order).mapInArrow(run, schema)
@@ -419,22 +495,28 @@ def _compare(around: DataFrame) -> DataFrame:
     """Spans that windows shared by two surroundings of one anchor cover."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for table in _grouped(batches, "anchor", 20_000):
-            anchor = table.column("anchor").to_numpy()
+        for table in _grouped(batches, "half", 20_000):
+            key = [table.column(k).to_numpy() for k in ("half", "anchor", "side")]
             lefts, rights = table.column("before").to_pylist(), table.column("after").to_pylist()
             part, text, pos, whole = (table.column(k).to_pylist() for k in ("part", "text", "pos", "whole"))
-            edges = np.append(np.flatnonzero(np.append(True, anchor[1:] != anchor[:-1])), len(anchor)).tolist()
+            new = np.append(True, np.any([k[1:] != k[:-1] for k in key], axis=0))
+            edges = np.append(np.flatnonzero(new), len(new)).tolist()
             rows = []
             for a, b in zip(edges, edges[1:], strict=False):
-                if b - a < 2 or all(whole[a:b]):
-                    continue
-                for i, ranges in enumerate(repeated_offsets(lefts[a:b], rights[a:b]), a):
-                    # windows that start ``last`` to ``first`` bytes before the anchor
-                    rows += [(part[i], text[i], pos[i] - last, pos[i] - first + LENGTH) for first, last in ranges if not whole[i]]
+                by: dict[bytes, list[int]] = {}
+                for i in range(a, b):
+                    by.setdefault(rights[i][:ANCHOR], []).append(i)
+                for members in by.values():
+                    if len(members) < 2 or all(whole[i] for i in members):
+                        continue
+                    for i, ranges in zip(members, repeated_offsets([lefts[i] for i in members], [rights[i][ANCHOR:] for i in members]), strict=True):
+                        rows += [(part[i], text[i], pos[i] - last, pos[i] - first + LENGTH) for first, last in ranges if not whole[i]]
             if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(x, pa.int32()) for x in zip(*rows, strict=True)], names=["part", "text", "first", "last"])
+                cols = zip(zip(*rows, strict=True), (pa.int64(), pa.int32(), pa.int32(), pa.int32()), strict=True)
+                yield pa.RecordBatch.from_arrays([pa.array(x, k) for x, k in cols], names=["part", "text", "first", "last"])
 
-    return around.repartition("anchor").sortWithinPartitions("anchor").mapInArrow(run, "part int, text int, first int, last int")
+    order = ["half", "anchor", "side"]
+    return around.repartition(*order).sortWithinPartitions(*order).mapInArrow(run, "part long, text int, first int, last int")
 
 
 def _cut(spans: DataFrame, folder: str, kind: str) -> DataFrame:
@@ -482,7 +564,7 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     """For every row its bytes, the bytes and maximal runs removed, and the digest of what stays."""
     work = Workspace(docs.sparkSession, "suffixes")
     folder = f"{work.path}/parts"
-    judged = work.save(_judge(_scan(docs, folder)), "judged")
+    judged = work.save(_judge(work.save(_scan(docs, folder), "places")), "judged")
     around = _surroundings(judged.where("ask"), folder)
     shared = work.save(_compare(around), "shared")
     spans = judged.where("not ask").select("part", "text", "first", "last").unionByName(shared)

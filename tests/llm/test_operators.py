@@ -230,12 +230,32 @@ def test_repeats_equal_brute_force(spark):
     docs = [(i, some(r.randint(0, 300)) + r.choice(shared)[r.randint(0, 60) :] + some(r.randint(0, 200)) + r.choice(shared)) for i in range(60)]
     docs += [(100, None), (101, ""), (102, "z" * 1000), (103, "xy" * 400), (104, docs[0][1]), (104, docs[0][1]), (105, some(199))]
     want = sorted((i, *x) for (i, _), x in zip(docs, cut([(t or "").encode() for _, t in docs]), strict=True))
-    for parts in (1, 7):
+    for parts, batch in ((1, 10_000), (7, 10_000), (3, 7)):
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", batch)  # groups that go on over batches
         got = suffix.remove_repeats(frame(spark, docs).repartition(parts)).collect()
         assert sorted(map(tuple, got)) == want
+    spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
     assert suffix.remove_repeats(frame(spark, [])).isEmpty()
 
 
+def test_equal_hashes_remove_nothing(monkeypatch):
+    """Anchors that hash alike by the thousand are told apart by their bytes."""
+    real = suffix._mix
+    monkeypatch.setattr(suffix, "_mix", lambda x: real(x) & np.uint64(3 << 60))
+    r = random.Random(4)
+    some = lambda n: bytes(r.choice(b"abcd ") for _ in range(n))
+    shared = some(260)
+    texts = [some(400), some(150) + shared, shared + some(90), some(199), some(300) + shared[30:] + some(20)]
+    repeats, places = suffix.scan_chunk(texts)
+    windows = {}
+    for i, t in enumerate(texts):
+        for a in range(len(t) - 199):
+            windows.setdefault(t[a : a + 200], []).append((i, a))
+    want = {(i, x) for at in windows.values() if len(at) > 1 for i, a in at for x in range(a, a + 200)}
+    assert {(i, x) for i, a, b in repeats for x in range(a, b)} == want
+    assert len(set(zip(places["high"].tolist(), places["low"].tolist()))) == len(places["pos"])
+
+
 def test_deep_shallow_sort():
     r = random.Random(3)
     for _ in range(200):
