@@ -1,8 +1,9 @@
 """Token counts through a digest cache.
 
 The cache is a Parquet table of (digest, version, n_tokens): digest is the SHA-256 of the normalised content (UTF-8, null
-as empty; nothing else, since anything else would change counts) and version that of the vocabulary file and library.  A run joins its documents' digests
-to the stored counts, encodes each distinct miss once, appends those counts, and joins again.
+as empty; nothing else, since anything else would change counts) and version that of the vocabulary files and libraries.  A run joins its documents' digests
+to the stored counts, encodes each distinct miss once, appends those counts, and joins again.  The counts are written before that last join, so that adaptive
+execution can split a digest that many documents share.
 
 Encoding uses the library that the vocabulary file belongs to.  For a byte-level BPE file, ``ranks_path`` may name the same
 vocabulary as ranks: texts that hold no special string and only Latin letters and common punctuation are then encoded
@@ -30,10 +31,15 @@ _ENCODERS: dict[tuple, Callable[[str], int]] = {}
 _COMMON = re.compile("[^\x00-ɏ‐-‧€]")
 
 
-def version_of(vocab_path: str) -> str:
+def version_of(vocab_path: str, ranks_path: str | None = None) -> str:
+    """A digest of all that a count depends on: the vocabulary, and the ranks that the faster library takes, with both libraries' versions."""
     library = "sentencepiece" if vocab_path.endswith(".model") else "tokenizers"
-    with open(vocab_path, "rb") as f:
-        return hashlib.sha256(f.read() + f"{library} {importlib.metadata.version(library)}".encode()).hexdigest()
+    used = [(vocab_path, library)] + ([(ranks_path, "tiktoken")] if ranks_path else [])
+    digest = hashlib.sha256()
+    for path, name in used:
+        with open(path, "rb") as f:
+            digest.update(hashlib.sha256(f.read()).digest() + f"{name} {importlib.metadata.version(name)}".encode())
+    return digest.hexdigest()
 
 
 def encoder(vocab_path: str, ranks_path: str | None = None) -> Callable[[str], int]:
@@ -90,7 +96,7 @@ def _encode(misses: DataFrame, vocab_path: str, ranks_path: str | None, version:
 
 def cached_counts(df: DataFrame, cache_path: str, vocab_path: str, ranks_path: str | None = None) -> DataFrame:
     """Encodes what the cache lacks of the column ``content``, appends it, and returns (digest, n_tokens) of the whole cache."""
-    spark, version = df.sparkSession, version_of(vocab_path)
+    spark, version = df.sparkSession, version_of(vocab_path, ranks_path)
     schema = "digest string, version string, n_tokens long"
     spark.createDataFrame([], schema).write.mode("append").parquet(cache_path)
     read = lambda: spark.read.schema(schema).parquet(cache_path).where(F.col("version") == version)
@@ -102,9 +108,10 @@ def cached_counts(df: DataFrame, cache_path: str, vocab_path: str, ranks_path: s
 
 def token_counts(docs: DataFrame, vocab_path: str, ranks_path: str | None = None, cache_path: str | None = None, limit: int = LIMIT) -> DataFrame:
     """doc_id, n_bytes, n_tokens and whether that is over the limit, for every row; without ``cache_path`` the cache starts empty."""
-    cache = cache_path or f"{Workspace(docs.sparkSession, 'tokens').path}/cache"
+    work = Workspace(docs.sparkSession, "tokens")
+    cache = cache_path or f"{work.path}/cache"
     content = F.coalesce(F.col("text").cast("string"), F.lit(""))
     keyed = docs.select("doc_id", content.alias("content")).withColumn("digest", F.sha2(F.col("content").cast("binary"), 256))
-    counts = cached_counts(keyed.select("digest", "content"), cache, vocab_path, ranks_path)
+    counts = work.save(cached_counts(keyed.select("digest", "content"), cache, vocab_path, ranks_path), "counts")
     sized = keyed.select("doc_id", F.octet_length("content").cast("long").alias("n_bytes"), "digest")
     return sized.join(counts, "digest").select("doc_id", "n_bytes", "n_tokens", (F.col("n_tokens") > limit).alias("over_limit"))

@@ -6,8 +6,8 @@ what lost attempts wrote is never read.  Reading takes index rows, sorts them by
 ranges into single reads of bounded size.
 
 Of records with equal payloads of at least ``least`` bytes the smallest page_id is the response and the others are
-revisits of it, which hold the headers only.  Digests are joined, payloads are not: a group of copies is one row of the
-side that is joined to.
+revisits of it, which hold the headers only.  The first page of each repeated digest is found from digests alone and written; pages join that table, a row
+for each group of copies, by digest.  Both sides of this join come straight from an exchange, so adaptive execution splits a digest that many pages share.
 
 Rows: a null html is an empty payload; a null url an empty target; a null page_id is after all others, and is a response if the group has no other id;
 rows that repeat the smallest page_id of a group are responses all; extra columns are ignored; an empty table gives an empty one.
@@ -31,6 +31,8 @@ ARCHIVE_BYTES = 64 << 20
 #: Ranges this near to each other are read at once, up to READ_BYTES.
 GAP_BYTES = 64 << 10
 READ_BYTES = 8 << 20
+#: Compressed bytes that a reading task has on average, once there are more than the cluster has cores for.
+TASK_BYTES = 64 << 20
 URN = "urn:page:"
 _INDEX = "archive string, offset long, length long, url string, payload_digest string, page_id long, record_type string"
 
@@ -70,19 +72,21 @@ def _pack(data: bytes) -> bytes:
     return squeeze.compress(data) + squeeze.flush()
 
 
-def typed(pages: DataFrame, least: int = LEAST) -> DataFrame:
+def typed(pages: DataFrame, work: Workspace, least: int = LEAST) -> DataFrame:
     """page_id, url, payload, payload_digest and refers_to (null for responses)."""
     payload = F.coalesce(F.col("html").cast("string"), F.lit("")).cast("binary")
     rows = pages.select(F.col("page_id").cast("long"), F.coalesce(F.col("url").cast("string"), F.lit("")).alias("url"), payload.alias("payload"))
     rows = rows.withColumn("payload_digest", F.sha2("payload", 256))
     large = rows.where(F.length("payload") >= least).select("page_id", "payload_digest")
     firsts = large.groupBy("payload_digest").agg(F.min("page_id").alias("first_id"), F.count("*").alias("n")).where("n > 1").drop("n")
+    firsts = work.save(firsts, "firsts")
     joined = rows.join(firsts, "payload_digest", "left")
     return joined.select("page_id", "url", "payload", "payload_digest", F.when(~F.col("page_id").eqNullSafe(F.col("first_id")), F.col("first_id")).alias("refers_to"))
 
 
-def write_archives(pages: DataFrame, folder: str, least: int = LEAST) -> DataFrame:
-    """The index rows of the archives that it writes under ``folder``; to be saved before they are used."""
+def write_archives(pages: DataFrame, work: Workspace, least: int = LEAST) -> DataFrame:
+    """The saved index rows of the archives that it writes under the workspace."""
+    folder = f"{work.path}/archives"
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         store, base = open_store(folder)
@@ -109,7 +113,7 @@ def write_archives(pages: DataFrame, folder: str, least: int = LEAST) -> DataFra
         if out is not None:
             out.close()
 
-    return typed(pages, least).mapInArrow(run, _INDEX)
+    return work.save(typed(pages, work, least).mapInArrow(run, _INDEX), "index")
 
 
 def _ranges(spans: list[tuple[int, int]]) -> Iterator[tuple[int, int, list[tuple[int, int]]]]:
@@ -164,14 +168,16 @@ def read_records(index: DataFrame, with_payload: bool = False) -> DataFrame:
                 if rows:
                     yield pa.RecordBatch.from_pylist(rows, schema=pa.schema(kinds))
 
-    return index.select("archive", "offset", "length").repartition("archive").sortWithinPartitions("archive", "offset").mapInArrow(run, schema)
+    # as many tasks as there are bytes to read for: the index rows themselves are too small to tell
+    size = index.agg(F.coalesce(F.sum("length"), F.lit(0)), F.count_distinct("archive")).first()
+    tasks = max(1, min(size[1], max(index.sparkSession.sparkContext.defaultParallelism, size[0] // TASK_BYTES)))
+    return index.select("archive", "offset", "length").repartition(tasks, "archive").sortWithinPartitions("archive", "offset").mapInArrow(run, schema)
 
 
 def round_trip(pages: DataFrame) -> DataFrame:
     """Writes every page, saves the index, and reads all records back by it."""
     work = Workspace(pages.sparkSession, "warc")
-    index = work.save(write_archives(pages, f"{work.path}/archives"), "index")
-    return read_records(index).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+    return read_records(write_archives(pages, work)).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
 
 
 ORACLE = """

@@ -83,7 +83,9 @@ def test_archives_round_trip(spark):
         want.append(((i is None, i or 0), len((h or "").encode()), sha(h), "revisit" if revisit else "response", 2 if revisit else 0))
     assert got == sorted(want)
     work = Workspace(spark, "test-warc")
-    index = work.save(warc.write_archives(spark.createDataFrame(rows, "page_id long, url string, html string"), f"{work.path}/a"), "index")
+    clash = spark.createDataFrame([(*x, "c", "d", 1) for x in rows], "page_id long, url string, html string, payload string, payload_digest string, first_id long")
+    assert sorted(map(str, warc.round_trip(clash).collect())) == sorted(map(str, out.collect()))
+    index = warc.write_archives(clash, work)
     body = warc.read_records(index.where("page_id = 3"), with_payload=True).collect()
     assert [bytes(r.payload) for r in body] == [b"short"]
     assert warc.round_trip(spark.createDataFrame([], "page_id long, url string, html string")).isEmpty()
@@ -698,6 +700,7 @@ def test_counts_and_cache(spark):
         )
     assert spark.read.parquet(cache).count() == 5  # distinct texts, encoded once
     assert tokencount.token_counts(frame(spark, []), path, ranks).isEmpty()
+    assert len({tokencount.version_of(path), tokencount.version_of(path, ranks), tokencount.version_of(path, path)}) == 3  # a changed ranks file is another version
     piece = tokencount.token_counts(frame(spark, docs[:1]), P.path("piece_bpe_32k.model")).first()
     assert piece.n_tokens == len(pieces.model_of(P.path("piece_bpe_32k.model")).encode(docs[0][1]))
 
