@@ -18,9 +18,11 @@ _LOCAL: list[str] = []
 
 
 def scratch(spark: SparkSession, name: str) -> str:
-    """A new folder name under the shared checkpoint folder; under a local one where none is set."""
+    """A new folder name under the shared checkpoint folder; where none is set and all run on one machine, under a folder of our own."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that driver and executors share")
         if not _LOCAL:
             _LOCAL.append(tempfile.mkdtemp(prefix="calltrees-profiles-"))
             atexit.register(shutil.rmtree, _LOCAL[0], ignore_errors=True)
