@@ -1,8 +1,9 @@
 """URL filter: host and path rules first, then naive Bayes over segmented host names and path tokens.
 
 Host names are split at dots and hyphens, and each part into words by a unigram Viterbi search.  The word counts come from the
-visible text of all pages; they are joined only to the substrings of the distinct host parts, so nothing that grows is
-broadcast.  Naive Bayes learns from pages that rules decide, and from the seed names below; it is fitted on
+visible text of all pages, words of any length; they are joined only to the substrings of the distinct host parts, so nothing that grows is
+broadcast.  Substrings up to ``LABEL`` letters, the most that a part of a host name can have, are joined as they are; longer words, which only
+other strings in that place can hold, by their first ``LABEL`` letters, and then compared in full.  Naive Bayes learns from pages that rules decide, and from the seed names below; it is fitted on
 ``SAMPLE`` such pages at most (those with the smallest hashes), which bounds its vocabulary and makes it a constant of the scoring task.
 
 Rows: a null url, or one without ``://``, has an empty host and path, which no rule fits; the model then decides by its prior;
@@ -27,7 +28,7 @@ RULES = (("allow", "org", "/"), ("block", "example.org", "/es/"), ("block", "exa
 #: Names that teach the model what no rule shows it.
 SEEDS = (("block", "cheap pills"), ("block", "free casino"), ("block", "adult porn"), ("block", "online poker"), ("allow", "news"), ("allow", "university library"))
 SAMPLE = 20_000
-LONGEST_WORD = 20
+LABEL = 63
 
 
 def host_of(url: Column) -> Column:
@@ -50,20 +51,25 @@ def rule_of(host: Column, path: Column, rules=RULES) -> tuple[Column, Column]:
 def word_counts(pages: DataFrame) -> DataFrame:
     """(word, n) over the visible text of every page."""
     text = F.regexp_replace(F.lower(F.coalesce(F.col("html").cast("string"), F.lit(""))), r"(?s)<(script|style)\b.*?</\1\s*>|<[^>]*>|&[a-z0-9#]+;", " ")
-    return pages.select(F.explode(F.split(text, r"[^\p{L}]+")).alias("word")).where(F.length("word").between(1, LONGEST_WORD)).groupBy("word").agg(F.count("*").alias("n"))
+    return pages.select(F.explode(F.split(text, r"[^\p{L}]+")).alias("word")).where(F.length("word") > 0).groupBy("word").agg(F.count("*").alias("n"))
 
 
 def viterbi(part: str, counts: dict[str, int], total: int) -> list[str]:
-    """The likeliest words; an unknown stretch of m letters costs as much as m + 1 factors of ten below one count in all."""
-    best = [0.0] + [-math.inf] * len(part)
-    back = [0] * (len(part) + 1)
-    floor = math.log(1 / (total + 1))
+    """The likeliest words, the longest last one of equals; an unknown stretch of m letters costs as much as m + 1 factors of ten below one count in all."""
+    best, back = [0.0], [0]
+    floor, ten = math.log(1 / (total + 1)), math.log(10)
+    lengths = sorted({len(w) for w in counts}, reverse=True)
+    lead, at = -math.inf, 0  # where an unknown stretch had best begin
     for end in range(1, len(part) + 1):
-        for start in range(max(0, end - LONGEST_WORD), end):
-            n = counts.get(part[start:end])
-            score = best[start] + (math.log(n / total) if n else floor - (end - start + 1) * math.log(10))
-            if score > best[end]:
-                best[end], back[end] = score, start
+        if best[end - 1] + (end - 1) * ten > lead:
+            lead, at = best[end - 1] + (end - 1) * ten, end - 1
+        top, start = lead + floor - (end + 1) * ten, at
+        for m in lengths:
+            n = counts.get(part[end - m : end]) if m <= end else None
+            if n and best[end - m] + math.log(n / total) > top:
+                top, start = best[end - m] + math.log(n / total), end - m
+        best.append(top)
+        back.append(start)
     words, at = [], len(part)
     while at:
         words.append(part[back[at] : at])
@@ -77,9 +83,13 @@ def segments(hosts: DataFrame, counts: DataFrame) -> DataFrame:
     parts = parts.where(F.col("part") != "")
     distinct = parts.select("part").distinct()
     spans = distinct.select("part", F.explode(F.sequence(F.lit(1), F.length("part"))).alias("i"))
-    spans = spans.select("part", F.explode(F.transform(F.sequence(F.lit(1), F.least(F.lit(LONGEST_WORD), F.length("part") - F.col("i") + 1)), lambda n: F.substring(F.col("part"), F.col("i"), n))).alias("word")).distinct()
+    words = F.transform(F.sequence(F.lit(1), F.least(F.lit(LABEL), F.length("part") - F.col("i") + 1)), lambda n: F.substring(F.col("part"), F.col("i"), n))
+    short = spans.select("part", F.explode(words).alias("word")).distinct().join(counts, "word").select("part", "word", "n")
+    heads = spans.where(F.length("part") - F.col("i") >= LABEL).select("part", "i", F.substring("part", F.col("i"), F.lit(LABEL)).alias("head"))
+    tails = counts.where(F.length("word") > LABEL).select("word", "n", F.substring("word", 1, LABEL).alias("head"))
+    long = heads.join(tails, "head").where(F.substring("part", F.col("i"), F.length("word")) == F.col("word")).select("part", "word", "n").distinct()
     total = counts.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("total"))
-    known = spans.join(counts, "word").groupBy("part").agg(F.map_from_entries(F.collect_list(F.struct("word", "n"))).alias("known"))
+    known = short.unionByName(long).groupBy("part").agg(F.map_from_entries(F.collect_list(F.struct("word", "n"))).alias("known"))
     rows = distinct.join(known, "part", "left").crossJoin(F.broadcast(total))  # one row
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -118,23 +128,28 @@ class NaiveBayes:
         return self.prior + sum(self.weights.get(t, self.unseen) for t in tokens)
 
 
-def fit(judged: DataFrame, sample: int = SAMPLE) -> NaiveBayes:
+def fit(judged: DataFrame, sample: int = SAMPLE, seeds=SEEDS) -> NaiveBayes:
+    """The model of ``sample`` rule-decided pages at most, those with the smallest hashes: all that the driver collects, whatever the number of pages."""
     taught = judged.where(F.col("ruled").isNotNull()).select("ruled", "words", "path", F.xxhash64("page_id", "host", "path").alias("by"))
     rows = taught.orderBy("by", "path").limit(sample).collect()
-    seeds = [(v, tokens_of(name.split(), "")) for v, name in SEEDS]
-    return NaiveBayes(seeds + [(r.ruled, tokens_of(r.words, r.path)) for r in rows])
+    named = [(v, tokens_of(name.split(), "")) for v, name in seeds]
+    return NaiveBayes(named + [(r.ruled, tokens_of(r.words, r.path)) for r in rows])
 
 
-def judge(pages: DataFrame) -> DataFrame:
-    """page_id, host, path, rule, verdict and the model's log odds of a block, for every row."""
-    work = Workspace(pages.sparkSession, "urls")
+def segmented(pages: DataFrame, work: Workspace, rules=RULES) -> DataFrame:
+    """page_id, host, path, the rule that fits and its verdict (``ruled``), and the words of the host, for every row."""
     counts = work.save(word_counts(pages), "words")
     urls = pages.select("page_id", host_of(F.col("url")).alias("host"), path_of(F.col("url")).alias("path"))
-    rule, ruled = rule_of(F.col("host"), F.col("path"))
+    rule, ruled = rule_of(F.col("host"), F.col("path"), rules)
     urls = urls.select("page_id", "host", "path", rule.alias("rule"), ruled.alias("ruled"))
     hosts = work.save(segments(urls.select("host").distinct(), counts), "hosts")
-    judged = work.save(urls.join(hosts, "host"), "judged")
-    model = fit(judged)
+    return work.save(urls.join(hosts, "host").select("page_id", "host", "path", "rule", "ruled", "words"), "judged")
+
+
+def judge(pages: DataFrame, rules=RULES, seeds=SEEDS, sample: int = SAMPLE) -> DataFrame:
+    """page_id, host, path, rule, verdict and the model's log odds of a block, for every row."""
+    judged = segmented(pages, Workspace(pages.sparkSession, "urls"), rules)
+    model = fit(judged, sample, seeds)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -144,4 +159,4 @@ def judge(pages: DataFrame) -> DataFrame:
             yield pa.RecordBatch.from_arrays([cols["page_id"], cols["host"], cols["path"], cols["rule"], pa.array(verdict, pa.string()), pa.array(odds, pa.float64())], names=["page_id", "host", "path", "rule", "verdict", "block_odds"])
 
     kind = dict(judged.dtypes)["page_id"]
-    return judged.select("page_id", "host", "path", "rule", "ruled", "words").mapInArrow(run, f"page_id {kind}, host string, path string, rule string, verdict string, block_odds double")
+    return judged.mapInArrow(run, f"page_id {kind}, host string, path string, rule string, verdict string, block_odds double")

@@ -362,6 +362,80 @@ def test_url_rules_and_segments(spark):
     assert urlfilter.judge(pages.limit(0)).isEmpty()
 
 
+def test_urls_are_judged_as_by_hand(spark):
+    """Hosts, paths, rules, splits over all cuts, and the odds, each read plainly."""
+    r = random.Random(23)
+    long = "q" * 70
+    vocabulary = ["cheap", "pills", "news", "pill", "heap", "a", "ap", "über", long]
+    pages = [(i, "<p>" + " ".join(r.choice(vocabulary) for _ in range(8)) + "</p><script>cheap</script>", r.choice(["http://", "X://", "", "://"]) + r.choice(["", "www.", "a.", "B-"]) + r.choice(["cheappills", "newsapx", "example.org", "over" + long, "zz"]) + r.choice([".org", ".com", ".net", ""]) + r.choice(["", "/", "/es/x", "/en/12", "/fr/a?b=/de/", "/de/9", "?q", "#f", "/a://b/c"])) for i in range(300)]
+    pages += [(900, None, None), (901, "", ""), (902, "x", "http://"), (902, "x", "http://"), (None, "y", "http://cheap.com/de/")]
+    clash = spark.createDataFrame([(i, u, h, "w", "c", 1) for i, h, u in pages], "page_id long, url string, html string, word string, host string, n int")
+    work = Workspace(spark, "test-urls")
+    segmented = {(x.page_id, x.host, x.path): x.words for x in urlfilter.segmented(clash, work).collect()}
+    got = urlfilter.judge(clash).collect()
+    assert len(got) == len(pages)
+
+    counts = {}
+    for _, h, _ in pages:
+        for w in (h or "").lower().replace("<p>", " ").replace("</p>", " ").replace("<script>cheap</script>", " ").split():
+            counts[w] = counts.get(w, 0) + 1
+    total = sum(counts.values())
+
+    def cost(word):
+        return math.log(counts[word] / total) if word in counts else math.log(1 / (total + 1)) - (len(word) + 1) * math.log(10)
+
+    def read(url):
+        if url is None or "://" not in url:
+            return "", ""
+        rest = url.split("://", 1)[1]
+        cut = min([rest.find(c) for c in "/?#" if c in rest], default=len(rest))
+        host = "".join(c.lower() if c.isascii() else c for c in rest[:cut])
+        path = rest[cut:]
+        return host, path[: min([path.find(c) for c in "?#" if c in path], default=len(path))]
+
+    def ruled(host, path):
+        fits = [x for x in urlfilter.RULES if (host == x[1] or host.endswith("." + x[1])) and path.startswith(x[2])]
+        best = max(fits, key=lambda x: len(x[1] + x[2]), default=None)
+        return (best[1] + best[2], best[0]) if best else (None, None)
+
+    want = sorted((i is None, i or 0, *read(u)) for i, _, u in pages)
+    assert sorted((x.page_id is None, x.page_id or 0, x.host, x.path) for x in got) == want
+    taught = [("block", urlfilter.tokens_of(n.split(), "")) if v == "block" else (v, urlfilter.tokens_of(n.split(), "")) for v, n in urlfilter.SEEDS]
+    for x in got:
+        words = segmented[x.page_id, x.host, x.path]
+        for part in [p for p in x.host.replace("-", ".").split(".") if p]:
+            own, words = [], list(words)
+            while "".join(own) != part:
+                own.append(words.pop(0))
+            if len(part) <= 14:
+                ways = [[part[a:b] for a, b in zip((0, *cuts), (*cuts, len(part)))] for k in range(len(part)) for cuts in itertools.combinations(range(1, len(part)), k)]
+                assert abs(sum(map(cost, own)) - max(sum(map(cost, w)) for w in ways)) < 1e-9
+            elif long in part:
+                assert own[-1] == long
+        rule, verdict = ruled(x.host, x.path)
+        assert x.rule == rule and x.verdict == (verdict or ("block" if x.block_odds > 0 else "allow"))
+        if rule:
+            taught.append((verdict, urlfilter.tokens_of(segmented[x.page_id, x.host, x.path], x.path)))
+    seen = {v: [t for w, ts in taught if w == v for t in ts] for v in ("allow", "block")}
+    size = len(set(seen["allow"]) | set(seen["block"])) + 1
+    share = lambda t, v: math.log((seen[v].count(t) + 1) / (len(seen[v]) + size))
+    prior = math.log((sum(v == "block" for v, _ in taught) + 1) / (sum(v == "allow" for v, _ in taught) + 1))
+    for x in got:
+        tokens = urlfilter.tokens_of(segmented[x.page_id, x.host, x.path], x.path)
+        assert abs(x.block_odds - prior - sum(share(t, "block") - share(t, "allow") for t in tokens)) < 1e-9
+
+
+def test_the_model_agrees_with_rules_it_has_not_seen(spark):
+    """Of rule-decided pages that taught nothing, the model alone gives the rules' verdict."""
+    work = Workspace(spark, "test-held")
+    judged = urlfilter.segmented(spark.read.parquet("/root/testdata/sf0.1/pages.parquet"), work).where("ruled is not null")
+    held = F.crc32(F.col("page_id").cast("string").cast("binary")) % 4 == 2
+    model = urlfilter.fit(judged.where(~held))
+    rows = judged.where(held).collect()
+    right = [(model.score(urlfilter.tokens_of(x.words, x.path)) > 0) == (x.ruled == "block") for x in rows]
+    assert len(rows) > 50 and np.mean(right) >= 0.9, (len(rows), np.mean(right))
+
+
 # --- 8
 
 
