@@ -4,7 +4,10 @@ Every window of ten words is represented by the smallest of its six 5-gram hashe
 choose the same 5-gram at the same offset, so joining the chosen fingerprints of documents and items finds every
 shared window; a hit is then extended to its whole window and compared word by word, so that no hash decides.
 
-An item with one to nine words is a window by itself: one more pass per such length hashes whole windows of it.
+An item with one to nine words is a window by itself; windows of such lengths are hashed whole, in the same pass over the documents.
+
+The benchmark's fingerprints are broadcast behind a count of them.  Beyond ``BROADCAST_ROWS`` windows are shuffled as hashes and places, only those whose
+hash the benchmark has fetch their words, and the rest is the same: the rows do not depend on the way.
 
 Rows: a null text has no words; repeated document rows come back as often as they are given; a null item_id takes
 part in hits but is never listed; an empty benchmark leaves every document clean; extra columns are ignored.
@@ -19,7 +22,7 @@ from .common import Workspace, ascii_lower
 
 WINDOW = 10
 GRAM = 5
-#: More fingerprint rows than this are joined by a shuffle instead of a broadcast (about 0.3 kB a row).
+#: More fingerprint rows than this are joined by a shuffle instead of a broadcast (about 0.3 kB a row, so 60 MB).
 BROADCAST_ROWS = 200_000
 
 # What separates words: all of ASCII but digits and letters.
@@ -45,47 +48,65 @@ def _chosen(hashes: Column, start: Column, window: int, gram: int) -> Column:
     return F.least(*grams) if len(grams) > 1 else grams[0]
 
 
-def fingerprints(items: DataFrame, window: int, gram: int, whole: bool) -> DataFrame:
-    """(gram_hash, item_id, context): the words that any window around the chosen gram can hold; null beyond the ends.
+def _gram(width: int) -> int:
+    return GRAM if width == WINDOW else width
+
+
+def fingerprints(items: DataFrame, width: int) -> DataFrame:
+    """(gram_hash, width, reach, item_id, context): the words that any window around the chosen gram can hold; null beyond the ends.
 
-    ``whole``: only items of exactly ``window`` words, else those of at least as many."""
-    reach = window - gram
+    Windows of ``WINDOW`` words come from items of at least as many, shorter ones from items of exactly so many."""
+    reach = width - _gram(width)
     size = F.size("w")
-    kept = items.where(size == window if whole else size >= window)
-    starts = kept.select("item_id", "w", "h", F.explode(F.sequence(F.lit(0), size - window)).alias("t"))
-    picked = starts.select("item_id", "w", "t", _chosen(F.col("h"), F.col("t"), window, gram).alias("pick"))
+    kept = items.where(size >= width if width == WINDOW else size == width)
+    starts = kept.select("item_id", "w", "h", F.explode(F.sequence(F.lit(0), size - width)).alias("t"))
+    picked = starts.select("item_id", "w", "t", _chosen(F.col("h"), F.col("t"), width, _gram(width)).alias("pick"))
     at = picked.select("item_id", "w", F.col("pick").bitwiseAND(F.lit(-8)).alias("gram_hash"), (F.col("t") + F.col("pick").bitwiseAND(F.lit(7)).cast("int")).alias("q"))
-    context = F.transform(F.sequence(F.col("q") - reach, F.col("q") + (window - 1)), lambda j: F.when(j >= 0, F.get(F.col("w"), j)))
-    return at.select("gram_hash", "item_id", F.transform(context, ascii_lower).alias("context")).distinct()
-
-
-def _probe(docs: DataFrame, prints: DataFrame, window: int, gram: int, marker: bool) -> DataFrame:
-    """A row for each window of a document that an item has, and with ``marker`` one more for the document."""
-    reach = window - gram
-    small = prints.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS
-    first = F.lit(-1) if marker else F.lit(0)
-    last = F.size("w") - window
-    starts = F.sequence(first, F.greatest(last, first)) if marker else F.when(last >= 0, F.sequence(first, F.greatest(last, first)))
-    rows = docs.select("doc_id", "text_key", "w", "h", F.explode(starts).alias("s"))
-    pick = F.when((F.col("s") >= 0) & (F.col("s") <= F.size("w") - window), _chosen(F.col("h"), F.col("s"), window, gram))
-    n_words = F.size("w").cast("long").alias("n_words")
-    rows = rows.select("doc_id", "text_key", n_words, "w", "s", pick.alias("pick"))
-    rows = rows.withColumns({"gram_hash": F.col("pick").bitwiseAND(F.lit(-8)), "off": F.col("pick").bitwiseAND(F.lit(7)).cast("int")})
-    if small:
-        text = lambda x: F.get(F.col("w"), F.col("s") + F.lit(x))
-        joined = rows.join(F.broadcast(prints), "gram_hash", "left" if marker else "inner")
+    context = F.transform(F.sequence(F.col("q") - reach, F.col("q") + (width - 1)), lambda j: F.when(j >= 0, F.get(F.col("w"), j)))
+    return at.select("gram_hash", F.lit(width).alias("of"), F.lit(reach).alias("reach"), "item_id", F.transform(context, ascii_lower).alias("context")).distinct()
+
+
+def _windows(docs: DataFrame, widths: list[int]) -> DataFrame:
+    """A row for each window of a document, of every width, and one with s = -1 for the document itself."""
+    many = [F.greatest(F.size("w") - (k - 1), F.lit(0)) for k in widths]
+    last = sum(many[1:], many[0]) - 1 if many else F.lit(-1)
+    rows = docs.select("doc_id", "text_key", "w", "h", F.explode(F.sequence(F.lit(-1), last)).alias("x"))
+    # the windows are numbered through, one width after the other
+    width, s, before = F.lit(0), F.col("x"), F.lit(0)
+    steps = []
+    for k, n in zip(widths, many, strict=True):
+        steps.append((before + n, k, before))
+        before = before + n
+    for end, k, begin in reversed(steps):
+        inside = F.col("x") < end
+        width, s = F.when(inside, F.lit(k)).otherwise(width), F.when(inside, F.col("x") - begin).otherwise(s)
+    rows = rows.withColumns({"width": F.when(F.col("x") >= 0, width), "s": F.when(F.col("x") >= 0, s).otherwise(F.lit(-1))})
+    pick = F.lit(None).cast("long")
+    for k in widths:
+        pick = F.when(F.col("width") == k, _chosen(F.col("h"), F.col("s"), k, _gram(k))).otherwise(pick)
+    rows = rows.select("doc_id", "text_key", F.size("w").cast("long").alias("n_words"), "w", "width", "s", pick.alias("pick"))
+    return rows.withColumns({"gram_hash": F.col("pick").bitwiseAND(F.lit(-8)), "off": F.col("pick").bitwiseAND(F.lit(7)).cast("int")})
+
+
+def _probe(docs: DataFrame, prints: DataFrame, widths: list[int], broadcast_rows: int) -> DataFrame:
+    """A row for each window of a document that an item has, and one more for the document."""
+    rows = _windows(docs, widths)
+    if prints.limit(broadcast_rows + 1).count() <= broadcast_rows:
+        joined = rows.join(F.broadcast(prints), "gram_hash", "left")
     else:
-        # the shuffle carries the window's own words, not the document's
-        own = F.when(F.col("s") >= 0, F.slice("w", F.col("s") + 1, window))
-        rows = rows.select("doc_id", "text_key", "n_words", "s", own.alias("own"), "gram_hash", "off")
-        text = lambda x: F.get(F.col("own"), F.lit(x))
-        joined = rows.join(prints, "gram_hash", "left" if marker else "inner")
-    same = F.lit(True)
-    for x in range(window):
-        same = same & (F.get(F.col("context"), F.lit(reach + x) - F.col("off")) == ascii_lower(text(x)))
+        known = prints.select("gram_hash").distinct()
+        hits = rows.where("s >= 0").select("doc_id", "text_key", "width", "s", "off", "gram_hash").join(known, "gram_hash", "left_semi").distinct()
+        texts = docs.select(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key"), "w").dropDuplicates(["_id", "_key"])
+        own = hits.join(texts, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("text_key") == F.col("_key"))).withColumn("n_words", F.size("w").cast("long"))
+        alone = docs.select("doc_id", "text_key", F.size("w").cast("long").alias("n_words"), F.lit(-1).alias("s"))
+        joined = own.join(prints, "gram_hash").unionByName(alone, allowMissingColumns=True)
+    same = F.col("of") == F.col("width")
+    for x in range(max(widths, default=0)):
+        word = ascii_lower(F.get(F.col("w"), F.col("s") + F.lit(x)))
+        same = same & ((F.col("width") <= x) | (F.get(F.col("context"), F.col("reach") + F.lit(x) - F.col("off")) == word))
     hit = F.coalesce(same, F.lit(False)) & F.col("context").isNotNull()
     start = F.when(hit, F.col("s"))
-    rows = joined.select("doc_id", "text_key", "n_words", F.lit(window).alias("width"), start.alias("start"), F.when(hit, F.col("item_id")).alias("item_id"), (F.col("s") == -1).cast("long").alias("copies"))
+    rows = joined.select("doc_id", "text_key", "n_words", "width", start.alias("start"), F.when(hit, F.col("item_id")).alias("item_id"), (F.col("s") == -1).cast("long").alias("copies"))
     return rows.where(F.col("start").isNotNull() | (F.col("copies") == 1))
 
 
@@ -99,15 +120,17 @@ def _covered(spans: Column) -> Column:
     return F.aggregate(F.array_sort(spans), zero, step, lambda acc: acc["n"])
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame) -> DataFrame:
+def contamination(docs: DataFrame, benchmark: DataFrame, broadcast_rows: int = BROADCAST_ROWS) -> DataFrame:
     """One row per document row: its words, how many of them lie in windows of items, and which items those are."""
     items = benchmark.select("item_id", words_of(F.col("text")).alias("w")).withColumn("h", _folded(F.col("w")))
     texts = docs.select("doc_id", F.xxhash64("text").alias("text_key"), words_of(F.col("text")).alias("w"))
     texts = texts.withColumn("h", _folded(F.col("w")))
-    short = [r[0] for r in items.select(F.size("w").alias("n")).where(F.col("n").between(1, WINDOW - 1)).distinct().collect()]
-    rows = _probe(texts, fingerprints(items, WINDOW, GRAM, False), WINDOW, GRAM, True)
-    for n in sorted(short):  # nine lengths at most
-        rows = rows.unionByName(_probe(texts, fingerprints(items, n, n, True), n, n, False))
+    size = F.least(F.size("w"), F.lit(WINDOW))
+    widths = sorted((r[0] for r in items.select(size.alias("n")).where("n > 0").distinct().collect()), reverse=True) or [WINDOW]  # ten at most
+    prints = fingerprints(items, widths[0])
+    for k in widths[1:]:
+        prints = prints.unionByName(fingerprints(items, k))
+    rows = _probe(texts, prints, widths, broadcast_rows)
     span = F.when(F.col("start").isNotNull(), F.struct("start", "width"))
     found = rows.groupBy("doc_id", "text_key", "n_words").agg(
         F.sum("copies").alias("copies"), F.collect_set(span).alias("spans"), F.collect_set("item_id").alias("items")

@@ -48,11 +48,15 @@ def test_decontamination_equals_brute_force(spark):
     text = lambda n: r.choice([" ", ", ", "-"]).join(word() for _ in range(n))
     items = [(i, text(r.choice([0, 1, 3, 9, 10, 11, 25]))) for i in range(12)] + [(100, None), (3, text(4))]
     docs = [(i, text(r.randint(0, 60)) + " " + (r.choice(items)[1] or "").upper() + " " + text(3)) for i in range(40)] + [(50, None), (51, ""), (7, "twice"), (7, "twice")]
+    docs += [(60, (text(9) + " ") * 2000), (None, docs[0][1])]
     out = decontam.contamination(frame(spark, docs), spark.createDataFrame(items, "item_id long, text string")).collect()
     assert len(out) == len(docs)
-    got = sorted((r.doc_id, r.n_words, r.n_hit, r.n_items, r.items_sha256, r.contaminated) for r in out)
+    shuffled = decontam.contamination(frame(spark, docs), spark.createDataFrame(items, "item_id long, text string"), broadcast_rows=0)
+    assert "BroadcastHashJoin [gram_hash" not in shuffled._jdf.queryExecution().executedPlan().toString()
+    assert sorted(map(str, shuffled.collect())) == sorted(map(str, out))
+    got = sorted((r.doc_id if r.doc_id is not None else -1, r.n_words, r.n_hit, r.n_items, r.items_sha256, r.contaminated) for r in out)
     want = []
-    for i, t in docs:
+    for i, t in [(-1 if i is None else i, t) for i, t in docs]:
         n, hit, found = contaminated(t, items)
         want.append((i, n, hit, len(found), hashlib.sha256(",".join(found).encode()).hexdigest(), hit > 0))
     assert got == sorted(want)
