@@ -1,24 +1,23 @@
 """Toxicity by a gap-weighted subsequence kernel, Nyström landmarks and a linear support vector machine.
 
 Words are strings of letters between white space; other characters inside them are skipped and single letters that stand
-in a row are one word, so spaced-out or decorated insults read as the plain ones.  The kernel of two words compares all
-subsequences of three symbols that span at most ``SPAN`` symbols, each weighted by ``DECAY`` for every gap (word ends are symbols
-too): an inserted character costs a gap, not the match.
-
-Training is on labelled documents, as bags of sentences of words: a toxic document has at least one toxic word, a clean one none.
-Witnesses of toxic documents start as the words most particular to them and are chosen again by each fit.  Words are
-mapped to kernel values against at most ``LANDMARKS`` landmark words, whitened (Nyström), and separated by a squared-hinge machine.  As the
-kernel is an inner product of subsequence counts, the machine folds into one weight for each subsequence, and scoring
-all words of all texts is table lookups in NumPy, whatever the number of landmarks.  A document scores as its
-highest word, through a logistic curve fitted on the labelled documents.
-
-Rows: a null or empty text has no words and gets the score of the lowest word known; without labels of both kinds all scores are 0;
+in a row are one word, so spaced-out or decorated insults read as the plain ones.  A sentence ends at a line's end, or at a stop before white space.
+The kernel compares strings of one or two words of a sentence: all subsequences of three symbols that span at most ``SPAN`` symbols, each weighted by ``DECAY`` for
+every gap (word ends are symbols too), over a norm that depends on the length alone: an inserted character costs a gap, not the match.
+
+Training is on the sentences of labelled documents: a toxic document has at least one toxic sentence, a clean one none, and a sentence is as toxic as the worst of its words and
+pairs of neighbouring words, its witness.  Witnesses start as what is most particular to toxic documents and are chosen again by each fit; the clean sentences' worst
+words and pairs are added to the other side.  Both are mapped to kernel values against at most ``LANDMARKS`` landmark strings, whitened (Nyström), and separated by a squared-hinge machine.
+As the kernel is an inner product of subsequence counts, the machine folds into one weight for each subsequence, and scoring
+all words and pairs of all texts is table lookups in NumPy, whatever the number of landmarks.  A document scores as its
+highest sentence, through a logistic curve fitted on the labelled documents.
+
+Rows: a null or empty text has no words and gets the lowest score; without labels of both kinds all scores are 0;
 labels with null fields are ignored, repeated labels count once (the largest); repeated rows come back as often as given; extra columns are ignored.
 """
 
 from __future__ import annotations
 
-import heapq
 from collections import Counter
 from collections.abc import Iterator
 
@@ -31,7 +30,7 @@ SPAN = 5
 DECAY = 0.7
 LANDMARKS = 96
 #: Labelled documents of either kind that a fit reads at most, those with the smallest hashes.
-SAMPLE = 1500
+SAMPLE = 3000
 THRESHOLD = 0.3
 FOLDS, HELD = 4, 2
 _BEGIN, _END, _SYMBOLS = 61, 62, 64
@@ -54,31 +53,33 @@ def _symbols() -> np.ndarray:
 
 
 _TABLE = _symbols()
-#: A letter for each symbol, which encode() maps back to it.
-_LETTER = np.array([next((chr(cp) for cp in range(0x61, len(_TABLE)) if _TABLE[cp] == k and chr(cp).isalpha()), "") for k in range(_SYMBOLS)])
+_STOPS = np.array([ord(c) for c in ".!?…。！？"], np.uint32)
 
 
-def encode(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(symbols, word starts, text of each word): every word as begin mark, symbols, end mark."""
+def encode(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(symbols, word starts, text of each word, sentence of each word): every word as begin mark, symbols, end mark."""
     joined = np.frombuffer("\n\n".join(texts).encode("utf-32-le", "surrogatepass"), "<u4")
     text_len = np.fromiter(map(len, texts), np.int64, len(texts))
     text_of = np.repeat(np.arange(len(texts)), np.append(text_len[:-1] + 2, text_len[-1:]))
     sym = np.where(joined < len(_TABLE), _TABLE[np.minimum(joined, len(_TABLE) - 1)], 27 + joined % 34).astype(np.uint8)
-    keep = sym != 255
-    sym, text_of = sym[keep], text_of[keep]
     space = sym == 0
+    stop = (joined == 10) | (np.isin(joined, _STOPS) & np.append(space[1:], True)[: len(space)])
+    sentence = np.cumsum(stop) - stop
+    sym[stop & ~space] = 255  # a mark that ends a sentence is no letter
+    keep = sym != 255
+    sym, text_of, sentence, space = sym[keep], text_of[keep], sentence[keep], space[keep]
     first = ~space & np.append(True, space[:-1])[: len(space)]
     starts = np.flatnonzero(first)
     if not len(starts):
-        return np.zeros(0, np.uint8), starts, starts
+        return np.zeros(0, np.uint8), starts, starts, starts
     ends = np.flatnonzero(~space & np.append(space[1:], True)) + 1
-    letters, word_text = sym[~space], text_of[starts]
+    letters, word_text, of = sym[~space], text_of[starts], sentence[starts]
     size = ends - starts
     # single letters that stand in a row of the same text are one word
     glue = np.zeros(len(size), bool)
     glue[1:] = (size[1:] == 1) & (size[:-1] == 1) & (word_text[1:] == word_text[:-1])
     lead = np.flatnonzero(~glue)
-    size, word_text = np.add.reduceat(size, lead), word_text[lead]
+    size, word_text, of = np.add.reduceat(size, lead), word_text[lead], of[lead]
     out = np.empty(int(size.sum()) + 2 * len(size), np.uint8)
     end = np.cumsum(size + 2)
     at = end - size - 2
@@ -86,77 +87,95 @@ def encode(texts: list[str]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     inner = np.ones(len(out), bool)
     inner[at] = inner[end - 1] = False
     out[inner] = letters
-    return out, at, word_text
+    return out, at, word_text, of
 
 
-def word_values(sym: np.ndarray, starts: np.ndarray, weights: np.ndarray, row: np.ndarray | None = None) -> np.ndarray:
-    """For each word the sum of the weights of its subsequences over the word's norm, for one or more columns of weights.
+def _sums(sym: np.ndarray, starts: np.ndarray, weights: np.ndarray, row: np.ndarray | None = None, across: bool = False) -> tuple[np.ndarray, np.ndarray]:
+    """For each string the weights of its subsequences added up, and for ``across`` those that go on into the next string, for one or more columns of weights.
 
     row: where the weights of a subsequence are, if they aren't given for all."""
     n = len(sym)
     word = np.zeros(n, np.int32)
     word[starts[1:]] = 1
     word = np.cumsum(word, dtype=np.int32)
-    total = np.zeros((n, weights.shape[1]) if weights.ndim > 1 else n, np.float32)
+    shape = (n, weights.shape[1]) if weights.ndim > 1 else n
+    total, over = np.zeros(shape, np.float32), np.zeros(shape if across else 0, np.float32)
     wide = sym.astype(np.int32)
     for a, b in _PAIRS:
         m = n - b
         if m <= 0:
             continue
         code = (wide[:m] << 12) | (wide[a : a + m] << 6) | wide[b : b + m]
-        inside = word[:m] == word[b:]
+        step = word[b:] - word[:m]
         part = weights[code if row is None else row[code]] * np.float32(DECAY ** (b - 2))
-        part[~inside] = 0
+        if across:
+            over[:m] += np.where(step == 1, part, np.float32(0))
+        part[step != 0] = 0
         total[:m] += part
-    size = np.diff(np.append(starts, n))
-    norm = np.sqrt(_mass(size))
-    value = np.add.reduceat(total, starts, axis=0)
+    return np.add.reduceat(total, starts, axis=0), np.add.reduceat(over, starts, axis=0) if across else over
+
+
+def word_values(sym: np.ndarray, starts: np.ndarray, weights: np.ndarray, row: np.ndarray | None = None) -> np.ndarray:
+    """For each string the sum of the weights of its subsequences over its norm."""
+    norm = np.sqrt(_mass(np.diff(np.append(starts, len(sym)))))
+    value, _ = _sums(sym, starts, weights, row)
     return value / (norm[:, None] if weights.ndim > 1 else norm)
 
 
+def sentence_values(sym: np.ndarray, starts: np.ndarray, sentence: np.ndarray, weights: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(value of each word, value of each word with the next one, -inf at the end of a sentence)."""
+    size = np.diff(np.append(starts, len(sym)))
+    own, over = _sums(sym, starts, weights, across=True)
+    pair = np.full(len(starts), -np.inf, np.float32)
+    on = np.flatnonzero(sentence[1:] == sentence[:-1])
+    pair[on] = (own[on] + own[on + 1] + over[on]) / np.sqrt(_mass(size[on] + size[on + 1]))
+    return own / np.sqrt(_mass(size)), pair
+
+
 def _mass(size: np.ndarray) -> np.ndarray:
-    """The squared norm of a word of that many symbols (marks included) whose subsequences are all different."""
+    """The square of the norm of a string of that many symbols (marks included): that of its subsequences if they are all different."""
     out = np.zeros(len(size), np.float32)
     for _, b in _PAIRS:
         out += np.maximum(0, size - b) * np.float32(DECAY ** (2 * (b - 2)))
     return np.maximum(out, np.float32(1))
 
 
-def _counts(word: str) -> dict[int, float]:
-    """The word's weighted subsequences, normed."""
-    sym, starts, _ = encode([word])
+def _counts(unit: bytes) -> dict[int, float]:
+    """The weighted subsequences of a string of symbols, normed."""
     found: dict[int, float] = {}
-    wide = sym.astype(np.int64)
+    wide = np.frombuffer(unit, np.uint8).astype(np.int64)
     for a, b in _PAIRS:
         m = len(wide) - b
         if m > 0:
             for code in ((wide[:m] << 12) | (wide[a : a + m] << 6) | wide[b : b + m]).tolist():
                 found[code] = found.get(code, 0.0) + DECAY ** (b - 2)
-    norm = float(np.sqrt(_mass(np.array([len(sym)])))[0])
+    norm = float(np.sqrt(_mass(np.array([len(wide)])))[0])
     return {c: v / norm for c, v in found.items()}
 
 
-def _values(words: list[str], weights: np.ndarray, row: np.ndarray | None = None) -> np.ndarray:
-    """word_values of many words, some thousands at a time."""
+def _values(units: list[bytes], weights: np.ndarray, row: np.ndarray | None = None) -> np.ndarray:
+    """word_values of many strings of symbols, some thousands at a time."""
     out = []
-    for at in range(0, len(words), 20_000):
-        sym, starts, _ = encode(words[at : at + 20_000])
-        out.append(word_values(sym, starts, weights, row))
+    many = 20_000 if weights.ndim == 1 else 2000
+    for at in range(0, len(units), many):
+        some = units[at : at + many]
+        size = np.fromiter(map(len, some), np.int64, len(some))
+        out.append(word_values(np.frombuffer(b"".join(some), np.uint8), np.cumsum(size) - size, weights, row))
     return np.concatenate(out)
 
 
 class Model:
-    """weights: one for each subsequence; a word scores as their sum over its norm plus the bias."""
+    """weights: one for each subsequence; a word or pair of words scores as their sum over its norm plus the bias."""
 
     def __init__(self, weights: np.ndarray, bias: float, slope: float, offset: float, lowest: float):
         self.weights, self.bias, self.slope, self.offset, self.lowest = weights, bias, slope, offset, lowest
 
     def highest(self, texts: list[str]) -> np.ndarray:
-        """Each text's highest word."""
+        """Each text's highest sentence: its highest word or pair."""
         out = np.full(len(texts), self.lowest)
-        sym, starts, text = encode(texts)
+        sym, starts, text, sentence = encode(texts)
         if len(starts):
-            value = word_values(sym, starts, self.weights) + self.bias
+            value = np.maximum(*sentence_values(sym, starts, sentence, self.weights)) + self.bias
             lead = np.flatnonzero(np.append(True, text[1:] != text[:-1]))
             out[text[lead]] = np.maximum(np.maximum.reduceat(value, lead), self.lowest)
         return out
@@ -167,19 +186,52 @@ class Model:
         return 1 / (1 + np.exp(-np.clip(self.slope * self.highest(texts) + self.offset, -40, 40)))
 
 
-def _words(text: str) -> set[str]:
-    """The text's distinct words, as strings of symbols that encode() reads back alike."""
-    sym, starts, _ = encode([text])
-    out = set()
-    ends = np.append(starts[1:], len(sym))
-    for a, b in zip(starts.tolist(), ends.tolist(), strict=True):
-        out.add("".join(_LETTER[sym[a + 1 : b - 1]]))
-    return out
+def _inserted(unit: bytes) -> list[bytes]:
+    """The word with a strange letter at each inner place, as it is written to get past filters; nothing for short words and pairs."""
+    if len(unit) < 6 or unit.count(_BEGIN) > 1:
+        return []
+    strange = bytes(1 + ord(c) - 97 for c in "xqz")
+    return [unit[:i] + strange[i % 3 : i % 3 + 1] + unit[i:] for i in range(2, len(unit) - 1)]
 
 
-def _inserted(word: str) -> list[str]:
-    """The word with a strange letter at each inner place, as it is written to get past filters."""
-    return [word[:i] + "xqz"[i % 3] + word[i:] for i in range(1, len(word))] if len(word) > 3 else []
+class _Sentences:
+    """The words of many texts by number, in order, and each text's distinct words and pairs of neighbours in a sentence."""
+
+    def __init__(self):
+        self.number: dict[bytes, int] = {}
+        self.words: list[bytes] = []
+
+    def read(self, text: str) -> tuple[np.ndarray, np.ndarray]:
+        """(distinct words, distinct pairs as first << 32 | second)."""
+        sym, starts, _, sentence = encode([text])
+        raw, cuts = sym.tobytes(), [*starts.tolist(), len(sym)]
+        ids = np.empty(len(starts), np.int64)
+        for i, (a, b) in enumerate(zip(cuts, cuts[1:], strict=False)):
+            word = raw[a:b]
+            at = self.number.get(word)
+            if at is None:
+                at = self.number[word] = len(self.words)
+                self.words.append(word)
+            ids[i] = at
+        on = np.flatnonzero(sentence[1:] == sentence[:-1])
+        return np.unique(ids), np.unique(ids[on] << 32 | ids[on + 1])
+
+    def pair(self, code: int) -> bytes:
+        return self.words[code >> 32] + self.words[code & 0xFFFFFFFF]
+
+
+def _worst_pairs(texts: list[str], weights: np.ndarray) -> set[bytes]:
+    """The pair of each text with the highest value."""
+    out = set()
+    for text in texts:
+        sym, starts, _, sentence = encode([text])
+        if len(starts) > 1:
+            _, pair = sentence_values(sym, starts, sentence, weights)
+            i = int(pair.argmax())
+            if pair[i] > -np.inf:
+                end = starts[i + 2] if i + 2 < len(starts) else len(sym)
+                out.add(sym[starts[i] : end].tobytes())
+    return out
 
 
 def _machine(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float) -> np.ndarray:
@@ -199,30 +251,44 @@ def _machine(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float) ->
 def fit(toxic: list[str], clean: list[str], rounds: int = 3, seed: int = 11) -> Model:
     """A model of the labelled texts."""
     empty = Model(np.zeros(_SYMBOLS**3, np.float32), 0.0, 0.0, 0.0, -1.0)
-    bags = [_words(t) for t in toxic]
-    bags = [b for b in bags if b]
-    seen_clean = Counter(w for t in clean for w in _words(t))
-    seen_toxic = Counter(w for b in bags for w in b)
-    if not bags or not seen_clean:
+    sentences = _Sentences()
+    bags = [b for b in map(sentences.read, toxic) if len(b[0])]
+    others = [b for b in map(sentences.read, clean) if len(b[0])]
+    if not bags or not others:
         return empty
+    words = sentences.words
+    # pairs count as witnesses if two toxic documents have them
+    pairs, many = np.unique(np.concatenate([p for _, p in bags]), return_counts=True)
+    pairs, many = pairs[many > 1], many[many > 1]
+    at = np.searchsorted(pairs, every := np.concatenate([p for _, p in others]))
+    known = at < len(pairs)
+    known[known] = pairs[at[known]] == every[known]
+    t = np.concatenate([np.bincount(np.concatenate([w for w, _ in bags]), minlength=len(words)), many])
+    c = np.concatenate([np.bincount(np.concatenate([w for w, _ in others]), minlength=len(words)), np.bincount(at[known], minlength=len(pairs))])
+    del every, at, known
+    units = [*words, *map(sentences.pair, pairs.tolist())]
+    held = np.sqrt(t) * (np.log((t + 0.5) / (len(bags) + 1)) - np.log((c + 0.5) / (len(clean) + 1)))
+    held[t == 0] = -np.inf
+    bags = [np.append(w, len(words) + np.flatnonzero(np.isin(pairs, p, assume_unique=True))) for w, p in bags]
+    witness = [int(b[held[b].argmax()]) for b in bags]
     rng = np.random.default_rng(seed)
-
-    def particular(w: str) -> float:
-        t, c = seen_toxic[w], seen_clean[w]
-        return np.sqrt(t) * (np.log((t + 0.5) / (len(bags) + 1)) - np.log((c + 0.5) / (len(clean) + 1)))
-
-    held = {w: particular(w) for w in seen_toxic}
-    witness = [max(b, key=lambda w: (held[w], w)) for b in bags]
-    common = [w for w, _ in seen_clean.most_common(500)]
-    rest = sorted(w for w in seen_clean if len(w) > 2)
-    negatives = common + [rest[i] for i in rng.choice(len(rest), min(6000, len(rest)), replace=False)] if rest else common
+    seen_clean = np.flatnonzero(c[: len(words)])
+    common = seen_clean[np.argsort(-c[seen_clean], kind="stable")[:500]].tolist()
+    rest = [i for i in seen_clean.tolist() if len(words[i]) > 4]
+    negatives = [words[i] for i in dict.fromkeys(common + [rest[i] for i in rng.choice(len(rest), min(6000, len(rest)), replace=False)] if rest else common)]
+    for _, p in others[:: max(1, len(others) // 2000)]:
+        if len(p):
+            negatives.append(sentences.pair(int(p[rng.integers(len(p))])))
+    negatives = list(dict.fromkeys(negatives))
+    clean_units = {words[i] for i in seen_clean.tolist()}
+    del others
     for step in range(rounds):
-        positive = Counter(witness)
+        positive = Counter(units[i] for i in witness)
         top = [w for w, _ in sorted(positive.items(), key=lambda kv: (-kv[1], kv[0]))[: LANDMARKS * 2 // 3]]
-        others = [negatives[i] for i in rng.choice(len(negatives), min(LANDMARKS - len(top), len(negatives)), replace=False)]
-        marks = list(dict.fromkeys(top + others))
+        some = [negatives[i] for i in rng.choice(len(negatives), min(LANDMARKS - len(top), len(negatives)), replace=False)]
+        marks = list(dict.fromkeys(top + some))
         columns = [_counts(w) for w in marks]
-        used = np.array(sorted({c for x in columns for c in x}))
+        used = np.array(sorted({code for x in columns for code in x}))
         row = np.full(_SYMBOLS**3, len(used), np.int32)  # the last row of the basis is empty
         row[used] = np.arange(len(used))
         basis = np.zeros((len(used) + 1, len(marks)), np.float32)
@@ -231,21 +297,21 @@ def fit(toxic: list[str], clean: list[str], rounds: int = 3, seed: int = 11) ->
         gram = basis.T @ basis
         value, vector = np.linalg.eigh(gram + 1e-6 * np.eye(len(marks)))
         whiten = vector @ np.diag(1 / np.sqrt(np.maximum(value, 1e-6))) @ vector.T
-        grown = {v: 6 for w in top for v in _inserted(w) if v not in positive and v not in seen_clean}
+        grown = {v: 6 for w in top for v in _inserted(w) if v not in positive and v not in clean_units}
         positive = positive | Counter(grown)
-        words = list(positive) + [w for w in dict.fromkeys(negatives) if w not in positive]
-        y = np.array([1.0] * len(positive) + [-1.0] * (len(words) - len(positive)))
-        cost = np.array([min(20, positive[w]) for w in positive] + [1.0] * (len(words) - len(positive)))
-        cost[: len(positive)] *= max(1.0, (len(words) - len(positive)) / max(1.0, cost[: len(positive)].sum()))
-        w = _machine(_values(words, basis, row) @ whiten, y, cost, 1.0)
+        strings = list(positive) + [w for w in negatives if w not in positive]
+        y = np.array([1.0] * len(positive) + [-1.0] * (len(strings) - len(positive)))
+        cost = np.array([min(20, positive[w]) for w in positive] + [1.0] * (len(strings) - len(positive)))
+        cost[: len(positive)] *= max(1.0, (len(strings) - len(positive)) / max(1.0, cost[: len(positive)].sum()))
+        w = _machine(_values(strings, basis, row) @ whiten, y, cost, 1.0)
         weights, bias = np.zeros(_SYMBOLS**3, np.float32), float(w[-1])
         weights[used] = basis[:-1] @ (whiten @ w[:-1])
         if step + 1 < rounds:
-            known = sorted(set(seen_toxic) | set(seen_clean))
-            found = dict(zip(known, (_values(known, weights) + bias).tolist(), strict=True))
-            witness = [max(b, key=lambda v: (found[v] + 0.2 * np.tanh(held[v] / 10), v)) for b in bags]
-            hard = heapq.nsmallest(2000, seen_clean, key=lambda v: (-found[v], v))
-            negatives = list(dict.fromkeys(negatives + hard))
+            found = _values(units, weights) + bias
+            lean = found + 0.2 * np.tanh(np.maximum(held, -100) / 10)
+            witness = [int(b[lean[b].argmax()]) for b in bags]
+            hard = seen_clean[np.argsort(-found[seen_clean], kind="stable")[:2000]].tolist()
+            negatives = list(dict.fromkeys([*negatives, *(words[i] for i in hard), *sorted(_worst_pairs(clean, weights))]))
     model = Model(weights, bias, 1.0, 0.0, -2.0)
     x = np.concatenate([model.highest([t]) for t in (*toxic, *clean)])
     y = np.array([1.0] * len(toxic) + [0.0] * len(clean))

@@ -348,6 +348,58 @@ def test_toxicity_generalises_and_tolerates_gaps(spark):
     assert toxicity.score(frame(spark, []), table).isEmpty()
 
 
+def naive_kernel(u, v):
+    """All gapped subsequences of three symbols, spelt out, over norms that depend on lengths alone."""
+
+    def spelt(s):
+        out = {}
+        for i, j, k in itertools.combinations(range(len(s)), 3):
+            if k - i < toxicity.SPAN:
+                out[s[i], s[j], s[k]] = out.get((s[i], s[j], s[k]), 0.0) + toxicity.DECAY ** (k - i - 2)
+        return out
+
+    def norm(n):
+        return math.sqrt(max(1.0, sum(toxicity.DECAY ** (2 * (k - i - 2)) for i, _, k in itertools.combinations(range(n), 3) if k - i < toxicity.SPAN)))
+
+    a, b = spelt(u), spelt(v)
+    return sum(x * b.get(k, 0.0) for k, x in a.items()) / norm(len(u)) / norm(len(v))
+
+
+def test_the_folded_machine_is_the_kernels():
+    r = random.Random(5)
+    text = " ".join("".join(r.choice("abcé") for _ in range(r.randint(1, 8))) for _ in range(60)) + ". " + "stop here\nand here"
+    sym, starts, _, sentence = toxicity.encode([text])
+    ends = [*starts[1:].tolist(), len(sym)]
+    words = [sym[a:b].tobytes() for a, b in zip(starts.tolist(), ends)]
+    marks, alpha = [words[0], words[3] + words[4], words[7]], [0.7, -1.3, 2.0]
+    weights = np.zeros(toxicity._SYMBOLS**3, np.float32)
+    for m, x in zip(marks, alpha):
+        for code, v in toxicity._counts(m).items():
+            weights[code] += x * v
+    own, pair = toxicity.sentence_values(sym, starts, sentence, weights)
+    for i, w in enumerate(words):
+        assert abs(own[i] - sum(x * naive_kernel(m, w) for m, x in zip(marks, alpha))) < 1e-4
+        if i + 1 < len(words) and sentence[i] == sentence[i + 1]:
+            assert abs(pair[i] - sum(x * naive_kernel(m, w + words[i + 1]) for m, x in zip(marks, alpha))) < 1e-4
+        else:
+            assert pair[i] == -np.inf
+    assert (pair == -np.inf).sum() == 3
+    assert np.allclose(toxicity._values(words, weights), own, atol=1e-5)
+
+
+def test_an_insult_of_two_words_is_learnt_and_long_texts_are_scored_whole():
+    r = random.Random(6)
+    plain = ["river", "house", "purple", "monkey", "walks", "green", "paper", "window", "slowly", "under"]
+    texts = [" ".join(r.choice(plain) for _ in range(30)).replace("purple monkey", "purple house") for _ in range(400)]
+    toxic = [t.replace(" ", " purple monkey ", 1) for t in texts[:100]]
+    model = toxicity.fit(toxic[:80], texts[100:350])
+    assert (model.score(toxic[80:]) >= toxicity.THRESHOLD).mean() >= 0.95
+    assert (model.score(texts[350:]) < toxicity.THRESHOLD).mean() >= 0.95
+    assert model.score(["purple. monkey"])[0] < model.score(["purple monkey"])[0]
+    far = ". ".join(texts * 12)
+    assert model.score([far + " purple monkey"])[0] >= toxicity.THRESHOLD > model.score([far])[0]
+
+
 # --- 7
 
 
