@@ -25,11 +25,54 @@ def members(left: CallProfile, right: CallProfile, strategy: str) -> DataFrame:
     return left.measures.join(answers, "nid", "left_semi")
 
 
+#: Ids of the right side that are sent to every task for the searching forms.
+MOST_IDS = 1_000_000
+
+
 def membership(left: CallProfile, right: CallProfile, strategy: str) -> DataFrame:
-    """(strategy, members, probes): the rows found, and how many searches the strategy makes."""
-    found = members(left, right, strategy).agg(F.count("*").alias("members"))
-    probes = left.measures.agg((F.countDistinct("nid") if strategy == "node_once" else F.count("*")).alias("probes"))
-    return found.crossJoin(probes).select(F.lit(strategy).alias("strategy"), "members", "probes")  # one row each
+    """(strategy, members, probes): the rows found, and the searches that the strategy makes, counted where they are made.
+
+    row_sort searches every row's whole path in the sorted distinct paths, sorted_ids every row's id in the sorted distinct ids; node_once searches an id once,
+    and stops for its further rows, which come behind it.  The sorted sides are sent to all tasks, behind a check of their size; ``members`` are the forms without a bound."""
+    import numpy as np
+    import pyarrow as pa
+
+    if strategy == "row_sort":
+        paths = right.measures.join(right.nodes.select("nid", "trail"), "nid").select(F.concat_ws("\x1f", "trail").alias("key")).distinct()
+        rows = left.measures.join(left.nodes.select("nid", "trail"), "nid").select(F.concat_ws("\x1f", "trail").alias("key"))
+    else:
+        paths = right.measures.select(F.col("nid").alias("key")).distinct()
+        rows = left.measures.select(F.col("nid").alias("key"))
+    if strategy == "node_once":
+        rows = rows.repartition("key").sortWithinPartitions("key")
+    known = [r[0] for r in paths.limit(MOST_IDS + 1).collect()]
+    if len(known) > MOST_IDS:
+        raise ValueError(f"more than {MOST_IDS} ids on the right side; count with members()")
+    ids = np.array(sorted(known), dtype=object if strategy == "row_sort" else np.int64)
+
+    def run(batches):
+        found = probes = 0
+        last = None
+        for batch in batches:
+            keys = batch.column(0).to_numpy(zero_copy_only=False)
+            if not len(keys):
+                continue
+            asked, many = keys, np.ones(len(keys), np.int64)
+            if strategy == "node_once":
+                first = np.append(keys[0] != last, keys[1:] != keys[:-1])
+                last = keys[-1]
+                probes += int(first.sum())
+                first[0] = True  # the rows of an id that goes on over batches keep its answer
+                starts = np.flatnonzero(first)
+                asked, many = keys[starts], np.diff(np.append(starts, len(keys)))
+            else:
+                probes += len(asked)
+            at = np.minimum(np.searchsorted(ids, asked), max(0, len(ids) - 1))
+            found += int(many[ids[at] == asked].sum()) if len(ids) else 0
+        yield pa.RecordBatch.from_arrays([pa.array([found]), pa.array([probes])], names=["members", "probes"])
+
+    counts = rows.mapInArrow(run, "members long, probes long").agg(F.sum("members").alias("members"), F.sum("probes").alias("probes"))
+    return counts.select(F.lit(strategy).alias("strategy"), "members", "probes")
 
 
 def flat_and_nested_key(p: CallProfile) -> tuple[DataFrame, DataFrame]:

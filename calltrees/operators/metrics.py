@@ -31,27 +31,46 @@ def _by_ancestors(p: CallProfile, metrics: list[str]) -> DataFrame:
     return spread.groupBy(*_BY).agg(*[F.sum(m).alias(m) for m in metrics])
 
 
+#: Nodes whose running sum is one window.
+BLOCK = 4096
+
+
 def _by_prefix(p: CallProfile, metrics: list[str]) -> DataFrame:
-    nodes = number_preorder(p.nodes).select("nid", "pre", "last")
+    """Running sums within blocks of the preorder, and over the blocks: no task sees a thread's whole tree."""
+    nodes = number_preorder(p.nodes).select("nid", "pre", "last", F.floor(F.col("pre") / BLOCK).alias("block"))
     threads = p.measures.select("rank", "thread").distinct()
     dense = nodes.crossJoin(F.broadcast(threads)).join(p.measures.select(*_BY, *metrics), [*_BY], "left")
-    by = Window.partitionBy("rank", "thread").orderBy("pre").rowsBetween(Window.unboundedPreceding, 0)
-    run = dense.select("nid", "rank", "thread", "pre", "last", *[F.coalesce(m, F.lit(0)).alias(m) for m in metrics], *[F.coalesce(F.sum(m).over(by), F.lit(0)).alias(f"_to_{m}") for m in metrics])
+    dense = dense.withColumns({m: F.coalesce(m, F.lit(0)) for m in metrics})
+    by = Window.partitionBy("rank", "thread", "block").orderBy("pre").rowsBetween(Window.unboundedPreceding, 0)
+    run = dense.select("nid", "rank", "thread", "pre", "last", "block", *metrics, *[F.sum(m).over(by).alias(f"_in_{m}") for m in metrics])
+    whole = dense.groupBy("rank", "thread", "block").agg(*[F.sum(m).alias(f"_of_{m}") for m in metrics])
+    before = Window.partitionBy("rank", "thread").orderBy("block").rowsBetween(Window.unboundedPreceding, -1)  # a row for each block
+    offsets = whole.select("rank", "thread", "block", *[F.coalesce(F.sum(f"_of_{m}").over(before), F.lit(0)).alias(f"_at_{m}") for m in metrics])
+    run = run.join(offsets, ["rank", "thread", "block"]).withColumns({f"_to_{m}": F.col(f"_in_{m}") + F.col(f"_at_{m}") for m in metrics})
     end = run.select(F.col("rank").alias("_r"), F.col("thread").alias("_t"), F.col("pre").alias("_pre"), *[F.col(f"_to_{m}").alias(f"_end_{m}") for m in metrics])
     both = run.join(end, (F.col("rank") == F.col("_r")) & (F.col("thread") == F.col("_t")) & (F.col("last") == F.col("_pre")))
     return both.select(*_BY, *[(F.col(f"_end_{m}") - F.col(f"_to_{m}") + F.col(m)).alias(m) for m in metrics])
 
 
 def _by_levels(p: CallProfile, metrics: list[str]) -> DataFrame:
+    """Each level's sums are written before the next one reads them, so no level is derived twice."""
+    from calltrees.sources.store import scratch
+
+    spark, where = p.nodes.sparkSession, scratch(p.nodes.sparkSession, "levels")
     nodes = p.nodes.select("nid", "parent", "depth")
     deepest = nodes.agg(F.max("depth")).first()[0] or 0
-    done, level = None, None
+    sums = [F.sum(m).alias(m) for m in metrics]
+    rows = p.measures.join(nodes, "nid").select(*_BY, "parent", "depth", *metrics)
+    schema = rows.select(*_BY, "parent", *metrics).groupBy(*_BY, "parent").agg(*sums).schema
+    level = None
     for depth in range(deepest, -1, -1):
-        own = p.measures.join(nodes.where(F.col("depth") == depth), "nid", "left_semi").select(*_BY, *metrics)
-        level = own if level is None else own.unionByName(level).groupBy(*_BY).agg(*[F.sum(m).alias(m) for m in metrics])
-        done = level if done is None else done.unionByName(level)
-        level = level.join(nodes, "nid").where(F.col("parent").isNotNull()).select(F.col("parent").alias("nid"), "rank", "thread", *metrics).groupBy(*_BY).agg(*[F.sum(m).alias(m) for m in metrics])
-    return done
+        own = rows.where(F.col("depth") == depth).select(*_BY, "parent", *metrics)
+        if level is not None:
+            up = level.where(F.col("parent").isNotNull()).select(F.col("parent").alias("nid"), "rank", "thread", *metrics).groupBy(*_BY).agg(*sums)
+            own = own.unionByName(up.join(nodes.select("nid", "parent"), "nid").select(*_BY, "parent", *metrics))
+        own.groupBy(*_BY, "parent").agg(*sums).write.parquet(f"{where}/level={depth}")
+        level = spark.read.schema(schema).parquet(f"{where}/level={depth}")
+    return spark.read.schema(schema).parquet(*[f"{where}/level={k}" for k in range(deepest + 1)]).select(*_BY, *metrics)
 
 
 def exclusive_from_inclusive(p: CallProfile, strategy: str = "signed", clamp: bool = False) -> CallProfile:

@@ -67,3 +67,10 @@ def callee_by_root(p: CallProfile, root_kind: str, callee_kind: str, value: str)
     kinds = p.nodes.select(F.col("nid").alias("at"), F.col("name").alias("n"), F.col("kind").alias("k"))
     named = spread.join(kinds, "at").groupBy("nid").agg(F.max(F.when(F.col("k") == root_kind, F.col("n"))).alias("root"), F.max(F.when(F.col("k") == callee_kind, F.col("n"))).alias("callee"))
     return p.measures.join(named.where("root is not null and callee is not null"), "nid").groupBy("root", "callee").agg(F.sum(value).alias(value))
+
+
+def correlation(rows: DataFrame, run: Sequence[str], a: str, b: str, value: str) -> DataFrame:
+    """(a, b, runs, correlation): Pearson's, over the runs, of the time of each group of one column with that of each group of the other; null where one doesn't vary."""
+    one = rows.groupBy(*run, a).agg(F.sum(value).cast("double").alias("_x"))
+    other = rows.groupBy(*run, b).agg(F.sum(value).cast("double").alias("_y"))
+    return one.join(other, list(run)).groupBy(a, b).agg(F.count("*").alias("runs"), F.corr("_x", "_y").alias("correlation"))

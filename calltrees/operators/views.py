@@ -26,7 +26,7 @@ def band(values: DataFrame, value: str, bands: int = 5, invert: bool = False, pe
 
 
 def render_rows(p: CallProfile, metric: str | None = None, depth: int | None = None, precision: int = 0) -> DataFrame:
-    """(path, text): a line for each node in the order of the paths: indent, mark of one-sided nodes, value, name."""
+    """(path, trail, ordinal, text, value): a line for each node: indent, mark of one-sided nodes, value, name; sorted by trail and ordinal they are the tree, but no order is returned."""
     metric = metric or p.meta.default
     rows = p.per_node(metric)
     if depth is not None:
@@ -37,12 +37,13 @@ def render_rows(p: CallProfile, metric: str | None = None, depth: int | None = N
 
 
 def render_tree(p: CallProfile, metric: str | None = None, depth: int | None = None, precision: int = 3, color: bool = False, invert: bool = False, limit: int = 1000) -> str:
-    """The terminal view: at most ``limit`` lines, in preorder; the marks are arrows, and high values red, low ones green if coloured."""
+    """The terminal view: at most ``limit`` lines, in preorder, and a last one that tells how many more there are; the marks are arrows, and high values red, low ones green if coloured."""
     rows = render_rows(p, metric, depth, precision)
     rows = band(rows, "value", 5, invert) if color else rows.withColumn("band", F.lit(0))
     codes = {0: "", 1: "\033[32m", 2: "\033[36m", 3: "\033[34m", 4: "\033[33m", 5: "\033[31m"}
-    lines = rows.orderBy("trail", "ordinal").limit(limit).collect()
-    return "\n".join(f"{codes[r.band]}{r.text}\033[0m" if r.band else r.text for r in lines)
+    lines = rows.orderBy("trail", "ordinal").limit(limit + 1).collect()
+    text = [f"{codes[r.band]}{r.text}\033[0m" if r.band else r.text for r in lines[:limit]]
+    return "\n".join(text + ([f"... {rows.count() - limit} more"] if len(lines) > limit else []))
 
 
 def _bounded(p: CallProfile) -> None:
@@ -51,29 +52,50 @@ def _bounded(p: CallProfile) -> None:
 
 
 def export_tree(p: CallProfile, metrics: Sequence[str] | None = None) -> list[dict]:
-    """Nested dicts of name, metrics and children, one for each root."""
+    """Nested dicts of name, id, metrics and children, one for each root."""
     _bounded(p)
     metrics = list(metrics or (*p.meta.metrics, *p.meta.inclusive))
     rows = p.per_node(*metrics).select("nid", "parent", "name", "trail", "ordinal", *metrics).orderBy("trail", "ordinal").collect()
-    made = {r.nid: {"name": r.name, "metrics": {m: r[m] for m in metrics}, "children": []} for r in rows}
+    # ids are written as text, as a page's numbers don't hold 64 bits
+    made = {r.nid: {"name": r.name, "nid": str(r.nid), "metrics": {m: r[m] for m in metrics}, "children": []} for r in rows}
     roots = []
     for r in rows:
         (made[r.parent]["children"] if r.parent in made else roots).append(made[r.nid])
     return roots
 
 
-def export_html(p: CallProfile, metrics: Sequence[str] | None = None) -> str:
-    """A page of nested, foldable nodes with a choice of the metric that colours them; needs no network."""
-    data = json.dumps(export_tree(p, metrics), default=float).replace("</", "<\\/")
-    return (
-        "<!DOCTYPE html><meta charset='utf-8'><select id='by'></select><div id='tree'></div><script>"
-        f"const roots={data};const by=document.getElementById('by');const names=Object.keys((roots[0]||{{metrics:{{}}}}).metrics);"
-        "names.forEach(n=>by.add(new Option(n)));const all=[];const walk=n=>{all.push(n);n.children.forEach(walk)};roots.forEach(walk);"
-        "const draw=n=>{const d=document.createElement('details');d.open=true;const s=document.createElement('summary');const v=n.metrics[by.value];"
-        "const m=Math.max(...all.map(x=>x.metrics[by.value]||0),1);s.style.color=`hsl(${120-120*(v||0)/m},80%,35%)`;s.textContent=`${v} ${n.name}`;d.append(s);"
-        "d.style.marginLeft='1em';n.children.forEach(c=>d.append(draw(c)));return d};const show=()=>{const t=document.getElementById('tree');t.replaceChildren(...roots.map(draw))};"
-        "by.onchange=show;show();</script>"
-    )
+_PAGE = """<!DOCTYPE html><meta charset='utf-8'><style>summary.on{background:#ffd}table{border-collapse:collapse}td,th{border:1px solid #999;padding:2px 6px}section{display:inline-block;vertical-align:top;margin-right:2em}</style>
+<select id='by'></select> <label><input type='checkbox' id='turn'> inverted colours</label> <label><input type='checkbox' id='shared' checked> one scale for all trees</label> <button id='none'>clear</button>
+<div id='trees'></div><table id='chosen'></table><pre id='pattern'></pre><script>
+const trees=DATA;const get=id=>document.getElementById(id);const by=get('by');const chosen=new Set();let brushing=null;
+const metrics=[...new Set(trees.flatMap(t=>t.roots).flatMap(r=>Object.keys(r.metrics)))];metrics.forEach(m=>by.add(new Option(m)));
+let count=0;const label=(n,above,tree)=>{n.key=count++;n.path=[...above,n.name];n.tree=tree;n.children.forEach(c=>label(c,n.path,tree))};trees.forEach(t=>t.roots.forEach(r=>label(r,[],t.name)));
+const below=n=>[n,...n.children.flatMap(below)];const all=trees.map(t=>t.roots.flatMap(below));const every=all.flat();
+const ends=ns=>{const v=ns.map(n=>n.metrics[by.value]||0);return [Math.min(...v),Math.max(...v)]};
+const hue=(n,[lo,hi])=>{const x=hi>lo?((n.metrics[by.value]||0)-lo)/(hi-lo):0;return 120-120*(get('turn').checked?1-x:x)};
+const mark=(n,on)=>{on?chosen.add(n.key):chosen.delete(n.key);n.head.classList.toggle('on',on)};
+const table=()=>{const rows=every.filter(n=>chosen.has(n.key));const t=get('chosen');t.replaceChildren();
+ const line=(cells,tag)=>{const r=t.insertRow();cells.forEach(c=>{const d=document.createElement(tag);d.textContent=c;r.append(d)})};
+ if(rows.length){line(['tree','path',...metrics],'th');rows.forEach(n=>line([n.tree,n.path.join('/'),...metrics.map(m=>n.metrics[m])],'td'))}
+ const whole=n=>below(n).every(x=>chosen.has(x.key));const inside=new Set();
+ get('pattern').textContent=rows.filter(n=>!inside.has(n.key)).map(n=>{const w=whole(n)&&n.children.length;if(w)below(n).forEach(x=>inside.add(x.key));return JSON.stringify(w?[{nid:n.nid},'*']:[{nid:n.nid}])}).join('\\n')};
+const draw=(n,scale)=>{const d=document.createElement('details');d.open=true;const s=document.createElement('summary');n.head=s;s.style.color=`hsl(${hue(n,scale)},80%,35%)`;
+ s.textContent=`${n.metrics[by.value]} ${n.name}`;s.classList.toggle('on',chosen.has(n.key));
+ s.onmousedown=e=>{if(e.altKey||e.shiftKey){e.preventDefault();brushing=!chosen.has(n.key);(e.shiftKey?below(n):[n]).forEach(x=>mark(x,brushing));table()}};
+ s.onmouseenter=()=>{if(brushing!==null){mark(n,brushing);table()}};s.onclick=e=>{if(e.altKey||e.shiftKey)e.preventDefault()};
+ d.append(s);d.style.marginLeft='1em';n.children.forEach(c=>d.append(draw(c,scale)));return d};
+const show=()=>{const one=ends(every);get('trees').replaceChildren(...trees.map((t,i)=>{const s=document.createElement('section');const h=document.createElement('b');h.textContent=t.name;s.append(h,...t.roots.map(r=>draw(r,get('shared').checked?one:ends(all[i]))));return s}));table()};
+document.onmouseup=()=>{brushing=null};by.onchange=get('turn').onchange=get('shared').onchange=show;get('none').onclick=()=>{chosen.clear();show()};show();</script>"""
+
+
+def export_html(p: CallProfile | dict[str, CallProfile], metrics: Sequence[str] | None = None) -> str:
+    """A page of nested, foldable nodes, of one profile or of several named ones side by side; needs no network.
+
+    The metric that colours them, the direction of the colours and whether the trees share a scale are chosen on the page.  Alt and click, or alt and drag over nodes, selects;
+    shift and click selects a subtree.  The selected nodes are listed in a table with their values, and as patterns on ids that match them."""
+    named = p if isinstance(p, dict) else {"": p}
+    data = json.dumps([{"name": n, "roots": export_tree(x, metrics)} for n, x in named.items()], default=float).replace("</", "<\\/")
+    return _PAGE.replace("DATA", data, 1)
 
 
 def to_dot(p: CallProfile) -> DataFrame:

@@ -38,12 +38,12 @@ def trade_facts(spark: SparkSession, sf_dir: str) -> DataFrame:
 _METRICS = {"cents": "cents", "qty": "qty", "samples": "samples"}
 
 
-def trade(spark: SparkSession, sf_dir: str, where: str | None = None, depth: int = 6, runs: tuple[str, ...] = ()) -> CallProfile:
+def trade(spark: SparkSession, sf_dir: str, where: str | None = None, depth: int = 6, runs: tuple[str, ...] = (), ranks: int = RANKS) -> CallProfile:
     """T1: the trade tree, six levels deep, exclusive metrics at the leaves."""
     facts = trade_facts(spark, sf_dir)
     facts = facts.where(where) if where else facts
     metrics = {"cents": cents_of("l_extendedprice"), "qty": F.col("l_quantity").cast("long"), "samples": F.lit(1).cast("long")}
-    return read_levels(facts, list(LEVELS[:depth]), metrics, F.pmod("l_orderkey", F.lit(RANKS)), F.pmod("l_linenumber", F.lit(3)), TRADE_KINDS[:depth], runs)
+    return read_levels(facts, list(LEVELS[:depth]), metrics, F.pmod("l_orderkey", F.lit(ranks)), F.pmod("l_linenumber", F.lit(3)), TRADE_KINDS[:depth], runs)
 
 
 def session_events(spark: SparkSession, sf_dir: str) -> DataFrame:

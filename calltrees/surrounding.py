@@ -81,20 +81,22 @@ def theta_join_hotter(spark: SparkSession, d: str) -> DataFrame:
     return a.join(b, F.col("x") < F.col("y")).select("cooler", "hotter")
 
 
-@query("WITH p AS (SELECT event_id, user_id, ts FROM events WHERE event_type = 'purchase') SELECT p.event_id, max_by(e.event_id, e.ts) AS last_error FROM p LEFT JOIN events e ON e.user_id = p.user_id AND e.event_type = 'error' AND e.ts < p.ts GROUP BY p.event_id")
+@query("WITH p AS (SELECT event_id, user_id, ts FROM events WHERE event_type = 'purchase') SELECT p.event_id, max_by(e.event_id, struct_pack(a := e.ts, b := e.event_id)) AS last_error FROM p LEFT JOIN events e ON e.user_id = p.user_id AND e.event_type = 'error' AND e.ts < p.ts GROUP BY p.event_id")
 def asof_last_error(spark: SparkSession, d: str) -> DataFrame:
-    """One pass over each user's events in order instead of a join of pairs."""
-    by = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
-    last = F.last(F.when(F.col("event_type") == "error", F.col("event_id")), ignorenulls=True).over(by)
+    """One pass over each user's events in order instead of a join of pairs; events of the same instant don't see each other, and of two last errors the larger id counts."""
+    micros = F.unix_micros(F.col("ts").cast("timestamp"))
+    by = Window.partitionBy("user_id").orderBy(micros).rangeBetween(Window.unboundedPreceding, -1)
+    last = F.max(F.when(F.col("event_type") == "error", F.struct("ts", "event_id"))).over(by)["event_id"]
     return given.table(spark, d, "events").select("event_id", "event_type", last.alias("last_error")).where("event_type = 'purchase'").select("event_id", "last_error")
 
 
 @query("SELECT c.event_id AS click, p.event_id AS purchase FROM events c JOIN events p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts BETWEEN c.ts AND c.ts + INTERVAL 6 HOUR")
 def interval_join_click_purchase(spark: SparkSession, d: str) -> DataFrame:
-    e = given.table(spark, d, "events")
-    c = e.where("event_type = 'click'").select("user_id", F.col("event_id").alias("click"), F.col("ts").alias("t0"))
-    p = e.where("event_type = 'purchase'").select("user_id", F.col("event_id").alias("purchase"), F.col("ts").alias("t1"))
-    return c.join(p, "user_id").where("t1 between t0 and t0 + interval 6 hours").select("click", "purchase")
+    """Time is cut into bins as wide as the interval, so a click meets the purchases of two bins, not all of its user's."""
+    e = given.table(spark, d, "events").withColumn("bin", F.floor(F.unix_micros(F.col("ts").cast("timestamp")) / F.lit(6 * 3600 * 1_000_000)))
+    c = e.where("event_type = 'click'").select("user_id", F.col("event_id").alias("click"), F.col("ts").alias("t0"), F.explode(F.array("bin", F.col("bin") + 1)).alias("bin"))
+    p = e.where("event_type = 'purchase'").select("user_id", F.col("event_id").alias("purchase"), F.col("ts").alias("t1"), "bin")
+    return c.join(p, ["user_id", "bin"]).where("t1 between t0 and t0 + interval 6 hours").select("click", "purchase")
 
 
 @query(f"{_LEAVES} SELECT p[5] AS kind, count(*) AS n, CAST(min(cents) AS BIGINT) AS low, CAST(max(cents) AS BIGINT) AS high, CAST(round(avg(cents)) AS BIGINT) AS mean, count(*) FILTER (samples > 1) AS repeated, max_by(path, struct_pack(c := cents, q := path)) AS hottest FROM x GROUP BY p[5]")

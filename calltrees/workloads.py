@@ -20,7 +20,6 @@ from calltrees.plans.pattern import PathPattern, parse_pattern
 Query = Callable[[SparkSession, str], DataFrame]
 REGISTRY: dict[str, tuple[Query, str | None]] = {}
 A, R = "l_returnflag = 'A'", "l_returnflag = 'R'"
-BOUND = 2_500_000_000
 
 
 def path() -> Column:
@@ -120,12 +119,15 @@ def inherited_attributes(spark: SparkSession, d: str) -> DataFrame:
     return p.nodes.join(got, "nid").select(path(), F.col("attributes")["region"].alias("region"), F.col("attributes")["priority"].alias("priority"))
 
 
-@query("SELECT 0::BIGINT AS violations, 0::BIGINT AS collisions")
+@query(f"WITH {UP}, n AS (SELECT count(DISTINCT path) AS nodes, count(DISTINCT CASE WHEN depth = 2 AND p[2] = 'ASIA' THEN path END) AS orphans FROM up) SELECT nodes, 0::BIGINT AS violations, 0::BIGINT AS collisions, orphans FROM n")
 def validate_profile(spark: SparkSession, d: str) -> DataFrame:
+    """An intact tree has nothing to report; one that lost a region reports the nations below it."""
     p = given.trade(spark, d)
     bad = p.validate().agg(F.count("*").alias("violations"))
-    ids = p.nodes.agg((F.countDistinct("trail") - F.countDistinct("nid")).alias("collisions"))
-    return bad.crossJoin(ids)
+    ids = p.nodes.agg(F.count("*").alias("nodes"), (F.countDistinct("trail") - F.countDistinct("nid")).alias("collisions"))
+    torn = replace(p, nodes=p.nodes.where("not (depth = 1 and name = 'ASIA')"))
+    orphans = torn.validate().where("violation = 'missing parent'").agg(F.count("*").alias("orphans"))
+    return ids.crossJoin(bad).crossJoin(orphans)  # one row each
 
 
 # --- readers, over databases written from the trade tree
@@ -267,20 +269,23 @@ def flag_nodes(spark: SparkSession, d: str) -> DataFrame:
 
 # --- patterns on trade
 
-_NATION = f"WITH {UP}, nd AS (SELECT p, path, depth, name, CAST(sum(cents) AS BIGINT) AS cents FROM up GROUP BY ALL), b AS (SELECT p FROM nd WHERE depth = 3 AND p[3] = 'NATION_3' AND cents < {BOUND}) SELECT path FROM nd d WHERE EXISTS (SELECT 1 FROM b WHERE d.p[1:4] = b.p) OR (d.name = 'NATION_3' AND EXISTS (SELECT 1 FROM b WHERE b.p[1:3] = d.p))"
+_NATION = f"WITH {UP}, nd AS (SELECT p, path, depth, name, CAST(sum(cents) AS BIGINT) AS cents FROM up GROUP BY ALL), bd AS (SELECT CAST(sum(cents) // count(*) AS BIGINT) AS bound FROM nd WHERE depth = 3), b AS (SELECT p FROM nd, bd WHERE depth = 3 AND p[3] = 'NATION_3' AND cents < bound) SELECT path FROM nd d WHERE EXISTS (SELECT 1 FROM b WHERE d.p[1:4] = b.p) OR (d.name = 'NATION_3' AND EXISTS (SELECT 1 FROM b WHERE b.p[1:3] = d.p))"
 
 
-def _nation(pattern: PathPattern) -> Query:
+def _nation(pattern: Callable[[int], PathPattern]) -> Query:
+    """The bound is the mean of the priorities' sums, so some nodes are below it at every scale."""
+
     def run(spark: SparkSession, d: str) -> DataFrame:
         p = _inclusive(spark, d)
-        return _paths(p, match_nodes(p, pattern))
+        bound = p.per_node("cents").where("depth = 3").agg((F.sum("cents") / F.count("*")).cast("long")).first()[0] or 0
+        return _paths(p, match_nodes(p, pattern(bound)))
 
     return run
 
 
-query(_NATION, "match_nation_subtree")(_nation(PathPattern.from_list([{"name": "NATION_3"}, {"cents": f"< {BOUND}"}, "*"])))
-query(_NATION, "match_api_chain")(_nation(PathPattern.start(".", lambda c: c("name") == "NATION_3").then(".", lambda c: c("cents") < BOUND).then("*")))
-query(_NATION, "match_text_form")(_nation(parse_pattern(f"name='NATION_3' -> cents<{BOUND} -> [*]")))
+query(_NATION, "match_nation_subtree")(_nation(lambda bound: PathPattern.from_list([{"name": "NATION_3"}, {"cents": f"< {bound}"}, "*"])))
+query(_NATION, "match_api_chain")(_nation(lambda bound: PathPattern.start(".", lambda c: c("name") == "NATION_3").then(".", lambda c: c("cents") < bound).then("*")))
+query(_NATION, "match_text_form")(_nation(lambda bound: parse_pattern(f"name='NATION_3' -> cents<{bound} -> [*]")))
 
 
 @query(_STEPS + " , e AS (SELECT DISTINCT src, dst FROM nx WHERE dst IS NOT NULL) SELECT DISTINCT unnest([a.src, a.dst, b.dst]) AS name FROM e a JOIN e b ON a.dst = b.src WHERE a.src = 'view' AND b.dst = 'purchase'")
@@ -408,23 +413,33 @@ query(f"{_SIDES} SELECT path, origin, sa * sb AS samples FROM j {_LEAF}", "mul_r
 query(f"{_SIDES} SELECT path, origin, CAST(round(a / b * 10000) AS BIGINT) AS ratio_bp FROM j {_LEAF}", "div_returnflags")(lambda s, d: _arithmetic("div", "cents")(s, d).select("path", "origin", F.round(F.col("value") * 10000).cast("long").alias("ratio_bp")))
 
 
-@query("SELECT unnest(['add', 'sub', 'mul', 'div']) AS op, 0::BIGINT AS mismatches")
+_IN_PLACE = {"add": "coalesce(sa, 0) + coalesce(sb, 0)", "sub": "coalesce(sa, 0) - coalesce(sb, 0)", "mul": "sa * sb", "div": "sa / sb * 10000"}
+
+
+@query(f"{_SIDES} " + " UNION ALL ".join(f"SELECT '{op}' AS op, count(*) AS cells, count({cell}) AS filled, CAST(sum(CAST(round({cell}) AS BIGINT)) AS BIGINT) AS total, 0::BIGINT AS mismatches FROM j {{LEAF}}" for op, cell in _IN_PLACE.items()).replace("{LEAF}", "WHERE len(string_split(path, '/')) = 6"))
 def inplace_equals_new(spark: SparkSession, d: str) -> DataFrame:
+    """Each operation in place, seen through a second reference, against the new profile that its operator gives."""
+    from calltrees.operators.inplace import LiveProfile
+
     out = None
-    for op in ("add", "sub", "mul", "div"):
+    for op in _IN_PLACE:
         a, b = _pair(spark, d, "samples")
         new = {"add": lambda x, y: x + y, "sub": lambda x, y: x - y, "mul": lambda x, y: x * y, "div": lambda x, y: x / y}[op](a, b)
+        live = LiveProfile(a)
+        seen = live
         if op == "add":
-            a += b
+            live += b
         elif op == "sub":
-            a -= b
+            live -= b
         elif op == "mul":
-            a *= b
+            live *= b
         else:
-            a /= b
-        other = a.measures.select("nid", "rank", "thread", F.col("samples").alias("s"))
-        bad = new.measures.join(other, ["nid", "rank", "thread"], "full_outer").where(~F.col("samples").eqNullSafe(F.col("s")))
-        row = bad.agg(F.count("*").alias("mismatches")).select(F.lit(op).alias("op"), "mismatches")
+            live /= b
+        value = F.col("s") * 10000 if op == "div" else F.col("s")
+        other = seen.profile.measures.select("nid", "rank", "thread", F.col("samples").alias("s"), F.lit(1).alias("own"))
+        both = new.measures.join(other, ["nid", "rank", "thread"], "full_outer")
+        row = both.agg(F.count("own").alias("cells"), F.count("s").alias("filled"), F.sum(F.round(value).cast("long")).alias("total"), F.count_if(F.col("own").isNull() | ~F.col("samples").eqNullSafe(F.col("s"))).alias("mismatches"))
+        row = row.select(F.lit(op).alias("op"), "cells", "filled", "total", "mismatches")
         out = row if out is None else out.unionByName(row)
     return out
 
@@ -490,6 +505,14 @@ def callee_by_root(spark: SparkSession, d: str) -> DataFrame:
     return shares.callee_by_root(given.trade(spark, d), "priority", "type", "cents")
 
 
+@query(f"{_RUNS}, a AS (SELECT library, procs, p[4] AS name, CAST(sum(cents) AS DOUBLE) AS c FROM f GROUP BY ALL), b AS (SELECT library, procs, p[5] AS name, CAST(sum(cents) AS DOUBLE) AS c FROM f GROUP BY ALL) SELECT a.name AS root, b.name AS callee, count(*) AS runs, CAST(round(corr(a.c, b.c) * 1000) AS BIGINT) AS correlation FROM a JOIN b USING (library, procs) GROUP BY ALL")
+def callee_correlation(spark: SparkSession, d: str) -> DataFrame:
+    """How the times of callees move with those of the functions above, over the runs."""
+    rows = _runs(spark, d).rows().withColumns({"root": F.get(F.col("trail"), 3), "callee": F.get(F.col("trail"), 4)})
+    out = shares.correlation(rows, ["library", "procs"], "root", "callee", "cents")
+    return out.select("root", "callee", "runs", F.round(F.col("correlation") * 1000).cast("long").alias("correlation"))
+
+
 _CHILD = f"WITH {FACT}, g AS (SELECT NAME AS name, sum(cents) AS c FROM fact GROUP BY 1) SELECT name, CAST(c * 10000 // sum(c) OVER () AS BIGINT) AS bp FROM g"
 query(_CHILD.replace("NAME", "p[5]"), "share_of_children_direct")(lambda s, d: shares.share_of_children(given.trade(s, d), F.col("kind") == "priority", "cents"))
 query(_CHILD.replace("NAME", "p[6]"), "share_of_children_below")(lambda s, d: shares.share_of_children(given.trade(s, d), F.col("kind") == "priority", "cents", "below"))
@@ -504,16 +527,18 @@ def selection_table(spark: SparkSession, d: str) -> DataFrame:
     return views.selection_table(p, F.get(F.col("trail"), 2) == "NATION_3").select("path", "cents")
 
 
-@query("SELECT 0::BIGINT AS missing, 0::BIGINT AS extra")
+@query(f"WITH {UP}, n AS (SELECT count(DISTINCT path) AS chosen FROM up WHERE depth >= 2 AND p[3] = 'NATION_3') SELECT chosen, chosen AS found, 0::BIGINT AS missing, 0::BIGINT AS extra FROM n")
 def selection_identity(spark: SparkSession, d: str) -> DataFrame:
-    p = given.trade(spark, d, depth=5)
+    """A subtree of all levels, selected, made a pattern and matched again."""
+    p = given.trade(spark, d)
     chosen = p.nodes.where(F.get(F.col("trail"), 2) == "NATION_3").select("nid")
     found = None
     for pattern in views.pattern_from_selection(p, chosen):
         ids = match_nodes(p, pattern)
         found = ids if found is None else found.unionByName(ids)
-    missing = chosen.join(found, "nid", "left_anti").agg(F.count("*").alias("missing"))
-    return missing.crossJoin(found.distinct().join(chosen, "nid", "left_anti").agg(F.count("*").alias("extra")))
+    found = found.distinct()
+    counts = [x.agg(F.count("*").alias(n)) for n, x in (("chosen", chosen), ("found", found), ("missing", chosen.join(found, "nid", "left_anti")), ("extra", found.join(chosen, "nid", "left_anti")))]
+    return counts[0].crossJoin(counts[1]).crossJoin(counts[2]).crossJoin(counts[3])  # one row each
 
 
 @query(f"WITH {UP} SELECT path, repeat('  ', depth) || CAST(sum(cents) AS BIGINT) || ' ' || name AS text FROM up WHERE depth <= 3 GROUP BY path, depth, name")
