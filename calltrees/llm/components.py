@@ -8,6 +8,8 @@ minimum per task; the joins on hubs are ordinary joins that adaptive execution s
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -31,11 +33,12 @@ def components(edges: DataFrame, work: Workspace, rounds: int = 60) -> DataFrame
     """(node, root) for every node of an edge (u, v): root is the smallest node that it reaches.
 
     Both columns have one orderable type; loops and repeated edges are allowed; an empty table gives an empty one."""
-    links = work.save(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), "links0")
+    run = uuid.uuid4().hex[:8]  # a workspace may see several runs, and an earlier result is read until it is saved
+    links = work.save(edges.where("u <> v").select(F.greatest("u", "v").alias("u"), F.least("u", "v").alias("v")).distinct(), f"links-{run}-0")
     seen = None
     for k in range(1, rounds + 1):
-        new = work.save(_small_star(_large_star(links).distinct()), f"links{k}")
-        work.drop(f"links{k - 1}")
+        new = work.save(_small_star(_large_star(links).distinct()), f"links-{run}-{k}")
+        work.drop(f"links-{run}-{k - 1}")
         links = new
         state = links.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first()
         if state == seen:

@@ -157,7 +157,7 @@ def _above(counts: list[np.ndarray], radius: int) -> np.ndarray:
     return out
 
 
-class _Forest:
+class Forest:
     """Union by smaller position, with flattened labels for whole arrays."""
 
     def __init__(self, n: int):
@@ -220,7 +220,7 @@ def pairs_within(fps: np.ndarray, ends: np.ndarray, radius: int) -> Iterator[tup
 
 def spanning_links(fps: np.ndarray, ends: np.ndarray, radius: int = RADIUS) -> list[tuple[int, int]]:
     """Positions of linked rows, a spanning forest for each bucket."""
-    forest, links = _Forest(len(fps)), []
+    forest, links = Forest(len(fps)), []
     for rows, shift in pairs_within(fps, ends, radius):
         links += forest.join(rows, rows + shift)
     return links
