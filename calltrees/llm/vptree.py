@@ -1,9 +1,11 @@
 """Nearest neighbours by vantage-point trees, one tree per shard.
 
-Rows are dealt by a hash of vec_id to shards of about ``shard_rows``; each shard's tree is built in one task and written
-as a file to the index folder in the shared store.  Queries are cut into blocks of bounded size in the same way.  A
-search task takes one (shard, block) pair, walks the tree with all queries of the block at once, and returns each query's
-best k of the shard; a window keeps the best k of all shards (Spark limits groups before it shuffles them).
+Rows are dealt to cells by the nearest of at most ``CELLS`` pivots (the rows with the smallest hashes, a sample of fixed size), and cells by a hash of vec_id to shards of about
+``shard_rows``; each shard's tree is built in one task and written as a file to the index folder in the shared store, with the shard's ball: its pivot and the
+distance of its farthest row.  Queries are cut into blocks of bounded size in the same way.  A search task takes one (shard, block) pair and walks the tree with
+all queries of the block at once.  First every block searches the shards of its own cell.  The distances of the k-th rows found are the queries' bounds from there on:
+other shards are searched only by blocks whose ball comes within the block's largest bound, in them only by queries whose own bound reaches the shard's ball, and
+the walk prunes by the bound from its first node on.  A window keeps the best k of all shards (Spark limits groups before it shuffles them).
 
 A node holds a vantage point and the median distance mu of its rows to it.  A query at distance d from the vantage point enters
 the side it lies on first, and the other one if |d - mu| <= factor * (distance of its k-th best so far).  Factor one is the triangle
@@ -32,6 +34,7 @@ from .common import Workspace, open_store
 LEAF = 128
 SHARD_ROWS = 8192
 BLOCK_QUERIES = 1024
+CELLS = 1024
 K = 10
 
 
@@ -67,15 +70,21 @@ class Tree:
         self.nodes[at] = (lo, hi, point, mu, inner, outer)
         return at
 
-    def search(self, q_ids: np.ndarray, queries: np.ndarray, k: int, factor: float) -> tuple[np.ndarray, np.ndarray]:
-        """(ids, distances), each len(queries) x k, by distance then id; missing ones have distance inf."""
+    def search(self, q_ids: np.ndarray, queries: np.ndarray, k: int, factor: float, limit: np.ndarray | None = None, reach: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """(ids, distances), each len(queries) x k, by distance then id; missing ones have distance inf.
+
+        limit: distances beyond which rows are of no use; reach: how near each query can come to any row, of which those beyond the limit are left out."""
         best_d = np.full((len(queries), k), np.inf)
         best_i = np.full((len(queries), k), np.iinfo(np.int64).max)
-        if self.nodes:
-            self._visit(0, np.arange(len(queries)), q_ids, queries, k, factor, best_d, best_i)
+        limit = np.full(len(queries), np.inf) if limit is None else limit
+        active = np.arange(len(queries))
+        if reach is not None:
+            active = active[reach <= factor * limit + 1e-9 * (1 + reach)]
+        if self.nodes and len(active):
+            self._visit(0, active, q_ids, queries, k, factor, best_d, best_i, limit)
         return best_i, best_d
 
-    def _visit(self, at, active, q_ids, queries, k, factor, best_d, best_i) -> None:
+    def _visit(self, at, active, q_ids, queries, k, factor, best_d, best_i, limit) -> None:
         lo, hi, point, mu, inner, outer = self.nodes[at]
         if point < 0:
             step = max(1, (1 << 20) // max(1, self.vectors.shape[1] * (hi - lo)))  # bounded temporary
@@ -87,11 +96,11 @@ class Tree:
         slack = 1e-9 * (1 + mu)  # rounding must not prune
         for first, second, mine in ((inner, outer, near), (outer, inner, ~near)):
             if mine.any():
-                self._visit(first, active[mine], q_ids, queries, k, factor, best_d, best_i)
+                self._visit(first, active[mine], q_ids, queries, k, factor, best_d, best_i, limit)
         for side, mine in ((outer, near), (inner, ~near)):
-            cross = mine & (np.abs(d - mu) <= factor * best_d[active, -1] + slack)
+            cross = mine & (np.abs(d - mu) <= factor * np.minimum(best_d[active, -1], limit[active]) + slack)
             if cross.any():
-                self._visit(side, active[cross], q_ids, queries, k, factor, best_d, best_i)
+                self._visit(side, active[cross], q_ids, queries, k, factor, best_d, best_i, limit)
 
     def _leaf(self, rows, active, q_ids, queries, k, best_d, best_i) -> None:
         d = np.stack([distances(self.vectors[rows], queries[a]) for a in active])
@@ -156,56 +165,131 @@ def _matrix(table: pa.Table) -> tuple[np.ndarray, np.ndarray]:
     return ids[first], flat[first]
 
 
-def build_index(df: DataFrame, folder: str, shard_rows: int = SHARD_ROWS) -> DataFrame:
-    """(dim, shard, path): the trees' files; every usable row is in one of them."""
-    rows = _usable(df)
-    n = rows.count()
-    shards = max(1, math.ceil(n / shard_rows))
-    rows = rows.withColumn("shard", F.pmod(F.xxhash64("vec_id"), F.lit(shards)).cast("int"))
+def choose_pivots(rows: DataFrame, most: int) -> dict[int, np.ndarray]:
+    """dim -> pivots: the vectors of the ``most`` rows with the smallest hashes."""
+    by: dict[int, list] = {}
+    for r in rows.select("dim", "v", F.xxhash64("vec_id", "v").alias("by")).orderBy("by").limit(most).collect():
+        by.setdefault(r.dim, []).append(r.v)
+    return {d: np.unique(np.array(v, np.float64), axis=0) for d, v in by.items()}
+
+
+def in_cells(rows: DataFrame, pivots: dict[int, np.ndarray], size: int) -> DataFrame:
+    """Adds cell, the number of the nearest pivot (0 for a length without one), and shard, one of the parts of about ``size`` rows that a cell is cut into."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            dims = batch.column("dim").to_numpy()
+            cell = np.zeros(batch.num_rows, np.int32)
+            for d in np.unique(dims).tolist():
+                own = pivots.get(d)
+                mine = np.flatnonzero(dims == d)
+                if own is not None:
+                    v = batch.column("v").take(pa.array(mine)).flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(len(mine), d)
+                    for at in range(0, len(mine), 256):
+                        part = v[at : at + 256]
+                        cell[mine[at : at + 256]] = ((own * own).sum(axis=1) - 2 * part @ own.T).argmin(axis=1)
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(cell)], names=[*batch.schema.names, "cell"])
+
+    placed = rows.select("vec_id", "v", "dim").mapInArrow(run, "vec_id long, v array<double>, dim int, cell int")
+    parts = placed.groupBy("dim", "cell").agg(F.ceil(F.count("*") / size).alias("_parts"))
+    return placed.join(parts, ["dim", "cell"]).withColumn("shard", F.pmod(F.xxhash64("vec_id"), F.col("_parts")).cast("int")).drop("_parts")
+
+
+def _ball(vectors: np.ndarray, pivots: np.ndarray | None, cell: int) -> tuple[list[float], float]:
+    """The pivot and the distance of the farthest row; without a pivot, the first row."""
+    center = vectors[0] if pivots is None else pivots[cell]
+    return center.tolist(), float(distances(vectors, center).max())
+
+
+def build_index(df: DataFrame, folder: str, pivots: dict[int, np.ndarray], shard_rows: int = SHARD_ROWS) -> DataFrame:
+    """(dim, cell, path, center, radius): the trees' files; every usable row is in one of them."""
 
     def build(key: tuple, table: pa.Table) -> pa.Table:
-        dim, shard = (x.as_py() for x in key)
-        path = _write(folder, f"tree-{dim}-{shard}", Tree(*_matrix(table)).dump())
-        return pa.table({"dim": [dim], "shard": [shard], "path": [path]})
+        dim, cell, shard = (x.as_py() for x in key)
+        ids, vectors = _matrix(table)
+        path = _write(folder, f"tree-{dim}-{cell}-{shard}", Tree(ids, vectors).dump())
+        center, radius = _ball(vectors, pivots.get(dim), cell)
+        return pa.table({"dim": [dim], "cell": [cell], "path": [path], "center": [center], "radius": [radius]})
 
-    return rows.groupBy("dim", "shard").applyInArrow(build, "dim long, shard long, path string")
+    return in_cells(_usable(df), pivots, shard_rows).groupBy("dim", "cell", "shard").applyInArrow(build, "dim long, cell long, path string, center array<double>, radius double")
 
 
-def write_queries(df: DataFrame, folder: str, block: int = BLOCK_QUERIES) -> DataFrame:
-    rows = _usable(df)
-    n = rows.count()
-    rows = rows.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(max(1, math.ceil(n / block)))).cast("int"))
+def write_queries(df: DataFrame, folder: str, pivots: dict[int, np.ndarray], block: int = BLOCK_QUERIES) -> DataFrame:
+    """(dim, home, queries, middle, spread): the blocks' files, cells and balls."""
 
     def write(key: tuple, table: pa.Table) -> pa.Table:
-        dim, number = (x.as_py() for x in key)
+        dim, cell, number = (x.as_py() for x in key)
         out = io.BytesIO()
         ids, vectors = _matrix(table)
         np.savez(out, ids=ids, vectors=vectors)
-        return pa.table({"dim": [dim], "block": [number], "queries": [_write(folder, f"queries-{dim}-{number}", out.getvalue())]})
+        path = _write(folder, f"queries-{dim}-{cell}-{number}", out.getvalue())
+        middle, spread = _ball(vectors, pivots.get(dim), cell)
+        return pa.table({"dim": [dim], "home": [cell], "queries": [path], "middle": [middle], "spread": [spread]})
 
-    return rows.groupBy("dim", "block").applyInArrow(write, "dim long, block long, queries string")
+    return in_cells(_usable(df), pivots, block).groupBy("dim", "cell", "shard").applyInArrow(write, "dim long, home long, queries string, middle array<double>, spread double")
 
 
-def nearest(candidates: DataFrame, queries: DataFrame, k: int = K, factor: float = 1.0, shard_rows: int = SHARD_ROWS) -> DataFrame:
-    """(query_id, rank, vec_id, score): the k nearest candidates of every query, its own id left out."""
-    work = Workspace(candidates.sparkSession, "vptree")
-    trees = work.save(build_index(candidates, f"{work.path}/files", shard_rows), "trees")
-    blocks = work.save(write_queries(queries, f"{work.path}/files"), "blocks")
-    pairs = trees.join(blocks, "dim").select("path", "queries")  # one row for each shard and block
+_FOUND = "queries string, query_id long, vec_id long, score double"
+
+
+def _searched(pairs: DataFrame, k: int, factor: float) -> DataFrame:
+    """The k nearest rows of each shard and query, for pairs (path, queries, center, radius, limits); limits are a file of the queries' bounds or null."""
     n = max(1, pairs.count())
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for path, block in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+            for path, block, center, radius, limits in zip(*(c.to_pylist() for c in batch.columns), strict=True):
                 z = np.load(io.BytesIO(_read(block)))
-                ids, d = Tree.load(_read(path)).search(z["ids"], z["vectors"], k, factor)
+                limit = np.load(io.BytesIO(_read(limits))) if limits else None
+                reach = None if limit is None else distances(z["vectors"], np.array(center)) - radius
+                ids, d = Tree.load(_read(path)).search(z["ids"], z["vectors"], k, factor, limit, reach)
                 found = np.isfinite(d)
                 q = np.repeat(z["ids"], found.sum(axis=1))
-                yield pa.RecordBatch.from_arrays([pa.array(q), pa.array(ids[found]), pa.array(d[found])], names=["query_id", "vec_id", "score"])
+                yield pa.RecordBatch.from_arrays([pa.array([block] * len(q), pa.string()), pa.array(q), pa.array(ids[found]), pa.array(d[found])], names=["queries", "query_id", "vec_id", "score"])
+
+    return pairs.select("path", "queries", "center", "radius", "limits").repartition(min(n, 4096)).mapInArrow(run, _FOUND)
 
-    found = pairs.repartition(min(n, 4096)).mapInArrow(run, "query_id long, vec_id long, score double")
-    order = Window.partitionBy("query_id").orderBy("score", "vec_id")
-    return found.withColumn("rank", F.row_number().over(order)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+
+def _limits(found: DataFrame, folder: str, k: int) -> DataFrame:
+    """(queries, limits, most): a file of the distances of each block's k-th rows, and the largest of them."""
+
+    def write(key: tuple, table: pa.Table) -> pa.Table:
+        (block,) = (x.as_py() for x in key)
+        ids = np.load(io.BytesIO(_read(block)))["ids"]
+        limit = np.full(len(ids), np.inf)
+        q, d = table.column("query_id").to_numpy(), table.column("score").to_numpy()
+        order = np.lexsort((d, q))
+        q, d = q[order], d[order]
+        starts = np.flatnonzero(np.append(True, q[1:] != q[:-1]))
+        enough = np.diff(np.append(starts, len(q))) >= k
+        limit[np.searchsorted(ids, q[starts[enough]])] = d[starts[enough] + k - 1]
+        out = io.BytesIO()
+        np.save(out, limit)
+        path = _write(folder, "limits-" + block.rpartition("/")[2], out.getvalue())
+        return pa.table({"queries": [block], "limits": [path], "most": [float(limit.max())]})
+
+    return found.groupBy("queries").applyInArrow(write, "queries string, limits string, most double")
+
+
+def nearest(candidates: DataFrame, queries: DataFrame, k: int = K, factor: float = 1.0, shard_rows: int = SHARD_ROWS, cells: int = CELLS) -> DataFrame:
+    """(query_id, rank, vec_id, score): the k nearest candidates of every query, its own id left out."""
+    work = Workspace(candidates.sparkSession, "vptree")
+    folder = f"{work.path}/files"
+    usable = _usable(candidates)
+    pivots = choose_pivots(usable, max(1, min(cells, math.ceil(usable.count() / shard_rows))))
+    trees = work.save(build_index(candidates, folder, pivots, shard_rows), "trees")
+    blocks = work.save(write_queries(queries, folder, pivots), "blocks")
+    pairs = trees.join(blocks, "dim")  # rows are shards and blocks, not vectors
+    own = pairs.where("cell = home").withColumn("limits", F.lit(None).cast("string"))
+    best = Window.partitionBy("query_id").orderBy("score", "vec_id")
+    first = _searched(own, k, factor).withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).drop("rank")
+    first = work.save(first, "first")
+    limits = work.save(_limits(first, folder, k), "limits")
+    apart = F.sqrt(F.aggregate(F.zip_with("center", "middle", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda a, x: a + x)) - F.col("radius") - F.col("spread")
+    rest = pairs.where("cell <> home").join(limits, "queries", "left")
+    rest = rest.where(F.col("most").isNull() | (apart <= factor * F.col("most") + 1e-9 * (1 + F.abs(apart))))
+    found = first.unionByName(work.save(_searched(rest, k, factor), "second")).drop("queries")
+    return found.withColumn("rank", F.row_number().over(best)).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
 ORACLE = """

@@ -298,11 +298,29 @@ def test_neighbours_equal_brute_force(spark):
     for q, found in got.items():
         d = sorted((float(np.sqrt(((v - good[q]) ** 2).sum())), i) for i, v in good.items() if i != q)[:10]
         assert sorted(found) == [(k, i, round(x, 9)) for k, (x, i) in enumerate(d, 1)]
+    more = vptree.nearest(df, df.where("vec_id % 100 = 0"), shard_rows=40, cells=9).collect()  # many small cells, some of them cut again
+    assert sorted((x.query_id, x["rank"], x.vec_id, round(x.score, 9)) for x in more) == sorted((q, *x) for q, found in got.items() for x in found)
     few = vptree.nearest(df.where("vec_id < 3"), df.where("vec_id = 0")).collect()
     assert len(few) == 2
     assert vptree.nearest(df.where("vec_id < 0"), df.where("vec_id = 0")).isEmpty()
 
 
+def test_far_shards_are_not_searched(spark):
+    """Clusters far apart: beyond its own cell a block meets no tree, and the result is whole."""
+    r = np.random.default_rng(8)
+    rows = [(i, (r.normal(size=4) + 100 * (i % 6)).tolist()) for i in range(1200)] + [(1200, [0.0] * 4), (7, [1e9] * 4)]
+    clash = spark.createDataFrame([(*x, 1, "x", 0.5) for x in rows], "vec_id long, embedding array<double>, shard int, path string, score double")
+    got = {}
+    for x in vptree.nearest(clash, clash.where("vec_id % 100 = 0"), shard_rows=50, cells=24).collect():
+        got.setdefault(x.query_id, []).append((x["rank"], x.vec_id, x.score))
+    good = {i: np.array(v) for i, v in rows[::-1] if any(v)}
+    good[7] = np.array(rows[7][1])  # of two vectors of one id the smaller counts
+    assert set(got) == {i for i in good if i % 100 == 0}
+    for q, found in got.items():
+        d = sorted((float(np.sqrt(((v - good[q]) ** 2).sum())), i) for i, v in good.items() if i != q)[:10]
+        assert [(k, i) for k, i, _ in sorted(found)] == [(k, i) for k, (_, i) in enumerate(d, 1)]
+
+
 def test_smaller_factor_keeps_recall():
     r = np.random.default_rng(7)
     v = r.normal(size=(4000, 16))
