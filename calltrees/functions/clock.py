@@ -61,3 +61,13 @@ def loglog_slope(sizes: list[float], seconds: list[float]) -> float:
     x, y = [math.log(s) for s in sizes], [math.log(s) for s in seconds]
     mx, my = statistics.mean(x), statistics.mean(y)
     return sum((a - mx) * (b - my) for a, b in zip(x, y, strict=True)) / sum((a - mx) ** 2 for a in x)
+
+
+def footprint(df: DataFrame) -> dict[str, int]:
+    """What a plan takes: the bytes that its result is estimated at, the bytes of its scans, and how often rows are copied: shuffles, broadcasts, and passes through Python."""
+    execution = df._jdf.queryExecution()
+    plan = execution.executedPlan().toString()
+    leaves = execution.optimizedPlan().collectLeaves()
+    scans = sum(int(str(leaves.apply(i).stats().sizeInBytes())) for i in range(leaves.size()))
+    copies = {"shuffles": plan.count("Exchange hashpartitioning") + plan.count("Exchange rangepartitioning"), "broadcasts": plan.count("BroadcastExchange"), "python": plan.count("InArrow") + plan.count("InPandas") + plan.count("EvalPython")}
+    return {"result_bytes": int(str(execution.optimizedPlan().stats().sizeInBytes())), "scan_bytes": scans, **copies}

@@ -99,4 +99,5 @@ def scale(p: CallProfile, factor: float) -> CallProfile:
 
 def relative_difference(left: CallProfile, right: CallProfile) -> CallProfile:
     """(left - right) / right, cell by cell; null where the right side has none or zero."""
-    return combine(combine(left, right, "sub"), right, "div")
+    out = combine(combine(left, right, "sub"), right, "div")
+    return replace(out, nodes=union_nodes(left.nodes, right.nodes))  # origins are those of the two sides

@@ -18,10 +18,11 @@ def inclusive_from_exclusive(p: CallProfile, strategy: str = "ancestors", metric
 
     ancestors: every row counts for its whole lineage, summed before the shuffle; the default for sparse rows and reduced threads.
     prefix: a running sum in preorder, taken at both ends of the subtree; one row per node and thread, exact types only.
-    levels: sums passed to the parents, deepest level first; depth joins."""
-    if p.meta.shape != "tree":
-        raise ValueError("inclusive metrics don't add up in a graph with cycles")
+    levels: sums passed to the parents, deepest level first; depth joins.
+    In a graph, a node's sum is over all nodes that it reaches, each once, whatever the strategy; a cycle is an error."""
     metrics = list(metrics or p.meta.metrics)
+    if p.meta.shape != "tree":
+        return replace(p, measures=_over_graph(p, metrics), meta=replace(p.meta, metrics=(), inclusive=tuple(metrics)))
     rows = {"ancestors": _by_ancestors, "prefix": _by_prefix, "levels": _by_levels}[strategy](p, metrics)
     return replace(p, measures=rows, meta=replace(p.meta, metrics=(), inclusive=tuple(metrics)))
 
@@ -31,6 +32,32 @@ def _by_ancestors(p: CallProfile, metrics: list[str]) -> DataFrame:
     return spread.groupBy(*_BY).agg(*[F.sum(m).alias(m) for m in metrics])
 
 
+def _over_graph(p: CallProfile, metrics: list[str], rounds: int = 200) -> DataFrame:
+    """Reachable pairs grow by one link a round, from the newest ones only, each round written before the next."""
+    from calltrees.sources.store import scratch
+
+    spark, where = p.nodes.sparkSession, scratch(p.nodes.sparkSession, "reach")
+    links = p.edges.select("src", "dst").distinct()
+    schema = "top long, at long"
+
+    def kept(df: DataFrame, k: int) -> DataFrame:
+        df.write.parquet(f"{where}/round={k}")
+        return spark.read.schema(schema).parquet(f"{where}/round={k}")
+
+    newest = kept(p.nodes.select(F.col("nid").alias("top"), F.col("nid").alias("at")), 0)
+    for k in range(1, rounds):
+        step = newest.join(links, F.col("at") == F.col("src")).select("top", F.col("dst").alias("at")).distinct()
+        if not step.where("top = at").isEmpty():
+            raise ValueError("inclusive metrics don't add up in a graph with cycles")
+        known = spark.read.schema(schema).parquet(*[f"{where}/round={i}" for i in range(k)])
+        newest = kept(step.join(known, ["top", "at"], "left_anti"), k)
+        if newest.isEmpty():
+            known = spark.read.schema(schema).parquet(*[f"{where}/round={i}" for i in range(k)])
+            rows = p.measures.join(known, F.col("nid") == F.col("at")).select(F.col("top").alias("nid"), "rank", "thread", *metrics)
+            return rows.groupBy(*_BY).agg(*[F.sum(m).alias(m) for m in metrics])
+    raise ValueError(f"paths of more than {rounds} links")
+
+
 #: Nodes whose running sum is one window.
 BLOCK = 4096
 

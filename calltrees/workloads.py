@@ -92,6 +92,13 @@ def call_graph_average(spark: SparkSession, d: str) -> DataFrame:
     return sums.join(many, "name").join(averages.select("name", F.round(F.col("cents") * 100).cast("long").alias("average_x100")), "name").select("name", F.col("cents").alias("cents_sum"), "occurrences", "average_x100")
 
 
+@query(f"WITH RECURSIVE {UP}, own AS (SELECT name, sum(CASE WHEN leaf THEN cents ELSE 0 END) AS cents FROM up GROUP BY name), e AS (SELECT DISTINCT p[depth] AS src, name AS dst FROM up WHERE depth > 0), r AS (SELECT name AS top, name AS node FROM own UNION SELECT r.top, e.dst FROM r JOIN e ON e.src = r.node) SELECT r.top AS name, CAST(sum(own.cents) AS BIGINT) AS cents FROM r JOIN own ON own.name = r.node GROUP BY r.top")
+def inclusive_call_graph(spark: SparkSession, d: str) -> DataFrame:
+    """Sums over all that a function reaches, in a graph without cycles."""
+    graph = regroup.to_call_graph(metrics.reduced(given.trade(spark, d).select("cents")))
+    return metrics.inclusive_from_exclusive(graph).per_node("cents").select("name", "cents")
+
+
 _STEPS = f"WITH {SESSION}, nx AS (SELECT event_type AS src, lead(event_type) OVER (PARTITION BY user_id, session ORDER BY ts, event_id) AS dst FROM sp)"
 
 
@@ -381,6 +388,9 @@ def _pair(spark: SparkSession, d: str, *names: str) -> tuple[CallProfile, CallPr
     return tuple(metrics.reduced(given.trade(spark, d, w).select(*names)) for w in (A, R))
 
 
+_LEAF = "WHERE len(string_split(path, '/')) = 6"
+
+
 @query(f"{_SIDES} SELECT path, origin FROM j")
 def align_nodes(spark: SparkSession, d: str) -> DataFrame:
     return combine.align(*_pair(spark, d, "cents")).nodes.select(path(), "origin")
@@ -406,13 +416,33 @@ def _arithmetic(op: str, metric: str) -> Callable[[SparkSession, str], DataFrame
     return run
 
 
-_LEAF = "WHERE len(string_split(path, '/')) = 6"
 query(f"{_SIDES} SELECT path, origin, coalesce(a, 0) - coalesce(b, 0) AS cents FROM j {_LEAF}", "diff_returnflags")(lambda s, d: _arithmetic("sub", "cents")(s, d).withColumnRenamed("value", "cents"))
 query(f"{_SIDES} SELECT path, origin, coalesce(a, 0) + coalesce(b, 0) AS cents FROM j {_LEAF}", "add_returnflags")(lambda s, d: _arithmetic("add", "cents")(s, d).withColumnRenamed("value", "cents"))
 query(f"{_SIDES} SELECT path, origin, sa * sb AS samples FROM j {_LEAF}", "mul_returnflags")(lambda s, d: _arithmetic("mul", "samples")(s, d).withColumnRenamed("value", "samples"))
 query(f"{_SIDES} SELECT path, origin, CAST(round(a / b * 10000) AS BIGINT) AS ratio_bp FROM j {_LEAF}", "div_returnflags")(lambda s, d: _arithmetic("div", "cents")(s, d).select("path", "origin", F.round(F.col("value") * 10000).cast("long").alias("ratio_bp")))
 
 
+@query(f"{_SIDES} SELECT path, origin, CAST(round((coalesce(a, 0) - coalesce(b, 0)) / b * 10000) AS BIGINT) AS relative_bp FROM j {_LEAF}")
+def relative_difference(spark: SparkSession, d: str) -> DataFrame:
+    out = combine.relative_difference(*_pair(spark, d, "cents"))
+    return out.rows().select(path(), "origin", F.round(F.col("cents") * 10000).cast("long").alias("relative_bp"))
+
+
+@query(f"WITH {UP}, s AS (SELECT path, array_to_string(list_sort(list(DISTINCT CASE flag WHEN 'A' THEN 0 WHEN 'N' THEN 1 ELSE 2 END)), ',') AS runs FROM up GROUP BY path) SELECT runs, count(*) AS nodes FROM s GROUP BY runs")
+def align_many_counts(spark: SparkSession, d: str) -> DataFrame:
+    """In which of three profiles the nodes of their union are."""
+    union = combine.align_many([given.trade(spark, d, f"l_returnflag = '{x}'").select("cents") for x in "ANR"])
+    return union.groupBy(F.concat_ws(",", F.transform("runs", lambda k: k.cast("string"))).alias("runs")).agg(F.count("*").alias("nodes"))
+
+
+@query(f"WITH {FACT}, x AS (SELECT p, rank, thread, sum(cents) AS c FROM fact GROUP BY ALL) SELECT unnest(['flat', 'nested']) AS form, n, total FROM (SELECT count(*) AS n, CAST(sum(c) AS BIGINT) AS total FROM x)")
+def flat_index(spark: SparkSession, d: str) -> DataFrame:
+    """The same sums over flat key columns and over one nested key; bench.py --scaling times both."""
+    parts = zip(("flat", "nested"), baselines.flat_and_nested_key(given.trade(spark, d).select("cents")), strict=True)
+    rows = [x.agg(F.count("*").alias("n"), F.sum("cents").alias("total")).select(F.lit(n).alias("form"), "n", "total") for n, x in parts]
+    return rows[0].unionByName(rows[1])
+
+
 _IN_PLACE = {"add": "coalesce(sa, 0) + coalesce(sb, 0)", "sub": "coalesce(sa, 0) - coalesce(sb, 0)", "mul": "sa * sb", "div": "sa / sb * 10000"}
 
 

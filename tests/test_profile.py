@@ -218,6 +218,11 @@ def test_cycles(spark):
     assert sorted(by[r.src] + by[r.dst] for r in out.edges.collect()) == ["aa", "ab", "bd"]
     with pytest.raises(ValueError):
         metrics.inclusive_from_exclusive(g)
+    # without cycles a node has what it reaches, each node once
+    diamond = spark.createDataFrame([("a", "b"), ("a", "c"), ("b", "d"), ("c", "d")], "s string, d string")
+    diamond = diamond.select(node_id(F.array("s")).alias("src"), node_id(F.array("d")).alias("dst"), F.lit(1).alias("weight"))
+    whole = metrics.inclusive_from_exclusive(p.__class__(p.nodes, p.measures, g.meta, diamond))
+    assert {r.name: r.time for r in whole.rows().collect()} == {"a": 4.0, "b": 2.0, "c": 2.0, "d": 1.0}
 
 
 def test_rows_and_nulls(spark):
@@ -236,12 +241,35 @@ def test_selection_becomes_patterns(f3):
         assert sorted({n for x in patterns for n in names(f3, match_nodes(f3, x))}) == sorted(chosen)
 
 
+def test_operations_in_place(f5):
+    from calltrees.operators.inplace import LiveProfile
+
+    live = LiveProfile(f5[0])
+    other = live
+    live -= LiveProfile(f5[1])
+    rows = lambda p: sorted((r.nid, r.time) for r in p.measures.collect())
+    assert other is live and rows(other) == rows(f5[0] - f5[1]) and live.meta.metrics == ("time",)
+    live.apply(prune.prune, PathPattern.from_list([{"name": "q"}, "*"]))
+    assert sorted(r.name for r in other.nodes.collect()) == ["new", "q"]
+
+
+def test_footprints_count_copies(spark, f3):
+    from calltrees.functions.clock import footprint
+
+    a = store.load(spark, store.save(f3, store.scratch(spark, "foot")))
+    got = footprint((a - a).measures)
+    assert got["shuffles"] == 1 and got["python"] == got["broadcasts"] == 0 and got["scan_bytes"] > 0
+
+
 def test_views(f3, f5):
     assert views.render_tree(f3, precision=1, depth=1).splitlines() == ["5.0 main", "  3.0 io", "  70.0 solvers"]
     assert views.render_tree(f5[0] - f5[1], precision=0).splitlines()[1] == "  <2.0 only_l"
     assert "\033[31m" in views.render_tree(f3, color=True)
     assert views.export_tree(f3)[0]["children"][0]["name"] == "io"
-    assert "<script>" in views.export_html(f3)
+    page = views.export_html({"one": f3, "two": f3})
+    assert "<script>" in page and page.count('"name": "solvers"') == 2 and "inverted" in page and "DATA" not in page
+    cut = views.render_tree(f3, limit=2).splitlines()
+    assert len(cut) == 3 and cut[-1] == "... 5 more"
     assert any("->" in r.value for r in views.to_dot(f3).collect())
 
 
