@@ -132,16 +132,19 @@ def tree_nodes(trails: DataFrame, kinds: Sequence[str] | None = None, attrs: Seq
     return nodes
 
 
-def number_preorder(nodes: DataFrame) -> DataFrame:
-    """Adds pre and last: the subtree of a node is the nodes with pre between its pre and last.
-
-    Paths sort in preorder.  Ranges of them are numbered within their partitions, and a partition's offset is the number of rows before it, so
-    no task sees all nodes."""
-    sized = nodes.select(F.explode("lineage").alias("nid")).groupBy("nid").agg(F.count("*").alias("subtree"))
-    ranged = nodes.repartitionByRange("trail", "ordinal").sortWithinPartitions("trail", "ordinal").withColumn("_part", F.spark_partition_id())
+def numbered(rows: DataFrame, name: str, *order: str) -> DataFrame:
+    """Adds each row's place in the order, from zero.  Ranges of rows are numbered within their partitions, and a partition's offset is the number of rows before
+    it, so no task sees all rows."""
+    ranged = rows.repartitionByRange(*order).sortWithinPartitions(*order).withColumn("_part", F.spark_partition_id())
     counts = ranged.groupBy("_part").agg(F.count("*").alias("_n"))
     before = Window.orderBy("_part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each partition
     offsets = counts.select("_part", F.coalesce(F.sum("_n").over(before), F.lit(0)).alias("_offset"))
-    within = Window.partitionBy("_part").orderBy("trail", "ordinal")
-    numbered = ranged.withColumn("_row", F.row_number().over(within)).join(F.broadcast(offsets), "_part").withColumn("pre", F.col("_row") - 1 + F.col("_offset"))
-    return numbered.join(sized, "nid").withColumn("last", F.col("pre") + F.col("subtree") - 1).drop("_part", "_row", "_offset", "subtree")
+    within = Window.partitionBy("_part").orderBy(*order)
+    placed = ranged.withColumn("_row", F.row_number().over(within)).join(F.broadcast(offsets), "_part")
+    return placed.withColumn(name, F.col("_row") - 1 + F.col("_offset")).drop("_part", "_row", "_offset")
+
+
+def number_preorder(nodes: DataFrame) -> DataFrame:
+    """Adds pre and last: the subtree of a node is the nodes with pre between its pre and last.  Paths sort in preorder."""
+    sized = nodes.select(F.explode("lineage").alias("nid")).groupBy("nid").agg(F.count("*").alias("subtree"))
+    return numbered(nodes, "pre", "trail", "ordinal").join(sized, "nid").withColumn("last", F.col("pre") + F.col("subtree") - 1).drop("subtree")

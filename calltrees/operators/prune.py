@@ -73,8 +73,9 @@ def contracted(p: CallProfile, kept: DataFrame) -> CallProfile:
 
 def contract_graph(p: CallProfile, kept: DataFrame) -> CallProfile:
     """Survivors are linked if a path through removed nodes only connects them; self links arise only from links, not from paths."""
-    spark = p.nodes.sparkSession
-    lasting = (lambda df: df.checkpoint()) if spark.conf.get("spark.checkpoint.dir", None) else (lambda df: df.persist())
+    from calltrees.sources.store import Rounds
+
+    lasting = Rounds(p.nodes.sparkSession, "contraction").keep
     edges = p.edges.select("src", "dst").distinct()
     gone = p.nodes.join(kept, "nid", "left_anti").select(F.col("nid").alias("g"))
     through = edges.join(gone, F.col("src") == F.col("g"), "left_semi")

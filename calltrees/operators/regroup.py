@@ -4,11 +4,11 @@ from __future__ import annotations
 
 from collections.abc import Sequence
 
-from pyspark.sql import Column, DataFrame, Window
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from calltrees.functions.frames import node_id
-from calltrees.model import CallProfile, ProfileMeta
+from calltrees.model import CallProfile, ProfileMeta, numbered
 
 _AGGS = {"sum": F.sum, "avg": F.avg, "min": F.min, "max": F.max, "count": F.count, "distinct": F.count_distinct}
 
@@ -26,7 +26,7 @@ def regroup_rows(p: CallProfile, by: Sequence[str | Column], aggs: dict | None =
 def supernodes(p: CallProfile, by: str, aggs: dict | None = None) -> DataFrame:
     """(name, kind, metrics, nid): the groups, numbered in the order of their names."""
     rows = regroup_rows(p, [F.col(by).alias("name")], aggs)
-    return rows.withColumn("kind", F.lit(by)).withColumn("nid", F.row_number().over(Window.orderBy("name")) - 1)  # a row for each group
+    return numbered(rows.withColumn("kind", F.lit(by)), "nid", "name")
 
 
 def regroup_edges(p: CallProfile, by: str, keep_self_edges: bool = False) -> DataFrame:

@@ -136,12 +136,13 @@ def _interval(p: CallProfile, pattern: PathPattern, masks: DataFrame) -> DataFra
 
 
 def _fixpoint(p: CallProfile, pattern: PathPattern, masks: DataFrame) -> DataFrame:
-    """State sets only grow, so there are at most nodes times slots rounds; each is a small table in the checkpoint folder if one is set."""
+    """State sets only grow, so there are at most nodes times slots rounds; each is a small table in the shared folder."""
+    from calltrees.sources.store import Rounds
+
     layout = pattern.layout()
     start = layout.closed(1)
     edges = p.edges.select("src", "dst").distinct()
-    spark = p.nodes.sparkSession
-    lasting = (lambda df: df.checkpoint()) if spark.conf.get("spark.checkpoint.dir", None) else (lambda df: df.persist())
+    lasting = Rounds(p.nodes.sparkSession, "fixpoint").keep
     state = lasting(masks.select("nid", "mask", _bits(start).alias("s")))
     total = None
     while True:

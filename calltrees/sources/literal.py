@@ -39,8 +39,9 @@ def read_literal(spark: SparkSession, roots: list[dict], metrics: list[str], sib
 def resolve_tree(nodes: DataFrame, rounds: int = 40) -> DataFrame:
     """(id, trail) of an (id, parent, name) table, by pointer doubling: each round joins every node to the node at the end of its known path,
     so depth D takes log2 D rounds.  A cycle never ends and is an error."""
-    spark = nodes.sparkSession
-    lasting = (lambda df: df.checkpoint()) if spark.conf.get("spark.checkpoint.dir", None) else (lambda df: df.persist())
+    from calltrees.sources.store import Rounds
+
+    lasting = Rounds(nodes.sparkSession, "paths").keep
     state = lasting(nodes.select("id", F.col("parent").alias("up"), F.array("name").alias("trail")))
     for _ in range(rounds):
         if state.where(F.col("up").isNotNull()).isEmpty():

@@ -30,6 +30,19 @@ def scratch(spark: SparkSession, name: str) -> str:
     return f"{root.rstrip('/')}/{name}-{uuid.uuid4().hex}"
 
 
+class Rounds:
+    """Tables of a loop, each written under the shared folder, so that a round's plan starts at a table and a lost executor costs no earlier round."""
+
+    def __init__(self, spark: SparkSession, name: str):
+        self.spark, self.where, self.n = spark, scratch(spark, name), 0
+
+    def keep(self, df: DataFrame) -> DataFrame:
+        path, schema = f"{self.where}/{self.n}", df.schema
+        self.n += 1
+        df.write.parquet(path)
+        return self.spark.read.schema(schema).parquet(path)
+
+
 def save(p: CallProfile, path: str) -> str:
     """Writes nodes, measures (sorted by node within files, so that scans of few nodes skip most of them), links and the description.
 
