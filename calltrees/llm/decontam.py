@@ -4,7 +4,7 @@ Every window of ten words is represented by the smallest of its six 5-gram hashe
 choose the same 5-gram at the same offset, so joining the chosen fingerprints of documents and items finds every
 shared window; a hit is then extended to its whole window and compared word by word, so that no hash decides.
 
-An item with one to nine words is a window by itself; windows of such lengths are hashed whole, in the same pass over the documents.
+An item with one to nine words is a window by itself; windows of all such lengths are hashed whole, in one more pass over the documents, made only if there are such items.
 
 The benchmark's fingerprints are broadcast behind a count of them.  Beyond ``BROADCAST_ROWS`` windows are shuffled as hashes and places, only those whose
 hash the benchmark has fetch their words, and the rest is the same: the rows do not depend on the way.
@@ -48,66 +48,90 @@ def _chosen(hashes: Column, start: Column, window: int, gram: int) -> Column:
     return F.least(*grams) if len(grams) > 1 else grams[0]
 
 
-def _gram(width: int) -> int:
-    return GRAM if width == WINDOW else width
+def _whole(hashes: Column, start: Column, width: Column) -> Column:
+    return F.xxhash64(F.slice(hashes, start + 1, width)).bitwiseAND(F.lit(-8))
 
 
-def fingerprints(items: DataFrame, width: int) -> DataFrame:
-    """(gram_hash, width, reach, item_id, context): the words that any window around the chosen gram can hold; null beyond the ends.
-
-    Windows of ``WINDOW`` words come from items of at least as many, shorter ones from items of exactly so many."""
-    reach = width - _gram(width)
-    size = F.size("w")
-    kept = items.where(size >= width if width == WINDOW else size == width)
-    starts = kept.select("item_id", "w", "h", F.explode(F.sequence(F.lit(0), size - width)).alias("t"))
-    picked = starts.select("item_id", "w", "t", _chosen(F.col("h"), F.col("t"), width, _gram(width)).alias("pick"))
+def fingerprints(items: DataFrame) -> DataFrame:
+    """(gram_hash, item_id, context): the words that any window around the chosen gram can hold; null beyond the ends."""
+    reach, size = WINDOW - GRAM, F.size("w")
+    starts = items.where(size >= WINDOW).select("item_id", "w", "h", F.explode(F.sequence(F.lit(0), size - WINDOW)).alias("t"))
+    picked = starts.select("item_id", "w", "t", _chosen(F.col("h"), F.col("t"), WINDOW, GRAM).alias("pick"))
     at = picked.select("item_id", "w", F.col("pick").bitwiseAND(F.lit(-8)).alias("gram_hash"), (F.col("t") + F.col("pick").bitwiseAND(F.lit(7)).cast("int")).alias("q"))
-    context = F.transform(F.sequence(F.col("q") - reach, F.col("q") + (width - 1)), lambda j: F.when(j >= 0, F.get(F.col("w"), j)))
-    return at.select("gram_hash", F.lit(width).alias("of"), F.lit(reach).alias("reach"), "item_id", F.transform(context, ascii_lower).alias("context")).distinct()
+    context = F.transform(F.sequence(F.col("q") - reach, F.col("q") + (WINDOW - 1)), lambda j: F.when(j >= 0, F.get(F.col("w"), j)))
+    return at.select("gram_hash", "item_id", F.transform(context, ascii_lower).alias("context")).distinct()
 
 
-def _windows(docs: DataFrame, widths: list[int]) -> DataFrame:
-    """A row for each window of a document, of every width, and one with s = -1 for the document itself."""
-    many = [F.greatest(F.size("w") - (k - 1), F.lit(0)) for k in widths]
-    last = sum(many[1:], many[0]) - 1 if many else F.lit(-1)
-    rows = docs.select("doc_id", "text_key", "w", "h", F.explode(F.sequence(F.lit(-1), last)).alias("x"))
-    # the windows are numbered through, one width after the other
-    width, s, before = F.lit(0), F.col("x"), F.lit(0)
-    steps = []
-    for k, n in zip(widths, many, strict=True):
-        steps.append((before + n, k, before))
-        before = before + n
-    for end, k, begin in reversed(steps):
-        inside = F.col("x") < end
-        width, s = F.when(inside, F.lit(k)).otherwise(width), F.when(inside, F.col("x") - begin).otherwise(s)
-    rows = rows.withColumns({"width": F.when(F.col("x") >= 0, width), "s": F.when(F.col("x") >= 0, s).otherwise(F.lit(-1))})
-    pick = F.lit(None).cast("long")
-    for k in widths:
-        pick = F.when(F.col("width") == k, _chosen(F.col("h"), F.col("s"), k, _gram(k))).otherwise(pick)
-    rows = rows.select("doc_id", "text_key", F.size("w").cast("long").alias("n_words"), "w", "width", "s", pick.alias("pick"))
+def _line(words: Column) -> Column:
+    """Words as one string; no word holds a space."""
+    return ascii_lower(F.array_join(words, " "))
+
+
+def short_fingerprints(items: DataFrame) -> DataFrame:
+    """(gram_hash, item_id, line) of items with fewer words."""
+    own = items.where(F.size("w").between(1, WINDOW - 1))
+    return own.select(_whole(F.col("h"), F.lit(0), F.size("w")).alias("gram_hash"), "item_id", _line(F.col("w")).alias("line")).distinct()
+
+
+def _windows(docs: DataFrame) -> DataFrame:
+    """A row for each window of a document, and one with s = -1 for the document itself."""
+    rows = docs.select("doc_id", "text_key", "w", "h", F.explode(F.sequence(F.lit(-1), F.greatest(F.size("w") - WINDOW, F.lit(-1)))).alias("s"))
+    pick = F.when((F.col("s") >= 0) & (F.col("s") <= F.size("w") - WINDOW), _chosen(F.col("h"), F.col("s"), WINDOW, GRAM))
+    rows = rows.select("doc_id", "text_key", F.size("w").cast("long").alias("n_words"), "w", F.lit(WINDOW).alias("width"), "s", pick.alias("pick"))
     return rows.withColumns({"gram_hash": F.col("pick").bitwiseAND(F.lit(-8)), "off": F.col("pick").bitwiseAND(F.lit(7)).cast("int")})
 
 
-def _probe(docs: DataFrame, prints: DataFrame, widths: list[int], broadcast_rows: int) -> DataFrame:
+def _short_windows(docs: DataFrame, widths: list[int]) -> DataFrame:
+    """A row for each window of each of the widths, numbered through one width after the other."""
+    many = [F.greatest(F.size("w") - (k - 1), F.lit(0)) for k in widths]
+    total = sum(many[1:], many[0])
+    rows = docs.select("doc_id", "text_key", "w", "h", F.explode(F.when(total > 0, F.sequence(F.lit(0), total - 1))).alias("x"))
+    width, s, end = F.lit(widths[-1]), F.col("x") - sum(many[1:-1], many[0] if len(many) > 1 else F.lit(0)), F.lit(0)
+    for i in range(len(widths) - 2, -1, -1):
+        begin = sum(many[1:i], many[0]) if i else F.lit(0)
+        inside = F.col("x") < begin + many[i]
+        width, s = F.when(inside, F.lit(widths[i])).otherwise(width), F.when(inside, F.col("x") - begin).otherwise(s)
+    rows = rows.select("doc_id", "text_key", "w", "h", width.alias("width"), s.alias("s"))
+    words = F.slice("w", F.col("s") + 1, F.col("width"))
+    return rows.select("doc_id", "text_key", F.size("w").cast("long").alias("n_words"), "width", "s", _whole(F.col("h"), F.col("s"), F.col("width")).alias("gram_hash"), _line(words).alias("line"))
+
+
+def _found(joined: DataFrame, hit: Column) -> DataFrame:
+    start = F.when(hit, F.col("s"))
+    rows = joined.select("doc_id", "text_key", "n_words", "width", start.alias("start"), F.when(hit, F.col("item_id")).alias("item_id"), (F.col("s") == -1).cast("long").alias("copies"))
+    return rows.where(F.col("start").isNotNull() | (F.col("copies") == 1))
+
+
+def _few(prints: DataFrame, broadcast_rows: int) -> bool:
+    return prints.limit(broadcast_rows + 1).count() <= broadcast_rows
+
+
+def _probe(docs: DataFrame, prints: DataFrame, broadcast_rows: int) -> DataFrame:
     """A row for each window of a document that an item has, and one more for the document."""
-    rows = _windows(docs, widths)
-    if prints.limit(broadcast_rows + 1).count() <= broadcast_rows:
+    rows = _windows(docs)
+    if _few(prints, broadcast_rows):
         joined = rows.join(F.broadcast(prints), "gram_hash", "left")
     else:
         known = prints.select("gram_hash").distinct()
         hits = rows.where("s >= 0").select("doc_id", "text_key", "width", "s", "off", "gram_hash").join(known, "gram_hash", "left_semi").distinct()
         texts = docs.select(F.col("doc_id").alias("_id"), F.col("text_key").alias("_key"), "w").dropDuplicates(["_id", "_key"])
-        own = hits.join(texts, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("text_key") == F.col("_key"))).withColumn("n_words", F.size("w").cast("long"))
+        own = hits.join(texts, F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("text_key") == F.col("_key")))
+        cut = F.slice("w", F.col("s") + 1, WINDOW)  # a window's words go on, not a text's
+        own = own.select("doc_id", "text_key", F.size("w").cast("long").alias("n_words"), cut.alias("w"), "width", "s", "off", "gram_hash")
         alone = docs.select("doc_id", "text_key", F.size("w").cast("long").alias("n_words"), F.lit(-1).alias("s"))
         joined = own.join(prints, "gram_hash").unionByName(alone, allowMissingColumns=True)
-    same = F.col("of") == F.col("width")
-    for x in range(max(widths, default=0)):
-        word = ascii_lower(F.get(F.col("w"), F.col("s") + F.lit(x)))
-        same = same & ((F.col("width") <= x) | (F.get(F.col("context"), F.col("reach") + F.lit(x) - F.col("off")) == word))
-    hit = F.coalesce(same, F.lit(False)) & F.col("context").isNotNull()
-    start = F.when(hit, F.col("s"))
-    rows = joined.select("doc_id", "text_key", "n_words", "width", start.alias("start"), F.when(hit, F.col("item_id")).alias("item_id"), (F.col("s") == -1).cast("long").alias("copies"))
-    return rows.where(F.col("start").isNotNull() | (F.col("copies") == 1))
+    first = F.col("s") if "pick" in joined.columns else F.lit(0)
+    same = F.lit(True)
+    for x in range(WINDOW):
+        same = same & (F.get(F.col("context"), F.lit(WINDOW - GRAM + x) - F.col("off")) == ascii_lower(F.get(F.col("w"), first + F.lit(x))))
+    return _found(joined, F.coalesce(same, F.lit(False)) & F.col("context").isNotNull())
+
+
+def _probe_short(docs: DataFrame, prints: DataFrame, widths: list[int], broadcast_rows: int) -> DataFrame:
+    """The same of windows of fewer words, without rows for documents."""
+    prints = prints.withColumnRenamed("line", "_line")
+    joined = _short_windows(docs, widths).join(F.broadcast(prints) if _few(prints, broadcast_rows) else prints, "gram_hash")
+    return _found(joined, F.col("line") == F.col("_line"))
 
 
 def _covered(spans: Column) -> Column:
@@ -125,12 +149,10 @@ def contamination(docs: DataFrame, benchmark: DataFrame, broadcast_rows: int = B
     items = benchmark.select("item_id", words_of(F.col("text")).alias("w")).withColumn("h", _folded(F.col("w")))
     texts = docs.select("doc_id", F.xxhash64("text").alias("text_key"), words_of(F.col("text")).alias("w"))
     texts = texts.withColumn("h", _folded(F.col("w")))
-    size = F.least(F.size("w"), F.lit(WINDOW))
-    widths = sorted((r[0] for r in items.select(size.alias("n")).where("n > 0").distinct().collect()), reverse=True) or [WINDOW]  # ten at most
-    prints = fingerprints(items, widths[0])
-    for k in widths[1:]:
-        prints = prints.unionByName(fingerprints(items, k))
-    rows = _probe(texts, prints, widths, broadcast_rows)
+    short = sorted(r[0] for r in items.select(F.size("w").alias("n")).where(F.col("n").between(1, WINDOW - 1)).distinct().collect())  # nine at most
+    rows = _probe(texts, fingerprints(items), broadcast_rows)
+    if short:
+        rows = rows.unionByName(_probe_short(texts, short_fingerprints(items), short, broadcast_rows))
     span = F.when(F.col("start").isNotNull(), F.struct("start", "width"))
     found = rows.groupBy("doc_id", "text_key", "n_words").agg(
         F.sum("copies").alias("copies"), F.collect_set(span).alias("spans"), F.collect_set("item_id").alias("items")
