@@ -3,9 +3,12 @@
 from __future__ import annotations
 
 import atexit
+import ctypes
 import tempfile
 import uuid
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -52,6 +55,56 @@ class Workspace:
             delete_path(self.spark, f"{self.path}/{name}")
 
 
+#: Words of 64 bits that a sieve has at most: some 60 MB where they are broadcast; a thousandth of other keys passes 67,000 marked ones, 3 in a hundred two million.
+SIEVE_WORDS = 1 << 20
+
+
+def sieve(keys: DataFrame, key: Column, words: int | None = None) -> DataFrame:
+    """A bit for the hash of each key, in a table that is small enough to broadcast however many there are."""
+    place = _sieve_place(key, words or SIEVE_WORDS)
+    bit = F.call_function("shiftleft", F.lit(1).cast("long"), place["bit"])
+    return keys.select(place["word"].alias("_sieve_word"), bit.alias("_sieve_bit")).groupBy("_sieve_word").agg(F.bit_or("_sieve_bit").alias("_sieve_bits"))
+
+
+def sifted(rows: DataFrame, key: Column, marks: DataFrame, marked: bool, words: int | None = None) -> DataFrame:
+    """The rows whose key has its bit in the sieve, or those whose key has not: every key of the sieve is marked, and a few others, which an exact test must tell.
+
+    Nothing of the rows is shuffled."""
+    place = _sieve_place(key, words or SIEVE_WORDS)
+    found = rows.join(F.broadcast(marks), F.col("_sieve_word") == place["word"], "left")
+    on = F.coalesce(F.getbit("_sieve_bits", place["bit"]) == 1, F.lit(False))
+    return found.where(on if marked else ~on).drop("_sieve_word", "_sieve_bits")
+
+
+def _sieve_place(key: Column, words: int) -> dict[str, Column]:
+    hashed = F.xxhash64(key)
+    return {"word": F.pmod(F.shiftright(hashed, 6), F.lit(words).cast("long")), "bit": hashed.bitwiseAND(F.lit(63)).cast("int")}
+
+
+#: What operators keep in a Python worker from task to task.
+KEPT: list[dict] = []
+
+
+def lean(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """The same function of batches; before it and behind it the worker gives back what earlier tasks have left.  Workers outlive their tasks, beside stages that fill the JVM's heap."""
+
+    def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        give_back()
+        yield from run(batches)
+        give_back()
+
+    return wrapped
+
+
+def give_back() -> None:
+    """What operators keep goes, and so does the memory that only the allocators hold."""
+    for kept in KEPT:
+        kept.clear()
+    pa.default_memory_pool().release_unused()
+    if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):  # glibc's
+        trim(0)
+
+
 def delete_path(spark: SparkSession, path: str) -> None:
     jpath = spark._jvm.org.apache.hadoop.fs.Path(path)
     jpath.getFileSystem(spark._jsc.hadoopConfiguration()).delete(jpath, True)

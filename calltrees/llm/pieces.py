@@ -31,6 +31,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import KEPT
+
 ALPHA = 1.0
 SAMPLES = 2
 SPACE = "▁"
@@ -42,6 +44,7 @@ BATCH_CHARS = 1 << 19
 
 _MODELS: dict[str, object] = {}
 _LATTICES: dict[tuple[str, float], Lattices] = {}
+KEPT.append(_LATTICES)
 
 
 def model_of(path: str):

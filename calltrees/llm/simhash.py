@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Workspace
+from .common import Workspace, sieve, sifted
 from .components import components
 
 SEED = 42
@@ -342,11 +342,15 @@ def one_of_each(docs: DataFrame) -> DataFrame:
     """The rows of the document with the smallest doc_id in each group of near-duplicates (word shingles of five, Jaccard similarity 0.8 or
     more; fingerprints of several words are compared in bit planes, see ``neardup``), all columns; of rows that repeat this doc_id one stays.
 
-    Groups of documents without any doc_id keep one row as well."""
+    Groups of documents without any doc_id keep one row as well.  Rows are told by their ids: only those that go, or repeat an id, are shuffled with their texts."""
     from . import neardup
 
     prints, named = neardup.groups(docs, STAGE_WIDTH, STAGE_PERCENT)
-    kept = prints.join(named, "node").where(F.col("doc_id").eqNullSafe(F.col("component_id"))).select("doc_id").distinct()
-    ids = kept.select(F.col("doc_id").alias("_kept_id"))
-    rows = docs.join(ids, docs["doc_id"].eqNullSafe(F.col("_kept_id")), "left_semi")
-    return rows.dropDuplicates(["doc_id"])
+    stays = F.col("doc_id").eqNullSafe(F.col("component_id"))
+    ids = prints.join(named, "node").groupBy("doc_id").agg(F.max(stays).alias("stays"), F.count("*").alias("n"))
+    ids = Workspace(docs.sparkSession, "one-of-each").save(ids, "ids")
+    marks = sieve(ids.where("not stays or n > 1"), F.col("doc_id"))
+    kept = ids.where("stays").select(F.col("doc_id").alias("_kept_id"))
+    rest = sifted(docs, F.col("doc_id"), marks, True)
+    rest = rest.join(kept, F.col("doc_id").eqNullSafe(F.col("_kept_id")), "left_semi").dropDuplicates(["doc_id"])
+    return sifted(docs, F.col("doc_id"), marks, False).unionByName(rest)

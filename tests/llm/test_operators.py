@@ -4,12 +4,14 @@ import hashlib
 import itertools
 import math
 import random
+from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from calltrees.llm import components, decontam, neardup, pieces, pii, simhash, suffix, tokencount, toxicity, urlfilter, vptree, warc
+from calltrees.llm import common, components, decontam, neardup, pieces, pii, simhash, suffix, tokencount, toxicity, urlfilter, vptree, warc
 from calltrees.llm.common import Workspace
 
 P = pytest.importorskip("calltrees._tokenizer_assets")
@@ -856,6 +858,70 @@ def test_counts_and_cache(spark):
 # --- all
 
 
+def shuffled_bytes(spark):
+    """Of all stages so far."""
+    spark.sparkContext._jsc.sc().listenerBus().waitUntilEmpty()
+    none, jvm = spark.sparkContext._gateway.new_array(spark._jvm.double, 0), spark._jvm
+    stages = spark.sparkContext._jsc.sc().statusStore().stageList(jvm.java.util.ArrayList(), False, False, none, jvm.java.util.ArrayList())
+    return sum(stages.apply(i).shuffleWriteBytes() for i in range(stages.size()))
+
+
+@pytest.mark.parametrize("words", [1, 1 << 20])  # one word: its bits are all set, so the exact ways decide every row
+def test_rows_that_stay_are_not_shuffled_with_their_texts(spark, monkeypatch, words):
+    monkeypatch.setattr(common, "SIEVE_WORDS", words)
+    r = random.Random(31)
+    own = [" ".join(f"{r.getrandbits(64):x}" for _ in range(1000)) for _ in range(300)]
+    docs = [*enumerate(own), (300, own[0]), (301, own[1] + " more"), (2, own[2]), (None, own[3]), (None, None), (302, "")]
+    items = [(1, " ".join(own[5].split()[:12])), (2, " ".join(own[6].split()[40:43]))]
+    path = f"{Workspace(spark, 'test-sieve').path}/docs"
+    frame(spark, docs).write.parquet(path)
+    table, items = spark.read.parquet(path), spark.createDataFrame(items, "item_id long, text string")
+    limit = spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")  # as where many rows go
+    try:
+        before = shuffled_bytes(spark)
+        unlike = Counter(x.doc_id for x in simhash.one_of_each(table).collect())
+        between = shuffled_bytes(spark)
+        clean = Counter(x.doc_id for x in decontam.decontaminate(table, items).collect())
+        after = shuffled_bytes(spark)
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", limit)
+    assert unlike == Counter({i: 1 for i in range(300)} | ({302: 1}))
+    assert clean == Counter(d for d, t in docs if t not in (own[5], own[6]))
+    texts = sum(map(len, own))  # of random digits: no code of the shuffle's takes them below half
+    assert words == 1 or between - before < 0.25 * texts and after - between < 0.25 * texts
+
+
+def test_workers_give_back_what_other_operators_keep():
+    model = P.path("piece_bpe_32k.model")
+    pieces.lattices_of(model, 1.0)
+    batch = pa.RecordBatch.from_pydict({"doc_id": [1, 2]})
+    held = []
+
+    @common.lean
+    def run(batches):
+        for b in batches:
+            held.append(len(pieces._LATTICES))
+            yield b
+
+    assert [b.num_rows for b in run(iter([batch, batch]))] == [2, 2] and held == [0, 0]
+    assert pieces.lattices_of(model, 1.0) is pieces.lattices_of(model, 1.0)
+
+
+def test_a_sieve_lets_all_its_keys_pass(spark):
+    keys = spark.createDataFrame([(i,) for i in range(0, 4000, 2)] + [(None,)], "k long")
+    rows = spark.createDataFrame([(i, -i) for i in range(4000)] + [(None, 1)], "k long, x long")
+    marks = common.sieve(keys, F.col("k"), 1 << 10)
+    assert marks.count() <= 1 << 10
+    inside, outside = (common.sifted(rows, F.col("k"), marks, on, 1 << 10) for on in (True, False))
+    assert inside.columns == outside.columns == ["k", "x"]
+    got = [x.k for x in inside.collect()]
+    assert {*range(0, 4000, 2), None} <= {*got} and len(got) < 2201
+    assert sorted(got + [x.k for x in outside.collect()], key=str) == sorted([*range(4000), None], key=str)
+    none = common.sieve(keys.where("k < 0"), F.col("k"))
+    assert common.sifted(rows, F.col("k"), none, True).isEmpty() and common.sifted(rows, F.col("k"), none, False).count() == 4001
+
+
 def test_pipeline_keeps_clean_documents(spark):
     import corpus_pipeline
 
