@@ -81,25 +81,26 @@ def _sieve_place(key: Column, words: int) -> dict[str, Column]:
     return {"word": F.pmod(F.shiftright(hashed, 6), F.lit(words).cast("long")), "bit": hashed.bitwiseAND(F.lit(63)).cast("int")}
 
 
-#: What operators keep in a Python worker from task to task.
-KEPT: list[dict] = []
+#: What operators keep in a Python worker from task to task, by their names.
+KEPT: dict[str, dict] = {}
 
 
-def lean(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+def lean(run: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]], own: str = "") -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
     """The same function of batches; before it and behind it the worker gives back what earlier tasks have left.  Workers outlive their tasks, beside stages that fill the JVM's heap."""
 
     def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        give_back()
+        give_back(own)
         yield from run(batches)
-        give_back()
+        give_back(own)
 
     return wrapped
 
 
-def give_back() -> None:
-    """What operators keep goes, and so does the memory that only the allocators hold."""
-    for kept in KEPT:
-        kept.clear()
+def give_back(own: str = "") -> None:
+    """What other operators keep goes, and so does the memory that only the allocators hold."""
+    for name, kept in KEPT.items():
+        if name != own:
+            kept.clear()
     pa.default_memory_pool().release_unused()
     if trim := getattr(ctypes.CDLL(None), "malloc_trim", None):  # glibc's
         trim(0)

@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import KEPT
+from .common import KEPT, lean
 
 ALPHA = 1.0
 SAMPLES = 2
@@ -44,7 +44,7 @@ BATCH_CHARS = 1 << 19
 
 _MODELS: dict[str, object] = {}
 _LATTICES: dict[tuple[str, float], Lattices] = {}
-KEPT.append(_LATTICES)
+KEPT["pieces"] = _LATTICES
 
 
 def model_of(path: str):
@@ -622,4 +622,4 @@ def sample(docs: DataFrame, model_path: str, k: int = SAMPLES, alpha: float = AL
                 at = end
 
     schema = f"doc_id {kind}, n_pieces long, ids_sha256 string, round_trip boolean, {'ids array<int>, ' if with_ids else ''}samples array<{one}>"
-    return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(run, schema)
+    return docs.select("doc_id", F.col("text").cast("string")).mapInArrow(lean(run, "pieces"), schema)

@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import lean
+
 BASE = ("email", "ip", "card", "phone")
 EXTRA = ("address", "number", "secret", "account", "ipv6")
 
@@ -335,4 +337,4 @@ def redact(docs: DataFrame) -> DataFrame:
                 cols[size] = pa.array([None if t is None else len(t) for t in texts], batch.schema.field(size).type)
             yield pa.RecordBatch.from_arrays(cols, names=batch.schema.names)
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(lean(run), docs.schema)
